@@ -1,10 +1,65 @@
-"""A corpus cleaned in five stages."""
+"""A corpus cleaned in five stages, each over all that the one before kept, with Parquet between them.
+
+quality rules -> language -> near duplicates -> secrets -> packing.  All but the last return the columns of
+``documents``; the last returns the pieces of the packed windows with their token ids.
+"""
 
 from __future__ import annotations
 
-STAGES: list = []
+from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
+
+from dqengine.llm import host_rules, language_id, order_minhash, packing, secret_scan
+from dqengine.llm.queries import table, vocabulary
+from dqengine.llm.shared import shared_folder
+
+
+def quality(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Documents that pass their own rules and whose host is kept."""
+    gone = host_rules.judge(docs).filter(~F.col("kept")).select("doc_id").distinct()
+    return docs.join(gone, "doc_id", "left_anti").select(docs.columns)
+
+
+def language(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Documents in a language that was learned, as surely as its own documents are."""
+    model = language_id.train(docs)
+    gone = language_id.predict(docs, model).filter(~F.col("accepted")).select("doc_id").distinct()
+    return docs.join(gone, "doc_id", "left_anti").select(docs.columns)
+
+
+def near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """One document of each class."""
+    return order_minhash.keep_one(docs).select(docs.columns)
+
+
+def secrets(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """All documents, confirmed secrets masked."""
+    return secret_scan.redact(docs).select(docs.columns)
+
+
+def packed(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """The pieces of all windows."""
+    return packing.pack(docs, vocabulary("byte_bpe_50k.json"), 1024, 0)
+
+
+STAGES = [
+    ("quality rules", quality),
+    ("language ID", language),
+    ("near-duplicates", near_duplicates),
+    ("secret scans", secrets),
+    ("packing", packed),
+]
+
+#: Tokenising and banded alignment have no SQL form; tests hold run() against brute force.
 ORACLE_SQL = None
 
 
-def run(spark, sf_dir):
-    raise NotImplementedError
+def run(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The last stage's rows over ``documents``; each stage is written and read again in the shared folder."""
+    docs = table(spark, sf_dir, "documents")
+    folder = shared_folder(spark, "pipeline")
+    for k, (_, stage) in enumerate(STAGES):
+        path = f"{folder}/{k}"
+        stage(spark, docs, sf_dir).write.parquet(path)
+        docs = spark.read.parquet(path)
+    return docs
