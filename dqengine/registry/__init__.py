@@ -4,7 +4,7 @@ from __future__ import annotations
 
 import importlib
 
-GROUPS = ("fd",)
+GROUPS = ("fd", "dc", "dups")
 
 
 def _groups():
