@@ -4,7 +4,7 @@ from __future__ import annotations
 
 import importlib
 
-GROUPS = ("fd", "dc", "dups")
+GROUPS = ("fd", "dc", "dups", "terms", "blocks", "transforms", "unify")
 
 
 def _groups():

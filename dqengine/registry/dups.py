@@ -126,9 +126,9 @@ def _pairs(view: str, on: str, extra: str = "") -> str:
 
 _cust = _pairs("cust_dups", "a.address = b.address")
 _zipf = _pairs("cust_dups_zipf", "a.address = b.address")
-_grams = "list_distinct(list_transform(range(1, length({0}.address) - 1), i -> substring({0}.address, i, 3)))"
+_grams = "list_distinct(list_transform(range(1, length({0}.address) - 1), lambda i: substring({0}.address, i, 3)))"
 _ot = "({0}.o_orderstatus || '|' || {0}.o_orderpriority || '|' || cast({0}.o_totalprice::decimal(18,2) as varchar))"
-_w = "list_distinct(list_filter(regexp_split_to_array(lower({0}), '\\s+'), x -> x <> ''))"
+_w = "list_distinct(list_filter(regexp_split_to_array(lower({0}), '\\s+'), lambda x: x <> ''))"
 _conv = "select a.conv_id as id_a, b.conv_id as id_b from k a join k b on a.key = b.key and a.conv_id < b.conv_id"
 _conv_k = "with k as (select conv_id, string_agg(role, ',' order by turn) || '#' || (length(arg_min(text, turn)) // 20) as key from conversations group by conv_id) " + _conv
 _quality = (
