@@ -207,7 +207,7 @@ def _calibrate(model: Model, left_out: dict[str, list[np.ndarray]], snippet: int
         texts += own
         truth += [col] * len(own)
         e = model.entropies(own)[:, col]
-        ceilings.append(float(np.max(e) + 3 * np.std(e) + 0.5))
+        ceilings.append(float(np.max(e) + 3 * np.std(e) + 1.0))
     model.ceilings = np.array(ceilings)
     entropies, truth = model.entropies(texts), np.array(truth)
     sizes = np.array([len(t) for t in texts])
