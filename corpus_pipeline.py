@@ -11,20 +11,37 @@ from pyspark.sql import functions as F
 
 from dqengine.llm import host_rules, language_id, order_minhash, packing, secret_scan
 from dqengine.llm.queries import table, vocabulary
-from dqengine.llm.shared import shared_folder
+from dqengine.llm.shared import settled, shared_folder
+
+
+#: Most rejected rows whose keys are sent to every executor; beyond it documents and keys are joined by shuffle.
+BROADCAST_ROWS = 500_000
+ROW = "__row"
+
+
+def rows_named(docs: DataFrame) -> DataFrame:
+    """Documents with a digest of the whole row, which equal rows share whatever their doc_id is."""
+    return docs.withColumn(ROW, F.xxhash64(*docs.columns))
+
+
+def without(named: DataFrame, gone: DataFrame) -> DataFrame:
+    gone = settled(gone.distinct())
+    if gone.limit(BROADCAST_ROWS + 1).count() <= BROADCAST_ROWS:
+        gone = F.broadcast(gone)
+    return named.join(gone, ROW, "left_anti").drop(ROW)
 
 
 def quality(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Documents that pass their own rules and whose host is kept."""
-    gone = host_rules.judge(docs).filter(~F.col("kept")).select("doc_id").distinct()
-    return docs.join(gone, "doc_id", "left_anti").select(docs.columns)
+    named = rows_named(docs)
+    return without(named, host_rules.judge(named, key=ROW).filter(~F.col("kept")).select(ROW))
 
 
 def language(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Documents in a language that was learned, as surely as its own documents are."""
-    model = language_id.train(docs)
-    gone = language_id.predict(docs, model).filter(~F.col("accepted")).select("doc_id").distinct()
-    return docs.join(gone, "doc_id", "left_anti").select(docs.columns)
+    named = rows_named(docs)
+    found = language_id.predict(named, language_id.train(docs), key=ROW)
+    return without(named, found.filter(~F.col("accepted")).select(F.col("doc_id").alias(ROW)))
 
 
 def near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

@@ -191,12 +191,17 @@ def vote_sql(forest, prefix: str = "") -> str:
     return "(" + " + ".join(branch(t) for t in forest) + f") / {len(forest)}.0D"
 
 
+#: Names of the output; columns of the input that bear them are left out.
+RESERVED = ("ordinal", "_match", "word", "between", "candidate", "score", "is_secret", *FEATURES)
+
+
 def candidates(df: DataFrame, text: str = "text") -> DataFrame:
     """``df``'s columns but the text, with one row a candidate: ordinal, word, between, candidate."""
     matches = F.filter(F.regexp_extract_all(F.col(text), F.lit(CANDIDATE), F.lit(0)), lambda m: F.regexp_extract(m, CANDIDATE, 3).rlike("[0-9]"))
-    out = df.filter(F.col(text).rlike(CANDIDATE_ONLY)).select(*[c for c in df.columns if c != text], F.posexplode(matches).alias("ordinal", "_m"))
-    parts = [F.regexp_extract("_m", CANDIDATE, i).alias(name) for i, name in ((1, "word"), (2, "between"), (3, "candidate"))]
-    out = out.select(*[c for c in out.columns if c != "_m"], *parts)
+    kept = [c for c in df.columns if c not in (text, *RESERVED)]
+    out = df.filter(F.col(text).rlike(CANDIDATE_ONLY)).select(*kept, F.posexplode(matches).alias("ordinal", "_match"))
+    parts = [F.regexp_extract("_match", CANDIDATE, i).alias(name) for i, name in ((1, "word"), (2, "between"), (3, "candidate"))]
+    out = out.select(*kept, "ordinal", *parts)
     return out.filter(F.col("candidate").rlike("[A-Za-z]"))
 
 
@@ -220,24 +225,24 @@ def redact(df: DataFrame, forest=None, threshold: float = 0.5, text: str = "text
     matches = F.array_distinct(
         F.filter(F.regexp_extract_all(F.col(text), F.lit(CANDIDATE), F.lit(0)), lambda m: F.regexp_extract(m, CANDIDATE, 3).rlike("[0-9]"))
     )
-    marked = df.withColumn("_m", F.when(F.col(text).rlike(CANDIDATE_ONLY), matches))
+    marked = df.withColumn("__dq_m", F.when(F.col(text).rlike(CANDIDATE_ONLY), matches))
     return _masked(marked, forest, threshold, text, length, df.columns)
 
 
 def _masked(marked: DataFrame, forest, threshold: float, text: str, length: str | None, columns: list[str]) -> DataFrame:
     features = feature_sql("c.")
     wanted = F.transform(
-        F.filter(F.col("_m"), lambda m: F.regexp_extract(m, CANDIDATE, 3).rlike("[A-Za-z]")),
+        F.filter(F.col("__dq_m"), lambda m: F.regexp_extract(m, CANDIDATE, 3).rlike("[A-Za-z]")),
         lambda m: F.struct(F.regexp_extract(m, CANDIDATE, 1).alias("word"), F.regexp_extract(m, CANDIDATE, 2).alias("between"), F.regexp_extract(m, CANDIDATE, 3).alias("candidate")),
     )
-    out = marked.withColumn("_c", wanted)
-    featured = "transform(_c, c -> named_struct('candidate', c.candidate, " + ", ".join(f"'{n}', {e}" for n, e in features.items()) + "))"
-    out = out.withColumn("_f", F.expr(featured))
-    secret = f"transform(filter(_f, f -> {vote_sql(forest, 'f.')} >= {threshold}D), f -> f.candidate)"
-    out = out.withColumn("_s", F.expr(secret))
-    clean = F.aggregate(F.col("_s"), F.col(text), lambda t, s: F.replace(t, s, F.lit(MASK)))
-    cleaned = F.when(F.size("_s") > 0, clean).otherwise(F.col(text))
+    out = marked.withColumn("__dq_c", wanted)
+    featured = "transform(__dq_c, c -> named_struct('candidate', c.candidate, " + ", ".join(f"'{n}', {e}" for n, e in features.items()) + "))"
+    out = out.withColumn("__dq_f", F.expr(featured))
+    secret = f"transform(filter(__dq_f, f -> {vote_sql(forest, 'f.')} >= {threshold}D), f -> f.candidate)"
+    out = out.withColumn("__dq_s", F.expr(secret))
+    clean = F.aggregate(F.col("__dq_s"), F.col(text), lambda t, s: F.replace(t, s, F.lit(MASK)))
+    cleaned = F.when(F.size("__dq_s") > 0, clean).otherwise(F.col(text))
     out = out.withColumn(text, cleaned)
     if length and length in columns:
-        out = out.withColumn(length, F.when(F.size("_s") > 0, F.length(text).cast("long")).otherwise(F.col(length)))
+        out = out.withColumn(length, F.when(F.size("__dq_s") > 0, F.length(text).cast("long")).otherwise(F.col(length)))
     return out.select(*columns)
