@@ -99,14 +99,14 @@ def with_slots(df: DataFrame, order: list[str], rows_per_cell: int = 1 << 17) ->
     counts, whose size follows the row count divided by ``rows_per_cell``.
     """
     cells = max(16, -(-df.count() // rows_per_cell))
-    keyed = df.withColumn("cell", F.floor(unit_draw(F.coalesce(F.col(order[0]).cast("string"), F.lit("")), F.lit("slot")) * cells).cast("int"))
-    counts = keyed.groupBy("shard", "cell").agg(F.count(F.lit(1)).alias("held"))
-    before = Window.partitionBy("shard").orderBy("cell").rowsBetween(Window.unboundedPreceding, -1)
-    starts = counts.select("shard", "cell", F.coalesce(F.sum("held").over(before), F.lit(0)).alias("begin"))
-    within = Window.partitionBy("shard", "cell").orderBy(*order)
-    ranked = keyed.withColumn("place", F.row_number().over(within) - 1)
+    keyed = df.withColumn("__dq_cell", F.floor(unit_draw(F.coalesce(F.col(order[0]).cast("string"), F.lit("")), F.lit("slot")) * cells).cast("int"))
+    counts = keyed.groupBy("shard", "__dq_cell").agg(F.count(F.lit(1)).alias("__dq_held"))
+    before = Window.partitionBy("shard").orderBy("__dq_cell").rowsBetween(Window.unboundedPreceding, -1)
+    starts = counts.select("shard", "__dq_cell", F.coalesce(F.sum("__dq_held").over(before), F.lit(0)).alias("__dq_begin"))
+    within = Window.partitionBy("shard", "__dq_cell").orderBy(*order)
+    ranked = keyed.withColumn("__dq_place", F.row_number().over(within) - 1)
     return (
-        ranked.join(starts, ["shard", "cell"])
-        .withColumn("slot", (F.col("begin") + F.col("place")).cast("long"))
-        .drop("cell", "place", "begin")
+        ranked.join(starts, ["shard", "__dq_cell"])
+        .withColumn("slot", (F.col("__dq_begin") + F.col("__dq_place")).cast("long"))
+        .drop("__dq_cell", "__dq_place", "__dq_begin")
     )
