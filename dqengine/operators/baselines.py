@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.types import StringType
@@ -38,12 +39,10 @@ def fd_concat_agg(df: DataFrame, lhs: list[str], rhs: str, engine: str = "sort")
     keyed, keys = _keyed(df, lhs, "skip")
     slim = keyed.select(*keys, F.expr(rhs).alias("_v"))
     if engine == "pandas":
-        import pandas as pd
-
         def joined(v: pd.Series) -> str:
             return ",".join(str(x) for x in sorted(v.dropna().unique()))
 
-        agg = F.pandas_udf(joined, StringType(), F.PandasUDFType.GROUPED_AGG)
+        agg = F.pandas_udf(joined, StringType())
         groups = slim.groupBy(*keys).agg(agg("_v").alias("rhs_values"))
         sizes = slim.groupBy(*keys).agg(F.count(F.lit(1)).alias("n_rows"))
         groups = groups.join(sizes, keys).withColumn("n_rhs", F.size(F.split("rhs_values", ",")).cast("long"))
