@@ -15,7 +15,7 @@ if that share of their shingles is common (Jaccard).  The distance is bounded fr
 common labelled shingles and from above by aligning the gaps between common anchors; where the bounds do not decide,
 a banded alignment does.
 
-Defined cases: a null text, or one without a word, is alone in its class; texts under five words are one shingle; equal
+Defined cases: a null text, or one without a word, is alone in its class; a row without id is left alone, its class null; texts under five words are one shingle; equal
 ids in several rows get the same class if their texts do, else each row its own; an empty table gives no rows; other
 columns are ignored.
 """
@@ -267,12 +267,22 @@ class Cell:
         return np.bincount(self.owner[at], minlength=len(self.ids))[others]
 
     def links(self) -> list[tuple[int, int]]:
+        """(smallest id of a connected part, other id): equal for the sketches that connect the same texts."""
         out = []
+        part: list[int] = []
+
+        def finish():
+            least = min(part, default=None)
+            out.extend((least, i) for i in part if i != least)
+            part.clear()
+
         rest = np.arange(len(self.ids))
         ready: list[int] = []
         while len(rest) or ready:
             if not ready:
+                finish()
                 ready, rest = [int(rest[0])], rest[1:]
+                part.append(self.ids[ready[0]])
             i = ready.pop()
             if not len(rest):
                 break
@@ -292,10 +302,11 @@ class Cell:
             for j, c in zip(others[near].tolist(), common[near].tolist()):
                 if similar(self.x[i], self.x[j], self.l[i], self.l[j], c, self.similarity):
                     found.append(j)
-                    out.append((self.ids[i], self.ids[j]))
+            part += [self.ids[j] for j in found]
             if found:
                 rest = rest[~np.isin(rest, found)]
                 ready += found
+        finish()
         return out
 
 
@@ -368,7 +379,8 @@ def near_duplicates(
     seed: int = 7,
 ) -> DataFrame:
     """(doc_id, class_id, class_size, kept): one row a row of ``df``; a class keeps the row of its smallest id."""
-    sketched = stored(sketch_texts(df, key, text, sketches_n, picks, width, seed), "sketches")
+    named = df.filter(F.col(key).isNotNull())
+    sketched = stored(sketch_texts(named, key, text, sketches_n, picks, width, seed), "sketches")
     texts = settled(sketched.groupBy("digest").agg(F.min("doc_id").alias("rep"), F.first("sketch").alias("sketch")))
     buckets = texts.select("rep", "sketch", F.posexplode("sketch").alias("number", "bucket"))
     sizes = buckets.groupBy("number", "bucket").agg(F.count(F.lit(1)).alias("held")).filter("held > 1")
@@ -394,10 +406,12 @@ def near_duplicates(
     labels = components(settled(find_links(spread, similarity)))
     classes = texts.join(labels, F.col("rep") == F.col("node"), "left").select("digest", F.coalesce("label", "rep").alias("class_id"))
     found = sketched.select("doc_id", "digest").join(classes, "digest").select("doc_id", "class_id")
-    alone = df.filter(F.col(text).isNull() | ~F.col(text).rlike(r"[^\x20\x09-\x0D]")).select(F.col(key).cast("long").alias("doc_id"))
+    alone = df.filter(F.col(key).isNull() | F.col(text).isNull() | ~F.col(text).rlike(r"[^\x20\x09-\x0D]")).select(F.col(key).cast("long").alias("doc_id"))
     found = settled(found.unionAll(alone.withColumn("class_id", F.col("doc_id"))))
-    counts = found.groupBy("class_id").agg(F.count(F.lit(1)).alias("class_size"))
-    return found.join(counts, "class_id").select("doc_id", "class_id", "class_size", (F.col("doc_id") == F.col("class_id")).alias("kept"))
+    # settled first: a join of two plain shuffles can be split where one class is large
+    counts = settled(found.filter("class_id is not null").groupBy("class_id").agg(F.count(F.lit(1)).alias("class_size")))
+    joined = found.join(counts, "class_id", "left")
+    return joined.select("doc_id", "class_id", F.coalesce("class_size", F.lit(1)).alias("class_size"), F.coalesce(F.col("doc_id") == F.col("class_id"), F.lit(True)).alias("kept"))
 
 
 def keep_one(df: DataFrame, **options) -> DataFrame:
