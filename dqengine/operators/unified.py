@@ -66,8 +66,10 @@ def clean(df: DataFrame, ops: list, entity: str) -> DataFrame:
         keyed = df.select("*", *[F.expr(e).alias(k) for k, e in zip(keys, by)])
         if fds or any(m.block is None for m in pairs):
             judged = keyed.join(group_verdicts(df, by, fds).filter("n_rows > 1"), keys)
-            for f in fds:
-                tagged.append(judged.filter(F.col(f.name)).select(F.col(entity).alias("entity"), F.lit(f.name).alias("check")))
+            if fds:
+                # all dependencies of a key in one pass over the rows
+                broken = F.array_compact(F.array(*[F.when(F.col(f.name), F.lit(f.name)) for f in fds]))
+                tagged.append(judged.select(F.col(entity).alias("entity"), F.explode(broken).alias("check")))
         for m in pairs:
             blocks = m.block(df) if m.block else block_exact(judged.drop("block_key"), keys)
             found = dedup(blocks, entity, list(m.attrs), m.metric, m.theta)
