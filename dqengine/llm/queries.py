@@ -118,4 +118,4 @@ QUERIES = {
     "op9_bpe_transducer": op9_bpe_transducer,
     "op10_order_minhash": op10_order_minhash,
 }
-ORACLES: dict[str, str] = {}
+from .oracles import ORACLES  # noqa: E402,F401
