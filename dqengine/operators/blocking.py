@@ -8,6 +8,7 @@ from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from ..functions.similarity import grams, words
+from .lineage import settled
 
 Blocker = Callable[..., DataFrame]
 
@@ -56,7 +57,8 @@ def pick_centers_step(df: DataFrame, col: str, k: int) -> DataFrame:
     Ordinals come from counts of value ranges, so no single task sorts all values.
     """
     values = df.select(F.expr(col).alias("center")).filter("center is not null").distinct()
-    spread = values.repartitionByRange("center").withColumn("_part", F.spark_partition_id())
+    # settled: ranges are drawn from a sample, which a second evaluation might draw otherwise
+    spread = settled(values.repartitionByRange("center").withColumn("_part", F.spark_partition_id()))
     local = Window.partitionBy("_part").orderBy("center")
     ranked = spread.withColumn("_local", F.row_number().over(local))
     counts = {r["_part"]: r["n"] for r in spread.groupBy("_part").agg(F.count(F.lit(1)).alias("n")).collect()}
@@ -103,8 +105,6 @@ def block_kmeans_iter(df: DataFrame, col: str, k: int, max_iter: int = 5) -> tup
 
     The medoid is sought among the 64 members of smallest hash; k strings come to the driver each round.
     """
-    from ..operators.lineage import settled
-
     values = settled(df.select(F.expr(col).alias("value")).filter("value is not null").distinct())
     centers = [r["center"] for r in pick_centers_step(values, "value", k).orderBy("ordinal").collect()]
     for _ in range(max_iter):

@@ -33,12 +33,12 @@ COMMON: dict[str, str] = {
     "agg_hash": "select l_returnflag, l_linestatus, count(*) as n, cast(sum(l_linenumber) as bigint) as lines, min(l_quantity) as lo, max(l_extendedprice) as hi from lineitem group by l_returnflag, l_linestatus",
     "agg_having": "select l_orderkey, count(*) as n from lineitem group by l_orderkey having count(*) > 5",
     "agg_distinct": "select l_partkey, count(distinct l_suppkey) as n from lineitem group by l_partkey",
-    "agg_rollup": "select l_returnflag, l_linestatus, count(*) as n, grouping(l_returnflag) as g1, grouping(l_linestatus) as g2 from lineitem group by rollup(l_returnflag, l_linestatus)",
+    "agg_rollup": "select l_returnflag, l_linestatus, count(*) as n, cast(grouping(l_returnflag) as bigint) as g1, cast(grouping(l_linestatus) as bigint) as g2 from lineitem group by rollup(l_returnflag, l_linestatus)",
     "agg_cube": "select l_returnflag, l_linestatus, count(*) as n from lineitem group by cube(l_returnflag, l_linestatus)",
     "agg_gsets": "select l_returnflag, l_linestatus, l_linenumber, count(*) as n from lineitem group by grouping sets ((l_returnflag, l_linestatus), (l_linenumber), ())",
     "agg_filtered": "select user_id, count(*) filter (where event_type = 'click') as clicks, count(*) as n from events group by user_id",
     "agg_bool": "select o_custkey, bool_and(o_totalprice > 1000) as every_big, bool_or(o_orderstatus = 'F') as some_f from orders group by o_custkey",
-    "win_rank": "select l_orderkey, l_linenumber, l_partkey, row_number() over w as rn, rank() over w as rk, dense_rank() over w as dr, ntile(3) over w as nt, round(percent_rank() over w, 6) as pr, round(cume_dist() over w, 6) as cd from lineitem where l_orderkey % 7 = 0 window w as (partition by l_orderkey order by l_extendedprice, l_partkey, l_linenumber, l_suppkey)",
+    "win_rank": "select l_orderkey, l_linenumber, l_partkey, cast(row_number() over w as bigint) as rn, cast(rank() over w as bigint) as rk, cast(dense_rank() over w as bigint) as dr, cast(ntile(3) over w as bigint) as nt, round(percent_rank() over w, 6) as pr, round(cume_dist() over w, 6) as cd from lineitem where l_orderkey % 7 = 0 window w as (partition by l_orderkey order by l_extendedprice, l_partkey, l_linenumber, l_suppkey)",
     "win_frame_rows": "select event_id, round(avg(value) over (partition by user_id order by ts, event_id rows between 2 preceding and current row), 4) as m from events",
     "win_first_last": "select distinct user_id, first_value(event_type) over w as first_type, last_value(event_type) over w as last_type from events window w as (partition by user_id order by ts, event_id rows between unbounded preceding and unbounded following)",
     "topk_global": "select o_orderkey, o_totalprice from orders order by o_totalprice desc, o_orderkey limit 10",

@@ -99,7 +99,7 @@ def test_rules_one_by_one():
     late = C.Comp("sum", K(1), (gen, C.Gen("y", C.Table("q")), C.Pred(C.Op("<", C.Field(V("x"), "b"), K(3)))))
     assert isinstance(C.early_predicates(late).quals[1], C.Pred)
     assert C.normalize(C.Comp("sum", K(1), (gen, C.Pred(K(False))))) == K(0)
-    assert C.normalize(C.Comp("set", K(1), (C.Gen("x", C.Empty()),))) == C.Empty()
+    assert C.normalize(C.Comp("set", K(1), (C.Gen("x", C.Empty()),))) == C.Empty("set")
     # substitution does not catch a variable of the same name
     caught = C.substitute(C.Lambda("y", C.Op("+", V("x"), V("y"))), "x", V("y"))
     assert C.evaluate(C.Apply(caught, K(10)), {"y": 1}) == 11
