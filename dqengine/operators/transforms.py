@@ -13,7 +13,7 @@ from .lineage import settled
 class Transformation:
     """Columns to add; ``aggregates`` are computed before, all in one pass over the input."""
 
-    def __init__(self, columns: Callable[[dict], dict[str, Column]], aggregates: dict[str, Column] | None = None):
+    def __init__(self, columns: Callable[[dict], dict[str, Column]], aggregates: dict[str, Callable[[], Column]] | None = None):
         self.columns, self.aggregates = columns, aggregates or {}
 
 
@@ -27,7 +27,7 @@ def fill_missing(col: str, how: str = "mean", value: object = None, into: str |
     if how == "constant":
         return Transformation(lambda _: {into: F.coalesce(F.col(col), F.lit(value))})
     name = f"mean_{col}"
-    return Transformation(lambda got: {into: F.coalesce(F.col(col), F.lit(got[name]))}, {name: F.avg(col)})
+    return Transformation(lambda got: {into: F.coalesce(F.col(col), F.lit(got[name]))}, {name: lambda: F.avg(col)})
 
 
 def split_column(col: str, pattern: str, names: list[str]) -> Transformation:
@@ -46,7 +46,7 @@ def transform(df: DataFrame, ops: list[Transformation], fuse: bool = True) -> Da
             df = settled(transform(df, [op]))
         return df
     wanted = {k: v for op in ops for k, v in op.aggregates.items()}
-    got = df.agg(*[v.alias(k) for k, v in wanted.items()]).first().asDict() if wanted else {}
+    got = df.agg(*[v().alias(k) for k, v in wanted.items()]).first().asDict() if wanted else {}
     added: dict[str, Column] = {}
     for op in ops:
         added |= op.columns(got)

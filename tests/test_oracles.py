@@ -51,3 +51,12 @@ def test_against_duckdb(spark, sf, duck, name):
 def test_names_are_unique():
     assert len(QUERIES) == sum(len(g.QUERIES) for g in registry._groups())
     assert set(ORACLES) <= set(QUERIES)
+
+
+def test_queries_are_listed_without_a_session():
+    import subprocess
+    import sys
+
+    root = os.path.dirname(os.path.dirname(os.path.abspath(__file__)))
+    done = subprocess.run([sys.executable, "-c", "import __spark_entry__ as e; assert len(e.queries()) >= len(e.oracle_sql()) > 150"], cwd=root, capture_output=True, text=True)
+    assert done.returncode == 0, done.stderr
