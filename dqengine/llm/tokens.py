@@ -17,17 +17,39 @@ _OTHER = re.compile("[\t\r\x0b\x0c\x1c-\x1f\x85\xa0\u1680\u2000-\u200a\u2028\u20
 _held: dict[str, "WordIds"] = {}
 
 
+#: A word of plain Latin letters: one run of the pre-tokenizer, so the merges alone decide its ids.
+_PLAIN = re.compile("( ?)([A-Za-z\u00c0-\u00d6\u00d8-\u00f6\u00f8-\u00ff]+)").fullmatch
+
+
+def byte_letters() -> dict[int, str]:
+    """The printable character that byte-level vocabularies write for each byte."""
+    own = [*range(33, 127), *range(161, 173), *range(174, 256)]
+    others = (b for b in range(256) if b not in own)
+    return {b: chr(b) for b in own} | {b: chr(256 + i) for i, b in enumerate(others)}
+
+
 class WordIds:
-    """Encoder of one vocabulary file."""
+    """Encoder of one vocabulary file.
+
+    ``known`` has the ids of words as they stand after a space, or with their line feed before them.  It is kept in two
+    generations of half of ``most``: when the young one is full it becomes the old one, from which words still
+    in use are taken over.
+    """
 
-    def __init__(self, path: str, most: int = 1_000_000):
+    def __init__(self, path: str, most: int = 1_200_000):
         os.environ.setdefault("TOKENIZERS_PARALLELISM", "false")
         from tokenizers import Tokenizer
 
         self.tokenizer = Tokenizer.from_file(path)
         self.tokenizer.encode_special_tokens = True
+        self.model = self.tokenizer.model
+        self.letters = {chr(b): c for b, c in byte_letters().items()}
+        self.table = str.maketrans(self.letters)
+        self.packed = [i.to_bytes(4, "little") for i in range(self.tokenizer.get_vocab_size())]
         self.most = most
         self.known: dict[str, bytes] = {}
+        self.old: dict[str, bytes] = {}
+        self.whole: dict[str, bytes] = {}
 
     @classmethod
     def of(cls, path: str) -> "WordIds":
@@ -38,40 +60,73 @@ class WordIds:
     def _library(self, texts: list[str]) -> list[bytes]:
         return [np.array(e.ids, "<u4").tobytes() for e in self.tokenizer.encode_batch_fast(texts, add_special_tokens=False)]
 
-    def _learn(self, pieces: list[str]) -> None:
-        """Ids of pieces not known yet.  A mark after a letter is a token run of its own, so it is encoded apart."""
-        known, parts = self.known, {}
-        for p in pieces:
-            cut = len(p) - 1 if len(p) > 2 and p[-1] in ",.;:!?)" and p[-2].isalpha() else len(p)
-            at = 1 if p[0] == "\n" and len(p) > 1 else 0
-            parts[p] = (p[:at], p[at:cut], p[cut:])
-        fresh = list({x for three in parts.values() for x in three if x and x not in known})
-        known.update(zip(fresh, self._library(fresh)))
-        for p, three in parts.items():
-            known[p] = b"".join(known[x] for x in three if x)
+    def _parts(self, texts: list[str]) -> dict[str, bytes]:
+        """Ids of different short texts.  Plain words go to the library's merges, others through all of it."""
+        found, rest, space, merge, packed = {}, [], self.letters[" "], self.model.tokenize, self.packed
+        for t in texts:
+            m = _PLAIN(t)
+            if m is None:
+                rest.append(t)
+                continue
+            word = m[2] if t.isascii() else m[2].encode().decode("latin-1").translate(self.table)
+            found[t] = b"".join([packed[x.id] for x in merge(space + word if m[1] else word)])
+        found.update(zip(rest, self._library(rest)))
+        return found
+
+    def _learn(self, words: set[str]) -> None:
+        """Ids of words not known yet.  A mark after a letter is a run of its own, so it is encoded apart."""
+        known, old, cut = self.known, self.old, {}
+        for w in words:
+            ids = old.get(w)
+            if ids is not None:
+                known[w] = ids
+                continue
+            line, body = ("\n", w[1:]) if w[0] == "\n" else ("", " " + w)
+            tail = body[-1] if len(body) > 2 and body[-1] in ",.;:!?)" and body[-2].isalpha() else ""
+            cut[w] = line, body[: len(body) - len(tail)], tail
+        if not cut:
+            return
+        whole = self.whole
+        if len(whole) > 10_000:
+            whole.clear()
+        fresh = {x for line, _, tail in cut.values() for x in (line, tail) if x and x not in whole}
+        whole.update(self._parts(list(fresh)))
+        whole[""] = b""
+        bodies = self._parts(list({body for _, body, _ in cut.values() if body}))
+        bodies[""] = b""
+        for w, (line, body, tail) in cut.items():
+            known[w] = whole[line] + bodies[body] + whole[tail]
 
     def encode(self, texts: list[str]) -> list[bytes]:
         """Ids as little-endian unsigned 32-bit integers."""
-        if len(self.known) > self.most:
-            self.known.clear()
-        cut: list[list[str] | None] = []
-        seen: set[str] = set()
+        if len(self.known) > self.most // 2:
+            self.old, self.known = self.known, {}
+        self.known[""] = b""
+        get = self.known.get
+        cut: list[list[bytes | None] | None] = []
+        missing: list[tuple[list, int, str]] = []
+        firsts: list[str] = []
         for t in texts:
             if not t or t[-1] in " \n" or t[0] in " \n" or "  " in t or " \n" in t or "\n " in t or "\n\n" in t or _OTHER.search(t):
                 cut.append(None)
                 continue
             # a space goes with the word after it; the first word and the first of a line have none
             words = t.replace("\n", " \n").split(" ")
-            pieces = [w if w[0] == "\n" else " " + w for w in words]
-            pieces[0] = words[0]
-            cut.append(pieces)
-            seen.update(pieces)
-        fresh = [p for p in seen if p not in self.known]
-        if fresh:
-            self._learn(fresh)
+            firsts.append(words[0])
+            words[0] = ""
+            ids = list(map(get, words))
+            cut.append(ids)
+            at = -1
+            for _ in range(ids.count(None)):
+                at = ids.index(None, at + 1)
+                missing.append((ids, at, words[at]))
+        if missing:
+            self._learn({w for _, _, w in missing})
+            for ids, at, w in missing:
+                ids[at] = self.known[w]
         whole = iter(self._library([t for t, c in zip(texts, cut) if c is None and t]))
-        get = self.known.__getitem__
-        return [b"".join(map(get, c)) if c is not None else next(whole) if t else b"" for t, c in zip(texts, cut)]
+        begin = iter(self._library(firsts))
+        return [next(begin) + b"".join(c) if c is not None else next(whole) if t else b"" for t, c in zip(texts, cut)]
 
 
 def batches(texts, most_chars: int = 2_000_000):
