@@ -32,7 +32,7 @@ def without(named: DataFrame, gone: DataFrame) -> DataFrame:
 
 
 def quality(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Documents that pass their own rules and whose host is kept."""
+    """Documents whose host is kept and that pass the rules, or fail one on a host cleaner than the others."""
     named = rows_named(docs)
     return without(named, host_rules.judge(named, key=ROW).filter(~F.col("kept")).select(ROW))
 

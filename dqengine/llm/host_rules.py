@@ -3,14 +3,15 @@
 Every document gets counts over its whole text.  A document fails a rule on too few words, on repeated three-word
 windows, on symbols, or on repeated lines.  Hosts add up their documents' failures; a beta prior fitted to all hosts
 (moments of the overdispersed binomial) shrinks each host's failure rate, so that a host of few documents is not
-judged by chance.  The host's verdict returns to its documents.
+judged by chance.  The host's verdict returns to its documents: a host above ``reject_above`` loses all of them, and any
+other loses those that fail a rule, unless its shrunken rate lies credibly below the rates the prior expects.
 
 All counting is built of SQL functions.  Repeated windows are found by sorting 64-bit numbers (the upper bits a
 digest of the window, the lower its place); windows that meet there are compared by their full digest, so a text of n
 words costs n log n and no rows are multiplied.  Documents are read once; the counts are cut off by a checkpoint,
 and texts are never shuffled.
 
-Defined cases: null text has no words and fails; null host is judged by no host; ties do not occur (all counts);
+Defined cases: null text has no words and fails; null host is judged by no host, its documents by the prior's mean; ties do not occur (all counts);
 repeated rows count as often as they stand; an empty table gives no rows; other columns stay where asked for.
 """
 
@@ -118,8 +119,18 @@ def beta_prior(hosts: DataFrame, most: float = 1e6) -> tuple[float, float]:
     return p * strength, (1 - p) * strength
 
 
-def host_verdicts(counted: DataFrame, host: str, reject_above: float = 0.75) -> DataFrame:
-    """(host, host_docs, host_failed, host_rate, host_rejected), one row a host."""
+#: One-sided normal quantile (95 in 100) below the prior's mean, under which a host counts as cleaner than the others.
+CLEANER = 1.645
+
+
+def lenient_below(a: float, b: float) -> float:
+    """The shrunken rate under which a host's documents are forgiven a failed rule: low in the prior of (a, b)."""
+    p = a / (a + b)
+    return p - CLEANER * (p * (1 - p) / (a + b + 1)) ** 0.5
+
+
+def host_verdicts(counted: DataFrame, host: str, reject_above: float = 0.75) -> tuple[DataFrame, float, float]:
+    """(host, host_docs, host_failed, host_rate, host_rejected), one row a host; and the prior."""
     hosts = (
         counted.filter(F.col(host).isNotNull())
         .groupBy(host)
@@ -127,16 +138,21 @@ def host_verdicts(counted: DataFrame, host: str, reject_above: float = 0.75) ->
     )
     a, b = beta_prior(hosts)
     rate = (F.col("host_failed") + F.lit(a)) / (F.col("host_docs") + F.lit(a + b))
-    return hosts.withColumn("host_rate", rate).withColumn("host_rejected", F.col("host_rate") > reject_above)
+    return hosts.withColumn("host_rate", rate).withColumn("host_rejected", F.col("host_rate") > reject_above), a, b
 
 
 def judge(df: DataFrame, key: str = "doc_id", host: str = "source", text: str = "text", reject_above: float = 0.75) -> DataFrame:
-    """One row a document: its key, host, counts, base_failed, rule_failed, the host's figures, kept."""
+    """One row a document: its key, host, counts, base_failed, rule_failed, the host's figures, kept.
+
+    host_kept is the verdict of the short and repetitive documents and the rejected hosts alone.
+    """
     counted = text_counts(df.select(F.col(key), F.col(host), F.col(text)), text).drop(text)
     counted = settled(counted.withColumn("base_failed", base_failure()).withColumn("rule_failed", rule_failure()))
-    verdicts = host_verdicts(counted, host, reject_above)
+    verdicts, a, b = host_verdicts(counted, host, reject_above)
     if verdicts.limit(BROADCAST_HOSTS + 1).count() <= BROADCAST_HOSTS:
         verdicts = F.broadcast(verdicts)
-    return counted.join(verdicts, host, "left").withColumn(
-        "kept", ~F.col("base_failed") & ~F.coalesce(F.col("host_rejected"), F.lit(False))
+    judged = counted.join(verdicts, host, "left").withColumn(
+        "host_kept", ~F.col("base_failed") & ~F.coalesce(F.col("host_rejected"), F.lit(False))
     )
+    strict = F.coalesce(F.col("host_rate"), F.lit(a / (a + b))) >= lenient_below(a, b)
+    return judged.withColumn("kept", F.col("host_kept") & ~(F.col("rule_failed") & strict))

@@ -87,6 +87,19 @@ def test_bad_host_goes_and_good_host_stays(spark):
     assert kept == set(range(200, 260))
 
 
+def test_host_rates_act_on_documents(spark):
+    good, marked = " ".join(f"word{i}" for i in range(80)), " ".join(f"word{i} #" for i in range(80))
+    # junk is spread over all hosts, a sixth of each and half of a hot one; only the clean host is forgiven its one failure
+    rows = [(100 * h + i, marked if i % 6 == 0 else f"{good} {i}", f"h{h}") for h in range(40) for i in range(60)]
+    rows += [(5000 + i, marked if i % 2 else f"{good} {i}", "hot") for i in range(60)]
+    rows += [(6000 + i, marked if i == 0 else f"{good} {i}", "clean") for i in range(200)]
+    rows += [(7000, marked, None), (7001, good, None)]
+    docs = spark.createDataFrame(rows, "doc_id long, text string, source string")
+    judged = host_rules.judge(docs).collect()
+    assert not any(r.base_failed or r.host_rejected for r in judged)
+    assert {r.doc_id for r in judged if not r.kept} == {i for i, t, s in rows if t == marked and s != "clean"}
+
+
 def test_forest_in_sql_equals_forest_in_python(odd):
     rows = secret_scan.findings(odd).collect()
     assert [r.doc_id for r in rows if r.is_secret] == [12]
