@@ -115,7 +115,7 @@ QUERIES = {
     "dup_quality": lambda s, d: pair_accuracy(customers(s, d), truth(load(s, d, "cust_dups"))),
     "dup_quality_zipf": lambda s, d: pair_accuracy(customers(s, d, "cust_dups_zipf"), truth(load(s, d, "cust_dups_zipf"))),
     "dup_sorted_baseline": lambda s, d: rounded(B.dedup_sorted_blocks(load(s, d, "cust_dups"), "rec_id", ["address"], ATTRS, 0.8)),
-    "dup_crossproduct_baseline": lambda s, d: rounded(B.sim_cross(load(s, d, "cust_dups").filter("truth_id % 5 = 0"), "rec_id", ATTRS, 0.8)),
+    "dup_crossproduct_baseline": lambda s, d: rounded(B.sim_cross(load(s, d, "cust_dups"), "rec_id", ATTRS, 0.8)),
 }
 
 
@@ -161,5 +161,5 @@ ORACLES = {
     "dup_quality": oracle(_quality.format(_cust, "cust_dups")),
     "dup_quality_zipf": oracle(_quality.format(_zipf, "cust_dups_zipf")),
     "dup_sorted_baseline": oracle(_cust),
-    "dup_crossproduct_baseline": oracle(_pairs("(select * from cust_dups where truth_id % 5 = 0)", "true")),
+    "dup_crossproduct_baseline": oracle(_pairs("cust_dups", "true")),
 }

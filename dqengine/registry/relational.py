@@ -160,9 +160,9 @@ def join_similarity(s, d):
     return pairs_in_blocks(df, "p_name", lev_match(F.col("a.p_name"), F.col("b.p_name"), 0.5), [F.col("a.p_name").alias("a"), F.col("b.p_name").alias("b")]).distinct()
 
 
-@query("join_lateral", "select o_orderkey, l_linenumber, l_partkey from (select o_orderkey, l_linenumber, l_partkey, row_number() over (partition by o_orderkey order by l_extendedprice desc, l_partkey, l_linenumber, l_suppkey) as r from orders join lineitem on o_orderkey = l_orderkey where o_orderkey % 50 = 0) where r <= 2")
+@query("join_lateral", "select o_orderkey, l_linenumber, l_partkey from (select o_orderkey, l_linenumber, l_partkey, row_number() over (partition by o_orderkey order by l_extendedprice desc, l_partkey, l_linenumber, l_suppkey) as r from orders join lineitem on o_orderkey = l_orderkey) where r <= 2")
 def join_lateral(s, d):
-    joined = load(s, d, "orders").filter("o_orderkey % 50 = 0").join(load(s, d, "lineitem"), F.col("o_orderkey") == F.col("l_orderkey"))
+    joined = load(s, d, "orders").join(load(s, d, "lineitem"), F.col("o_orderkey") == F.col("l_orderkey"))
     w = Window.partitionBy("o_orderkey").orderBy(F.desc("l_extendedprice"), "l_partkey", "l_linenumber", "l_suppkey")
     return joined.withColumn("r", F.row_number().over(w)).filter("r <= 2").select("o_orderkey", "l_linenumber", "l_partkey")
 
@@ -306,11 +306,11 @@ def udf_arrow(s, d):
     return load(s, d, "part_dirty").select("p_partkey", F.round(F.arrow_udf(sims, "double")("dirty_name", "clean_name"), 6).alias("sim"))
 
 
-@query("udaf_concat", "select l_orderkey, l_linenumber, count(*) as n_rows, count(distinct l_suppkey) as n_rhs, array_to_string(list_sort(list_distinct(list(l_suppkey))), ',') as rhs_values from lineitem where l_orderkey % 20 = 0 group by l_orderkey, l_linenumber having count(distinct l_suppkey) > 1")
+@query("udaf_concat", "select l_orderkey, l_linenumber, count(*) as n_rows, count(distinct l_suppkey) as n_rhs, array_to_string(list_sort(list_distinct(list(l_suppkey))), ',') as rhs_values from lineitem group by l_orderkey, l_linenumber having count(distinct l_suppkey) > 1")
 def udaf_concat(s, d):
     from ..operators.baselines import fd_concat_agg
 
-    return fd_concat_agg(load(s, d, "lineitem").filter("l_orderkey % 20 = 0"), ["l_orderkey", "l_linenumber"], "l_suppkey", "pandas")
+    return fd_concat_agg(load(s, d, "lineitem"), ["l_orderkey", "l_linenumber"], "l_suppkey", "pandas")
 
 
 @query("udtf_qgrams", "select p_name, unnest(list_distinct(list_transform(range(1, length(p_name) - 1), lambda i: substring(p_name, i, 3)))) as gram from (select distinct p_name from part)")
