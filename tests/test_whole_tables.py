@@ -67,3 +67,15 @@ def test_concatenation_of_every_order(spark, sf):
         groups[o, n].append(s)
     want = sorted((*k, len(v), len(set(v))) for k, v in groups.items() if len(set(v)) > 1)
     assert got(spark, sf, "udaf_concat", "l_orderkey", "l_linenumber", "n_rows", "n_rhs") == want
+
+
+@pytest.mark.parametrize("name, flag", [("lang_term", "term1"), ("lang_all", "term3"), ("unified_running_example", "term")])
+def test_clean_names_are_not_misspelt(spark, sf, name, flag):
+    from dqengine.sources.tables import load
+
+    clean = {n for (n,) in rows_of(sf, "customer", "c_name")}
+    grams = lambda x: {x[i : i + 6] for i in range(len(x) - 5)}
+    near = lambda a, b: 5 * distance(a, b) < max(len(a), len(b)) and grams(a) & grams(b)
+    records = load(spark, sf, "cust_dups").select("rec_id", "name").collect()
+    want = sorted(r.rec_id for r in records if r.name not in clean and any(near(r.name, c) for c in clean))
+    assert sorted(r.rec_id for r in QUERIES[name](spark, sf).collect() if r[flag]) == want
