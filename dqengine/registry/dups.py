@@ -43,14 +43,14 @@ def order_text(s, d):
 
 
 def docs_prefix(s, d):
-    df = block_exact(load(s, d, "doc_titles").filter(F.col("title30").rlike(r"^[\x00-\x7F]*$")), ["title30"])
+    df = block_exact(load(s, d, "doc_titles"), ["title30"])
     near = 10 * F.least("a.n_chars", "b.n_chars") > 8 * F.greatest("a.n_chars", "b.n_chars")
     return pairs_in_blocks(df.select("doc_id", "n_chars", "block_key"), "doc_id", near, [F.col("a.doc_id").alias("id_a"), F.col("b.doc_id").alias("id_b")])
 
 
 def docs_uniform(s, d):
     """The same without the most frequent titles: those of more than ten documents."""
-    df = load(s, d, "doc_titles").filter(F.col("title30").rlike(r"^[\x00-\x7F]*$"))
+    df = load(s, d, "doc_titles")
     often = df.groupBy("title30").count().filter("count > 10").select("title30")
     df = block_exact(df.join(often, "title30", "left_anti"), ["title30"])
     near = 10 * F.least("a.n_chars", "b.n_chars") > 8 * F.greatest("a.n_chars", "b.n_chars")
@@ -141,7 +141,6 @@ _closure = (
     "r(u, v) as (select u, v from e union select r.u, e.v from r join e on r.v = e.u), "
     "c as (select u as rec_id, least(u, min(v)) as cluster_id from r group by u) "
 )
-_titles = "(select * from doc_titles where regexp_full_match(title30, '[\\x00-\\x7F]*'))"
 ORACLES = {
     "dup_exact_rows": oracle("select address, substring(phone, 1, 4) as area, count(*) as n_rows from cust_dups group by address, substring(phone, 1, 4) having count(*) > 1"),
     "dup_exact_docs": "select md5(text) as digest, count(*) as n_rows, min(doc_id) as first_id from documents group by md5(text) having count(*) > 1",
@@ -150,8 +149,8 @@ ORACLES = {
     "dup_customer_qgram": oracle(_pairs("cust_dups", f"len(list_intersect({_grams.format('a')}, {_grams.format('b')})) > 0")),
     "dup_customer_zipf": oracle(_zipf),
     "dup_orders_year_cust": f"select a.o_orderkey as id_a, b.o_orderkey as id_b, round(1 - levenshtein({_ot.format('a')}, {_ot.format('b')})::double / greatest(length({_ot.format('a')}), length({_ot.format('b')})), 6) as score from orders a join orders b on year(a.o_orderdate) = year(b.o_orderdate) and a.o_custkey = b.o_custkey and a.o_orderkey < b.o_orderkey and {_lev.format(a=_ot.format('a'), b=_ot.format('b'), room=20)}",
-    "dup_docs_prefix": oracle(f"select a.doc_id as id_a, b.doc_id as id_b from {_titles} a join {_titles} b on a.title30 = b.title30 and a.doc_id < b.doc_id and 10 * least(a.n_chars, b.n_chars) > 8 * greatest(a.n_chars, b.n_chars)"),
-    "dup_docs_uniform": oracle(f"select a.doc_id as id_a, b.doc_id as id_b from {_titles} a join {_titles} b on a.title30 = b.title30 and a.doc_id < b.doc_id and 10 * least(a.n_chars, b.n_chars) > 8 * greatest(a.n_chars, b.n_chars) where a.title30 not in (select title30 from {_titles} group by title30 having count(*) > 10)"),
+    "dup_docs_prefix": oracle(f"select a.doc_id as id_a, b.doc_id as id_b from doc_titles a join doc_titles b on a.title30 = b.title30 and a.doc_id < b.doc_id and 10 * least(a.n_chars, b.n_chars) > 8 * greatest(a.n_chars, b.n_chars)"),
+    "dup_docs_uniform": oracle(f"select a.doc_id as id_a, b.doc_id as id_b from doc_titles a join doc_titles b on a.title30 = b.title30 and a.doc_id < b.doc_id and 10 * least(a.n_chars, b.n_chars) > 8 * greatest(a.n_chars, b.n_chars) where a.title30 not in (select title30 from doc_titles group by title30 having count(*) > 10)"),
     "dup_docs_jaccard": "with w as (select doc_id, substring(text, 1, 30) as k, " + _w.format("text") + " as ws from documents) select a.doc_id as id_a, b.doc_id as id_b, round(len(list_intersect(a.ws, b.ws))::double / (len(a.ws) + len(b.ws) - len(list_intersect(a.ws, b.ws))), 6) as score from w a join w b on a.k = b.k and a.doc_id < b.doc_id and len(list_intersect(a.ws, b.ws))::double / (len(a.ws) + len(b.ws) - len(list_intersect(a.ws, b.ws))) > 0.8",
     "dup_conv_nested": _conv_k,
     "dup_conv_flat": _conv_k,

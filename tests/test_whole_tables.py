@@ -79,3 +79,15 @@ def test_clean_names_are_not_misspelt(spark, sf, name, flag):
     records = load(spark, sf, "cust_dups").select("rec_id", "name").collect()
     want = sorted(r.rec_id for r in records if r.name not in clean and any(near(r.name, c) for c in clean))
     assert sorted(r.rec_id for r in QUERIES[name](spark, sf).collect() if r[flag]) == want
+
+
+@pytest.mark.parametrize("name, most", [("dup_docs_prefix", None), ("dup_docs_uniform", 10)])
+def test_titles_of_every_script_are_blocked(spark, sf, name, most):
+    blocks, want = defaultdict(list), []
+    for i, t, n in rows_of(sf, "documents", "doc_id", "text", "n_chars"):
+        blocks[t[:30]].append((i, n))
+    for title, held in blocks.items():
+        if most is None or len(held) <= most:
+            want += [(i, j, title) for i, a in held for j, b in held if i < j and 10 * min(a, b) > 8 * max(a, b)]
+    assert any(not t.isascii() for _, _, t in want)
+    assert got(spark, sf, name, "id_a", "id_b") == sorted((i, j) for i, j, _ in want)
