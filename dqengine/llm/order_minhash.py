@@ -4,7 +4,7 @@ A text is the sequence of its five-word shingles, each labelled with its occurre
 ``picks`` labelled shingles of smallest mixed hash and keeps them in text order; texts that agree in a sketch share a
 bucket.  Agreement needs common shingles in common order, so it follows edit similarity.
 
-Equal texts are put together by digest first; one of them, of the smallest id, stands for all.  Buckets of any size
+Equal texts are put together by digest first; texts are named by it from there on, and ids come back in the output.  Buckets of any size
 are cut into chunks, and each pair of chunks is a cell of bounded size, so that a bucket of a third of all texts
 is spread over many tasks.  A cell compares what two chunks have not compared in an earlier sketch, breadth first:
 texts already connected in the cell are not compared again, and the cell returns links that span what it connected.
@@ -15,9 +15,10 @@ if that share of their shingles is common (Jaccard).  The distance is bounded fr
 common labelled shingles and from above by aligning the gaps between common anchors; where the bounds do not decide,
 a banded alignment does.
 
-Defined cases: a null text, or one without a word, is alone in its class; a row without id is left alone, its class null; texts under five words are one shingle; equal
-ids in several rows get the same class if their texts do, else each row its own; an empty table gives no rows; other
-columns are ignored.
+Defined cases: a null text, or one without a word, is alone in its class, as is each row of it; texts under five words
+are one shingle; a class has the smallest id of its rows, null where none has one; equal ids in several rows get the same
+class only if their texts are near; one row of a class is kept: of its rows with the smallest id (null after all others)
+one of the smallest digest; an empty table gives no rows; other columns are ignored.
 """
 
 from __future__ import annotations
@@ -266,10 +267,10 @@ class Cell:
         at = np.repeat(begin - np.concatenate([[0], np.cumsum(n)[:-1]]), n) + np.arange(n.sum())
         return np.bincount(self.owner[at], minlength=len(self.ids))[others]
 
-    def links(self) -> list[tuple[int, int]]:
-        """(smallest id of a connected part, other id): equal for the sketches that connect the same texts."""
+    def links(self) -> list[tuple[bytes, bytes]]:
+        """(smallest name of a connected part, other name): equal for the sketches that connect the same texts."""
         out = []
-        part: list[int] = []
+        part: list[bytes] = []
 
         def finish():
             least = min(part, default=None)
@@ -331,18 +332,18 @@ def find_links(rows: DataFrame, similarity: float) -> DataFrame:
             if len(held) > 1:
                 yield key, held
 
-        found: list[tuple[int, int]] = []
+        found: list[tuple[bytes, bytes]] = []
         for key, held in cells():
             found += Cell(key[0], *zip(*held), similarity).links()
             if len(found) > 50_000:
                 a, b = zip(*found)
                 found = []
-                yield pa.RecordBatch.from_arrays([pa.array(a, pa.int64()), pa.array(b, pa.int64())], ["a", "b"])
+                yield pa.RecordBatch.from_arrays([pa.array(a, pa.binary()), pa.array(b, pa.binary())], ["a", "b"])
         if found:
             a, b = zip(*found)
-            yield pa.RecordBatch.from_arrays([pa.array(a, pa.int64()), pa.array(b, pa.int64())], ["a", "b"])
+            yield pa.RecordBatch.from_arrays([pa.array(a, pa.binary()), pa.array(b, pa.binary())], ["a", "b"])
 
-    return rows.mapInArrow(run, "a long, b long")
+    return rows.mapInArrow(run, "a binary, b binary")
 
 
 def components(links: DataFrame, rounds: int = 60) -> DataFrame:
@@ -363,11 +364,15 @@ def components(links: DataFrame, rounds: int = 60) -> DataFrame:
     raise RuntimeError("the components did not settle")
 
 
-#: Most ids of texts to compare that are sent to every executor; beyond it they are joined by shuffle.
+#: Most names of texts to compare that are sent to every executor; beyond it they are joined by shuffle.
 BROADCAST_IDS = 200_000
 
 
-def near_duplicates(
+def has_word(text: str):
+    return F.coalesce(F.col(text).rlike(r"[^\x20\x09-\x0D]"), F.lit(False))
+
+
+def text_classes(
     df: DataFrame,
     key: str = "doc_id",
     text: str = "text",
@@ -378,14 +383,13 @@ def near_duplicates(
     chunk: int = 512,
     seed: int = 7,
 ) -> DataFrame:
-    """(doc_id, class_id, class_size, kept): one row a row of ``df``; a class keeps the row of its smallest id."""
-    named = df.filter(F.col(key).isNotNull())
-    sketched = stored(sketch_texts(named, key, text, sketches_n, picks, width, seed), "sketches")
-    texts = settled(sketched.groupBy("digest").agg(F.min("doc_id").alias("rep"), F.first("sketch").alias("sketch")))
-    buckets = texts.select("rep", "sketch", F.posexplode("sketch").alias("number", "bucket"))
+    """(doc_id, digest, copies, class_id, class_size, first): one row for equal ids of equal texts that have a word."""
+    sketched = stored(sketch_texts(df, key, text, sketches_n, picks, width, seed), "sketches")
+    texts = settled(sketched.groupBy("digest").agg(F.first("sketch").alias("sketch")))
+    buckets = texts.select("digest", "sketch", F.posexplode("sketch").alias("number", "bucket"))
     sizes = buckets.groupBy("number", "bucket").agg(F.count(F.lit(1)).alias("held")).filter("held > 1")
     members = buckets.join(sizes, ["number", "bucket"]).withColumn("chunks", F.ceil(F.col("held") / chunk).cast("int"))
-    members = members.withColumn("own", F.pmod(F.xxhash64("rep"), F.col("chunks")).cast("int"))
+    members = members.withColumn("own", F.pmod(F.xxhash64("digest"), F.col("chunks")).cast("int"))
     # chunk c meets itself and every other chunk
     meeting = F.transform(
         F.sequence(F.lit(0), F.col("chunks") - 1),
@@ -395,27 +399,47 @@ def near_duplicates(
             F.when(o == F.col("own"), 3).when(F.col("own") < o, 1).otherwise(2).alias("side"),
         ),
     )
-    cells = members.select("number", "bucket", "rep", "sketch", F.inline(meeting))
-    wanted = members.select("rep").distinct()
+    cells = members.select("number", "bucket", "digest", "sketch", F.inline(meeting))
+    wanted = members.select("digest").distinct()
     few = wanted.limit(BROADCAST_IDS + 1).count() <= BROADCAST_IDS
-    ids = wanted.withColumnRenamed("rep", "doc_id")
-    sequences = sketched.select("doc_id", "sequence").join(F.broadcast(ids) if few else ids, "doc_id", "left_semi")
-    sequences = sequences.groupBy("doc_id").agg(F.first("sequence").alias("sequence"))
-    rows = cells.join(sequences, cells["rep"] == sequences["doc_id"]).select("number", "bucket", "lo", "hi", "side", "rep", "sketch", "sequence")
+    sequences = sketched.select("digest", "sequence").join(F.broadcast(wanted) if few else wanted, "digest", "left_semi")
+    sequences = sequences.groupBy("digest").agg(F.first("sequence").alias("sequence"))
+    rows = cells.join(sequences, "digest").select("number", "bucket", "lo", "hi", "side", "digest", "sketch", "sequence")
     spread = rows.repartition("number", "bucket", "lo", "hi").sortWithinPartitions("number", "bucket", "lo", "hi")
     labels = components(settled(find_links(spread, similarity)))
-    classes = texts.join(labels, F.col("rep") == F.col("node"), "left").select("digest", F.coalesce("label", "rep").alias("class_id"))
-    found = sketched.select("doc_id", "digest").join(classes, "digest").select("doc_id", "class_id")
-    alone = df.filter(F.col(key).isNull() | F.col(text).isNull() | ~F.col(text).rlike(r"[^\x20\x09-\x0D]")).select(F.col(key).cast("long").alias("doc_id"))
-    found = settled(found.unionAll(alone.withColumn("class_id", F.col("doc_id"))))
+    classes = texts.select("digest").join(labels, F.col("digest") == F.col("node"), "left").select("digest", F.coalesce("label", "digest").alias("label"))
+    groups = sketched.groupBy("digest", "doc_id").agg(F.count(F.lit(1)).alias("copies"))
+    found = settled(groups.join(classes, "digest"))
     # settled first: a join of two plain shuffles can be split where one class is large
-    counts = settled(found.filter("class_id is not null").groupBy("class_id").agg(F.count(F.lit(1)).alias("class_size")))
-    joined = found.join(counts, "class_id", "left")
-    return joined.select("doc_id", "class_id", F.coalesce("class_size", F.lit(1)).alias("class_size"), F.coalesce(F.col("doc_id") == F.col("class_id"), F.lit(True)).alias("kept"))
-
-
-def keep_one(df: DataFrame, **options) -> DataFrame:
-    """``df`` without the rows of a class but its first.  Exact copies of the kept row under its own id stay once."""
-    found = near_duplicates(df, **options)
-    gone = found.filter(~F.col("kept")).select("doc_id").distinct()
-    return df.join(gone, "doc_id", "left_anti")
+    order = F.struct(F.col("doc_id").isNull().alias("none"), F.col("doc_id").alias("id"), F.col("digest").alias("text"))
+    heads = settled(found.groupBy("label").agg(F.sum("copies").alias("class_size"), F.min(order).alias("head")))
+    first = (F.col("digest") == F.col("head.text")) & F.col("doc_id").eqNullSafe(F.col("head.id"))
+    return found.join(heads, "label").select("doc_id", "digest", "copies", F.col("head.id").alias("class_id"), "class_size", first.alias("first"))
+
+
+def near_duplicates(df: DataFrame, key: str = "doc_id", text: str = "text", **options) -> DataFrame:
+    """(doc_id, class_id, class_size, kept): one row a row of ``df``; a class keeps one row of its smallest id."""
+    classes = text_classes(df, key, text, **options)
+    each = F.explode(F.sequence(F.lit(1).cast("long"), F.col("copies"))).alias("copy")
+    rows = classes.select("doc_id", "class_id", "class_size", "first", each)
+    rows = rows.select("doc_id", "class_id", "class_size", (F.col("first") & (F.col("copy") == 1)).alias("kept"))
+    alone = df.filter(~has_word(text)).select(F.col(key).cast("long").alias("doc_id"))
+    return rows.unionAll(alone.select("doc_id", F.col("doc_id").alias("class_id"), F.lit(1).cast("long").alias("class_size"), F.lit(True).alias("kept")))
+
+
+def keep_one(df: DataFrame, key: str = "doc_id", text: str = "text", **options) -> DataFrame:
+    """``df`` with one row of each class; of rows equal in id and text one of the smallest row digest stays."""
+    classes = settled(text_classes(df, key, text, **options).select("doc_id", F.col("digest").alias("_text"), "copies", "first"))
+    named = df.withColumn("_digest", F.unhex(F.md5(F.col(text).cast("binary"))))
+
+    def same(keys):
+        return (named["_digest"] == keys["_text"]) & named[key].cast("long").eqNullSafe(keys["doc_id"])
+
+    repeated = classes.filter("first and copies > 1")
+    gone = classes.filter("not first or copies > 1")
+    left = named.join(gone, same(gone), "left_anti").select(df.columns)
+    if repeated.isEmpty():
+        return left
+    again = named.join(repeated, same(repeated), "left_semi").groupBy(named[key].alias("_key"), "_digest")
+    one = again.agg(F.min_by(F.struct(*df.columns), F.xxhash64(*df.columns)).alias("_row"))
+    return left.unionAll(one.select("_row.*"))

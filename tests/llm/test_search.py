@@ -102,6 +102,20 @@ def test_odd_rows(odd, odd_rows, none):
     assert left.columns == odd.columns and sorted(str(r.doc_id) for r in left.collect()) == sorted(str(r.doc_id) for r in rows if r.kept)
 
 
+def test_rows_are_named_by_their_text(spark):
+    draw = random.Random(12)
+    a, b, c, d = (prose(draw, 90, [f"v{k}{i}" for i in range(400)]) for k in range(4))
+    near = a + " changed"
+    rows = [(3, near), (5, a), (5, b), (1, c), (1, c), (1, c), (None, d), (None, d), (8, None), (8, " ")]
+    df = spark.createDataFrame([(i, t, "x") for i, t in rows], "doc_id long, text string, lang string").repartition(3)
+    left = sorted((str(r.doc_id), str(r.text)) for r in om.keep_one(df).collect())
+    assert left == sorted((str(i), str(t)) for i, t in [(3, near), (5, b), (1, c), (None, d), (8, None), (8, " ")])
+    found = sorted((str(r.doc_id), str(r.class_id), r.class_size, r.kept) for r in om.near_duplicates(df).collect())
+    want = [("3", "3", 2, True), ("5", "3", 2, False), ("5", "5", 1, True), *[("1", "1", 3, k) for k in (True, False, False)]]
+    want += [("None", "None", 2, True), ("None", "None", 2, False), ("8", "8", 1, True), ("8", "8", 1, True)]
+    assert found == sorted(want)
+
+
 def test_banded_distance_and_bounds():
     rng = np.random.default_rng(2)
     for _ in range(200):
