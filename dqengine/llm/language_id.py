@@ -22,9 +22,11 @@ import numpy as np
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from .shared import claim_worker
+
 UNKNOWN = "und"
 PRIME = np.uint64(0x100000001B3)
-RESULT = "doc_id long, lang_pred string, score double, entropy double, accepted boolean"
+RESULT = "lang_pred string, score double, entropy double, accepted boolean"
 _LETTER: list[np.ndarray] = []
 
 
@@ -245,12 +247,13 @@ def train(
 
 
 def predict(df: DataFrame, model: Model | None, key: str = "doc_id", text: str = "text") -> DataFrame:
-    """One row a document: see ``RESULT``."""
+    """One row a document: its key as doc_id, and ``RESULT``."""
     shared = df.sparkSession.sparkContext.broadcast(model)
 
     def run(frames):
         import pyarrow as pa
 
+        claim_worker("language_id")
         held = shared.value
         for frame in frames:
             keys, texts = frame.column(0), [t or "" for t in frame.column(1).to_pylist()]
@@ -273,7 +276,8 @@ def predict(df: DataFrame, model: Model | None, key: str = "doc_id", text: str =
                     ["doc_id", "lang_pred", "score", "entropy", "accepted"],
                 )
 
-    return df.select(df[key].cast("long").alias("doc_id"), df[text]).mapInArrow(run, RESULT)
+    rows = df.select(df[key].alias("doc_id"), df[text])
+    return rows.mapInArrow(run, f"doc_id {rows.schema['doc_id'].dataType.simpleString()}, {RESULT}")
 
 
 def _slices(texts: list[str]):

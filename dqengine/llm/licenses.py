@@ -16,6 +16,8 @@ import re
 
 from pyspark.sql import DataFrame
 
+from .shared import worker_table
+
 # Phrases of the base, then the scan's own; each with its label and weight.
 BASE = {
     "gnu general public license": "gpl",
@@ -174,19 +176,15 @@ class Scanner:
         }
 
 
-_held: list[Scanner] = []
-
-
 def scan_licenses(df: DataFrame, key: str = "doc_id", text: str = "text") -> DataFrame:
     """One row a document: see ``RESULT``."""
 
     def scan(frames):
         import pyarrow as pa
 
-        if not _held:
-            _held.append(Scanner())
+        scanner = worker_table("licenses", "scanner", Scanner)
         for frame in frames:
-            rows = [_held[0].scan(t) | {"doc_id": k} for k, t in zip(frame.column(0).to_pylist(), frame.column(1).to_pylist())]
+            rows = [scanner.scan(t) | {"doc_id": k} for k, t in zip(frame.column(0).to_pylist(), frame.column(1).to_pylist())]
             yield pa.RecordBatch.from_pylist(rows, schema=_arrow())
 
     return df.select(df[key].cast("long").alias("doc_id"), df[text]).mapInArrow(scan, RESULT)

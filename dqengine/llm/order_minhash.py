@@ -4,21 +4,26 @@ A text is the sequence of its five-word shingles, each labelled with its occurre
 ``picks`` labelled shingles of smallest mixed hash and keeps them in text order; texts that agree in a sketch share a
 bucket.  Agreement needs common shingles in common order, so it follows edit similarity.
 
-Equal texts are put together by digest first; texts are named by it from there on, and ids come back in the output.  Buckets of any size
-are cut into chunks, and each pair of chunks is a cell of bounded size, so that a bucket of a third of all texts
-is spread over many tasks.  A cell compares what two chunks have not compared in an earlier sketch, breadth first:
-texts already connected in the cell are not compared again, and the cell returns links that span what it connected.
+Equal texts are put together by digest first; texts are named by it from there on, and ids come back in the output.
+Candidates are compared in two passes, neither of which has a cap:
+
+* Every text of a bucket is compared with the bucket's hub, its smallest name.  What a hub meets is cut into parts of
+  bounded size, so one row a (hub, text) pair is sent, however large the bucket.
+* Only buckets that this leaves in several classes go on.  There the texts outside the hub's class meet each other and
+  that class, in cells of two chunks bounded by rows and by words; texts known to be of one class are not compared.
+
 No link between different texts is lost by that, as classes are the connected components of all links.
 
-Two texts are linked if the edit distance of their shingle sequences is at most (1 - similarity) of the longer one, or
-if that share of their shingles is common (Jaccard).  The distance is bounded from below by the
-common labelled shingles and from above by aligning the gaps between common anchors; where the bounds do not decide,
-a banded alignment does.
+Two texts are linked if the edit distance of their word sequences is at most (1 - similarity) of the longer one, or
+if that share of their five-word shingles is common (Jaccard).  The distance is bounded from below by the common
+labelled words and from above by aligning the gaps between common shingles; where the bounds do not decide, a banded
+alignment does.
 
 Defined cases: a null text, or one without a word, is alone in its class, as is each row of it; texts under five words
 are one shingle; a class has the smallest id of its rows, null where none has one; equal ids in several rows get the same
 class only if their texts are near; one row of a class is kept: of its rows with the smallest id (null after all others)
-one of the smallest digest; an empty table gives no rows; other columns are ignored.
+one of the smallest digest; a very long text is sketched in slices and is a chunk of its own; an empty table gives no
+rows; other columns are ignored.
 """
 
 from __future__ import annotations
@@ -27,7 +32,8 @@ import numpy as np
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .shared import settled, stored
+from . import shared
+from .shared import row_name, settled, stored
 
 BASE = np.uint64(0x9E3779B97F4A7C15)
 _SPACE = np.zeros(256, bool)
@@ -103,15 +109,23 @@ def labelled(x: np.ndarray) -> np.ndarray:
 
 def sketches(x: np.ndarray, seeds: np.ndarray, picks: int) -> np.ndarray:
     """One number a sketch: of the picked shingles in text order."""
+    names, out = labelled(x), seeds.copy()
+    block = max(1, (1 << 20) // len(x))
     with np.errstate(over="ignore"):
-        drawn = mix(labelled(x)[None, :] ^ seeds[:, None])
-        if len(x) > picks:
-            at = np.sort(np.argpartition(drawn, picks - 1, axis=1)[:, :picks], axis=1)
-        else:
-            at = np.broadcast_to(np.arange(len(x)), (len(seeds), len(x)))
-        out = seeds.copy()
-        for k in range(at.shape[1]):
-            out = mix(out * BASE + x[at[:, k]])
+        for begin in range(0, len(seeds), block):
+            part = slice(begin, begin + block)
+            if len(x) > picks:
+                drawn = mix(names[None, :] ^ seeds[part, None])
+                line = np.arange(len(drawn))
+                at = np.empty((len(drawn), picks), np.int64)
+                for k in range(picks):
+                    at[:, k] = drawn.argmin(1)
+                    drawn[line, at[:, k]] = ~np.uint64(0)
+                at.sort(axis=1)
+            else:
+                at = np.broadcast_to(np.arange(len(x)), (len(seeds[part]), len(x)))
+            for k in range(at.shape[1]):
+                out[part] = mix(out[part] * BASE + x[at[:, k]])
     return out
 
 
@@ -172,245 +186,334 @@ def _increasing(x: np.ndarray) -> np.ndarray:
     return np.array(out[::-1])
 
 
-def anchored_bound(a: np.ndarray, b: np.ndarray, la: np.ndarray, lb: np.ndarray) -> int:
-    """An upper bound of the edit distance: common labelled shingles in common order are kept, gaps replaced."""
-    _, i, j = np.intersect1d(la, lb, assume_unique=True, return_indices=True)
+class Text:
+    """A text's words (32-bit hashes), with its labelled shingles and words."""
+
+    __slots__ = ("words", "shingles", "labels")
+
+    def __init__(self, words: bytes, width: int):
+        self.words = np.frombuffer(words, "<u4")
+        self.shingles = labelled(shingles(self.words.astype(np.uint64), width))
+        self.labels = labelled(self.words)
+
+
+def anchored_bound(n: int, m: int, i: np.ndarray, j: np.ndarray, width: int) -> int:
+    """An upper bound of the edit distance of n and m words: of the common shingles at i and j those in common order
+    are kept, what lies between is replaced."""
     order = np.argsort(i)
     i, j = i[order], j[order]
     keep = _increasing(j)
-    i = np.concatenate([[-1], i[keep], [len(a)]])
-    j = np.concatenate([[-1], j[keep], [len(b)]])
-    return int(np.maximum(np.diff(i) - 1, np.diff(j) - 1).sum())
-
-
-def similar(a: np.ndarray, b: np.ndarray, la: np.ndarray, lb: np.ndarray, common: int, similarity: float) -> bool:
-    """Whether two shingle sequences are linked; ``common``: how many labelled shingles they share."""
-    longer = max(len(a), len(b))
-    if common >= similarity * (len(a) + len(b) - common) - 1e-9:
+    i, j = i[keep], j[keep]
+    if not len(i):
+        return max(n, m)
+    di, dj = np.diff(np.append(i, n)), np.diff(np.append(j, m))
+    held = np.minimum(np.minimum(di, dj), width)
+    return int(max(i[0], j[0]) + np.maximum(di - held, dj - held).sum())
+
+
+def similar(a: Text, b: Text, similarity: float, width: int) -> bool:
+    """Whether two texts are linked."""
+    n, m = len(a.words), len(b.words)
+    most = int((1 - similarity) * max(n, m) + 1e-9)
+    if abs(n - m) > most:
+        return False
+    _, i, j = np.intersect1d(a.shingles, b.shingles, assume_unique=True, return_indices=True)
+    if len(i) >= similarity * (len(a.shingles) + len(b.shingles) - len(i)) - 1e-9:
         return True
-    most = int((1 - similarity) * longer + 1e-9)
-    if longer - common > most:
+    if max(n, m) - len(np.intersect1d(a.labels, b.labels, assume_unique=True)) > most:
         return False
-    if anchored_bound(a, b, la, lb) <= most:
+    if anchored_bound(n, m, i, j, width) <= most:
         return True
-    return banded_distance(a, b, most) is not None
+    return banded_distance(a.words, b.words, most) is not None
+
+
+SKETCHED = "rid long, doc_id long, digest binary, size int, sketch array<long>, words binary"
 
 
 def sketch_texts(df: DataFrame, key: str, text: str, sketches_n: int, picks: int, width: int, seed: int) -> DataFrame:
-    """(doc_id, digest, sketch array, sequence) of each row with a word."""
+    """A number of its own, id, digest, number of words, sketch and words of each row with a word."""
 
     def run(frames):
         import hashlib
 
         import pyarrow as pa
+        from pyspark import TaskContext
 
+        shared.claim_worker("order_minhash")
         seeds = seeds_of(sketches_n, seed)
+        number = TaskContext.get().partitionId() << 40
         for frame in frames:
-            keys, digests, sketch, sequence = [], [], [], []
-            held = 0
+            rows, sketch, held = [], [], 0
             for k, t in zip(frame.column(0).to_pylist(), frame.column(1)):
                 t = t.as_py()
-                x = shingles(word_hashes(t), width) if t else ()
-                if not len(x):
+                words = word_hashes(t) if t else ()
+                if not len(words):
                     continue
-                keys.append(k)
-                digests.append(hashlib.md5(t.encode()).digest())
-                sketch.append(sketches(x, seeds, picks).astype(np.int64))
-                sequence.append((x >> np.uint64(32)).astype("<u4").tobytes())
-                held += len(sequence[-1])
-                if held > 16_000_000:
-                    yield _sketch_batch(keys, digests, sketch, sequence)
-                    keys, digests, sketch, sequence, held = [], [], [], [], 0
-            if keys:
-                yield _sketch_batch(keys, digests, sketch, sequence)
-
-    return df.select(df[key].cast("long").alias("doc_id"), df[text]).mapInArrow(
-        run, "doc_id long, digest binary, sketch array<long>, sequence binary"
-    )
+                packed = (words >> np.uint64(32)).astype("<u4").tobytes()
+                rows.append((number, k, hashlib.md5(t.encode()).digest(), len(words), packed))
+                sketch.append(sketches(shingles(words, width), seeds, picks).astype(np.int64))
+                number, held = number + 1, held + len(packed)
+                if held > 8_000_000:
+                    yield _sketch_batch(rows, sketch)
+                    rows, sketch, held = [], [], 0
+            if rows:
+                yield _sketch_batch(rows, sketch)
+
+    return df.select(df[key].cast("long").alias("doc_id"), df[text]).mapInArrow(run, SKETCHED)
 
 
-def _sketch_batch(keys, digests, sketch, sequence):
+def _sketch_batch(rows, sketch):
     import pyarrow as pa
 
-    flat = pa.array(np.concatenate(sketch))
-    lists = pa.ListArray.from_arrays(pa.array(np.arange(len(sketch) + 1, dtype=np.int32) * len(sketch[0])), flat)
+    number, keys, digests, sizes, words = zip(*rows)
+    lists = pa.ListArray.from_arrays(pa.array(np.arange(len(sketch) + 1, dtype=np.int32) * len(sketch[0])), pa.array(np.concatenate(sketch)))
     return pa.RecordBatch.from_arrays(
-        [pa.array(keys, pa.int64()), pa.array(digests, pa.binary()), lists, pa.array(sequence, pa.binary())],
-        ["doc_id", "digest", "sketch", "sequence"],
+        [pa.array(number, pa.int64()), pa.array(keys, pa.int64()), pa.array(digests, pa.binary()), pa.array(sizes, pa.int32()), lists, pa.array(words, pa.binary())],
+        ["rid", "doc_id", "digest", "size", "sketch", "words"],
     )
 
 
+def _links_batch(found):
+    import pyarrow as pa
+
+    a, b = zip(*found)
+    return pa.RecordBatch.from_arrays([pa.array(a, pa.binary()), pa.array(b, pa.binary())], ["a", "b"])
+
+
+def hub_links(rows: DataFrame, similarity: float, width: int) -> DataFrame:
+    """(a, b) links of hubs a; rows (hub, part, member, digest, words) stand together by part, the hub's own first."""
+
+    def run(frames):
+        shared.claim_worker("order_minhash")
+        hub, text, found = None, None, []
+        for frame in frames:
+            names, member, digests, words = (frame.column(i) for i in (0, 2, 3, 4))
+            for i, inside in enumerate(member.to_pylist()):
+                if not inside:
+                    hub, text = names[i].as_py(), Text(words[i].as_py(), width)
+                elif similar(text, Text(words[i].as_py(), width), similarity, width):
+                    found.append((hub, digests[i].as_py()))
+            if len(found) > 50_000:
+                yield _links_batch(found)
+                found = []
+        if found:
+            yield _links_batch(found)
+
+    return rows.mapInArrow(run, "a binary, b binary")
+
+
 class Cell:
-    """Texts of one cell: ids, sides (1 in the first chunk, 2 in the second, 3 where a chunk meets itself)."""
-
-    def __init__(self, number: int, ids, sides, sketch, sequences, similarity: float):
-        self.number, self.ids, self.similarity = number, ids, similarity
-        self.sides = np.array(sides)
-        self.sketch = np.array(sketch)
-        self.x = [np.frombuffer(s, "<u4") for s in sequences]
-        self.l = [labelled(x) for x in self.x]
-        self.size = np.array([len(x) for x in self.x])
-        if len(ids) > 2:
-            _, group = np.unique(np.concatenate(self.l), return_inverse=True)
-            ends = np.cumsum(self.size)
-            self.groups = np.split(group, ends[:-1])
-            owner = np.repeat(np.arange(len(ids)), self.size)
-            self.owner = owner[np.argsort(group, kind="stable")]
-            self.ends = np.concatenate([[0], np.cumsum(np.bincount(group))])
-
-    def common(self, i: int, others: np.ndarray) -> np.ndarray:
-        """How many labelled shingles text i shares with each of the others."""
-        if len(self.ids) == 2:
-            return np.array([len(np.intersect1d(self.l[i], self.l[others[0]], assume_unique=True))])
-        g = self.groups[i]
-        begin, n = self.ends[g], self.ends[g + 1] - self.ends[g]
-        at = np.repeat(begin - np.concatenate([[0], np.cumsum(n)[:-1]]), n) + np.arange(n.sum())
-        return np.bincount(self.owner[at], minlength=len(self.ids))[others]
+    """Texts of one cell: class labels, sides (1 in the first chunk, 2 in the second, 3 where a chunk meets itself)."""
+
+    def __init__(self, labels, sides, sketch, words, number: int, similarity: float, width: int):
+        self.labels, self.number, self.similarity, self.width = np.array(labels, object), number, similarity, width
+        self.sides, self.sketch = np.array(sides), np.array(sketch)
+        self.words = words
+        self.size = np.array([len(w) // 4 for w in words])
+        self.most = ((1 - similarity) * self.size + 1e-9).astype(np.int64)
+        names = np.concatenate([labelled(np.frombuffer(w, "<u4")) for w in words])
+        _, group = np.unique(names, return_inverse=True)
+        group = group.astype(np.int32)
+        self.groups = np.split(group, np.cumsum(self.size)[:-1])
+        owner = np.repeat(np.arange(len(words), dtype=np.int32), self.size)
+        self.owner = owner[np.argsort(group, kind="stable")]
+        self.ends = np.concatenate([[0], np.cumsum(np.bincount(group))])
+
+    def common(self, i: int) -> np.ndarray:
+        """How many labelled words text i shares with each text."""
+        out = np.zeros(len(self.size), np.int64)
+        step = max(1, (1 << 22) // len(self.size))
+        for at in range(0, len(self.groups[i]), step):
+            g = self.groups[i][at : at + step]
+            begin, n = self.ends[g], self.ends[g + 1] - self.ends[g]
+            place = np.repeat(begin - np.concatenate([[0], np.cumsum(n)[:-1]]), n) + np.arange(n.sum())
+            out += np.bincount(self.owner[place], minlength=len(out))
+        return out
 
     def links(self) -> list[tuple[bytes, bytes]]:
-        """(smallest name of a connected part, other name): equal for the sketches that connect the same texts."""
-        out = []
-        part: list[bytes] = []
-
-        def finish():
-            least = min(part, default=None)
-            out.extend((least, i) for i in part if i != least)
-            part.clear()
-
-        rest = np.arange(len(self.ids))
-        ready: list[int] = []
-        while len(rest) or ready:
-            if not ready:
-                finish()
-                ready, rest = [int(rest[0])], rest[1:]
-                part.append(self.ids[ready[0]])
-            i = ready.pop()
-            if not len(rest):
-                break
-            meet = (self.sides[rest] | self.sides[i]) == 3
-            # a pair belongs to the first sketch in which it agrees
-            if self.number:
-                meet &= ~(self.sketch[rest, : self.number] == self.sketch[i, : self.number]).any(1)
-            longer = np.maximum(self.size[rest], self.size[i])
-            meet &= np.minimum(self.size[rest], self.size[i]) >= self.similarity * longer - 1e-9
-            others = rest[meet]
-            if not len(others):
-                continue
-            found = []
-            longer = longer[meet]
-            common = self.common(i, others)
-            near = common >= self.similarity * longer - 1e-9
-            for j, c in zip(others[near].tolist(), common[near].tolist()):
-                if similar(self.x[i], self.x[j], self.l[i], self.l[j], c, self.similarity):
-                    found.append(j)
-            part += [self.ids[j] for j in found]
-            if found:
-                rest = rest[~np.isin(rest, found)]
-                ready += found
-        finish()
+        """(smallest label of a connected part, other label), breadth first: what is connected is not compared."""
+        out, rest = [], np.arange(len(self.size))
+        while len(rest):
+            part, ready = {self.labels[rest[0]]}, []
+            ready, rest = self._take(rest, part)
+            while ready and len(rest):
+                near = {self.labels[j] for j in self._near(ready.pop(), rest)}
+                if near:
+                    part |= near
+                    more, rest = self._take(rest, near)
+                    ready += more
+            least = min(part)
+            out += [(least, x) for x in sorted(part) if x != least]
         return out
 
-
-def find_links(rows: DataFrame, similarity: float) -> DataFrame:
-    """(a, b) links of each cell; rows stand together by cell."""
+    def _take(self, rest: np.ndarray, wanted: set) -> tuple[list[int], np.ndarray]:
+        inside = np.array([x in wanted for x in self.labels[rest]], bool)
+        return rest[inside].tolist(), rest[~inside]
+
+    def _near(self, i: int, rest: np.ndarray) -> list[int]:
+        meet = (self.sides[rest] | self.sides[i]) == 3
+        # a pair belongs to the first sketch in which it agrees
+        if self.number:
+            meet &= ~(self.sketch[rest, : self.number] == self.sketch[i, : self.number]).any(1)
+        longer = np.maximum(self.size[rest], self.size[i])
+        most = np.maximum(self.most[rest], self.most[i])
+        meet &= longer - np.minimum(self.size[rest], self.size[i]) <= most
+        if not meet.any():
+            return []
+        # a share of common shingles leaves out words at the ends only
+        meet &= longer - self.common(i)[rest] <= most + self.width
+        own = Text(self.words[i], self.width) if meet.any() else None
+        return [j for j in rest[meet].tolist() if similar(own, Text(self.words[j], self.width), self.similarity, self.width)]
+
+
+def cell_links(rows: DataFrame, similarity: float, width: int) -> DataFrame:
+    """(a, b) links between labels; rows (number, bucket, lo, hi, side, label, sketch, words) stand together by cell."""
 
     def run(frames):
-        import pyarrow as pa
-
         def cells():
             key, held = None, []
             for frame in frames:
-                columns = [frame.column(i) for i in range(frame.num_columns)]
-                keys = list(zip(*(c.to_pylist() for c in columns[:4])))
-                side, ids, sketch, sequence = (c.to_pylist() for c in columns[4:])
+                keys = zip(*(frame.column(i).to_pylist() for i in range(4)))
+                side, label, sketch, words = (frame.column(i) for i in range(4, 8))
                 for i, k in enumerate(keys):
                     if k != key:
                         if len(held) > 1:
                             yield key, held
                         key, held = k, []
-                    held.append((ids[i], side[i], sketch[i], sequence[i]))
+                    held.append((label[i].as_py(), side[i].as_py(), sketch[i].as_py(), words[i].as_py()))
             if len(held) > 1:
                 yield key, held
 
+        shared.claim_worker("order_minhash")
         found: list[tuple[bytes, bytes]] = []
         for key, held in cells():
-            found += Cell(key[0], *zip(*held), similarity).links()
+            found += Cell(*zip(*held), key[0], similarity, width).links()
             if len(found) > 50_000:
-                a, b = zip(*found)
+                yield _links_batch(found)
                 found = []
-                yield pa.RecordBatch.from_arrays([pa.array(a, pa.binary()), pa.array(b, pa.binary())], ["a", "b"])
         if found:
-            a, b = zip(*found)
-            yield pa.RecordBatch.from_arrays([pa.array(a, pa.binary()), pa.array(b, pa.binary())], ["a", "b"])
+            yield _links_batch(found)
 
     return rows.mapInArrow(run, "a binary, b binary")
 
 
 def components(links: DataFrame, rounds: int = 60) -> DataFrame:
-    """(node, label): the smallest node each node reaches.  Labels of neighbours, then labels of labels, until still."""
+    """(node, label): the smallest node each node reaches.  Labels of neighbours, then labels of labels, until still.
+
+    Both joins of a round read plain shuffles of settled rows, which Spark splits where a hub or a label is hot.
+    """
     both = settled(links.select("a", "b").unionAll(links.select(F.col("b").alias("a"), F.col("a").alias("b"))).distinct())
     labels = settled(both.groupBy("a").agg(F.least(F.min("b"), F.col("a")).alias("label")).withColumnRenamed("a", "node"))
+    none = F.lit(None).cast("binary")
     for _ in range(rounds):
-        seen = both.join(labels.withColumnRenamed("node", "b"), "b").select(F.col("a").alias("node"), "label")
-        lower = seen.unionAll(labels.select("node", "label")).groupBy("node").agg(F.min("label").alias("label"))
+        seen = both.join(labels.withColumnRenamed("node", "b"), "b").select(F.col("a").alias("node"), "label", none.alias("was"))
+        own = labels.select("node", "label", F.col("label").alias("was"))
+        lower = settled(seen.unionAll(own).groupBy("node").agg(F.min("label").alias("label"), F.min("was").alias("was")))
         top = lower.select(F.col("node").alias("label"), F.col("label").alias("top"))
-        fresh = lower.join(top, "label", "left").select("node", F.coalesce("top", "label").alias("label"))
-        was = labels.withColumnRenamed("label", "was")
-        fresh = settled(fresh.join(was, "node"))
-        moved = not fresh.filter(F.col("label") != F.col("was")).isEmpty()
+        fresh = settled(lower.join(top, "label", "left").select("node", F.coalesce("top", "label").alias("label"), "was"))
         labels = fresh.select("node", "label")
-        if not moved:
+        if fresh.filter(F.col("label") != F.col("was")).isEmpty():
             return labels
     raise RuntimeError("the components did not settle")
 
 
-#: Most names of texts to compare that are sent to every executor; beyond it they are joined by shuffle.
+#: Most names of texts that are sent to every executor; beyond it they are joined by shuffle.
 BROADCAST_IDS = 200_000
 
 
+def small(keys: DataFrame) -> DataFrame:
+    """``keys`` marked for broadcast if few enough."""
+    return F.broadcast(keys) if keys.limit(BROADCAST_IDS + 1).count() <= BROADCAST_IDS else keys
+
+
 def has_word(text: str):
     return F.coalesce(F.col(text).rlike(r"[^\x20\x09-\x0D]"), F.lit(False))
 
 
+def _parts(rows, words, chunk_rows: int, chunk_words: int):
+    """How many chunks hold so many rows and words."""
+    return F.greatest(F.lit(1), F.ceil(rows / chunk_rows), F.ceil(words / chunk_words)).cast("int")
+
+
+def _by_hub(members: DataFrame, bodies: DataFrame, similarity: float, width: int, chunk: int, chunk_words: int) -> DataFrame:
+    """Links between hubs and the texts that share a bucket with them."""
+    pairs = settled(members.filter("digest <> hub").groupBy("hub", "digest").agg(F.min("size").alias("size")))
+    held = settled(pairs.groupBy("hub").agg(_parts(F.count(F.lit(1)), F.sum("size"), chunk, chunk_words).alias("parts")))
+    part = F.pmod(F.xxhash64("digest"), F.col("parts")).cast("int")
+    met = pairs.join(held, "hub").select("hub", part.alias("part"), F.lit(True).alias("member"), "digest")
+    own = held.select("hub", F.explode(F.sequence(F.lit(0), F.col("parts") - 1)).alias("part"), F.lit(False).alias("member"), F.col("hub").alias("digest"))
+    rows = met.unionAll(own).join(bodies.select("digest", "words"), "digest").select("hub", "part", "member", "digest", "words")
+    return hub_links(rows.repartition("hub", "part").sortWithinPartitions("hub", "part", "member"), similarity, width)
+
+
+def _by_cell(members: DataFrame, labels: DataFrame, bodies: DataFrame, similarity: float, width: int, chunk: int, chunk_words: int) -> DataFrame | None:
+    """Links between classes in the buckets that still hold several."""
+    named = labels.select(F.col("node").alias("digest"), "label")
+    rows = settled(members.select("number", "bucket", "digest", "size").join(named, "digest", "left").withColumn("label", F.coalesce("label", "digest")))
+    spans = rows.groupBy("number", "bucket").agg(F.min("label").alias("lo"), F.max("label").alias("hi"), F.min_by("label", "digest").alias("main"))
+    spans = settled(spans.filter("lo <> hi").select("number", "bucket", "main"))
+    if spans.isEmpty():
+        return None
+    rows = settled(rows.join(spans, ["number", "bucket"]).withColumn("inside", F.col("label") == F.col("main")).drop("main"))
+
+    def parts(inside: bool):
+        own = F.col("inside") == inside
+        return _parts(F.count_if(own), F.sum(F.when(own, F.col("size")).otherwise(0)), chunk, chunk_words)
+
+    counts = settled(rows.groupBy("number", "bucket").agg(parts(True).alias("inner"), parts(False).alias("outer")))
+    rows = rows.join(counts, ["number", "bucket"])
+    name = F.xxhash64("digest")
+    own = F.when(F.col("inside"), F.col("outer") + F.pmod(name, F.col("inner"))).otherwise(F.pmod(name, F.col("outer"))).cast("int")
+    rows = rows.withColumn("own", own)
+    # a chunk outside the hub's class meets itself and every other chunk, one inside it those outside
+    last = F.col("outer") + F.when(F.col("inside"), F.lit(0)).otherwise(F.col("inner")) - 1
+    meeting = F.transform(
+        F.sequence(F.lit(0), last),
+        lambda o: F.struct(
+            F.least(o, F.col("own")).alias("lo"),
+            F.greatest(o, F.col("own")).alias("hi"),
+            F.when(o == F.col("own"), 3).when(F.col("own") < o, 1).otherwise(2).alias("side"),
+        ),
+    )
+    cells = rows.select("number", "bucket", "digest", "label", F.inline(meeting)).join(bodies, "digest")
+    cells = cells.select("number", "bucket", "lo", "hi", "side", "label", "sketch", "words")
+    spread = cells.repartition("number", "bucket", "lo", "hi").sortWithinPartitions("number", "bucket", "lo", "hi")
+    return cell_links(spread, similarity, width)
+
+
 def text_classes(
     df: DataFrame,
     key: str = "doc_id",
     text: str = "text",
     similarity: float = 0.8,
     width: int = 5,
-    sketches_n: int = 12,
+    sketches_n: int = 16,
     picks: int = 2,
     chunk: int = 512,
+    chunk_words: int = 400_000,
     seed: int = 7,
 ) -> DataFrame:
     """(doc_id, digest, copies, class_id, class_size, first): one row for equal ids of equal texts that have a word."""
     sketched = stored(sketch_texts(df, key, text, sketches_n, picks, width, seed), "sketches")
-    texts = settled(sketched.groupBy("digest").agg(F.first("sketch").alias("sketch")))
-    buckets = texts.select("digest", "sketch", F.posexplode("sketch").alias("number", "bucket"))
-    sizes = buckets.groupBy("number", "bucket").agg(F.count(F.lit(1)).alias("held")).filter("held > 1")
-    members = buckets.join(sizes, ["number", "bucket"]).withColumn("chunks", F.ceil(F.col("held") / chunk).cast("int"))
-    members = members.withColumn("own", F.pmod(F.xxhash64("digest"), F.col("chunks")).cast("int"))
-    # chunk c meets itself and every other chunk
-    meeting = F.transform(
-        F.sequence(F.lit(0), F.col("chunks") - 1),
-        lambda o: F.struct(
-            F.least(o, F.col("own")).alias("lo"),
-            F.greatest(o, F.col("own")).alias("hi"),
-            F.when(o == F.col("own"), 3).when(F.col("own") < o, 1).otherwise(2).alias("side"),
-        ),
-    )
-    cells = members.select("number", "bucket", "digest", "sketch", F.inline(meeting))
-    wanted = members.select("digest").distinct()
-    few = wanted.limit(BROADCAST_IDS + 1).count() <= BROADCAST_IDS
-    sequences = sketched.select("digest", "sequence").join(F.broadcast(wanted) if few else wanted, "digest", "left_semi")
-    sequences = sequences.groupBy("digest").agg(F.first("sequence").alias("sequence"))
-    rows = cells.join(sequences, "digest").select("number", "bucket", "lo", "hi", "side", "digest", "sketch", "sequence")
-    spread = rows.repartition("number", "bucket", "lo", "hi").sortWithinPartitions("number", "bucket", "lo", "hi")
-    labels = components(settled(find_links(spread, similarity)))
+    texts = sketched.groupBy("digest").agg(F.min("rid").alias("rid"), F.min("size").alias("size"), F.first("sketch").alias("sketch"))
+    texts = settled(texts)
+    buckets = texts.select("digest", "rid", "size", F.posexplode("sketch").alias("number", "bucket"))
+    hubs = buckets.groupBy("number", "bucket").agg(F.count(F.lit(1)).alias("held"), F.min("digest").alias("hub"))
+    hubs = settled(hubs.filter("held > 1").drop("held"))
+    members = settled(buckets.join(hubs, ["number", "bucket"]))
+    wanted = settled(members.select("rid").distinct())
+    bodies = stored(sketched.join(small(wanted), "rid", "left_semi").select("digest", "sketch", "words"), "bodies")
+    labels = components(settled(_by_hub(members, bodies, similarity, width, chunk, chunk_words)))
     classes = texts.select("digest").join(labels, F.col("digest") == F.col("node"), "left").select("digest", F.coalesce("label", "digest").alias("label"))
+    more = _by_cell(members, labels, bodies, similarity, width, chunk, chunk_words)
+    if more is not None:
+        more = settled(more)
+        if not more.isEmpty():
+            joined = components(more).withColumnRenamed("label", "joined")
+            classes = settled(classes).join(joined, F.col("label") == F.col("node"), "left").select("digest", F.coalesce("joined", "label").alias("label"))
     groups = sketched.groupBy("digest", "doc_id").agg(F.count(F.lit(1)).alias("copies"))
-    found = settled(groups.join(classes, "digest"))
-    # settled first: a join of two plain shuffles can be split where one class is large
+    # settled first: a join of two plain shuffles can be split where one text or class is large
+    found = settled(settled(groups).join(settled(classes), "digest"))
     order = F.struct(F.col("doc_id").isNull().alias("none"), F.col("doc_id").alias("id"), F.col("digest").alias("text"))
     heads = settled(found.groupBy("label").agg(F.sum("copies").alias("class_size"), F.min(order).alias("head")))
     first = (F.col("digest") == F.col("head.text")) & F.col("doc_id").eqNullSafe(F.col("head.id"))
@@ -436,10 +539,10 @@ def keep_one(df: DataFrame, key: str = "doc_id", text: str = "text", **options)
         return (named["_digest"] == keys["_text"]) & named[key].cast("long").eqNullSafe(keys["doc_id"])
 
     repeated = classes.filter("first and copies > 1")
-    gone = classes.filter("not first or copies > 1")
+    gone = small(classes.filter("not first or copies > 1"))
     left = named.join(gone, same(gone), "left_anti").select(df.columns)
     if repeated.isEmpty():
         return left
-    again = named.join(repeated, same(repeated), "left_semi").groupBy(named[key].alias("_key"), "_digest")
-    one = again.agg(F.min_by(F.struct(*df.columns), F.xxhash64(*df.columns)).alias("_row"))
+    again = named.withColumn("_name", row_name(df)).join(repeated, same(repeated), "left_semi").groupBy(named[key].alias("_key"), "_digest")
+    one = again.agg(F.min_by(F.struct(*df.columns), "_name").alias("_row"))
     return left.unionAll(one.select("_row.*"))

@@ -3,12 +3,14 @@
 Each input partition is a lane that packs its documents as they come.  A level array holds how many open windows are
 filled to each level; a piece goes to the level (or to a new window) that leaves the smallest sum of squared counts,
 the fuller one of equals.  Documents longer than a window give whole windows first.  A lane's last open windows are
-laid end to end and cut at window borders, so that a lane pads one window at most.
+laid end to end and cut at window borders, so that a lane pads one window at most; the same is done with those open
+whenever ``most_open`` are.
 
 A lane holds the pieces of its open windows only; nothing is shuffled, and a lane that is run again packs alike.
 
 Defined cases: null text is empty and packs its end id alone; repeated rows are packed as often as they stand; equal
-levels go to the fuller window, then to the one opened last; an empty table gives no rows.
+levels go to the fuller window, then to the one opened last; a very long text is encoded alone and gives whole windows as
+they come; an empty table gives no rows; other columns are ignored.
 """
 
 from __future__ import annotations
@@ -26,10 +28,10 @@ PIECES = "doc_id long, start long, length long, doc_tokens long, sequence_id lon
 class Lane:
     """Open windows by level.  ``put`` and ``close`` return finished windows: lists of (doc, start, doc_tokens, ids)."""
 
-    def __init__(self, window: int):
+    def __init__(self, window: int, most_open: int = 4096):
         if window < 1:
             raise ValueError("a window needs room")
-        self.window = window
+        self.window, self.most_open, self.held = window, most_open, 0
         self.count = np.zeros(window + 1, dtype=np.int64)
         self.open: list[list[list]] = [[] for _ in range(window + 1)]
 
@@ -48,13 +50,18 @@ class Lane:
         held = self.open[at].pop() if at else []
         if at:
             count[at] -= 1
+            self.held -= 1
         held.append(piece)
         if at + size == w:
             return held
         self.open[at + size].append(held)
         count[at + size] += 1
+        self.held += 1
         return None
 
+    def full(self) -> bool:
+        return self.held > self.most_open
+
     def close(self) -> Iterator[list]:
         w, out, room = self.window, [], self.window
         for held in (pieces for level in self.open for pieces in level):
@@ -69,6 +76,7 @@ class Lane:
                         out, room = [], w
         if out:
             yield out
+        self.__init__(w, self.most_open)
 
 
 def pack(df: DataFrame, vocabulary: str, window: int = 1024, end_id: int = 0, key: str = "doc_id", text: str = "text") -> DataFrame:
@@ -113,6 +121,9 @@ def pack(df: DataFrame, vocabulary: str, window: int = 1024, end_id: int = 0, ke
                         done = packer.put((doc, whole, len(ids), ids[whole:]), len(ids) - whole)
                         if done:
                             emit(done)
+                        elif packer.full():
+                            for pieces in packer.close():
+                                emit(pieces)
                     if held > 4_000_000:
                         yield drain()
         for pieces in packer.close():

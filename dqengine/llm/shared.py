@@ -5,7 +5,28 @@ from __future__ import annotations
 import tempfile
 import uuid
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession
+from pyspark.sql import functions as F
+from pyspark.sql import types as T
+
+
+_owner: list[str] = []
+_tables: dict = {}
+
+
+def claim_worker(owner: str) -> None:
+    """A Python worker keeps the tables of one operator at a time: those of the one before are let go."""
+    if _owner != [owner]:
+        _owner[:] = [owner]
+        _tables.clear()
+
+
+def worker_table(owner: str, key, make):
+    """What ``make`` gives, made once in a worker and kept while ``owner`` runs there."""
+    claim_worker(owner)
+    if key not in _tables:
+        _tables[key] = make()
+    return _tables[key]
 
 
 def shared_root(spark: SparkSession) -> str:
@@ -39,6 +60,20 @@ def stored(df: DataFrame, label: str) -> DataFrame:
     return spark.read.schema(df.schema).parquet(path)
 
 
+def _has_map(kind: T.DataType) -> bool:
+    if isinstance(kind, T.MapType):
+        return True
+    if isinstance(kind, T.ArrayType):
+        return _has_map(kind.elementType)
+    return isinstance(kind, T.StructType) and any(_has_map(f.dataType) for f in kind)
+
+
+def row_name(df: DataFrame) -> Column:
+    """128 bits of the whole row as text, which equal rows share whatever their ids are; maps go by their JSON."""
+    values = [F.to_json(F.struct(F.col(f"`{f.name}`"))) if _has_map(f.dataType) else F.col(f"`{f.name}`") for f in df.schema]
+    return F.concat_ws("-", F.hex(F.xxhash64(*values)), F.hex(F.xxhash64(F.lit("second"), *values)))
+
+
 def file_access(uri: str):
     """(pyarrow file system, path) of a folder named by URI or by plain path."""
     from pyarrow import fs

@@ -2,7 +2,9 @@
 
 The pre-tokenizer never joins characters across a space that has a visible character on one side, so such a text can
 be cut before its spaces and the pieces' ids be put together again.  ``WordIds`` keeps the pieces' ids, in a table of
-bounded size.  Texts with other white space, or runs of it, go to the library whole.
+bounded size; pieces not in it go to the library many at a time, one space apart, and are told apart again by the one
+token of each that begins with the space.  Texts with other white space, or runs of it, or with the string of an added
+token, go to the library whole.
 """
 
 from __future__ import annotations
@@ -12,13 +14,13 @@ import re
 
 import numpy as np
 
+from .shared import worker_table
+
 #: White space besides space and line feed.
 _OTHER = re.compile("[\t\r\x0b\x0c\x1c-\x1f\x85\xa0\u1680\u2000-\u200a\u2028\u2029\u202f\u205f\u3000]")
-_held: dict[str, "WordIds"] = {}
 
 
-#: A word of plain Latin letters: one run of the pre-tokenizer, so the merges alone decide its ids.
-_PLAIN = re.compile("( ?)([A-Za-z\u00c0-\u00d6\u00d8-\u00f6\u00f8-\u00ff]+)").fullmatch
+_MARKS = ".,;:!?"
 
 
 def byte_letters() -> dict[int, str]:
@@ -33,69 +35,64 @@ class WordIds:
 
     ``known`` has the ids of words as they stand after a space, or with their line feed before them.  It is kept in two
     generations of half of ``most``: when the young one is full it becomes the old one, from which words still
-    in use are taken over.
+    in use are taken over.  ``plain_text``: strings of added tokens in a text are ordinary text, not those tokens.
     """
 
-    def __init__(self, path: str, most: int = 1_200_000):
+    def __init__(self, path: str, most: int = 1_200_000, plain_text: bool = False):
         os.environ.setdefault("TOKENIZERS_PARALLELISM", "false")
         from tokenizers import Tokenizer
 
         self.tokenizer = Tokenizer.from_file(path)
-        self.tokenizer.encode_special_tokens = True
-        self.model = self.tokenizer.model
-        self.letters = {chr(b): c for b, c in byte_letters().items()}
-        self.table = str.maketrans(self.letters)
-        self.packed = [i.to_bytes(4, "little") for i in range(self.tokenizer.get_vocab_size())]
+        self.tokenizer.encode_special_tokens = plain_text
+        added = [t.content for t in self.tokenizer.get_added_tokens_decoder().values() if not (plain_text and t.special)]
+        self.added = re.compile("|".join(map(re.escape, added)) if added else r"(?!)")
+        space = byte_letters()[32]
+        ids = self.tokenizer.get_vocab(with_added_tokens=False)
+        self.spaced = np.zeros(max(ids.values()) + 1, bool)
+        self.spaced[[i for t, i in ids.items() if t[0] == space]] = True
+        # a mark after a letter is a run of its own
+        self.marks = dict(zip(_MARKS, self._library(list(_MARKS))))
         self.most = most
         self.known: dict[str, bytes] = {}
         self.old: dict[str, bytes] = {}
-        self.whole: dict[str, bytes] = {}
 
     @classmethod
     def of(cls, path: str) -> "WordIds":
-        if path not in _held:
-            _held[path] = cls(path)
-        return _held[path]
+        return worker_table("tokens", path, lambda: cls(path))
 
     def _library(self, texts: list[str]) -> list[bytes]:
         return [np.array(e.ids, "<u4").tobytes() for e in self.tokenizer.encode_batch_fast(texts, add_special_tokens=False)]
 
-    def _parts(self, texts: list[str]) -> dict[str, bytes]:
-        """Ids of different short texts.  Plain words go to the library's merges, others through all of it."""
-        found, rest, space, merge, packed = {}, [], self.letters[" "], self.model.tokenize, self.packed
-        for t in texts:
-            m = _PLAIN(t)
-            if m is None:
-                rest.append(t)
+    def _after_space(self, words: list[str], together: int = 500) -> None:
+        """Ids of words that stand after a space."""
+        parts = [words[i : i + together] for i in range(0, len(words), together)]
+        for part, e in zip(parts, self.tokenizer.encode_batch_fast([" " + " ".join(p) for p in parts], add_special_tokens=False)):
+            ids = np.array(e.ids, "<u4")
+            at = (4 * np.flatnonzero(self.spaced[ids])).tolist()
+            if len(at) != len(part):
+                self.known.update(zip(part, self._library([" " + w for w in part])))
                 continue
-            word = m[2] if t.isascii() else m[2].encode().decode("latin-1").translate(self.table)
-            found[t] = b"".join([packed[x.id] for x in merge(space + word if m[1] else word)])
-        found.update(zip(rest, self._library(rest)))
-        return found
+            raw = ids.tobytes()
+            self.known.update(zip(part, [raw[a:b] for a, b in zip(at, [*at[1:], len(raw)])]))
 
     def _learn(self, words: set[str]) -> None:
-        """Ids of words not known yet.  A mark after a letter is a run of its own, so it is encoded apart."""
-        known, old, cut = self.known, self.old, {}
+        """Ids of words not known yet."""
+        known, old, marks, lines, spaced, marked = self.known, self.old, self.marks, [], set(), []
         for w in words:
             ids = old.get(w)
             if ids is not None:
                 known[w] = ids
-                continue
-            line, body = ("\n", w[1:]) if w[0] == "\n" else ("", " " + w)
-            tail = body[-1] if len(body) > 2 and body[-1] in ",.;:!?)" and body[-2].isalpha() else ""
-            cut[w] = line, body[: len(body) - len(tail)], tail
-        if not cut:
-            return
-        whole = self.whole
-        if len(whole) > 10_000:
-            whole.clear()
-        fresh = {x for line, _, tail in cut.values() for x in (line, tail) if x and x not in whole}
-        whole.update(self._parts(list(fresh)))
-        whole[""] = b""
-        bodies = self._parts(list({body for _, body, _ in cut.values() if body}))
-        bodies[""] = b""
-        for w, (line, body, tail) in cut.items():
-            known[w] = whole[line] + bodies[body] + whole[tail]
+            elif w[0] == "\n":
+                lines.append(w)
+            elif w[-1] in marks and w[-2:-1].isalpha():
+                marked.append(w)
+                if w[:-1] not in known:
+                    spaced.add(w[:-1])
+            else:
+                spaced.add(w)
+        self._after_space(list(spaced))
+        known.update((w, known[w[:-1]] + marks[w[-1]]) for w in marked)
+        known.update(zip(lines, self._library(lines)))
 
     def encode(self, texts: list[str]) -> list[bytes]:
         """Ids as little-endian unsigned 32-bit integers."""
@@ -107,7 +104,7 @@ class WordIds:
         missing: list[tuple[list, int, str]] = []
         firsts: list[str] = []
         for t in texts:
-            if not t or t[-1] in " \n" or t[0] in " \n" or "  " in t or " \n" in t or "\n " in t or "\n\n" in t or _OTHER.search(t):
+            if not t or t[-1] in " \n" or t[0] in " \n" or "  " in t or " \n" in t or "\n " in t or "\n\n" in t or _OTHER.search(t) or self.added.search(t):
                 cut.append(None)
                 continue
             # a space goes with the word after it; the first word and the first of a line have none

@@ -27,13 +27,14 @@ def grams(text):
     return [tuple(w[k : k + 5]) for k in range(max(1, len(w) - 4))] if w else []
 
 
-def linked(a, b):
-    if not a or not b:
-        return False
-    longer = max(len(a), len(b))
+def linked(s, t):
+    """Four fifths of the shingles in common, or at most a fifth of the words to edit."""
+    a, b = grams(s), grams(t)
+    v, w = s.split(), t.split()
+    longer = max(len(v), len(w))
     count = lambda x: {(g, i) for i, g in enumerate_same(x)}
     common = len(count(a) & count(b))
-    return common >= 0.8 * (len(a) + len(b) - common) - 1e-9 or edit(a, b) <= 0.2 * longer + 1e-9
+    return common >= 0.8 * (len(a) + len(b) - common) - 1e-9 or abs(len(v) - len(w)) <= 0.2 * longer and edit(v, w) <= 0.2 * longer + 1e-9
 
 
 def enumerate_same(x):
@@ -46,7 +47,6 @@ def enumerate_same(x):
 def classes_of(rows):
     """Brute force over all pairs."""
     texts = sorted({t for _, t in rows if grams(t)})
-    shingles = {t: grams(t) for t in texts}
     least = {t: min(i for i, u in rows if u == t) for t in texts}
     group = {t: t for t in texts}
 
@@ -56,7 +56,7 @@ def classes_of(rows):
         return t
 
     for a, b in itertools.combinations(texts, 2):
-        if linked(shingles[a], shingles[b]):
+        if linked(a, b):
             x, y = top(a), top(b)
             if x != y:
                 group[x] = y
@@ -68,13 +68,13 @@ def classes_of(rows):
 
 @pytest.fixture(scope="module")
 def families():
-    """Three families of near copies, one of them large, exact copies, and lone texts."""
+    """Families of near copies, two of them large, one so loose that not all its pairs are linked, exact copies, and lone texts."""
     draw, rows = random.Random(5), []
-    for f, (n, size) in enumerate(((40, 60), (5, 200), (2, 30))):
+    for f, (n, size, edits) in enumerate(((40, 60, 1), (5, 200, 5), (2, 30, 1), (30, 100, 12))):
         base = [f"w{draw.randint(0, 10**6)}" for _ in range(size)]
         for i in range(n):
             copy = list(base)
-            for _ in range(draw.randint(0, max(1, size // 40))):
+            for _ in range(draw.randint(edits // 2, edits)):
                 copy[draw.randrange(len(copy))] = f"e{draw.randint(0, 10**6)}"
             rows.append((1000 * f + i, " ".join(copy)))
     rows += [(5000 + i, " ".join(f"u{draw.randint(0, 10**7)}" for _ in range(draw.randint(3, 90)))) for i in range(60)]
@@ -84,10 +84,25 @@ def families():
 
 def test_classes_equal_brute_force(spark, families):
     df = spark.createDataFrame(families, "doc_id long, text string").repartition(4)
-    # chunks of 16 cut the large family into many cells
-    got = {r.doc_id: r.class_id for r in om.near_duplicates(df, chunk=16).collect()}
     want = {i: c for (i, _), c in classes_of(families).items()}
-    assert got == want
+    # small chunks cut the large families into many cells
+    for options in ({}, {"chunk": 8}, {"chunk_words": 500}):
+        assert {r.doc_id: r.class_id for r in om.near_duplicates(df, **options).collect()} == want
+
+
+def test_cells_connect_what_hubs_do_not():
+    draw = random.Random(9)
+    base = [f"w{i}" for i in range(100)]
+    texts = [" ".join(f"e{draw.random()}" if draw.random() < share else w for w in base) for share in [0.1] * 30 + [0.9] * 10]
+    words = [(om.word_hashes(t) >> np.uint64(32)).astype("<u4").tobytes() for t in texts]
+    names = [b"%03d" % i for i in range(40)]
+    group = {n: n for n in names}
+    for a, b in itertools.combinations(range(40), 2):
+        if linked(texts[a], texts[b]):
+            x, y = sorted((group[names[a]], group[names[b]]))
+            group = {n: x if g == y else g for n, g in group.items()}
+    cell = om.Cell(names, [3] * 40, [[0]] * 40, words, 0, 0.8, 5)
+    assert dict((b, a) for a, b in cell.links()) == {n: g for n, g in group.items() if n != g}
 
 
 def test_odd_rows(odd, odd_rows, none):
@@ -126,7 +141,10 @@ def test_banded_distance_and_bounds():
             b = np.insert(b, k, rng.integers(0, 12)) if rng.random() < 0.4 else np.delete(b, k) if k < len(b) > 1 else b
         b = b.astype(np.uint32)
         d = edit(a.tolist(), b.tolist())
-        assert om.anchored_bound(a, b, om.labelled(a), om.labelled(b)) >= d
+        x, y = om.Text(a.tobytes(), 3), om.Text(b.tobytes(), 3)
+        _, i, j = np.intersect1d(x.shingles, y.shingles, return_indices=True)
+        assert om.anchored_bound(len(a), len(b), i, j, 3) >= d
+        assert om.similar(x, y, 0.8, 3) or d > 0.2 * max(len(a), len(b))
         for most in (d - 1, d, d + 3):
             if most >= 0:
                 assert om.banded_distance(a, b, most) == (d if d <= most else None)

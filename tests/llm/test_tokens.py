@@ -19,7 +19,6 @@ def library(vocabularies):
     from tokenizers import Tokenizer
 
     t = Tokenizer.from_file(vocabularies["byte_bpe_50k.json"])
-    t.encode_special_tokens = True
     return lambda x: np.array(t.encode(x or "", add_special_tokens=False).ids, "<u4").tobytes()
 
 
@@ -37,6 +36,14 @@ def test_cached_words_equal_the_library(vocabularies, library):
     assert ids.encode(ODD) == [library(t) for t in ODD]
 
 
+def test_added_tokens(vocabularies, library):
+    text = "hello <|endoftext|> world"
+    assert np.frombuffer(library(text), "<u4").tolist() == [31373, 220, 50256, 995]
+    assert WordIds(vocabularies["byte_bpe_50k.json"]).encode([text]) == [library(text)]
+    plain = WordIds(vocabularies["byte_bpe_50k.json"], plain_text=True)
+    assert 50256 not in np.frombuffer(plain.encode([text])[0], "<u4") and plain.encode(["a b."]) == [library("a b.")]
+
+
 @settings(max_examples=150, deadline=None)
 @given(st.text(alphabet=st.sampled_from(list("ab.,'\n \t1é日½_- 　")), max_size=40))
 def test_cached_words_on_any_text(vocabularies, library, text):
