@@ -2,6 +2,11 @@
 
 quality rules -> language -> near duplicates -> secrets -> packing.  All but the last return the columns of
 ``documents``; the last returns the pieces of the packed windows with their token ids.
+
+Defined cases, the same in every stage: rows are told apart by a digest of all their columns, so that a null, repeated
+or shared doc_id loses no other row; equal rows fare alike, and of near duplicates one stays.  Rows of null or empty
+text fall at the quality rules.  Very long texts are worked off in slices.  Further columns, of any type, pass
+through all stages but the last, whatever their names but ``ROW``; an empty table passes through as one.
 """
 
 from __future__ import annotations
@@ -11,7 +16,7 @@ from pyspark.sql import functions as F
 
 from dqengine.llm import host_rules, language_id, order_minhash, packing, secret_scan
 from dqengine.llm.queries import table, vocabulary
-from dqengine.llm.shared import settled, shared_folder
+from dqengine.llm.shared import row_name, settled, shared_folder
 
 
 #: Most rejected rows whose keys are sent to every executor; beyond it documents and keys are joined by shuffle.
@@ -21,7 +26,7 @@ ROW = "__row"
 
 def rows_named(docs: DataFrame) -> DataFrame:
     """Documents with a digest of the whole row, which equal rows share whatever their doc_id is."""
-    return docs.withColumn(ROW, F.xxhash64(*docs.columns))
+    return docs.withColumn(ROW, row_name(docs))
 
 
 def without(named: DataFrame, gone: DataFrame) -> DataFrame:
@@ -45,12 +50,12 @@ def language(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 
 def near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """One document of each class."""
+    """One document of each class: that of the smallest id, then of the smallest text digest."""
     return order_minhash.keep_one(docs).select(docs.columns)
 
 
 def secrets(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """All documents, confirmed secrets masked."""
+    """All documents, confirmed secrets masked; n_chars follows the text."""
     return secret_scan.redact(docs).select(docs.columns)
 
 
@@ -67,7 +72,7 @@ STAGES = [
     ("packing", packed),
 ]
 
-#: Tokenising and banded alignment have no SQL form; tests hold run() against brute force.
+#: Tokenising and banded alignment have no SQL form; a test holds run() against brute force over its stages.
 ORACLE_SQL = None
 
 
