@@ -159,6 +159,28 @@ _BLOCKERS: dict[str, Blocker] = {
 }
 
 
+#: Keys of one value as an array column, for blocking operators whose keys follow from the value alone.
+_KEYS: dict[str, Callable[..., Column]] = {
+    "exact": lambda value: F.array(value.cast("string")),
+    "token": lambda value, q=3: grams(value, int(q)),
+    "qgram": lambda value, q=3: grams(value, int(q)),
+    "words": words,
+    "length": lambda value, w=3: F.sequence(F.floor(F.length(value) / int(w)).cast("int") - 1, F.floor(F.length(value) / int(w)).cast("int")),
+    "prefix": lambda value, n=3: F.array(F.substring(value, 1, int(n))),
+    "none": lambda value: F.array(F.lit("all")),
+}
+
+
+def register_keys(name: str, fn: Callable[..., Column]) -> None:
+    """``fn(value, *parameters)`` returns the array of the value's keys; also usable as a blocking operator."""
+    _KEYS[name.lower()] = fn
+    register_blocker(name, lambda df, col, *a: _keyed(df.filter(F.expr(col).isNotNull()), fn(F.expr(col), *a)))
+
+
+def keys_of(name: str) -> Callable[..., Column] | None:
+    return _KEYS.get(name.lower())
+
+
 def register_blocker(name: str, fn: Blocker) -> None:
     """``fn(df, column_expression, *parameters)`` returns ``df`` with block_key."""
     _BLOCKERS[name.lower()] = fn

@@ -13,9 +13,13 @@ from .lineage import settled
 
 
 def cells(blocks: DataFrame, rec: str, cap: int) -> DataFrame:
-    """``blocks`` with _lo, _hi, _own: one row for each cell that a row visits."""
-    sizes = blocks.groupBy("block_key").agg(F.count(F.lit(1)).alias("_n")).filter("_n > 1")
-    cut = blocks.join(sizes, "block_key").withColumn("_chunks", F.ceil(F.col("_n") / cap).cast("int"))
+    """``blocks`` with _lo, _hi, _own: one row for each cell that a row visits.  A column _n has block sizes known already."""
+    if "_n" in blocks.columns:
+        cut = blocks.filter("_n > 1")
+    else:
+        sizes = blocks.groupBy("block_key").agg(F.count(F.lit(1)).alias("_n")).filter("_n > 1")
+        cut = blocks.join(sizes, "block_key")
+    cut = cut.withColumn("_chunks", F.ceil(F.col("_n") / cap).cast("int"))
     cut = cut.withColumn("_own", F.pmod(F.xxhash64(rec), F.col("_chunks")).cast("int"))
     visits = F.transform(F.sequence(F.lit(0), F.col("_chunks") - 1), lambda o: F.struct(F.least(o, F.col("_own")).alias("_lo"), F.greatest(o, F.col("_own")).alias("_hi")))
     return cut.select(*[c for c in cut.columns if c not in ("_n", "_chunks")], F.inline(visits))

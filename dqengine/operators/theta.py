@@ -129,13 +129,29 @@ def _sent(df: DataFrame, key: Column, bounds: list[float], regions: list[Region]
     return out.withColumn("_region", F.col("_to.r")).withColumn("_u", u).withColumn("_v", v).drop("_b", "_to", "_x")
 
 
-def plan_regions(left: DataFrame, lkey: str, right: DataFrame, rkey: str, op: str, regions: int = 32, buckets: int = 32) -> tuple[list[float], list[Region]]:
+def _condition(residual: str | Column) -> Column:
+    return F.expr(residual) if isinstance(residual, str) else residual
+
+
+#: Pairs and rows that a region should hold at most, and the fewest and most regions.
+REGION_PAIRS, REGION_ROWS, REGIONS = 200_000_000, 500_000, (32, 20_000)
+
+
+def region_number(left: list[int], right: list[int], op: str) -> int:
+    """How many regions the possible pairs and the rows ask for."""
+    pairs = sum(a * b for i, a in enumerate(left) for j, b in enumerate(right) if possible(op, i, j))
+    wanted = max(pairs / REGION_PAIRS, (sum(left) + sum(right)) / REGION_ROWS)
+    return int(min(max(wanted, REGIONS[0]), REGIONS[1]))
+
+
+def plan_regions(left: DataFrame, lkey: str, right: DataFrame, rkey: str, op: str, regions: int | None = None, buckets: int = 32) -> tuple[list[float], list[Region]]:
     lk, rk = F.expr(lkey), F.expr(rkey)
     bounds = histogram(left, lk, right, rk, buckets)
-    return bounds, pack(bucket_counts(left, lk, bounds), bucket_counts(right, rk, bounds), op, regions)
+    a, b = bucket_counts(left, lk, bounds), bucket_counts(right, rk, bounds)
+    return bounds, pack(a, b, op, regions or region_number(a, b, op))
 
 
-def matrix_join(left: DataFrame, lkey: str, op: str, right: DataFrame, rkey: str, residual: str = "true", regions: int = 32, buckets: int = 32) -> DataFrame:
+def matrix_join(left: DataFrame, lkey: str, op: str, right: DataFrame, rkey: str, residual: str | Column = "true", regions: int | None = None, buckets: int = 32) -> DataFrame:
     """Pairs with lkey ``op`` rkey and ``residual``; columns of the sides must differ in name."""
     bounds, packed = plan_regions(left, lkey, right, rkey, op, regions, buckets)
     if not packed:
@@ -144,11 +160,11 @@ def matrix_join(left: DataFrame, lkey: str, op: str, right: DataFrame, rkey: str
     b = _sent(right, F.expr(rkey), bounds, packed, "r", F.xxhash64(*right.columns))
     b = b.withColumnsRenamed({"_region": "_region2", "_u": "_u2", "_v": "_v2"})
     meet = (F.col("_region") == F.col("_region2")) & (F.col("_u") == F.col("_u2")) & (F.col("_v") == F.col("_v2"))
-    joined = a.hint("shuffle_hash").join(b, meet & F.expr(f"({lkey}) {op} ({rkey})") & F.expr(residual))
+    joined = a.hint("shuffle_hash").join(b, meet & F.expr(f"({lkey}) {op} ({rkey})") & _condition(residual))
     return joined.drop("_region", "_u", "_v", "_region2", "_u2", "_v2")
 
 
-def matrix_outer_join(left: DataFrame, lkey: str, op: str, right: DataFrame, rkey: str, lid: str, residual: str = "true", regions: int = 32) -> DataFrame:
+def matrix_outer_join(left: DataFrame, lkey: str, op: str, right: DataFrame, rkey: str, lid: str, residual: str | Column = "true", regions: int | None = None) -> DataFrame:
     """As ``matrix_join``, and left rows without a partner with nulls; ``lid`` identifies left rows."""
     pairs = matrix_join(left, lkey, op, right, rkey, residual, regions)
     met = pairs.select(F.col(lid).alias("_met")).distinct()
@@ -156,9 +172,9 @@ def matrix_outer_join(left: DataFrame, lkey: str, op: str, right: DataFrame, rke
     return pairs.unionByName(alone, allowMissingColumns=True)
 
 
-def theta_join(left: DataFrame, lkey: str, op: str, right: DataFrame, rkey: str, residual: str = "true", strategy: str = "auto", small_rows: int = 10_000, regions: int = 32) -> DataFrame:
+def theta_join(left: DataFrame, lkey: str, op: str, right: DataFrame, rkey: str, residual: str | Column = "true", strategy: str = "auto", small_rows: int = 10_000, regions: int | None = None) -> DataFrame:
     """``auto``: a side of at most ``small_rows`` rows (counted) is broadcast; beyond that the matrix."""
-    condition = F.expr(f"({lkey}) {op} ({rkey})") & F.expr(residual)
+    condition = F.expr(f"({lkey}) {op} ({rkey})") & _condition(residual)
     if strategy in ("auto", "broadcast"):
         if strategy == "broadcast" or left.limit(small_rows + 1).count() <= small_rows:
             return right.join(F.broadcast(left), condition).select(*left.columns, *right.columns)
