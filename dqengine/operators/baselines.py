@@ -34,8 +34,9 @@ def fd_self_join(df: DataFrame, lhs: list[str], rhs: str) -> DataFrame:
 
 
 def fd_concat_agg(df: DataFrame, lhs: list[str], rhs: str, engine: str = "sort") -> DataFrame:
-    """Dependency by grouping whose aggregate puts the different values together: by a pandas aggregate, for which all rows
-    are shuffled and sorted, or by a set collected with sorting."""
+    """Dependency by sorting: rows are dealt to ranges of the left side and sorted there, and the aggregate puts the
+    different values of a group together.  Nothing is combined before the shuffle, and a popular value stays in one range.
+    ``engine='pandas'`` has a pandas aggregate do the same."""
     keyed, keys = _keyed(df, lhs, "skip")
     slim = keyed.select(*keys, F.expr(rhs).alias("_v"))
     if engine == "pandas":
@@ -47,7 +48,7 @@ def fd_concat_agg(df: DataFrame, lhs: list[str], rhs: str, engine: str = "sort")
         sizes = slim.groupBy(*keys).agg(F.count(F.lit(1)).alias("n_rows"))
         groups = groups.join(sizes, keys).withColumn("n_rhs", F.size(F.split("rhs_values", ",")).cast("long"))
         return _shaped(groups.filter(F.col("n_rhs") > 1), keys, lhs)
-    rows = slim.repartition(*keys).sortWithinPartitions(*keys)
+    rows = slim.repartitionByRange(*keys).sortWithinPartitions(*keys)
     groups = rows.groupBy(*keys).agg(F.count(F.lit(1)).alias("n_rows"), F.array_sort(F.collect_set("_v")).alias("_s"))
     groups = groups.filter(F.size("_s") > 1).withColumn("n_rhs", F.size("_s").cast("long")).withColumn("rhs_values", F.array_join(F.col("_s").cast("array<string>"), ","))
     return _shaped(groups, keys, lhs)

@@ -65,11 +65,19 @@ def check_fd(df: DataFrame, lhs: list[str], rhs: list[str], output: str = "group
         return keyed.join(bad, condition, "left_semi").drop(*keys)
     keyed, keys = _keyed(df, lhs, nulls)
     value = _right(rhs)
-    # the set holds a group's different right values only
+    # a minimum, a maximum and a count settle which groups are broken; only those list their different right values
+    ends = keyed.groupBy(*keys).agg(F.count(F.lit(1)).alias("n_rows"), F.min(value).alias("_lo"), F.max(value).alias("_hi"))
+    broken = ends.filter("_lo < _hi")
+    # two rows of a group are its ends: nothing to list
+    few = broken.filter("n_rows = 2").select(*keys, "n_rows", F.array("_lo", "_hi").alias("_v")) if len(rhs) == 1 else None
+    bad = (broken if few is None else broken.filter("n_rows > 2")).select(*[F.col(k).alias(f"{k}b") for k in keys], "n_rows")
+    on = F.lit(True)
+    for k in keys:
+        on = on & (F.col(k).eqNullSafe(F.col(f"{k}b")) if nulls == "group" else F.col(k) == F.col(f"{k}b"))
     shown = F.when(value.isNotNull(), value if len(rhs) == 1 else _text(rhs))
-    groups = keyed.groupBy(*keys).agg(F.count(F.lit(1)).alias("n_rows"), F.array_sort(F.collect_set(shown)).alias("_v"))
-    bad = groups.filter(F.size("_v") > 1)
-    return bad.select(*[F.col(k).alias(n) for k, n in zip(keys, names)], "n_rows", F.size("_v").cast("long").alias("n_rhs"), F.array_join(F.transform("_v", lambda x: x.cast("string")), ",").alias("rhs_values"))
+    values = keyed.select(*keys, shown.alias("_v")).join(bad, on).groupBy(*keys, "n_rows").agg(F.array_sort(F.collect_set("_v")).alias("_v"))
+    values = values if few is None else values.unionByName(few)
+    return values.select(*[F.col(k).alias(n) for k, n in zip(keys, names)], "n_rows", F.size("_v").cast("long").alias("n_rhs"), F.array_join(F.transform("_v", lambda x: x.cast("string")), ",").alias("rhs_values"))
 
 
 def check_cfd(df: DataFrame, condition: str, lhs: list[str], rhs: list[str], constants: dict[str, str] | None = None, output: str = "groups", nulls: str = "skip", names: list[str] | None = None) -> DataFrame:
