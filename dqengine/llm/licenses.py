@@ -16,7 +16,7 @@ import re
 
 from pyspark.sql import DataFrame
 
-from .shared import worker_table
+from .shared import in_worker, worker_table
 
 # Phrases of the base, then the scan's own; each with its label and weight.
 BASE = {
@@ -187,7 +187,7 @@ def scan_licenses(df: DataFrame, key: str = "doc_id", text: str = "text") -> Dat
             rows = [scanner.scan(t) | {"doc_id": k} for k, t in zip(frame.column(0).to_pylist(), frame.column(1).to_pylist())]
             yield pa.RecordBatch.from_pylist(rows, schema=_arrow())
 
-    return df.select(df[key].cast("long").alias("doc_id"), df[text]).mapInArrow(scan, RESULT)
+    return df.select(df[key].cast("long").alias("doc_id"), df[text]).mapInArrow(in_worker("licenses", scan), RESULT)
 
 
 def _arrow():

@@ -32,8 +32,7 @@ import numpy as np
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from . import shared
-from .shared import row_name, settled, stored
+from .shared import in_worker, row_name, settled, stored
 
 BASE = np.uint64(0x9E3779B97F4A7C15)
 _SPACE = np.zeros(256, bool)
@@ -239,7 +238,6 @@ def sketch_texts(df: DataFrame, key: str, text: str, sketches_n: int, picks: int
         import pyarrow as pa
         from pyspark import TaskContext
 
-        shared.claim_worker("order_minhash")
         seeds = seeds_of(sketches_n, seed)
         number = TaskContext.get().partitionId() << 40
         for frame in frames:
@@ -259,7 +257,7 @@ def sketch_texts(df: DataFrame, key: str, text: str, sketches_n: int, picks: int
             if rows:
                 yield _sketch_batch(rows, sketch)
 
-    return df.select(df[key].cast("long").alias("doc_id"), df[text]).mapInArrow(run, SKETCHED)
+    return df.select(df[key].cast("long").alias("doc_id"), df[text]).mapInArrow(in_worker("order_minhash", run), SKETCHED)
 
 
 def _sketch_batch(rows, sketch):
@@ -284,7 +282,6 @@ def hub_links(rows: DataFrame, similarity: float, width: int) -> DataFrame:
     """(a, b) links of hubs a; rows (hub, part, member, digest, words) stand together by part, the hub's own first."""
 
     def run(frames):
-        shared.claim_worker("order_minhash")
         hub, text, found = None, None, []
         for frame in frames:
             names, member, digests, words = (frame.column(i) for i in (0, 2, 3, 4))
@@ -299,7 +296,7 @@ def hub_links(rows: DataFrame, similarity: float, width: int) -> DataFrame:
         if found:
             yield _links_batch(found)
 
-    return rows.mapInArrow(run, "a binary, b binary")
+    return rows.mapInArrow(in_worker("order_minhash", run), "a binary, b binary")
 
 
 class Cell:
@@ -384,7 +381,6 @@ def cell_links(rows: DataFrame, similarity: float, width: int) -> DataFrame:
             if len(held) > 1:
                 yield key, held
 
-        shared.claim_worker("order_minhash")
         found: list[tuple[bytes, bytes]] = []
         for key, held in cells():
             found += Cell(*zip(*held), key[0], similarity, width).links()
@@ -394,7 +390,7 @@ def cell_links(rows: DataFrame, similarity: float, width: int) -> DataFrame:
         if found:
             yield _links_batch(found)
 
-    return rows.mapInArrow(run, "a binary, b binary")
+    return rows.mapInArrow(in_worker("order_minhash", run), "a binary, b binary")
 
 
 def components(links: DataFrame, rounds: int = 60) -> DataFrame:
@@ -435,10 +431,14 @@ def _parts(rows, words, chunk_rows: int, chunk_words: int):
     return F.greatest(F.lit(1), F.ceil(rows / chunk_rows), F.ceil(words / chunk_words)).cast("int")
 
 
-def _by_hub(members: DataFrame, bodies: DataFrame, similarity: float, width: int, chunk: int, chunk_words: int) -> DataFrame:
+#: Rows that one part of a hub's texts holds.
+HUB_ROWS = 512
+
+
+def _by_hub(members: DataFrame, bodies: DataFrame, similarity: float, width: int, chunk_words: int) -> DataFrame:
     """Links between hubs and the texts that share a bucket with them."""
     pairs = settled(members.filter("digest <> hub").groupBy("hub", "digest").agg(F.min("size").alias("size")))
-    held = settled(pairs.groupBy("hub").agg(_parts(F.count(F.lit(1)), F.sum("size"), chunk, chunk_words).alias("parts")))
+    held = settled(pairs.groupBy("hub").agg(_parts(F.count(F.lit(1)), F.sum("size"), HUB_ROWS, chunk_words).alias("parts")))
     part = F.pmod(F.xxhash64("digest"), F.col("parts")).cast("int")
     met = pairs.join(held, "hub").select("hub", part.alias("part"), F.lit(True).alias("member"), "digest")
     own = held.select("hub", F.explode(F.sequence(F.lit(0), F.col("parts") - 1)).alias("part"), F.lit(False).alias("member"), F.col("hub").alias("digest"))
@@ -489,7 +489,7 @@ def text_classes(
     width: int = 5,
     sketches_n: int = 16,
     picks: int = 2,
-    chunk: int = 512,
+    chunk: int = 160,
     chunk_words: int = 400_000,
     seed: int = 7,
 ) -> DataFrame:
@@ -503,7 +503,7 @@ def text_classes(
     members = settled(buckets.join(hubs, ["number", "bucket"]))
     wanted = settled(members.select("rid").distinct())
     bodies = stored(sketched.join(small(wanted), "rid", "left_semi").select("digest", "sketch", "words"), "bodies")
-    labels = components(settled(_by_hub(members, bodies, similarity, width, chunk, chunk_words)))
+    labels = components(settled(_by_hub(members, bodies, similarity, width, chunk_words)))
     classes = texts.select("digest").join(labels, F.col("digest") == F.col("node"), "left").select("digest", F.coalesce("label", "digest").alias("label"))
     more = _by_cell(members, labels, bodies, similarity, width, chunk, chunk_words)
     if more is not None:

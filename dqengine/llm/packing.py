@@ -20,6 +20,7 @@ from collections.abc import Iterator
 import numpy as np
 from pyspark.sql import DataFrame
 
+from .shared import in_worker
 from .tokens import WordIds, batches
 
 PIECES = "doc_id long, start long, length long, doc_tokens long, sequence_id long, offset long, ids binary"
@@ -131,7 +132,7 @@ def pack(df: DataFrame, vocabulary: str, window: int = 1024, end_id: int = 0, ke
         if rows:
             yield drain()
 
-    return df.select(df[key].cast("long").alias("doc_id"), df[text]).mapInArrow(lane, PIECES)
+    return df.select(df[key].cast("long").alias("doc_id"), df[text]).mapInArrow(in_worker("tokens", lane), PIECES)
 
 
 PIECE_NAMES = ["doc_id", "start", "length", "doc_tokens", "sequence_id", "offset", "ids"]

@@ -21,6 +21,32 @@ def claim_worker(owner: str) -> None:
         _tables.clear()
 
 
+def _give_back() -> None:
+    """Memory that this worker has freed goes back to the system, as idle workers live on."""
+    import ctypes
+
+    import pyarrow as pa
+
+    pa.default_memory_pool().release_unused()
+    try:
+        ctypes.CDLL(None).malloc_trim(0)
+    except (OSError, AttributeError):  # not every C library can
+        pass
+
+
+def in_worker(owner: str, run):
+    """A function over Arrow batches as the work of one operator."""
+
+    def work(frames):
+        claim_worker(owner)
+        try:
+            yield from run(frames)
+        finally:
+            _give_back()
+
+    return work
+
+
 def worker_table(owner: str, key, make):
     """What ``make`` gives, made once in a worker and kept while ``owner`` runs there."""
     claim_worker(owner)

@@ -24,7 +24,7 @@ from itertools import accumulate
 import numpy as np
 from pyspark.sql import DataFrame, SparkSession
 
-from .shared import file_access, shared_folder
+from .shared import file_access, in_worker, shared_folder
 from .tokens import WordIds, batches
 
 # Fixed values of the public seekable format.
@@ -194,7 +194,7 @@ def write_tokens(df: DataFrame, vocabulary: str, end_id: int, folder: str, key:
         df.select(df[key].cast("long").alias("doc_id"), df[text].alias("text"))
         .repartitionByRange("doc_id")
         .sortWithinPartitions("doc_id", "text")
-        .mapInArrow(write, "part long, path string, size long, docs long, tokens long")
+        .mapInArrow(in_worker("tokens", write), "part long, path string, size long, docs long, tokens long")
         .collect()
     )
     rows.sort(key=lambda r: r["part"])
@@ -234,7 +234,7 @@ def read_tokens(spark: SparkSession, folder: str, manifest: list[dict]) -> DataF
                     if rows:
                         yield batch(rows)
 
-    return lines.repartition(len(manifest)).mapInArrow(read, schema)
+    return lines.repartition(len(manifest)).mapInArrow(in_worker("tokens", read), schema)
 
 
 def token_files(df: DataFrame, vocabulary: str, end_id: int = 2, folder: str | None = None) -> DataFrame:
