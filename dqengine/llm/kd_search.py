@@ -11,8 +11,10 @@ off block by block, each block's answers stored before the next.  Sums are exact
 2^53, else in integers of any size.
 
 Defined cases: a vector that is null, empty, or holds a null or a number that is not finite takes no part; a query's
-own id is no candidate, however often it stands; ties go to the smaller id; an empty table gives no rows; other
-columns are ignored.  Vectors of different length form searches of their own.
+own id is no candidate, however often it stands; each query row gets its own k answers, so a query that stands twice is
+answered twice; a candidate id that stands twice takes two places; ties go to the smaller id; scores beyond 64 bits
+are given as the nearest 64-bit integer and count as equal; components that overflow on the grid are the greatest
+double; an empty table gives no rows; other columns are ignored.  Vectors of different length form searches of their own.
 """
 
 from __future__ import annotations
@@ -23,9 +25,10 @@ import numpy as np
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from .shared import settled, stored
+from .shared import in_worker, settled, stored
 
-RESULT = "query_id long, vec_id long, score long"
+RESULT = "ask long, query_id long, vec_id long, score long"
+MOST = (1 << 63) - 1
 
 
 class BoxTree:
@@ -65,7 +68,7 @@ class BoxTree:
 
     def bound(self, q: np.ndarray, nodes) -> np.ndarray:
         nodes = list(nodes)
-        return np.maximum(self.lo[nodes] * q, self.hi[nodes] * q).sum(-1)
+        return _within(np.maximum(self.lo[nodes] * q, self.hi[nodes] * q).sum(-1))
 
     def search(self, q: np.ndarray, own: int, k: int, best: list) -> list:
         """``best``: at most k (score, -id) found elsewhere, a heap; returned with what this tree adds."""
@@ -79,7 +82,7 @@ class BoxTree:
             a, b = self.span[node]
             left, right = self.kids[node]
             if left < 0:
-                scores = self.points[a:b] @ q
+                scores = _within(self.points[a:b] @ q)
                 if len(best) == k:
                     near = np.flatnonzero(scores >= best[0][0])
                 else:
@@ -102,18 +105,28 @@ class BoxTree:
         return [(scores[near[i]], int(ids[near[i]])) for i in order]
 
 
-def _exact(points: np.ndarray, reach: float, dim: int) -> np.ndarray:
-    """Numbers whose sums of products are exact."""
-    return points if reach * reach * dim < 2**53 else np.array([[int(x) for x in row] for row in points], dtype=object)
+def _within(scores: np.ndarray) -> np.ndarray:
+    """Integers of any size brought into 64 bits."""
+    return np.clip(scores, -MOST - 1, MOST) if scores.dtype == object else scores
+
+
+def _exact(points: np.ndarray) -> np.ndarray:
+    """Whole numbers of any size, whose sums of products are exact."""
+    return np.array([[int(x) for x in row] for row in points], dtype=object)
 
 
 def grid(vectors: DataFrame, key: str, vector: str, scale: int) -> DataFrame:
     """(vec_id, point): components floor(scale * x) of the vectors that take part."""
     v = F.col(vector).cast("array<double>")
     finite = F.forall(v, lambda x: x.isNotNull() & ~F.isnan(x) & (F.abs(x) < float("inf")))
-    return vectors.filter(F.col(key).isNotNull() & (F.size(vector) > 0) & finite).select(
-        F.col(key).cast("long").alias("vec_id"), F.transform(v, lambda x: F.floor(x * scale).cast("double")).alias("point")
-    )
+    most = 1.7976931348623157e308
+
+    def cell(x):
+        # beyond 2^53 doubles are whole already; a floor would be held to 64 bits
+        y = F.greatest(F.least(x * scale, F.lit(most)), F.lit(-most))
+        return F.when(F.abs(y) < 2.0**53, F.floor(y).cast("double")).otherwise(y)
+
+    return vectors.filter(F.col(key).isNotNull() & (F.size(vector) > 0) & finite).select(F.col(key).cast("long").alias("vec_id"), F.transform(v, cell).alias("point"))
 
 
 def top_k(
@@ -128,7 +141,7 @@ def top_k(
 ) -> DataFrame:
     """(query_id, rank, vec_id, score) of the k highest integer inner products for each query."""
     points = grid(vectors, key, vector, scale)
-    asked = settled(grid(queries, key, vector, scale).select("*", F.size("point").alias("dim")))
+    asked = settled(grid(queries, key, vector, scale).select("*", F.size("point").alias("dim"), F.monotonically_increasing_id().alias("ask")))
     n = points.count()
     shards = max(1, -(-n // shard_rows), min(vectors.sparkSession.sparkContext.defaultParallelism, n // 2000))
 
@@ -152,25 +165,25 @@ def top_k(
                 tree = BoxTree(own[a : a + 2 * shard_rows], rows[a : a + 2 * shard_rows])
                 yield pa.RecordBatch.from_pydict({"dim": pa.array([dim], pa.int32()), "tree": pa.array([pickle.dumps(tree)], pa.binary())})
 
-    trees = stored(points.repartition(shards, "vec_id").mapInArrow(build, "dim int, tree binary"), "kd-trees")
+    trees = stored(points.repartition(shards, "vec_id").mapInArrow(in_worker("kd_search", build), "dim int, tree binary"), "kd-trees")
     total = asked.count()
     blocks = max(1, -(-total // block_rows))
-    asked = asked.withColumn("block", F.pmod(F.xxhash64("vec_id"), F.lit(blocks)))
+    asked = asked.withColumn("block", F.pmod(F.xxhash64("ask"), F.lit(blocks)))
     found = None
     for b in range(blocks):
-        block = asked.filter(F.col("block") == b).select("vec_id", "point", "dim").toArrow()
+        block = asked.filter(F.col("block") == b).select("vec_id", "point", "dim", "ask").toArrow()
         part = _visit(trees, block, k)
         if blocks > 1:
             part = stored(part, "kd-answers")
         found = part if found is None else found.unionAll(part)
-    first = Window.partitionBy("query_id").orderBy(F.desc("score"), "vec_id")
+    first = Window.partitionBy("ask").orderBy(F.desc("score"), "vec_id")
     return found.withColumn("rank", F.row_number().over(first)).filter(F.col("rank") <= k).select("query_id", "rank", "vec_id", "score")
 
 
 def _visit(trees: DataFrame, block, k: int) -> DataFrame:
     """Each shard's k best for each query of the block; one row per (query, kept candidate)."""
     shared = trees.sparkSession.sparkContext.broadcast(
-        (block.column("vec_id").to_pylist(), block.column("point").to_pylist(), block.column("dim").to_pylist())
+        tuple(block.column(c).to_pylist() for c in ("vec_id", "point", "dim", "ask"))
     )
 
     def search(frames):
@@ -178,24 +191,25 @@ def _visit(trees: DataFrame, block, k: int) -> DataFrame:
 
         import pyarrow as pa
 
-        ids, points, dims = shared.value
+        ids, points, dims, asks = shared.value
         best: dict[int, list] = {}
         for frame in frames:
             for dim, raw in zip(frame.column(0).to_pylist(), frame.column(1).to_pylist()):
                 tree = pickle.loads(raw)
-                reach = max(1.0, float(np.abs(tree.points).max())) if len(tree.points) else 1.0
+                if not len(tree.points):
+                    continue
+                reach = max(1.0, float(np.abs(tree.points).max()))
                 for i, own in enumerate(ids):
                     if dims[i] != dim:
                         continue
                     q = np.array(points[i])
-                    if max(reach, float(np.abs(q).max())) ** 2 * dim >= 2**53:
+                    if reach * max(1.0, float(np.abs(q).max())) * dim >= 2**53:
                         if tree.points.dtype != object:
-                            tree.points, tree.lo, tree.hi = (_exact(x, np.inf, dim) for x in (tree.points, tree.lo, tree.hi))
+                            tree.points, tree.lo, tree.hi = (_exact(x) for x in (tree.points, tree.lo, tree.hi))
                         q = np.array([int(x) for x in q], dtype=object)
                     best[i] = tree.search(q, own, k, best.get(i, []))
-        rows = [(ids[i], -v, int(s)) for i, heap in best.items() for s, v in heap]
+        rows = [(asks[i], ids[i], -v, int(s)) for i, heap in best.items() for s, v in heap]
         if rows:
-            a, b, c = zip(*rows)
-            yield pa.RecordBatch.from_arrays([pa.array(x, pa.int64()) for x in (a, b, c)], ["query_id", "vec_id", "score"])
+            yield pa.RecordBatch.from_arrays([pa.array(x, pa.int64()) for x in zip(*rows)], ["ask", "query_id", "vec_id", "score"])
 
-    return trees.repartition(trees.sparkSession.sparkContext.defaultParallelism).mapInArrow(search, RESULT)
+    return trees.repartition(trees.sparkSession.sparkContext.defaultParallelism).mapInArrow(in_worker("kd_search", search), RESULT)

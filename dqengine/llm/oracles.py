@@ -63,8 +63,8 @@ y as (select source, host_docs, host_failed, (host_failed + p * m) / (host_docs
 select doc_id, n_words, word_chars, n_symbols, n_dup_lines, n_repeat_words, base_failed, not base_failed and not coalesce(rate > 0.75, false) as kept, q.source as source, rule_failed, host_docs, host_failed, round(rate, 6) as host_rate
 from q left join y on q.source = y.source"""
 
-OP8 = """with v as (select vec_id, list_transform(embedding, lambda x: floor(1024 * x::double)) as p from embeddings where vec_id is not null and len(embedding) > 0 and len(list_filter(embedding, lambda x: x is null or not isfinite(x))) = 0),
-s as (select q.vec_id as query_id, v.vec_id as vec_id, list_inner_product(q.p, v.p)::bigint as score from v q join v on q.vec_id % 100 = 0 and q.vec_id <> v.vec_id and len(q.p) = len(v.p))
-select query_id, rank::int as rank, vec_id, score from (select *, row_number() over (partition by query_id order by score desc, vec_id) as rank from s) where rank <= 10"""
+OP8 = """with v as (select vec_id, list_transform(embedding, lambda x: floor(1024 * x::double)) as p, row_number() over () as ask from embeddings where vec_id is not null and len(embedding) > 0 and len(list_filter(embedding, lambda x: x is null or not isfinite(x))) = 0),
+s as (select q.ask, q.vec_id as query_id, v.vec_id as vec_id, list_inner_product(q.p, v.p)::bigint as score from v q join v on q.vec_id % 100 = 0 and q.vec_id <> v.vec_id and len(q.p) = len(v.p))
+select query_id, rank::int as rank, vec_id, score from (select *, row_number() over (partition by ask order by score desc, vec_id) as rank from s) where rank <= 10"""
 
 ORACLES = {"op1_hash_tree": OP1, "op2_host_rules": OP2, "op8_kd_trees": OP8}
