@@ -8,9 +8,11 @@ threads with the tokens they share taken off; those are the output.  A thread di
 output waits for at most the length of the longest token.  States and moves are made when first needed and kept in
 a table of bounded size, which is emptied when full.
 
-Decoding turns ids to bytes; a small state machine over the last bytes tells how much of a stream is whole UTF-8.
+Decoding streams: slices of ids become bytes, and a state machine over UTF-8, made from the table of well-formed
+sequences, tells which characters are whole; a character cut by a slice is held for the next.
 
-Defined cases: null and empty texts give no ids; text of any length is encoded piece by piece; repeated rows encode
+Defined cases: null and empty texts give no ids; text of any length is encoded piece by piece, and a piece of any
+length with a table of bounded size; repeated rows encode
 alike; an empty table gives no rows; other columns are ignored.
 """
 
@@ -21,8 +23,11 @@ import base64
 import numpy as np
 from pyspark.sql import DataFrame
 
+from .shared import in_worker, worker_table
 from .tokens import _OTHER, batches
 
+#: Longer pieces are not kept for later.
+LONGEST_KEPT = 64
 RESULT = "doc_id long, n_tokens long, ids binary, decoded binary"
 
 
@@ -120,12 +125,15 @@ class Transducer:
         return self._state(tuple((n, last, p[shared:]) for n, last, p in alive)), out
 
     def encode(self, data: bytes) -> list[int]:
-        if len(self.threads) > self.most:
-            self._empty()
         state, out, moves = self.START, [], self.moves
         for b in data:
             move = moves.get(state << 8 | b)
             if move is None:
+                if len(self.threads) > self.most:
+                    # the table is made anew around the state reached
+                    reached = self.threads[state]
+                    self._empty()
+                    state, moves = self._state(reached), self.moves
                 move = moves[state << 8 | b] = self._move(state, b)
             state, put = move
             if put:
@@ -134,23 +142,61 @@ class Transducer:
         return out
 
 
+# Well-formed UTF-8, first bytes (from, to) with the ranges of the bytes that must follow.
+SEQUENCES = (
+    (0x00, 0x7F, ()),
+    (0xC2, 0xDF, ((0x80, 0xBF),)),
+    (0xE0, 0xE0, ((0xA0, 0xBF), (0x80, 0xBF))),
+    (0xE1, 0xEC, ((0x80, 0xBF), (0x80, 0xBF))),
+    (0xED, 0xED, ((0x80, 0x9F), (0x80, 0xBF))),
+    (0xEE, 0xEF, ((0x80, 0xBF), (0x80, 0xBF))),
+    (0xF0, 0xF0, ((0x90, 0xBF), (0x80, 0xBF), (0x80, 0xBF))),
+    (0xF1, 0xF3, ((0x80, 0xBF), (0x80, 0xBF), (0x80, 0xBF))),
+    (0xF4, 0xF4, ((0x80, 0x8F), (0x80, 0xBF), (0x80, 0xBF))),
+)
+
+
+def utf8_states() -> tuple[list[list[int]], int]:
+    """A row of next states for each state, and the state of no return.  State 0 stands between characters; any other
+    is what may still follow."""
+    number: dict[tuple, int] = {(): 0}
+    for _, _, tail in SEQUENCES:
+        for k in range(len(tail)):
+            number.setdefault(tail[k:], len(number))
+    broken = len(number)
+    table = [[broken] * 256 for _ in range(broken + 1)]
+    for lo, hi, tail in SEQUENCES:
+        table[0][lo : hi + 1] = [number[tail]] * (hi + 1 - lo)
+    for tail, state in number.items():
+        if tail:
+            (lo, hi), rest = tail[0], tail[1:]
+            table[state][lo : hi + 1] = [number[rest]] * (hi + 1 - lo)
+    return table, broken
+
+
 class Utf8Stream:
-    """Incremental decoding: ``push`` returns the text of whole characters, ``close`` what the rest stands for."""
+    """Incremental decoding by the state machine: ``push`` returns the text of whole characters, ``close`` what the rest
+    stands for.  Bytes that no character can have are replaced, as Python's decoder does.
+
+    A character has four bytes at most, so only a tail that begins with the last byte that can begin one is run.
+    """
+
+    table, broken = utf8_states()
 
     def __init__(self):
         self.rest = b""
 
-    @staticmethod
-    def whole(data: bytes) -> int:
-        """How many bytes do not end inside a character that may still be completed."""
-        for back in range(1, min(4, len(data)) + 1):
-            b = data[-back]
-            if b < 0x80:
+    def whole(self, data: bytes) -> int:
+        """How many bytes stand before a character that is begun and not ended."""
+        begin = next((k for k in range(len(data) - 1, max(-1, len(data) - 5), -1) if not 0x80 <= data[k] <= 0xBF), None)
+        if begin is None:
+            return len(data)
+        state = 0
+        for b in data[begin:]:
+            state = self.table[state][b]
+            if state in (0, self.broken):
                 return len(data)
-            if b >= 0xC0:
-                need = 2 if b < 0xE0 else 3 if b < 0xF0 else 4
-                return len(data) - back if back < need and b < 0xF8 else len(data)
-        return len(data)
+        return begin
 
     def push(self, data: bytes) -> str:
         data = self.rest + data
@@ -166,8 +212,6 @@ class Utf8Stream:
 class PieceCodec:
     """Texts to ids and back: cuts texts by the pattern, sends each distinct piece through the transducer once."""
 
-    held: dict[tuple[str, str], "PieceCodec"] = {}
-
     def __init__(self, path: str, pattern: str, most_pieces: int = 800_000):
         import regex
 
@@ -182,14 +226,14 @@ class PieceCodec:
 
     @classmethod
     def of(cls, path: str, pattern: str) -> "PieceCodec":
-        if (path, pattern) not in cls.held:
-            cls.held[path, pattern] = cls(path, pattern)
-        return cls.held[path, pattern]
+        return worker_table("bpe_transducer", (path, pattern), lambda: cls(path, pattern))
 
     def _piece(self, piece: str) -> bytes:
         ids = self.known.get(piece)
         if ids is None:
-            ids = self.known[piece] = np.array(self.transducer.encode(piece.encode()), "<u4").tobytes()
+            ids = np.array(self.transducer.encode(piece.encode()), "<u4").tobytes()
+            if len(piece) <= LONGEST_KEPT:
+                self.known[piece] = ids
         return ids
 
     def _cut(self, text: str) -> bytes:
@@ -212,12 +256,23 @@ class PieceCodec:
             w = w if w[0] == "\n" else " " + w
             ids = known.get(w)
             if ids is None:
-                ids = known[w] = self._cut(w)
+                ids = self._cut(w)
+                if len(w) <= LONGEST_KEPT:
+                    known[w] = ids
             out.append(ids)
         return b"".join(out)
 
+    def stream(self, ids: bytes, slice_ids: int = 8192):
+        """The text of ids, piece by piece of bounded size; a character cut by a slice comes whole with the next."""
+        machine = Utf8Stream()
+        for at in range(0, len(ids), 4 * slice_ids):
+            numbers = np.frombuffer(ids[at : at + 4 * slice_ids], "<u4").tolist()
+            yield machine.push(b"".join(map(self.tokens.__getitem__, numbers)))
+        yield machine.close()
+
     def decode(self, ids: bytes) -> bytes:
-        return b"".join(map(self.tokens.__getitem__, np.frombuffer(ids, "<u4").tolist()))
+        """The bytes of the decoded text."""
+        return "".join(self.stream(ids)).encode()
 
 
 def encode_decode(df: DataFrame, ranks: str, pattern: str, key: str = "doc_id", text: str = "text") -> DataFrame:
@@ -242,4 +297,4 @@ def encode_decode(df: DataFrame, ranks: str, pattern: str, key: str = "doc_id",
                     ["doc_id", "n_tokens", "ids", "decoded"],
                 )
 
-    return df.select(df[key].cast("long").alias("doc_id"), df[text]).mapInArrow(run, RESULT)
+    return df.select(df[key].cast("long").alias("doc_id"), df[text]).mapInArrow(in_worker("bpe_transducer", run), RESULT)
