@@ -7,11 +7,15 @@ of contexts with the weights left for shorter contexts.  A text is looked up by
 whole and in one pass for all languages.
 
 The prediction is the language of the lowest cross-entropy per character.  A share of the sample is left out of
-counting: on it the score's temperature is fitted, and the cross-entropy above which a text is rejected.
+counting; on it the score's temperature is fitted, and the ceilings of cross-entropy above which a text is rejected.
+A ceiling is set for each language and range of text length, between what left-out texts of the language need (all but
+``OWN_LOST`` of them lie below) and what texts of the other languages need that would go to this one if their own
+were not known (all but ``FOREIGN_KEPT`` lie above).  So a language that was never learned is turned away at a known rate.
 
 Defined cases: null texts and texts without a letter get ``und``, score 0 and are rejected; equal entropies go to the
-language first in order; repeated rows count as often as they are sampled; without any labelled text every prediction
-is ``und``; an empty table gives no rows; other columns are ignored.
+language first in order; equal texts of a language are sampled once; without any labelled text every prediction
+is ``und``; a very long text is looked up in slices, each with the letters before it; an empty table gives no rows; other
+columns are ignored.
 """
 
 from __future__ import annotations
@@ -22,7 +26,7 @@ import numpy as np
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .shared import claim_worker
+from .shared import in_worker
 
 UNKNOWN = "und"
 PRIME = np.uint64(0x100000001B3)
@@ -43,6 +47,36 @@ def letters(text: str) -> np.ndarray:
     return out if len(out) > 1 else out[:0]
 
 
+#: Characters of a slice of a very long text.
+SLICE = 500_000
+
+
+def slices(text: str, order: int) -> list[tuple[np.ndarray, int]]:
+    """The letters of a text in slices, with how many characters at a slice's head are there as context only."""
+    out: list[tuple[np.ndarray, int]] = []
+    at, held = 0, np.zeros(0, np.uint32)
+    while at < len(text):
+        end = min(len(text), at + SLICE)
+        inside = False
+        if end < len(text):
+            back = next((k for k in range(end, max(at, end - 1000), -1) if not text[k - 1].isalpha()), None)
+            inside, end = back is None, back or end
+        points = letters(text[at:end])
+        at = end
+        if not len(points):
+            continue
+        if inside:
+            points = points[:-1]  # no space stands here
+        if len(held):
+            # the slice's leading space is the one before it, or none if a word was cut
+            points = np.concatenate([held, points[1:]])
+        skip = max(1, len(held))
+        if len(points) > skip:
+            out.append((points, skip))
+        held = points[-(order - 1) :] if order > 1 else points[:0]
+    return out
+
+
 def joined(parts: list[np.ndarray], order: int) -> tuple[np.ndarray, np.ndarray]:
     """Texts one after another with ``order - 1`` spaces before each; and the place of each text's first character."""
     pad = np.full(order - 2, 32, np.uint32) if order > 2 else np.zeros(0, np.uint32)
@@ -87,15 +121,17 @@ class Model:
     temperature: float = 1.0
     ceilings: np.ndarray | None = None
 
-    def entropies(self, texts: list[np.ndarray]) -> np.ndarray:
-        """Natural-log cross-entropy per character, texts by languages."""
+    def entropies(self, texts: list[np.ndarray], skips: list[int] | None = None) -> np.ndarray:
+        """Natural-log cross-entropy per character, texts by languages; ``skips``: characters at the head that are context."""
         lines = len(self.languages)
         out = np.zeros((len(texts), lines))
         live = [i for i, t in enumerate(texts) if len(t)]
         if not live:
             return out
         points, starts = joined([texts[i] for i in live], self.order)
-        sizes = np.array([len(texts[i]) - 1 for i in live])
+        skip = np.array([skips[i] if skips else 1 for i in live])
+        starts = starts + skip - 1
+        sizes = np.array([len(texts[i]) for i in live]) - skip
         # places to be predicted: all of a text but its leading space
         which = np.repeat(np.arange(len(live)), sizes)
         place = np.arange(sizes.sum()) - np.repeat(np.concatenate([[0], np.cumsum(sizes)[:-1]]), sizes) + np.repeat(starts, sizes)
@@ -117,6 +153,31 @@ class Model:
         out[live] = -sums / sizes[:, None]
         return out
 
+    def of_texts(self, texts: list[str]) -> tuple[np.ndarray, np.ndarray]:
+        """(cross-entropies, characters predicted) of whole texts."""
+        parts, owner = [], []
+        for i, t in enumerate(texts):
+            for part in slices(t, self.order):
+                parts.append(part)
+                owner.append(i)
+        sums, sizes = np.zeros((len(texts), len(self.languages))), np.zeros(len(texts), np.int64)
+        at = 0
+        while at < len(parts):
+            end, held = at, 0
+            while end < len(parts) and (end == at or held + len(parts[end][0]) <= SLICE):
+                held += len(parts[end][0])
+                end += 1
+            points, skips = zip(*parts[at:end])
+            n = np.array([len(p) for p in points]) - np.array(skips)
+            np.add.at(sums, owner[at:end], self.entropies(list(points), list(skips)) * n[:, None])
+            np.add.at(sizes, owner[at:end], n)
+            at = end
+        return sums / np.maximum(sizes, 1)[:, None], sizes
+
+    def ceiling(self, column: np.ndarray, sizes: np.ndarray) -> np.ndarray:
+        """The highest cross-entropy accepted of texts of these languages and sizes."""
+        return self.ceilings[column, np.searchsorted(LENGTHS, sizes, "right")]
+
     def scores(self, entropies: np.ndarray, sizes: np.ndarray) -> np.ndarray:
         """Probability of the best language: texts count as at most 200 characters of evidence."""
         z = -entropies * self.temperature * np.minimum(sizes, 200)[:, None]
@@ -201,18 +262,39 @@ def _tables(parts: list[np.ndarray], order: int) -> dict[str, list[np.ndarray]]:
     return out
 
 
+#: Lengths at which the ceilings change; each range is calibrated on texts cut to its first length (the last on whole ones).
+LENGTHS = np.array([80, 250, 1000])
+CUTS = (40, 120, 400, None)
+#: Shares of left-out texts beyond the two ends, and how far from the own end to the other a ceiling lies.
+OWN_LOST, FOREIGN_KEPT, TOWARDS_FOREIGN = 0.005, 0.005, 0.4
+#: Above the own end by so much where no other language is known, or texts of both cannot be told apart.
+SLACK = 0.25
+
+
 def _calibrate(model: Model, left_out: dict[str, list[np.ndarray]], snippet: int = 120) -> None:
-    """Temperature by likelihood on left-out snippets; ceilings from left-out texts' entropies."""
-    texts, truth, ceilings = [], [], []
-    for col, x in enumerate(model.languages):
-        own = [p[:snippet] for p in left_out[x]]
-        texts += own
-        truth += [col] * len(own)
-        e = model.entropies(own)[:, col]
-        ceilings.append(float(np.max(e) + 3 * np.std(e) + 1.0))
-    model.ceilings = np.array(ceilings)
-    entropies, truth = model.entropies(texts), np.array(truth)
-    sizes = np.array([len(t) for t in texts])
+    """Temperature by likelihood on left-out snippets; ceilings from left-out texts of the own and of other languages."""
+    lines = len(model.languages)
+    texts = [p for x in model.languages for p in left_out[x]]
+    truth = np.repeat(np.arange(lines), [len(left_out[x]) for x in model.languages])
+    model.ceilings = np.zeros((lines, len(CUTS)))
+    for k, cut in enumerate(CUTS):
+        at = np.flatnonzero([cut is None or len(t) > cut for t in texts])
+        at = at if len(at) else np.arange(len(texts))
+        entropies = np.concatenate([model.entropies([texts[i][:cut] for i in at[b : b + 500]]) for b in range(0, len(at), 500)])
+        own = truth[at]
+        # as if a text's own language were not known
+        blind = entropies.copy()
+        blind[np.arange(len(at)), own] = np.inf
+        other = blind.argmin(1)
+        for col in range(lines):
+            mine = entropies[own == col, col]
+            low = float(np.quantile(mine, 1 - OWN_LOST)) if len(mine) else float(np.quantile(entropies.min(1), 1 - OWN_LOST))
+            theirs = blind[(other == col) & (own != col), col] if lines > 1 else np.zeros(0)
+            theirs = theirs if len(theirs) >= 20 else blind.min(1)[own != col] if lines > 1 else theirs
+            high = float(np.quantile(theirs, FOREIGN_KEPT)) if len(theirs) else low
+            model.ceilings[col, k] = low + max(SLACK, TOWARDS_FOREIGN * (high - low))
+    entropies = model.entropies([t[:snippet] for t in texts])
+    sizes = np.array([min(len(t), snippet) for t in texts])
     best = None
     for temperature in (0.05, 0.1, 0.2, 0.3, 0.5, 0.7, 1.0):
         z = -entropies * temperature * np.minimum(sizes, 200)[:, None]
@@ -222,28 +304,31 @@ def _calibrate(model: Model, left_out: dict[str, list[np.ndarray]], snippet: int
             best, model.temperature = loss, temperature
 
 
-def sample_texts(df: DataFrame, lang: str, text: str, key: str, sample_chars: int, longest: int) -> dict[str, list[str]]:
-    """About ``sample_chars`` characters of each language: texts whose key's hash is below a bound for the language."""
+def sample_texts(df: DataFrame, lang: str, text: str, sample_chars: int, longest: int, most_languages: int) -> dict[str, list[str]]:
+    """About ``sample_chars`` characters of each language, of those ``most_languages`` that have most: different texts
+    whose digest is below a bound for the language."""
     labelled = df.filter(F.col(lang).isNotNull() & F.col(text).isNotNull() & (F.length(text) <= longest) & (F.length(text) > 0))
-    sizes = labelled.groupBy(lang).agg(F.sum(F.length(text)).alias("chars")).collect()
+    sizes = labelled.groupBy(lang).agg(F.sum(F.length(text)).alias("chars")).orderBy(F.desc("chars"), lang).limit(most_languages).collect()
     if not sizes:
         return {}
     share = F.create_map(*(x for r in sizes for x in (F.lit(r[lang]), F.lit(min(1.0, sample_chars / r["chars"])))))
-    draw = F.crc32(F.concat(F.lit("sample:"), F.coalesce(F.col(key).cast("string"), F.lit(""))).cast("binary")) / F.lit(float(1 << 32))
-    rows = labelled.filter(draw < share[F.col(lang)]).select(F.col(lang), F.col(key), F.col(text)).orderBy(key, text).collect()
+    drawn = labelled.withColumn("__draw", F.crc32(F.col(text).cast("binary")) / F.lit(float(1 << 32)))
+    drawn = drawn.filter(F.col("__draw") < F.try_element_at(share, F.col(lang)))
+    rows = drawn.groupBy(F.col(lang).alias("lang"), F.md5(F.col(text).cast("binary")).alias("digest")).agg(F.first(text).alias("text")).collect()
     out: dict[str, list[str]] = {}
-    for r in rows:
-        out.setdefault(r[0], []).append(r[2])
+    for r in sorted(rows, key=lambda r: (r["lang"], r["digest"])):
+        out.setdefault(r["lang"], []).append(r["text"])
     return out
 
 
 def train(
-    df: DataFrame, learn: Column | None = None, lang: str = "lang", text: str = "text", key: str = "doc_id",
-    order: int = 4, sample_chars: int = 1_500_000, longest: int = 200_000,
+    df: DataFrame, learn: Column | None = None, lang: str = "lang", text: str = "text",
+    order: int = 4, sample_chars: int = 1_500_000, longest: int = 200_000, most_languages: int = 200,
 ) -> Model | None:
     """A model of the labelled rows for which ``learn`` holds, from a sample of at most about ``sample_chars`` characters
-    a language (texts over ``longest`` characters are not sampled; all texts are predicted whole)."""
-    return fit(sample_texts(df.filter(learn) if learn is not None else df, lang, text, key, sample_chars, longest), order)
+    a language and ``most_languages`` languages (texts over ``longest`` characters are not sampled; all texts are predicted
+    whole)."""
+    return fit(sample_texts(df.filter(learn) if learn is not None else df, lang, text, sample_chars, longest, most_languages), order)
 
 
 def predict(df: DataFrame, model: Model | None, key: str = "doc_id", text: str = "text") -> DataFrame:
@@ -253,23 +338,20 @@ def predict(df: DataFrame, model: Model | None, key: str = "doc_id", text: str =
     def run(frames):
         import pyarrow as pa
 
-        claim_worker("language_id")
         held = shared.value
         for frame in frames:
             keys, texts = frame.column(0), [t or "" for t in frame.column(1).to_pylist()]
             for begin, end in _slices(texts):
-                parts = [letters(t) for t in texts[begin:end]]
                 n = end - begin
-                sizes = np.array([max(0, len(p) - 1) for p in parts])
                 if held is None:
                     pred, score, best, ok = [UNKNOWN] * n, np.zeros(n), np.zeros(n), np.zeros(n, bool)
                 else:
-                    entropies = held.entropies(parts)
+                    entropies, sizes = held.of_texts(texts[begin:end])
                     col = entropies.argmin(1)
                     best = entropies.min(1)
                     known = sizes > 0
                     score = np.where(known, held.scores(entropies, sizes), 0.0)
-                    ok = known & (best <= held.ceilings[col])
+                    ok = known & (best <= held.ceiling(col, sizes))
                     pred = [held.languages[c] if k else UNKNOWN for c, k in zip(col, known)]
                 yield pa.RecordBatch.from_arrays(
                     [keys.slice(begin, n), pa.array(pred, pa.string()), pa.array(score, pa.float64()), pa.array(best, pa.float64()), pa.array(ok, pa.bool_())],
@@ -277,13 +359,13 @@ def predict(df: DataFrame, model: Model | None, key: str = "doc_id", text: str =
                 )
 
     rows = df.select(df[key].alias("doc_id"), df[text])
-    return rows.mapInArrow(run, f"doc_id {rows.schema['doc_id'].dataType.simpleString()}, {RESULT}")
+    return rows.mapInArrow(in_worker("language_id", run), f"doc_id {rows.schema['doc_id'].dataType.simpleString()}, {RESULT}")
 
 
 def _slices(texts: list[str]):
     from .tokens import batches
 
-    return batches(texts, 500_000)
+    return batches(texts, SLICE)
 
 
 def not_learned(key: str = "doc_id") -> Column:

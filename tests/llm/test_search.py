@@ -229,12 +229,36 @@ def test_held_out_accuracy(spark, sf):
     assert found.filter("accepted").count() / found.count() > 0.98
 
 
+def test_unlearned_language_is_rejected(spark, sf):
+    """Each language in turn left out of training: its documents are turned away, the others' stay."""
+    docs = spark.read.parquet("/root/testdata/sf0.01/documents.parquet")
+    for left in ("de", "fr", "es", "en"):
+        model = language_id.train(docs, ~language_id.not_learned() & (F.col("lang") != left))
+        found = language_id.predict(docs, model).join(docs.select("doc_id", "lang"), "doc_id").filter(language_id.not_learned())
+        rows = found.groupBy(F.col("lang") == left).agg(F.avg(F.col("accepted").cast("int")).alias("kept")).collect()
+        kept = {r[0]: r["kept"] for r in rows}
+        assert kept[True] < 0.1 and kept[False] > 0.98, (left, kept)
+
+
+def test_slices_of_long_texts(monkeypatch):
+    draw = random.Random(8)
+    model = language_id.fit({"en": [prose(draw, 40) for _ in range(8)], "xx": [prose(draw, 40)[::-1] for _ in range(8)]})
+    text = prose(draw, 900) + " 123 " + "unbroken" * 300 + "\n\n" + prose(draw, 50)
+    whole, n = model.of_texts([text, ""])
+    direct = model.entropies([language_id.letters(text)])
+    monkeypatch.setattr(language_id, "SLICE", 700)
+    cut, m = model.of_texts([text, ""])
+    assert (n == m).all() and n[0] == len(language_id.letters(text)) - 1 and n[1] == 0
+    assert np.allclose(whole, cut, atol=1e-6) and np.allclose(whole[0], direct[0], atol=1e-6)
+
+
 def brute_top(rows, asked, k):
     ok = [(i, np.floor(1024 * np.array(v, float)).astype(object)) for i, v in rows if i is not None and v and all(x is not None and np.isfinite(x) for x in v)]
     out = []
     for q, x in ok:
         if q in asked:
-            scored = sorted((-int(sum(int(a) * int(b) for a, b in zip(x, y))), i) for i, y in ok if i != q and len(y) == len(x))
+            held = lambda s: max(-(2**63), min(2**63 - 1, s))
+            scored = sorted((-held(sum(int(a) * int(b) for a, b in zip(x, y))), i) for i, y in ok if i != q and len(y) == len(x))
             out += [(q, r + 1, i, -s) for r, (s, i) in enumerate(scored[:k])]
     return sorted(out)
 
@@ -245,8 +269,10 @@ def test_top_k_with_ties_nulls_and_repeats(spark):
     rows += [(400 + i, [0.5] * 6) for i in range(300)]  # one vector, many times
     rows += [(900, None), (901, [1.0, None, 0.0, 0.0, 0.0, 0.0]), (902, [float("nan")] * 6), (903, [float("inf")] + [0.0] * 5), (904, []), (None, [1.0] * 6), (905, [1.0, 2.0])]
     rows += [(906, [3e9, 2e9, -1e9, 5.0, 1.0, 1.0])]  # sums beyond doubles
+    rows += [(907, [1e18, 0.0, 0.0, 1.0, 0.0, 0.0]), (908, [-1e18, 1e17, 0.0, 1.0, 0.0, 0.0])]  # scores beyond 64 bits
+    rows += [(7, rows[7][1]), (450, [0.25] * 6), (29, rows[29][1])]  # queries and candidates that stand twice
     df = spark.createDataFrame(rows, "vec_id long, embedding array<double>").repartition(5)
-    asked = {0, 7, 100, 450, 902, 904, 905, 906}
+    asked = {0, 7, 100, 450, 902, 904, 905, 906, 907, 908}
     got = kd_search.top_k(df, df.filter(F.col("vec_id").isin(asked)), k=10, shard_rows=120).collect()
     assert sorted((r.query_id, r["rank"], r.vec_id, r.score) for r in got) == brute_top(rows, asked, 10)
     blocks = kd_search.top_k(df, df.filter(F.col("vec_id").isin(asked)), k=10, shard_rows=120, block_rows=2).collect()

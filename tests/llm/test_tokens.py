@@ -3,6 +3,8 @@
 import io
 import re
 
+import random
+
 import numpy as np
 import pytest
 from hypothesis import given, settings
@@ -75,6 +77,25 @@ def test_streaming_decode(text, cuts):
     assert out + stream.push(data[at:]) + stream.close() == text
 
 
+@given(st.binary(max_size=40), st.lists(st.integers(0, 40), max_size=6))
+def test_streaming_decode_of_any_bytes(data, cuts):
+    stream, out, at = bpe_transducer.Utf8Stream(), "", 0
+    for c in sorted(c for c in cuts if c <= len(data)):
+        out += stream.push(data[at:c])
+        at = c
+    assert out + stream.push(data[at:]) + stream.close() == data.decode("utf-8", "replace")
+
+
+def test_one_piece_of_great_length(vocabularies, reference):
+    codec = bpe_transducer.PieceCodec(vocabularies["byte_bpe_50k.tiktoken"], vocabularies["pattern"])
+    codec.transducer.most = 100
+    draw = random.Random(6)
+    word = "".join(draw.choice("abcdefghijklmnopqrstuvwxyz") for _ in range(30_000))
+    assert codec.encode(word) == reference(word)
+    assert len(codec.transducer.threads) <= 101 and not any(len(k) > 64 for k in codec.known)
+    assert "".join(codec.stream(codec.encode("日本語" * 500), slice_ids=7)) == "日本語" * 500
+
+
 def test_transducer_query(odd, odd_rows, none, vocabularies, reference):
     rows = bpe_transducer.encode_decode(odd, vocabularies["byte_bpe_50k.tiktoken"], vocabularies["pattern"]).collect()
     assert sorted((str(r.doc_id), bytes(r.ids), bytes(r.decoded)) for r in rows) == sorted((str(r[0]), reference(r[1]), (r[1] or "").encode()) for r in odd_rows)
