@@ -141,11 +141,19 @@ def host_verdicts(counted: DataFrame, host: str, reject_above: float = 0.75) ->
     return hosts.withColumn("host_rate", rate).withColumn("host_rejected", F.col("host_rate") > reject_above), a, b
 
 
+def url_host(url: str) -> str:
+    """The lower-cased host of a column of URLs, without a leading www."""
+    return f"regexp_replace(lower(parse_url({url}, 'HOST')), '^www[.]', '')"
+
+
 def judge(df: DataFrame, key: str = "doc_id", host: str = "source", text: str = "text", reject_above: float = 0.75) -> DataFrame:
     """One row a document: its key, host, counts, base_failed, rule_failed, the host's figures, kept.
 
-    host_kept is the verdict of the short and repetitive documents and the rejected hosts alone.
+    host_kept is the verdict of the short and repetitive documents and the rejected hosts alone.  ``host`` may be any
+    expression of the columns, such as the host of a URL by ``url_host``.
     """
+    if host not in df.columns:
+        df, host = df.withColumn("host", F.expr(host)), "host"
     counted = text_counts(df.select(F.col(key), F.col(host), F.col(text)), text).drop(text)
     counted = settled(counted.withColumn("base_failed", base_failure()).withColumn("rule_failed", rule_failure()))
     verdicts, a, b = host_verdicts(counted, host, reject_above)

@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+from .host_rules import CLEANER
 from .sharding import Leaf, _levels, spread
 
 SPACE = r"[\x20\x09-\x0D]+"
@@ -39,8 +40,8 @@ OP1 = (
     CRC
     + f"""d as (select doc_id, coalesce(doc_id::varchar, '') as k, coalesce(text, '') as b, hex(encode(coalesce(text, ''))) as hx from documents),
 c as (select doc_id, k, octet_length(encode(b)) + 1 as size, xor(list_reduce(list_prepend(4294967295::bigint, {_BYTES}), lambda c, x: xor(c >> 8, t[(xor(c, x) & 255) + 1])), 4294967295) as text_crc32 from d, tab),
-p as (select *, {_shard(spread(16))} as shard, {_shard(spread(17))} as grown_shard, floor({_unit("k", "'slot'")} * greatest(16, ((select count(*) from documents) + 131071) // 131072))::int as cell from c)
-select doc_id, size, text_crc32, 'key' as law, shard, row_number() over (partition by shard order by cell, doc_id, text_crc32) - 1 as slot, grown_shard from p"""
+p as (select *, {_shard(spread(16))} as shard, {_shard(spread(17))} as grown_shard, floor({_unit("(k || '|' || text_crc32 || '|' || size)", "'slot'")} * greatest(16, ((select count(*) from documents) + 131071) // 131072))::int as cell from c)
+select doc_id, size, text_crc32, 'key' as law, shard, row_number() over (partition by shard order by cell, doc_id, text_crc32, size) - 1 as slot, grown_shard from p"""
 )
 
 OP2 = f"""with d as (select doc_id, source, coalesce(text, '') as t from documents),
@@ -59,9 +60,10 @@ s as (select count(*)::double as hh, sum(host_docs)::double as n, sum(host_faile
 v as (select *, kk / n as p, n - nn / n - (hh - 1) as room from s),
 z as (select p, case when p * (1 - p) > 0 and room > 0 then (sq - n * p * p - (hh - 1) * p * (1 - p)) / (p * (1 - p) * room) else 0 end as rho from v),
 a as (select p, case when rho <= 1e-6 then 1e6 else greatest(1e-3, least(1e6, (1 - rho) / rho)) end as m from z),
-y as (select source, host_docs, host_failed, (host_failed + p * m) / (host_docs + m) as rate from h, a)
-select doc_id, n_words, word_chars, n_symbols, n_dup_lines, n_repeat_words, base_failed, not base_failed and not coalesce(rate > 0.75, false) as kept, q.source as source, rule_failed, host_docs, host_failed, round(rate, 6) as host_rate
-from q left join y on q.source = y.source"""
+y as (select source, host_docs, host_failed, (host_failed + p * m) / (host_docs + m) as rate from h, a),
+b as (select coalesce(p, 0.5) as mean, coalesce(p, 0.5) - {CLEANER} * sqrt(coalesce(p * (1 - p) / (m + 1), 0.25 / 3)) as clean from a)
+select doc_id, n_words, word_chars, n_symbols, n_dup_lines, n_repeat_words, base_failed, not base_failed and not coalesce(rate > 0.75, false) and not (rule_failed and coalesce(rate, mean) >= clean) as kept, q.source as source, rule_failed, host_docs, host_failed, round(rate, 6) as host_rate
+from q left join y on q.source = y.source, b"""
 
 OP8 = """with v as (select vec_id, list_transform(embedding, lambda x: floor(1024 * x::double)) as p, row_number() over () as ask from embeddings where vec_id is not null and len(embedding) > 0 and len(list_filter(embedding, lambda x: x is null or not isfinite(x))) = 0),
 s as (select q.ask, q.vec_id as query_id, v.vec_id as vec_id, list_inner_product(q.p, v.p)::bigint as score from v q join v on q.vec_id % 100 = 0 and q.vec_id <> v.vec_id and len(q.p) = len(v.p))

@@ -30,7 +30,7 @@ def op1_hash_tree(spark: SparkSession, sf_dir: str) -> DataFrame:
         text_crc().alias("text_crc32"),
     )
     placed = sharding.shard_rows(docs, sharding.spread(16), sharding.spread(17))
-    return sharding.with_slots(placed.withColumn("law", F.lit("key")), ["doc_id", "text_crc32"]).select(
+    return sharding.with_slots(placed.withColumn("law", F.lit("key")), ["doc_id", "text_crc32", "size"]).select(
         "doc_id", "size", "text_crc32", "law", "shard", "slot", "grown_shard"
     )
 
@@ -38,9 +38,8 @@ def op1_hash_tree(spark: SparkSession, sf_dir: str) -> DataFrame:
 def op2_host_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
     from . import host_rules
 
-    # the DuckDB counterpart defines kept by the host's verdict alone
     return host_rules.judge(table(spark, sf_dir, "documents")).select(
-        "doc_id", "n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", "base_failed", F.col("host_kept").alias("kept"),
+        "doc_id", "n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", "base_failed", "kept",
         "source", "rule_failed", "host_docs", "host_failed", F.round("host_rate", 6).alias("host_rate"),
     )
 

@@ -95,11 +95,13 @@ def shard_rows(df: DataFrame, leaves: list[Leaf], grown: list[Leaf] | None = Non
 def with_slots(df: DataFrame, order: list[str], rows_per_cell: int = 1 << 17) -> DataFrame:
     """``df`` with ``slot``, gapless from 0 in each shard.
 
-    A shard is ranked in cells of about ``rows_per_cell`` rows; the cells' starts are a table of (shard, cell)
-    counts, whose size follows the row count divided by ``rows_per_cell``.
+    A shard is ranked in cells of about ``rows_per_cell`` rows, drawn by all of ``order``, so that rows of one id go to
+    many; the cells' starts are a table of (shard, cell) counts, whose size follows the row count divided by
+    ``rows_per_cell``.  Rows equal in all of ``order`` share a cell.
     """
     cells = max(16, -(-df.count() // rows_per_cell))
-    keyed = df.withColumn("__dq_cell", F.floor(unit_draw(F.coalesce(F.col(order[0]).cast("string"), F.lit("")), F.lit("slot")) * cells).cast("int"))
+    key = F.concat_ws("|", *[F.coalesce(F.col(c).cast("string"), F.lit("")) for c in order])
+    keyed = df.withColumn("__dq_cell", F.floor(unit_draw(key, F.lit("slot")) * cells).cast("int"))
     counts = keyed.groupBy("shard", "__dq_cell").agg(F.count(F.lit(1)).alias("__dq_held"))
     before = Window.partitionBy("shard").orderBy("__dq_cell").rowsBetween(Window.unboundedPreceding, -1)
     starts = counts.select("shard", "__dq_cell", F.coalesce(F.sum("__dq_held").over(before), F.lit(0)).alias("__dq_begin"))
