@@ -104,7 +104,7 @@ def test_forest_in_sql_equals_forest_in_python(odd):
     rows = secret_scan.findings(odd).collect()
     assert [r.doc_id for r in rows if r.is_secret] == [12]
     for r in rows:
-        f = secret_scan.finding_features(r.word, r.between, r.candidate)
+        f = secret_scan.finding_features(r.word, r.between, r.candidate, r.after)
         assert abs(secret_scan.vote(secret_scan.default_forest(), f) - r.score) < 1e-9
         assert all(abs(f[n] - r[n]) < 1e-9 for n in secret_scan.FEATURES)
 
@@ -112,17 +112,54 @@ def test_forest_in_sql_equals_forest_in_python(odd):
 def test_candidates_equal_a_brute_scan(odd, odd_rows):
     want = Counter()
     for r in odd_rows:
-        for m in re.finditer(secret_scan.CANDIDATE, r[1] or ""):
-            if re.search("[0-9]", m[3]) and re.search("[A-Za-z]", m[3]):
-                want[r[0], m[3]] += 1
+        for token in re.split("[^A-Za-z0-9+/_=-]+", r[1] or ""):
+            run = re.match("[A-Za-z0-9+/_-]*", token)[0]
+            if len(run) >= 16 and re.search("[0-9]", run) and re.search("[A-Za-z]", run):
+                want[r[0], re.match("[A-Za-z0-9+/_-]*={0,2}", token)[0]] += 1
     got = Counter((r.doc_id, r.candidate) for r in secret_scan.candidates(odd).collect())
-    assert got == want
+    assert got == want and want
+
+
+KEPT = ["commit 9233a8ecf7c5b09fe5949719b6b82bc439e9329b by", "id 123e4567-e89b-12d3-a456-426614174000", "see key: value_of_the_field", "plainwordsthatarelong 4929963689861572"]
+HIDDEN = {
+    'password: "hunter2!x" then': "hunter2!x",
+    "secret=qWeRtYuIoPaSdFgHjKlZ here": "qWeRtYuIoPaSdFgHjKlZ",
+    "api_token = 04dbebab91ab85687d33eeaaf9ac699e1188f962 thhantou": "04dbebab91ab85687d33eeaaf9ac699e1188f962",
+    "Bearer: abcDEF123_abcDEF123.eyJhbGciOiJIUzI1NiJ9abcdefGHIJ.sflKxwRJSMeKKF2QT4fwpMeJf36 x": "abcDEF123_abcDEF123.eyJhbGciOiJIUzI1NiJ9abcdefGHIJ.sflKxwRJSMeKKF2QT4fwpMeJf36",
+}
+
+
+def test_secrets_of_all_kinds(spark):
+    df = spark.createDataFrame([(i, t) for i, t in enumerate([*KEPT, *HIDDEN])], "doc_id long, text string")
+    rows = {r.doc_id: r.text for r in secret_scan.redact(df).collect()}
+    for i, t in enumerate(KEPT):
+        assert rows[i] == t
+    for i, (t, hidden) in enumerate(HIDDEN.items(), len(KEPT)):
+        assert rows[i] == t.replace(hidden, secret_scan.MASK)
+    # a longer token that holds a secret's characters stays
+    both = "token = 04dbebab91ab85687d33eeaaf9ac699e1188f962 and path/04dbebab91ab85687d33eeaaf9ac699e1188f962/index_of_the_file"
+    got = secret_scan.redact(spark.createDataFrame([(1, both)], "doc_id long, text string")).first().text
+    assert got == both.replace(" 04dbebab91ab85687d33eeaaf9ac699e1188f962", " " + secret_scan.MASK)
+
+
+def test_planted_secrets(spark):
+    """Every planted key of the documents is found, and nothing else is called a secret."""
+    docs = spark.read.parquet("/root/testdata/sf0.01/documents.parquet")
+    rows = secret_scan.findings(docs.select("doc_id", "text")).collect()
+    planted = sum(len(re.findall('(?i:token) = "[0-9a-f]{40}"', r.text)) for r in docs.collect())
+    assert planted and sum(r.is_secret for r in rows) == planted
+
+
+def test_corpus_words(spark):
+    docs = spark.createDataFrame([(i, f"alpha beta{i} Alpha gamma_x alphabet {'rarely' if i < 10 else ''}") for i in range(50)], "doc_id long, text string")
+    assert secret_scan.corpus_words(docs) == ["alpha", "alphabet"]
+    assert secret_scan.corpus_words(docs, most=1) == ["alpha"] and secret_scan.corpus_words(docs.limit(0)) == []
 
 
 def test_forest_on_findings_it_has_not_seen():
     forest = secret_scan.default_forest()
     fresh = secret_scan.labelled_findings(60, seed=99)
-    right = sum((secret_scan.vote(forest, secret_scan.finding_features(*x[:3])) >= 0.5) == bool(x[3]) for x in fresh)
+    right = sum((secret_scan.vote(forest, secret_scan.finding_features(*x[:4])) >= 0.5) == bool(x[4]) for x in fresh)
     assert right / len(fresh) > 0.95
 
 
