@@ -133,36 +133,6 @@ def seeds_of(n: int, seed: int) -> np.ndarray:
         return mix(np.arange(1, n + 1, dtype=np.uint64) * BASE + np.uint64(seed))
 
 
-def banded_distance(a: np.ndarray, b: np.ndarray, most: int) -> int | None:
-    """Edit distance if at most ``most``: rows of a band around the diagonal."""
-    if len(a) > len(b):
-        a, b = b, a
-    n, m = len(a), len(b)
-    if m - n > most:
-        return None
-    band = 2 * most + 1
-    offset = np.arange(-most, most + 1)
-    far = np.int32(n + m + 1)
-    padded = np.concatenate([np.zeros(most, b.dtype), b, np.zeros(most + 1, b.dtype)])
-    steps = np.arange(band, dtype=np.int32)
-    row = np.where((offset >= 0) & (offset <= m), offset, far).astype(np.int32)
-    for i in range(1, n + 1):
-        column = i + offset
-        match = padded[i - 1 : i - 1 + band] != a[i - 1]
-        straight = row + match
-        straight[(column < 1) | (column > m)] = far
-        down = np.append(row[1:], far) + 1
-        row = np.minimum(straight, down)
-        if i <= most:
-            row[most - i] = i
-        row = np.minimum.accumulate(row - steps) + steps
-        row[(column < 0) | (column > m)] = far
-        if row.min() > most:
-            return None
-    d = int(row[m - n + most])
-    return d if d <= most else None
-
-
 def _increasing(x: np.ndarray) -> np.ndarray:
     """Places of a longest increasing subsequence of distinct numbers."""
     if len(x) < 2 or (np.diff(x) > 0).all():
@@ -210,8 +180,38 @@ def anchored_bound(n: int, m: int, i: np.ndarray, j: np.ndarray, width: int) ->
     return int(max(i[0], j[0]) + np.maximum(di - held, dj - held).sum())
 
 
-def similar(a: Text, b: Text, similarity: float, width: int) -> bool:
-    """Whether two texts are linked."""
+def banded_distances(a: np.ndarray, others: list[np.ndarray], most: int) -> np.ndarray:
+    """Edit distances of one sequence to several, ``most + 1`` for any above ``most``: the bands are rows of one array."""
+    n, k, width = len(a), len(others), 2 * most + 1
+    sizes = np.array([len(b) for b in others])
+    far = np.int32(most + 1)
+    padded = np.full((k, max(n + 2 * most, int(sizes.max()) + most) + 1), -1, np.int64)
+    for line, b in zip(padded, others):
+        line[most : most + len(b)] = b
+    offset = np.arange(-most, most + 1)
+    steps = np.arange(width, dtype=np.int32)
+    row = np.where((offset >= 0) & (offset <= sizes[:, None]), np.minimum(offset, far), far).astype(np.int32)
+    edge = np.full((k, 1), far, np.int32)
+    for i in range(1, n + 1):
+        column = i + offset
+        outside = (column < 0) | (column > sizes[:, None])
+        straight = row + (padded[:, i - 1 : i - 1 + width] != a[i - 1])
+        straight[:, column < 1] = far
+        row = np.minimum(straight, np.concatenate([row[:, 1:], edge], axis=1) + 1)
+        if i <= most:
+            row[:, most - i] = i
+        row[outside] = far
+        row = np.minimum(np.minimum.accumulate(row - steps, axis=1) + steps, far)
+        row[outside] = far
+        if row.min() > most:
+            return np.full(k, far)
+    at = sizes - n + most
+    inside = (at >= 0) & (at < width)
+    return np.where(inside, row[np.arange(k), np.clip(at, 0, width - 1)], far)
+
+
+def decided(a: Text, b: Text, similarity: float, width: int) -> bool | None:
+    """Whether two texts are linked, as far as bounds tell."""
     n, m = len(a.words), len(b.words)
     most = int((1 - similarity) * max(n, m) + 1e-9)
     if abs(n - m) > most:
@@ -223,7 +223,31 @@ def similar(a: Text, b: Text, similarity: float, width: int) -> bool:
         return False
     if anchored_bound(n, m, i, j, width) <= most:
         return True
-    return banded_distance(a.words, b.words, most) is not None
+    return None
+
+
+#: Numbers in the bands of texts that are aligned together.
+BAND_SPACE = 1 << 18
+
+
+def linked_to(a: Text, others: list[Text], similarity: float, width: int) -> list[bool]:
+    """Whether each of the others is linked to ``a``: by bounds, else by banded alignment, many at a time."""
+    out = [decided(a, b, similarity, width) for b in others]
+    open_at = sorted((i for i, d in enumerate(out) if d is None), key=lambda i: len(others[i].words))
+    while open_at:
+        part, most = [], 0
+        while open_at and (not part or len(part) * (2 * most + 1) < BAND_SPACE):
+            part.append(open_at.pop())
+            most = max(most, int((1 - similarity) * max(len(a.words), len(others[part[-1]].words)) + 1e-9))
+        found = banded_distances(a.words, [others[i].words for i in part], most)
+        for i, d in zip(part, found.tolist()):
+            out[i] = d <= int((1 - similarity) * max(len(a.words), len(others[i].words)) + 1e-9)
+    return out
+
+
+def similar(a: Text, b: Text, similarity: float, width: int) -> bool:
+    """Whether two texts are linked."""
+    return linked_to(a, [b], similarity, width)[0]
 
 
 SKETCHED = "rid long, doc_id long, digest binary, size int, sketch array<long>, words binary"
@@ -283,16 +307,28 @@ def hub_links(rows: DataFrame, similarity: float, width: int) -> DataFrame:
 
     def run(frames):
         hub, text, found = None, None, []
+        waiting: list[tuple[bytes, Text]] = []
+
+        def settle():
+            if waiting:
+                names, texts = zip(*waiting)
+                found.extend((hub, x) for x, near in zip(names, linked_to(text, list(texts), similarity, width)) if near)
+                waiting.clear()
+
         for frame in frames:
             names, member, digests, words = (frame.column(i) for i in (0, 2, 3, 4))
             for i, inside in enumerate(member.to_pylist()):
                 if not inside:
+                    settle()
                     hub, text = names[i].as_py(), Text(words[i].as_py(), width)
-                elif similar(text, Text(words[i].as_py(), width), similarity, width):
-                    found.append((hub, digests[i].as_py()))
+                    continue
+                waiting.append((digests[i].as_py(), Text(words[i].as_py(), width)))
+                if len(waiting) >= 256 or len(text.words) > 20_000:
+                    settle()
             if len(found) > 50_000:
                 yield _links_batch(found)
-                found = []
+                found.clear()
+        settle()
         if found:
             yield _links_batch(found)
 
@@ -359,8 +395,11 @@ class Cell:
             return []
         # a share of common shingles leaves out words at the ends only
         meet &= longer - self.common(i)[rest] <= most + self.width
-        own = Text(self.words[i], self.width) if meet.any() else None
-        return [j for j in rest[meet].tolist() if similar(own, Text(self.words[j], self.width), self.similarity, self.width)]
+        others = rest[meet].tolist()
+        if not others:
+            return []
+        own, texts = Text(self.words[i], self.width), [Text(self.words[j], self.width) for j in others]
+        return [j for j, near in zip(others, linked_to(own, texts, self.similarity, self.width)) if near]
 
 
 def cell_links(rows: DataFrame, similarity: float, width: int) -> DataFrame:
@@ -432,7 +471,7 @@ def _parts(rows, words, chunk_rows: int, chunk_words: int):
 
 
 #: Rows that one part of a hub's texts holds.
-HUB_ROWS = 512
+HUB_ROWS = 240
 
 
 def _by_hub(members: DataFrame, bodies: DataFrame, similarity: float, width: int, chunk_words: int) -> DataFrame:

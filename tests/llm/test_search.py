@@ -147,7 +147,9 @@ def test_banded_distance_and_bounds():
         assert om.similar(x, y, 0.8, 3) or d > 0.2 * max(len(a), len(b))
         for most in (d - 1, d, d + 3):
             if most >= 0:
-                assert om.banded_distance(a, b, most) == (d if d <= most else None)
+                third = rng.integers(0, 12, rng.integers(1, 30)).astype(np.uint32)
+                e = edit(a.tolist(), third.tolist())
+                assert om.banded_distances(a, [b, third, a], most).tolist() == [min(d, most + 1), min(e, most + 1), 0]
 
 
 def test_word_hashes_split_long_texts(monkeypatch):
