@@ -7,7 +7,6 @@ from __future__ import annotations
 
 import json
 import sys
-import tempfile
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -18,11 +17,12 @@ from .operators import measures as E
 from .operators import transforms as X
 from .operators.denial import check_dc, order_violators
 from .operators.dependency import check_fd
+from .operators.lineage import scratch
 from .operators.duplicates import dedup, dedup_words
-from .operators.pairs import pairs_in_blocks
 from .operators.terms import comparisons, kmeans_block, validate_terms
 from .operators.theta import plan_regions, region_balance
 from .operators.unified import FD, Dedup, clean, separate_outer_joins, standalone
+from .registry import dups
 from .sources import formats
 from .sources.tables import load
 
@@ -90,19 +90,19 @@ def dependency_ladder(s: SparkSession, d: str) -> list[dict]:
     out = []
     for bound in LADDER:
         df = load(s, d, "lineitem_skew").filter(F.col("l_orderkey") % 14 < bound)
-        with tempfile.TemporaryDirectory() as tmp:
-            for kind in ("parquet", "csv"):
-                formats.write(df, f"{tmp}/{kind}", kind)
-            schema = ", ".join(f"{f.name} {f.dataType.simpleString()}" for f in df.schema)
-            text = formats.read(s, f"{tmp}/csv", "csv", schema)
-            cols = s.read.parquet(f"{tmp}/parquet")
-            lhs, rhs = ["l_orderkey", "l_linenumber"], "l_suppkey"
-            runs = {
-                "grouping, parquet": lambda: check_fd(cols, lhs, [rhs]), "grouping, csv": lambda: check_fd(text, lhs, [rhs]), "sorted concatenation, parquet": lambda: B.fd_concat_agg(cols, lhs, rhs),
-                "hash blocks, parquet": lambda: B.fd_hash_blocks(cols, lhs, rhs), "self-join, parquet": lambda: B.fd_self_join(cols, lhs, rhs),
-            }
-            for n, f in runs.items():
-                out.append({"setting": f"size {bound}, {n}", **_seconds(f)})
+        tmp = scratch(s, "ladder")
+        for kind in ("parquet", "csv"):
+            formats.write(df, f"{tmp}/{kind}", kind)
+        schema = ", ".join(f"{f.name} {f.dataType.simpleString()}" for f in df.schema)
+        text = formats.read(s, f"{tmp}/csv", "csv", schema)
+        cols = s.read.parquet(f"{tmp}/parquet")
+        lhs, rhs = ["l_orderkey", "l_linenumber"], "l_suppkey"
+        runs = {
+            "grouping, parquet": lambda: check_fd(cols, lhs, [rhs]), "grouping, csv": lambda: check_fd(text, lhs, [rhs]), "sorted concatenation, parquet": lambda: B.fd_concat_agg(cols, lhs, rhs),
+            "hash blocks, parquet": lambda: B.fd_hash_blocks(cols, lhs, rhs), "self-join, parquet": lambda: B.fd_self_join(cols, lhs, rhs),
+        }
+        for n, f in runs.items():
+            out.append({"setting": f"size {bound}, {n}", **_seconds(f)})
     return out
 
 
@@ -140,22 +140,13 @@ def duplicates(s: SparkSession, d: str) -> list[dict]:
 
 
 def nested_formats(s: SparkSession, d: str) -> list[dict]:
-    """Duplicate conversations from nested and flat forms of one input, with sizes on disk."""
-    flat = load(s, d, "conversations").select("conv_id", "turn", "role", "text")
-    nested = formats.nest_turns(flat)
-    keep = [F.col("a.conv_id").alias("id_a"), F.col("b.conv_id").alias("id_b")]
-
-    def pairs(df: DataFrame) -> DataFrame:
-        return pairs_in_blocks(df.select("conv_id", F.array_join(F.transform("turns", lambda t: t["role"]), ",").alias("block_key")), "conv_id", F.lit(True), keep)
-
+    """Duplicate publications from nested and flat forms of one input, with sizes on disk; and without frequent titles."""
     out = []
-    with tempfile.TemporaryDirectory() as tmp:
-        for kind, form, df in (("json", "nested", nested), ("parquet", "nested", nested), ("xml", "nested", nested), ("csv", "flat", flat), ("parquet", "flat", flat)):
-            path = f"{tmp}/{form}-{kind}"
-            formats.write(df, path, kind)
-            back = formats.read(s, path, kind, formats.NESTED if form == "nested" else formats.FLAT)
-            source = back if form == "nested" else formats.nest_turns(back)
-            out.append({"setting": f"{form} {kind}", **_seconds(lambda x=source: pairs(x)), "bytes": E.format_sizes({"x": path})["x"]})
+    for form in dups.FORMS:
+        source, path = dups.stored_publications(s, d, form)
+        out.append({"setting": form, **_seconds(lambda x=source: dups.publication_pairs(x)), "bytes": E.format_sizes({"x": path})["x"]})
+    out.append({"setting": "uniform", **_seconds(lambda: dups.pub_uniform(s, d))})
+    out.append({"setting": "sorted whole rows", **_seconds(lambda: dups.pub_sorted(s, d))})
     return out
 
 

@@ -72,9 +72,9 @@ def pick_centers_step(df: DataFrame, col: str, k: int) -> DataFrame:
 
 
 def pick_centers_sample(df: DataFrame, col: str, k: int, seed: int = 0) -> DataFrame:
-    """k different values of smallest seeded hash: a uniform sample that merges and repeats."""
+    """k different values of smallest seeded digest: a uniform sample that merges and repeats."""
     values = df.select(F.expr(col).alias("center")).filter("center is not null").distinct()
-    return values.orderBy(F.xxhash64(F.lit(seed), "center"), "center").limit(k)
+    return values.orderBy(F.md5(F.concat(F.lit(f"{seed}|"), F.col("center").cast("string"))), "center").limit(k)
 
 
 def nearest_centers(value: Column, centers: list[str], delta: int = 0, distance: Callable[[Column, Column], Column] = F.levenshtein) -> Column:

@@ -3,13 +3,30 @@
 from __future__ import annotations
 
 import tempfile
+import uuid
 
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, SparkSession
+
+
+def shared_root(spark: SparkSession) -> str:
+    """The folder of ``spark.checkpoint.dir``, or the one set on the context; a temporary one only where neither is (tests)."""
+    root = spark.conf.get("spark.checkpoint.dir", None)
+    if root:
+        return root.rstrip("/")
+    held = spark.sparkContext._jsc.sc().getCheckpointDir()
+    if held.isDefined():
+        return held.get().rstrip("/")
+    root = "file://" + tempfile.mkdtemp(prefix="dqengine-")
+    spark.sparkContext.setCheckpointDir(root)
+    return root
+
+
+def scratch(spark: SparkSession, label: str) -> str:
+    """A fresh path in the folder that all executors share."""
+    return f"{shared_root(spark)}/{label}-{uuid.uuid4().hex}"
 
 
 def settled(df: DataFrame) -> DataFrame:
-    """``df`` checkpointed in ``spark.checkpoint.dir``; a temporary folder is used only where none is set (tests)."""
-    context = df.sparkSession.sparkContext
-    if not df.sparkSession.conf.get("spark.checkpoint.dir", None) and not context._jsc.sc().getCheckpointDir().isDefined():
-        context.setCheckpointDir("file://" + tempfile.mkdtemp(prefix="dqengine-"))
+    """``df`` checkpointed in the shared folder."""
+    shared_root(df.sparkSession)
     return df.checkpoint()

@@ -16,7 +16,11 @@ from .lineage import settled
 
 
 def candidates(dirty: DataFrame, terms: DataFrame, block: Callable[[DataFrame, str], DataFrame]) -> DataFrame:
-    """(term, suggestion) pairs that share a block, as often as they do."""
+    """(term, suggestion) pairs that share a block, as often as they do.
+
+    Both sides are plain shuffles by key, so adaptive execution splits a frequent key over several tasks; what stands
+    above combines pairs before it shuffles them.
+    """
     a = block(dirty.select("term"), "term").select("term", "block_key")
     b = block(terms.select(F.col("term").alias("suggestion")), "suggestion").select("suggestion", "block_key")
     return a.join(b, "block_key").select("term", "suggestion")

@@ -56,6 +56,20 @@ QUERIES = {
     "hierarchical_single": lambda s, d: hierarchical_single(with_distance(s, d), ids(s, d), 0.2),
     "hierarchical_levels": lambda s, d: hierarchical_levels(with_distance(s, d), ids(s, d), [0.05, 0.1, 0.2]),
 }
+_levels = (
+    "with recursive p as (select a.rec_id as id_a, b.rec_id as id_b, 1 - (1 - levenshtein({0}, {1})::double / greatest(length({0}), length({1}))) as dist from cust_dups a join cust_dups b on a.address = b.address and a.rec_id < b.rec_id "
+    "and 100 * levenshtein({0}, {1}) < 20 * greatest(length({0}), length({1}))), l as (select * from (values (0, 0.05::double), (1, 0.1::double), (2, 0.2::double)) t(level, stop)), "
+    "q as (select level, id_a, id_b from p join l on dist <= stop), e as (select level, id_a as u, id_b as v from q union all select level, id_b, id_a from q), "
+    "r(level, u, v) as (select level, u, v from e union select r.level, r.u, e.v from r join e on r.level = e.level and r.v = e.u), c as (select level, u, least(u, min(v)) as cluster_id from r group by level, u) "
+    "select l.level::int as level, d.rec_id, coalesce(c.cluster_id, d.rec_id) as cluster_id from cust_dups d cross join l left join c on c.level = l.level and c.u = d.rec_id"
+).format("(a.name || '|' || a.phone)", "(b.name || '|' || b.phone)")
+_sample = "select term as center from part_dict where term is not null order by md5('{0}|' || term), term limit {1}"
+_canopy = (
+    f"with recursive o as (select center, row_number() over (order by md5('0|' || center), center) as i from ({_sample.format(0, 200)})), "
+    "s(i, chosen) as (select 0::bigint, []::varchar[] union all select o.i, case when len(list_filter(chosen, lambda c: levenshtein(c, o.center) <= 5)) = 0 then list_append(chosen, o.center) else chosen end from s join o on o.i = s.i + 1), "
+    "c as (select unnest(chosen) as center from s where i = (select max(i) from s)), d as (select term, center, levenshtein(term, center) as far, min(levenshtein(term, center)) over (partition by term) as least from part_dict, c) "
+    "select term, center as block_key from d where far <= greatest(least, 8)"
+)
 _names = "(select distinct dirty_name as term from part_dirty)"
 _density = (
     "with recursive p as (" + _cust + "), e as (select id_a as u, id_b as v from p union all select id_b, id_a from p), co as (select u from e group by u having count(*) >= 2), "
@@ -71,6 +85,9 @@ ORACLES = {
     "block_length": oracle(f"select term as dirty_name, unnest([(length(term) // 3 - 1)::int, (length(term) // 3)::int]) as block_key from {_names}"),
     "block_prefix": oracle(f"select term as dirty_name, substring(term, 1, 3) as block_key from {_names}"),
     "centers_step": oracle("select rn as ordinal, term as center from (select term, row_number() over (order by term) as rn, count(*) over () as n from part_dict) where rn in (select greatest(1, (j * n) // 10) from range(1, 11) t(j))"),
+    "centers_sample": oracle(_sample.format(3, 10)),
+    "canopy": oracle(_canopy),
+    "hierarchical_levels": oracle(_levels),
     "components": oracle(_closure + "select * from c"),
     "density": oracle(_density),
     "hierarchical_single": oracle(_closure + "select d.rec_id, coalesce(c.cluster_id, d.rec_id) as cluster_id from cust_dups d left join c on d.rec_id = c.rec_id"),

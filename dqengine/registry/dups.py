@@ -4,12 +4,14 @@ from __future__ import annotations
 
 from pyspark.sql import functions as F
 
-from ..functions.similarity import grams, lev_match, lev_sim
+from ..functions.similarity import grams, jaccard, lev_match, lev_sim, record_sim, words
 from ..operators import baselines as B
-from ..operators.blocking import block_exact, block_prefix, block_qgram
+from ..operators.blocking import block_exact, block_prefix, block_qgram, pick_centers_step
 from ..operators.duplicates import dedup, dedup_vectors, dedup_words, exact_by_digest, exact_duplicates, key_duplicates, nearest_vectors
+from ..operators.lineage import scratch
 from ..operators.measures import pair_accuracy
 from ..operators.pairs import components, pairs_in_blocks, survivors
+from ..sources import formats
 from ..sources.formats import nest_turns
 from ..sources.tables import load, oracle
 
@@ -61,6 +63,54 @@ def docs_jaccard(s, d):
     return rounded(dedup_words(block_prefix(load(s, d, "documents"), "text", 30), "doc_id", "text", 0.8))
 
 
+#: Forms that publications are kept in: (format, nested).
+FORMS = {"json": ("json", True), "nested_parquet": ("parquet", True), "csv": ("csv", False), "flat_parquet": ("parquet", False)}
+
+
+def stored_publications(s, d, form: str):
+    """The documents as publications, written in a form and read back by declared schema: (rows, path)."""
+    kind, nested = FORMS[form]
+    made = formats.publications(load(s, d, "documents"))
+    path = scratch(s, f"publications-{form}")
+    formats.write(made if nested else formats.flat_publications(made), path, kind)
+    back = formats.read(s, path, kind, formats.PUBLICATIONS if nested else formats.FLAT_PUBLICATIONS)
+    return (back if nested else formats.nest_publications(back)), path
+
+
+def publication_pairs(nested):
+    """Publications of one journal and title whose parts share over four fifths of their words."""
+    df = nested.select("doc_id", "journal", "title", F.array_join(F.transform("parts", lambda p: p["line"]), "\n").alias("body"))
+    return rounded(dedup_words(block_exact(df, ["journal", "title"]), "doc_id", "body", 0.8))
+
+
+def pub(form: str):
+    return lambda s, d: publication_pairs(stored_publications(s, d, form)[0])
+
+
+def pub_uniform(s, d):
+    """The same without the most frequent titles: those of more than ten publications."""
+    df = stored_publications(s, d, "nested_parquet")[0]
+    often = df.groupBy("journal", "title").count().filter("count > 10").select("journal", "title")
+    return publication_pairs(df.join(often, ["journal", "title"], "left_anti"))
+
+
+def pub_sorted(s, d):
+    """Baseline: whole rows shuffled and sorted on journal and title; a title meets in one task."""
+    df = stored_publications(s, d, "nested_parquet")[0].select("doc_id", "journal", "title", words(F.array_join(F.transform("parts", lambda p: p["line"]), "\n")).alias("w"))
+    rows = df.repartition("journal", "title").sortWithinPartitions("journal", "title")
+    a, b = rows.alias("a"), rows.alias("b")
+    on = (F.col("a.journal") == F.col("b.journal")) & (F.col("a.title") == F.col("b.title")) & (F.col("a.doc_id") < F.col("b.doc_id"))
+    score = jaccard(F.col("a.w"), F.col("b.w"))
+    return rounded(a.hint("merge").join(b, on & (score > 0.8)).select(F.col("a.doc_id").alias("id_a"), F.col("b.doc_id").alias("id_b"), score.alias("score")))
+
+
+def by_metric(s, d, name: str, theta: float, mode: str = "concat"):
+    """Customers of one address, similar by another metric or by the mean over attributes."""
+    df = block_exact(load(s, d, "cust_dups").select("rec_id", "address", "name", "phone"), ["address"])
+    score = record_sim(ATTRS, "a", "b", name, mode)
+    return rounded(pairs_in_blocks(df, "rec_id", score > theta, [F.col("a.rec_id").alias("id_a"), F.col("b.rec_id").alias("id_b"), score.alias("score")]))
+
+
 def conv_key(df):
     """Conversations of the same roles in order and a first turn of like length."""
     key = F.concat_ws("#", F.array_join(F.transform("turns", lambda t: t["role"]), ","), F.floor(F.length(F.get("turns", F.lit(0))["text"]) / 20).cast("string"))
@@ -82,11 +132,8 @@ def conv_flat(s, d):
 
 def vectors(s, d):
     df = load(s, d, "embeddings").select("vec_id", "embedding")
-    n, k = df.count(), 10
-    wanted = {(j * n) // k for j in range(1, k + 1)}
-    ids = [r["vec_id"] for r in df.select("vec_id").orderBy("vec_id").collect()]
-    picks = [ids[w - 1] for w in sorted(wanted)]
-    centers = [r["embedding"] for r in df.filter(F.col("vec_id").isin(picks)).orderBy("vec_id").collect()]
+    picks = pick_centers_step(df, "vec_id", 10).orderBy("ordinal")
+    centers = [r["embedding"] for r in df.join(F.broadcast(picks), df["vec_id"] == picks["center"]).orderBy("ordinal").collect()]
     found = dedup_vectors(nearest_vectors(df, "embedding", centers), "vec_id", "embedding", WITHIN)
     return found.select("id_a", "id_b", F.round("dist", 4).alias("dist"))
 
@@ -109,6 +156,11 @@ QUERIES = {
     "dup_docs_jaccard": docs_jaccard,
     "dup_conv_nested": conv_nested,
     "dup_conv_flat": conv_flat,
+    **{f"dup_pub_{form}": pub(form) for form in FORMS},
+    "dup_pub_uniform": pub_uniform,
+    "dup_pub_sorted_baseline": pub_sorted,
+    "dup_customer_mean": lambda s, d: by_metric(s, d, "lev", 0.85, "mean"),
+    "dup_customer_hamming": lambda s, d: by_metric(s, d, "hamming", 0.9),
     "dup_embeddings_euclid": vectors,
     "dup_clusters": lambda s, d: components(customers(s, d)),
     "dup_survivors": lambda s, d: survivors(load(s, d, "cust_dups").select("rec_id", "name"), "rec_id", components(customers(s, d))),
@@ -129,6 +181,16 @@ _zipf = _pairs("cust_dups_zipf", "a.address = b.address")
 _grams = "list_distinct(list_transform(range(1, length({0}.address) - 1), lambda i: substring({0}.address, i, 3)))"
 _ot = "({0}.o_orderstatus || '|' || {0}.o_orderpriority || '|' || cast({0}.o_totalprice::decimal(18,2) as varchar))"
 _w = "list_distinct(list_filter(regexp_split_to_array(lower({0}), '\\s+'), lambda x: x <> ''))"
+_pub = (
+    "with w as (select doc_id, lang as journal, substring(text, 1, 30) as title, " + _w.format("text") + " as ws from documents), "
+    "u as (select * from w where {0}) select a.doc_id as id_a, b.doc_id as id_b, round(len(list_intersect(a.ws, b.ws))::double / (len(a.ws) + len(b.ws) - len(list_intersect(a.ws, b.ws))), 6) as score "
+    "from u a join u b on a.journal = b.journal and a.title = b.title and a.doc_id < b.doc_id and len(list_intersect(a.ws, b.ws))::double / (len(a.ws) + len(b.ws) - len(list_intersect(a.ws, b.ws))) > 0.8"
+)
+_mean = "(1 - levenshtein(a.{0}, b.{0})::double / greatest(length(a.{0}), length(b.{0})))"
+_means = f"({_mean.format('name')} + {_mean.format('phone')}) / 2"
+_joined = "({0}.name || '|' || {0}.phone)"
+_same = f"len(list_filter(list_zip(string_split({_joined.format('a')}, ''), string_split({_joined.format('b')}, '')), lambda z: z[1] = z[2]))::double / greatest(length({_joined.format('a')}), length({_joined.format('b')}))"
+_by = "select a.rec_id as id_a, b.rec_id as id_b, round({0}, 6) as score from cust_dups a join cust_dups b on a.address = b.address and a.rec_id < b.rec_id and {0} > {1}"
 _conv = "select a.conv_id as id_a, b.conv_id as id_b from k a join k b on a.key = b.key and a.conv_id < b.conv_id"
 _conv_k = "with k as (select conv_id, string_agg(role, ',' order by turn) || '#' || (length(arg_min(text, turn)) // 20) as key from conversations group by conv_id) " + _conv
 _quality = (
@@ -152,6 +214,10 @@ ORACLES = {
     "dup_docs_prefix": oracle(f"select a.doc_id as id_a, b.doc_id as id_b from doc_titles a join doc_titles b on a.title30 = b.title30 and a.doc_id < b.doc_id and 10 * least(a.n_chars, b.n_chars) > 8 * greatest(a.n_chars, b.n_chars)"),
     "dup_docs_uniform": oracle(f"select a.doc_id as id_a, b.doc_id as id_b from doc_titles a join doc_titles b on a.title30 = b.title30 and a.doc_id < b.doc_id and 10 * least(a.n_chars, b.n_chars) > 8 * greatest(a.n_chars, b.n_chars) where a.title30 not in (select title30 from doc_titles group by title30 having count(*) > 10)"),
     "dup_docs_jaccard": "with w as (select doc_id, substring(text, 1, 30) as k, " + _w.format("text") + " as ws from documents) select a.doc_id as id_a, b.doc_id as id_b, round(len(list_intersect(a.ws, b.ws))::double / (len(a.ws) + len(b.ws) - len(list_intersect(a.ws, b.ws))), 6) as score from w a join w b on a.k = b.k and a.doc_id < b.doc_id and len(list_intersect(a.ws, b.ws))::double / (len(a.ws) + len(b.ws) - len(list_intersect(a.ws, b.ws))) > 0.8",
+    **{f"dup_pub_{form}": _pub.format("true") for form in (*FORMS, "sorted_baseline")},
+    "dup_pub_uniform": _pub.format("(lang, substring(text, 1, 30)) not in (select (lang, substring(text, 1, 30)) from documents group by 1 having count(*) > 10)").replace("where (lang, substring(text, 1, 30)) not", "where (journal, title) not"),
+    "dup_customer_mean": oracle(_by.format(_means, 0.85)),
+    "dup_customer_hamming": oracle(_by.format(_same, 0.9)),
     "dup_conv_nested": _conv_k,
     "dup_conv_flat": _conv_k,
     "dup_embeddings_euclid": f"with r as (select vec_id, embedding, row_number() over (order by vec_id) as rn, count(*) over () as n from embeddings), c as (select vec_id as cid, embedding as ce, row_number() over (order by vec_id) as i from r where rn in (select (j * n) // 10 from range(1, 11) t(j))), a as (select vec_id, embedding, arg_min(i, (list_distance(embedding::double[], ce::double[]), i)) as b from r, c group by vec_id, embedding) select x.vec_id as id_a, y.vec_id as id_b, round(list_distance(x.embedding::double[], y.embedding::double[]), 4) as dist from a x join a y on x.b = y.b and x.vec_id < y.vec_id and list_distance(x.embedding::double[], y.embedding::double[]) < {WITHIN}",

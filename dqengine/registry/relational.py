@@ -10,7 +10,7 @@ import pyarrow as pa
 from pyspark.sql import Window
 from pyspark.sql import functions as F
 
-from ..operators.lineage import settled
+from ..operators.lineage import scratch, settled
 from ..operators.theta import matrix_join
 from ..sources import formats
 from ..sources.tables import load, oracle, run_sql
@@ -68,19 +68,10 @@ def query(name: str, sql: str | None):
 # --- sources and sinks
 
 
-def _folder(s, label: str) -> str:
-    """A folder for a round trip, shared by all executors."""
-    import tempfile
-    import uuid
-
-    root = s.conf.get("spark.checkpoint.dir", None) or "file://" + tempfile.mkdtemp(prefix="dqengine-")
-    return f"{root}/{label}-{uuid.uuid4().hex}"
-
-
 def _round_trip(kind: str, nested: bool):
     def run(s, d):
         df = load(s, d, "conversations").select("conv_id", "turn", "role", "text")
-        path = _folder(s, kind)
+        path = scratch(s, kind)
         formats.write(formats.nest_turns(df) if nested else df, path, kind)
         back = formats.read(s, path, kind, formats.NESTED if nested else formats.FLAT)
         return formats.flat_turns(back) if nested else back
@@ -98,7 +89,7 @@ for _kind, _nested in (("csv", False), ("json", True), ("xml", True), ("orc", Tr
 @query("scan_corrupt_csv", "select count(*) as n, (select count(*) from region where r_regionkey % 2 = 1) as n_bad from region")
 def corrupt(s, d):
     """Every second line of the regions breaks its number."""
-    path = _folder(s, "broken")
+    path = scratch(s, "broken")
     lines = load(s, d, "region").select(F.when(F.col("r_regionkey") % 2 == 1, F.concat(F.lit("x"), "r_regionkey", F.lit(","), "r_name")).otherwise(F.concat_ws(",", "r_regionkey", "r_name")).alias("value"))
     lines.write.text(path)
     found = settled(formats.read_broken_csv(s, path, "k int, name string"))
@@ -109,7 +100,7 @@ def corrupt(s, d):
 def sink(s, d):
     df = load(s, d, "lineitem").select("l_orderkey", "l_linenumber", "l_discount", "l_quantity")
     bad = df.filter("l_discount >= 0.1").withColumn("rule", F.lit("discount")).unionByName(df.filter("l_quantity < 2").withColumn("rule", F.lit("quantity")))
-    path = _folder(s, "violations")
+    path = scratch(s, "violations")
     formats.store_violations(bad, path)
     return s.read.parquet(path).groupBy("rule").agg(F.count(F.lit(1)).alias("n"))
 
@@ -262,16 +253,17 @@ def fn_vector(s, d):
     return load(s, d, "embeddings").select("vec_id", F.round(F.sqrt(add(lambda x: x.cast("double") * x.cast("double"))), 4).alias("norm"), F.round(add(lambda x: x.cast("double")), 4).alias("total"))
 
 
-@query("sample_hash", None)
+@query("sample_hash", "select l_orderkey, l_linenumber, l_partkey from lineitem where substr(md5(l_orderkey || '|' || l_linenumber || '|' || l_partkey), 1, 2) < '0d'")
 def sample_hash(s, d):
     """A sample by hash: the same rows at every run."""
-    return load(s, d, "lineitem").filter(F.pmod(F.xxhash64("l_orderkey", "l_linenumber", "l_partkey"), F.lit(100)) < 5).select("l_orderkey", "l_linenumber", "l_partkey")
+    return load(s, d, "lineitem").filter(F.substring(F.md5(F.concat_ws("|", "l_orderkey", "l_linenumber", "l_partkey")), 1, 2) < "0d").select("l_orderkey", "l_linenumber", "l_partkey")
 
 
 @query("sketch_heavy_keys", "select l_suppkey, count(*) as n from lineitem group by l_suppkey order by n desc, l_suppkey limit 5")
 def heavy(s, d):
-    """Top keys by exact counts of keys; partial counts are combined before the sort."""
-    return load(s, d, "lineitem").groupBy("l_suppkey").agg(F.count(F.lit(1)).alias("n")).orderBy(F.desc("n"), "l_suppkey").limit(5)
+    """Top keys by a frequent-items sketch: a state of bounded size a task, exact while the keys fit in it."""
+    found = load(s, d, "lineitem").agg(F.expr("approx_top_k(l_suppkey, 2000, 65536)").alias("k")).select(F.inline("k"))
+    return found.select(F.col("item").alias("l_suppkey"), F.col("count").alias("n")).orderBy(F.desc("n"), "l_suppkey").limit(5)
 
 
 # --- user functions, compared with built-in ones

@@ -60,6 +60,34 @@ def term_accuracy_noise(s, d):
     return out
 
 
+#: The surveyed thresholds: similarity above 1 - noise.
+STRICT = [(20, 0.8), (30, 0.7), (40, 0.6)]
+
+
+def accuracy_by_noise(s, d):
+    """All blocking variants at growing noise."""
+    out = None
+    for p, theta in STRICT:
+        view = f"part_dirty_{p}"
+        for config in CONFIGS[:6]:
+            one = accuracy(terms(s, d, block_for(s, d, config), "best", theta, view), load(s, d, view)).withColumn("noise", F.lit(p)).withColumn("config", F.lit(config[0]))
+            out = one if out is None else out.unionByName(one)
+    return out
+
+
+WORDS = [("q3", 3, None), ("q4", 4, None), ("k5", 5, 0), ("k10", 10, 0), ("k20", 20, 0)]
+
+
+def words_accuracy(s, d):
+    """Precision and recall of the blocking variants on the large dictionary."""
+    out = None
+    for name, n, delta in WORDS:
+        block = qgram(n) if delta is None else kmeans(s, d, n, delta, "word_dict", "word")
+        one = accuracy(words(s, d, block), load(s, d, "word_dirty"), "dirty_word", "clean_word").withColumn("config", F.lit(name))
+        out = one if out is None else out.unionByName(one)
+    return out
+
+
 def term_comparisons(s, d):
     rows = []
     df, dictionary = load(s, d, "part_dirty"), load(s, d, "part_dict")
@@ -88,6 +116,8 @@ QUERIES = {
     "term_accuracy": term_accuracy,
     "term_accuracy_noise": term_accuracy_noise,
     "term_comparisons": term_comparisons,
+    "term_accuracy_by_noise": accuracy_by_noise,
+    "term_words_accuracy": words_accuracy,
     "term_words_q3": lambda s, d: words(s, d, qgram(3)),
     "term_words_q4": lambda s, d: words(s, d, qgram(4)),
     "term_words_k10": lambda s, d: words(s, d, kmeans(s, d, 10, 0, "word_dict", "word")),
@@ -165,6 +195,20 @@ def _words_k(k: int) -> str:
     return oracle(best_sql(found_sql(met)))
 
 
+def _words_accuracy() -> str:
+    parts = []
+    for name, n, delta in WORDS:
+        dirty = "(select distinct dirty_word as term from word_dirty where dirty_word not in (select word from word_dict))"
+        if delta is None:
+            a, b = f"(select term, unnest({grams_sql('term', n)}) as k from {dirty})", f"(select word as term, unnest({grams_sql('word', n)}) as k from word_dict)"
+        else:
+            a, b = (f"(select term, center as k from {_assigned(x, n, 0, 'word_dict', 'word')})" for x in (dirty, "(select word as term from word_dict)"))
+        met = f"select distinct x.term as term, y.term as suggestion from {a} x join {b} y on x.k = y.k and 100 * abs(length(x.term) - length(y.term)) <= 30 * greatest(length(x.term), length(y.term))"
+        one = _accuracy(best_sql(found_sql(met)), "word_dirty").replace("dirty_name", "dirty_word").replace("clean_name", "clean_word")
+        parts.append(f"select '{name}' as config, * from ({one})")
+    return oracle(" union all ".join(parts))
+
+
 _q3 = found_sql(met_sql(("q3", 3, None)))
 ORACLES = {
     **{f"term_qgram_q{q}": oracle(found_sql(met_sql((f"q{q}", q, None)))) for q in (2, 3, 4)},
@@ -179,6 +223,8 @@ ORACLES = {
     "term_accuracy": oracle(" union all ".join(f"select '{c[0]}' as config, * from ({_accuracy(best_sql(found_sql(met_sql(c))), 'part_dirty')})" for c in CONFIGS)),
     "term_accuracy_noise": oracle(" union all ".join(f"select {p} as noise, * from ({_accuracy(best_sql(found_sql(met_sql(('q2', 2, None), f'part_dirty_{p}'), theta)), f'part_dirty_{p}')})" for p, theta in NOISE)),
     "term_comparisons": oracle(" union all ".join(_one(c) for c in CONFIGS)),
+    "term_accuracy_by_noise": oracle(" union all ".join(f"select {p} as noise, '{c[0]}' as config, * from ({_accuracy(best_sql(found_sql(met_sql(c, f'part_dirty_{p}'), theta)), f'part_dirty_{p}')})" for p, theta in STRICT for c in CONFIGS[:6])),
+    "term_words_accuracy": _words_accuracy(),
     "term_words_q3": _words(3),
     "term_words_q4": _words(4),
     "term_words_k10": _words_k(10),

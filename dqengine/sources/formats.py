@@ -7,6 +7,8 @@ from pyspark.sql import functions as F
 
 NESTED = "conv_id long, turns array<struct<turn: long, role: string, text: string>>"
 FLAT = "conv_id long, turn long, role string, text string"
+PUBLICATIONS = "doc_id long, journal string, title string, parts array<struct<no: int, line: string>>"
+FLAT_PUBLICATIONS = "doc_id long, journal string, title string, no int, line string"
 
 
 def nest_turns(conversations: DataFrame) -> DataFrame:
@@ -21,10 +23,26 @@ def flat_turns(nested: DataFrame, outer: bool = False) -> DataFrame:
     return nested.select("conv_id", F.inline("turns"))
 
 
+def publications(documents: DataFrame) -> DataFrame:
+    """Documents as nested publications: language as journal, the first thirty characters as title, lines as parts."""
+    parts = F.transform(F.split("text", "\n"), lambda x, i: F.struct(i.cast("int").alias("no"), x.alias("line")))
+    return documents.select("doc_id", F.col("lang").alias("journal"), F.substring("text", 1, 30).alias("title"), parts.alias("parts"))
+
+
+def flat_publications(nested: DataFrame) -> DataFrame:
+    """One row a part, as relational systems keep them."""
+    return nested.select("doc_id", "journal", "title", F.inline("parts"))
+
+
+def nest_publications(flat: DataFrame) -> DataFrame:
+    parts = F.array_sort(F.collect_list(F.struct("no", "line")))
+    return flat.groupBy("doc_id").agg(F.min("journal").alias("journal"), F.min("title").alias("title"), parts.alias("parts"))
+
+
 def write(df: DataFrame, path: str, kind: str) -> None:
     w = df.write.mode("overwrite")
     if kind == "csv":
-        w.option("header", True).option("escape", '"').option("quoteAll", True).csv(path)
+        w.option("header", True).option("escape", '"').option("quoteAll", True).option("ignoreLeadingWhiteSpace", False).option("ignoreTrailingWhiteSpace", False).csv(path)
     elif kind == "xml":
         w.format("xml").option("rowTag", "row").option("rootTag", "rows").save(path)
     else:
