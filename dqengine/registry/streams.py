@@ -2,12 +2,10 @@
 
 from __future__ import annotations
 
-import tempfile
-import uuid
-
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from ..operators.lineage import scratch
 from ..sources.tables import load
 from ..streaming import checks as S
 
@@ -16,8 +14,7 @@ STEPS = 4
 
 def split_events(s, d, late: bool = False, order: bool = True) -> str:
     """The events in ``STEPS`` folders' files by time; with ``late`` every fiftieth event goes to the last file."""
-    root = s.conf.get("spark.checkpoint.dir", None) or "file://" + tempfile.mkdtemp(prefix="dqengine-")
-    path = f"{root}/events-{uuid.uuid4().hex}"
+    path = scratch(s, "events")
     df = load(s, d, "events")
     t = F.unix_micros(F.col("ts").cast("timestamp"))
     lo, hi = df.agg(F.min(t), F.max(t)).first()
@@ -32,9 +29,17 @@ def split_events(s, d, late: bool = False, order: bool = True) -> str:
 
 
 def table_of(s, stream: DataFrame, mode: str = "append") -> DataFrame:
-    name = f"out_{uuid.uuid4().hex}"
-    S.drain(stream, name, mode)
-    return s.table(name)
+    """What a stream puts out, a folder a batch, so that a batch run again replaces itself; nothing is held in the driver.
+    ``complete`` has it all in the last batch."""
+    path, batches = scratch(s, "stream"), []
+
+    def store(batch: DataFrame, number: int) -> None:
+        batch.write.mode("overwrite").parquet(f"{path}/part-{number}")
+        batches.append(number)
+
+    S.each_batch(stream, store, scratch(s, "stream-progress"), mode)
+    wanted = sorted(set(batches))[-1:] if mode == "complete" else sorted(set(batches))
+    return s.read.schema(stream.schema).parquet(*[f"{path}/part-{n}" for n in wanted]) if wanted else s.createDataFrame([], stream.schema)
 
 
 def events(s, d) -> DataFrame:
@@ -47,8 +52,13 @@ def closed(df: DataFrame) -> DataFrame:
 
 def st_fd(s, d):
     """The last state of each key; a key is put out again whenever its state changes."""
-    out = table_of(s, S.running_fd(events(s, d), "user_id", "event_type"), "complete")
-    return out.select("user_id", "lo", "hi", "n_rows")
+    out = table_of(s, S.running_fd(events(s, d), "user_id", "event_type"), "update")
+    return out.groupBy("user_id").agg(F.max_by(F.struct("lo", "hi"), "n_rows").alias("x"), F.max("n_rows").alias("n_rows")).select("user_id", "x.lo", "x.hi", "n_rows")
+
+
+def counted(s, stream: DataFrame) -> DataFrame:
+    """Windows as they last stood; state behind the watermark is given up."""
+    return closed(table_of(s, stream, "update").groupBy("start", "event_type").agg(F.max("n").alias("n")))
 
 
 def st_term_static(s, d):
@@ -65,7 +75,7 @@ def st_interval_join(s, d):
 def st_late(s, d):
     """(dropped): rows behind the watermark, counted by the state operator."""
     stream = S.tumbling(S.read_events(s, split_events(s, d, late=True)))
-    query = S.drain(stream, f"out_{uuid.uuid4().hex}")
+    query = S.each_batch(stream, lambda batch, _: batch.write.format("noop").mode("append").save(), scratch(s, "stream-progress"), "append")
     return s.createDataFrame([(S.late_rows(query),)], "dropped long")
 
 
@@ -75,10 +85,10 @@ def st_custom_state(s, d):
 
 
 QUERIES = {
-    "st_tumbling": lambda s, d: closed(table_of(s, S.tumbling(events(s, d)), "complete")),
-    "st_sliding": lambda s, d: closed(table_of(s, S.sliding(events(s, d)), "complete")),
+    "st_tumbling": lambda s, d: counted(s, S.tumbling(events(s, d))),
+    "st_sliding": lambda s, d: counted(s, S.sliding(events(s, d))),
     "st_session": lambda s, d: closed(table_of(s, S.sessions(events(s, d)), "complete")),
-    "st_dedup": lambda s, d: table_of(s, S.deduplicated(events(s, d), "10000 days")).select("user_id", "event_type", F.col("hour").cast("timestamp_ntz").alias("hour")),
+    "st_dedup": lambda s, d: table_of(s, S.deduplicated(events(s, d), "1 day")).select("user_id", "event_type", F.col("hour").cast("timestamp_ntz").alias("hour")),
     "st_fd": st_fd,
     "st_term_static": st_term_static,
     "st_interval_join": st_interval_join,
