@@ -35,7 +35,7 @@ class WordIds:
 
     ``known`` has the ids of words as they stand after a space, or with their line feed before them.  It is kept in two
     generations of half of ``most``: when the young one is full it becomes the old one, from which words still
-    in use are taken over.  ``plain_text``: strings of added tokens in a text are ordinary text, not those tokens.
+    in use are taken over; a text's first word stands after a carriage return there.  ``plain_text``: strings of added tokens in a text are ordinary text, not those tokens.
     """
 
     def __init__(self, path: str, most: int = 1_200_000, plain_text: bool = False):
@@ -50,6 +50,7 @@ class WordIds:
         ids = self.tokenizer.get_vocab(with_added_tokens=False)
         self.spaced = np.zeros(max(ids.values()) + 1, bool)
         self.spaced[[i for t, i in ids.items() if t[0] == space]] = True
+        self.newline = ids[byte_letters()[10]]
         # a mark after a letter is a run of its own
         self.marks = dict(zip(_MARKS, self._library(list(_MARKS))))
         self.most = most
@@ -63,67 +64,58 @@ class WordIds:
     def _library(self, texts: list[str]) -> list[bytes]:
         return [np.array(e.ids, "<u4").tobytes() for e in self.tokenizer.encode_batch_fast(texts, add_special_tokens=False)]
 
-    def _after_space(self, words: list[str], together: int = 500) -> None:
-        """Ids of words that stand after a space."""
-        parts = [words[i : i + together] for i in range(0, len(words), together)]
-        for part, e in zip(parts, self.tokenizer.encode_batch_fast([" " + " ".join(p) for p in parts], add_special_tokens=False)):
+    def _after(self, mark: str, words: list[str], together: int = 500) -> list[bytes]:
+        """Ids of words with the mark, a space or a line feed, before each."""
+        parts, out = [words[i : i + together] for i in range(0, len(words), together)], []
+        for part, e in zip(parts, self.tokenizer.encode_batch_fast([mark + mark.join(p) for p in parts], add_special_tokens=False)):
             ids = np.array(e.ids, "<u4")
-            at = (4 * np.flatnonzero(self.spaced[ids])).tolist()
+            begins = self.spaced[ids] if mark == " " else ids == self.newline
+            at = (4 * np.flatnonzero(begins)).tolist()
             if len(at) != len(part):
-                self.known.update(zip(part, self._library([" " + w for w in part])))
+                out += self._library([mark + w for w in part])
                 continue
             raw = ids.tobytes()
-            self.known.update(zip(part, [raw[a:b] for a, b in zip(at, [*at[1:], len(raw)])]))
+            out += [raw[a:b] for a, b in zip(at, [*at[1:], len(raw)])]
+        return out
 
     def _learn(self, words: set[str]) -> None:
         """Ids of words not known yet."""
-        known, old, marks, lines, spaced, marked = self.known, self.old, self.marks, [], set(), []
-        for w in words:
-            ids = old.get(w)
-            if ids is not None:
-                known[w] = ids
-            elif w[0] == "\n":
-                lines.append(w)
-            elif w[-1] in marks and w[-2:-1].isalpha():
-                marked.append(w)
-                if w[:-1] not in known:
-                    spaced.add(w[:-1])
-            else:
-                spaced.add(w)
-        self._after_space(list(spaced))
+        known, old, marks = self.known, self.old, self.marks
+        if old:
+            again = words & old.keys()
+            known.update((w, old[w]) for w in again)
+            words = words - again
+        lines = [w for w in words if w[0] in "\n\r"]
+        marked = [w for w in words if w[-1] in marks and w[-2:-1].isalpha() and w[0] not in "\n\r"]
+        fresh = words.difference(lines, marked)
+        fresh.update(w[:-1] for w in marked)
+        fresh = [w for w in fresh if w not in known]
+        known.update(zip(fresh, self._after(" ", fresh)))
         known.update((w, known[w[:-1]] + marks[w[-1]]) for w in marked)
-        known.update(zip(lines, self._library(lines)))
+        # a text's first word is as one after a line feed, without that
+        known.update((w, ids if w[0] == "\n" else ids[4:]) for w, ids in zip(lines, self._after("\n", [w[1:] for w in lines])))
 
     def encode(self, texts: list[str]) -> list[bytes]:
         """Ids as little-endian unsigned 32-bit integers."""
         if len(self.known) > self.most // 2:
             self.old, self.known = self.known, {}
-        self.known[""] = b""
-        get = self.known.get
-        cut: list[list[bytes | None] | None] = []
-        missing: list[tuple[list, int, str]] = []
-        firsts: list[str] = []
+        cut: list[list[str] | None] = []
+        wanted: set[str] = set()
         for t in texts:
             if not t or t[-1] in " \n" or t[0] in " \n" or "  " in t or " \n" in t or "\n " in t or "\n\n" in t or _OTHER.search(t) or self.added.search(t):
                 cut.append(None)
                 continue
             # a space goes with the word after it; the first word and the first of a line have none
             words = t.replace("\n", " \n").split(" ")
-            firsts.append(words[0])
-            words[0] = ""
-            ids = list(map(get, words))
-            cut.append(ids)
-            at = -1
-            for _ in range(ids.count(None)):
-                at = ids.index(None, at + 1)
-                missing.append((ids, at, words[at]))
-        if missing:
-            self._learn({w for _, _, w in missing})
-            for ids, at, w in missing:
-                ids[at] = self.known[w]
+            words[0] = "\r" + words[0]
+            wanted.update(words)
+            cut.append(words)
+        wanted = wanted.difference(self.known)
+        if wanted:
+            self._learn(wanted)
+        get = self.known.__getitem__
         whole = iter(self._library([t for t, c in zip(texts, cut) if c is None and t]))
-        begin = iter(self._library(firsts))
-        return [next(begin) + b"".join(c) if c is not None else next(whole) if t else b"" for t, c in zip(texts, cut)]
+        return [b"".join(map(get, c)) if c is not None else next(whole) if t else b"" for t, c in zip(texts, cut)]
 
 
 def batches(texts, most_chars: int = 2_000_000):
