@@ -19,6 +19,8 @@ alike; an empty table gives no rows; other columns are ignored.
 from __future__ import annotations
 
 import base64
+import re
+import struct
 
 import numpy as np
 from pyspark.sql import DataFrame
@@ -37,46 +39,77 @@ def read_ranks(path: str) -> dict[bytes, int]:
 
 
 class Merges:
-    """Pairwise merging by rank, for short byte strings; answers which tokens may meet."""
+    """Pairwise merging by rank; answers which tokens may meet."""
 
     def __init__(self, ranks: dict[bytes, int]):
         self.ranks = ranks
         self.tokens = {r: t for t, r in ranks.items()}
-        self.kept: dict[tuple[int, int], bool] = {}
+        self.halves: dict[int, tuple[int, int] | None] = {}
+        self.kept: dict[int, bool] = {}
 
     def encode(self, data: bytes) -> list[int]:
+        return [self.ranks[p] for p in self._merged(data, 1 << 60)]
+
+    def _merged(self, data: bytes, below: int) -> list[bytes]:
+        """The parts after all merges into tokens of ranks under ``below``."""
         parts = [data[i : i + 1] for i in range(len(data))]
         ranks = self.ranks
         while len(parts) > 1:
-            joined = [ranks.get(a + b, 1 << 60) for a, b in zip(parts, parts[1:])]
+            joined = [ranks.get(a + b, below) for a, b in zip(parts, parts[1:])]
             best = min(joined)
-            if best == 1 << 60:
+            if best >= below:
                 break
             i = joined.index(best)
             parts[i : i + 2] = [parts[i] + parts[i + 1]]
-        return [ranks[p] for p in parts]
+        return parts
+
+    def split(self, token: int) -> tuple[int, int] | None:
+        """The two tokens whose merge makes this one; None for a single byte, or a token that merging never makes."""
+        if token not in self.halves:
+            parts = self._merged(self.tokens[token], token)
+            self.halves[token] = (self.ranks[parts[0]], self.ranks[parts[1]]) if len(parts) == 2 else None
+        return self.halves[token]
+
+    def alone(self, token: int) -> bool:
+        """Whether merging the token's own bytes makes it."""
+        return len(self.tokens[token]) == 1 or self.split(token) is not None
 
     def meet(self, left: int, right: int) -> bool:
-        """left -1: ``right`` begins the piece."""
-        pair = (left, right)
+        """Whether merging the bytes of both gives these two tokens; left -1: ``right`` begins the piece."""
+        if left < 0:
+            return self.alone(right)
+        pair = left << 32 | right
         found = self.kept.get(pair)
         if found is None:
-            if left < 0:
-                found = self.encode(self.tokens[right]) == [right]
-            else:
-                found = self.encode(self.tokens[left] + self.tokens[right]) == [left, right]
             if len(self.kept) > 2_000_000:
                 self.kept.clear()
-            self.kept[pair] = found
+            found = self.kept[pair] = self.alone(left) and self.alone(right) and self._apart(left, right)
         return found
 
+    def _apart(self, left: int, right: int) -> bool:
+        """Merging is played back: of the two sides' latest merges the later is undone each time, and at no time may
+        a merge across the border come before the one undone.  Of equal ranks the left one is merged first."""
+        ranks, tokens = self.ranks, self.tokens
+        later: tuple[int, int] = (1 << 60, 0)
+        while True:
+            across = ranks.get(tokens[left] + tokens[right])
+            if across is not None and (across, 1) < later:
+                return False
+            a, b = self.split(left), self.split(right)
+            if a is None and b is None:
+                return True
+            if b is None or a is not None and left > right:
+                later, left = (left, 0), a[1]
+            else:
+                later, right = (right, 2), b[0]
+
 
 class Transducer:
     """``encode`` one piece of bytes to ids."""
 
     START = 0
 
-    def __init__(self, ranks: dict[bytes, int], most_states: int = 200_000):
+    def __init__(self, ranks: dict[bytes, int], most_states: int = 300_000):
         self.merges = Merges(ranks)
         self.most = most_states
         # token tree: children by (node << 8 | byte); the token that ends at a node
@@ -106,23 +139,30 @@ class Transducer:
     def _move(self, state: int, byte: int) -> tuple[int, tuple]:
         """A thread is (tree node of the token growing, token before it, tokens not put out); oldest first."""
         alive, ended = [], None
+        child, token = self.child.get, self.token
         for node, last, path in self.threads[state]:
-            node = self.child.get(node << 8 | byte)
+            node = child(node << 8 | byte)
             if node is None:
                 continue
             alive.append((node, last, path))
-            t = self.token[node]
-            if t >= 0 and ended is None and self.merges.meet(last, t):
-                ended = (0, t, (*path, t))
+            if ended is None:
+                t = token[node]
+                if t >= 0 and self.merges.meet(last, t):
+                    ended = (0, t, (*path, t))
         if ended is None:
             raise ValueError("the vocabulary lacks a single byte")
         alive.append(ended)
-        shared = 0
         first = alive[0][2]
-        while shared < len(first) and all(len(p) > shared and p[shared] == first[shared] for _, _, p in alive):
-            shared += 1
-        out = first[:shared]
-        return self._state(tuple((n, last, p[shared:]) for n, last, p in alive)), out
+        shared = len(first)
+        for _, _, p in alive:
+            shared = min(shared, len(p))
+            while p[:shared] != first[:shared]:
+                shared -= 1
+            if not shared:
+                break
+        if not shared:
+            return self._state(tuple(alive)), ()
+        return self._state(tuple((n, last, p[shared:]) for n, last, p in alive)), first[:shared]
 
     def encode(self, data: bytes) -> list[int]:
         state, out, moves = self.START, [], self.moves
@@ -209,10 +249,19 @@ class Utf8Stream:
         return out
 
 
+#: A word that is one piece of the pattern after its space: Latin letters alone.
+_PLAIN = re.compile("[A-Za-z\u00c0-\u00d6\u00d8-\u00f6\u00f8-\u024f]+").fullmatch
+
+
 class PieceCodec:
-    """Texts to ids and back: cuts texts by the pattern, sends each distinct piece through the transducer once."""
+    """Texts to ids and back: cuts texts by the pattern, sends each distinct piece through the transducer once.
+
+    Where single spaces and line feeds stand between visible characters, words are looked up whole, as the pattern never
+    joins characters across such a space.  ``known`` has the ids of words after a space by the word, of a line's first word
+    with the line feed, and of a text's first word after a carriage return; ``pieces`` those of other pieces.
+    """
 
-    def __init__(self, path: str, pattern: str, most_pieces: int = 800_000):
+    def __init__(self, path: str, pattern: str, most_pieces: int = 1_000_000):
         import regex
 
         ranks = read_ranks(path)
@@ -223,44 +272,64 @@ class PieceCodec:
             self.tokens[r] = t
         self.most = most_pieces
         self.known: dict[str, bytes] = {}
+        self.pieces: dict[str, bytes] = {}
 
     @classmethod
     def of(cls, path: str, pattern: str) -> "PieceCodec":
         return worker_table("bpe_transducer", (path, pattern), lambda: cls(path, pattern))
 
+    def _run(self, piece: str) -> bytes:
+        ids = self.transducer.encode(piece.encode())
+        return struct.pack(f"<{len(ids)}I", *ids)
+
     def _piece(self, piece: str) -> bytes:
-        ids = self.known.get(piece)
+        if piece[0] == " " and piece[1:] in self.known and _PLAIN(piece, 1):
+            return self.known[piece[1:]]
+        ids = self.pieces.get(piece)
         if ids is None:
-            ids = np.array(self.transducer.encode(piece.encode()), "<u4").tobytes()
+            ids = self._run(piece)
             if len(piece) <= LONGEST_KEPT:
-                self.known[piece] = ids
+                self.pieces[piece] = ids
         return ids
 
     def _cut(self, text: str) -> bytes:
         return b"".join(map(self._piece, self.pattern.findall(text)))
 
+    def _learn(self, words: set[str]) -> dict[str, bytes]:
+        """Keeps the ids of new words; returns those of words too long to keep."""
+        known, long = self.known, {}
+        for w in words:
+            if _PLAIN(w):
+                ids = self._run(" " + w)
+            else:
+                ids = self._cut(w if w[0] == "\n" else w[1:] if w[0] == "\r" else " " + w)
+            (known if len(w) <= LONGEST_KEPT else long)[w] = ids
+        return long
+
+    def encode_all(self, texts: list[str]) -> list[bytes]:
+        """Ids as little-endian unsigned 32-bit integers."""
+        if len(self.known) + len(self.pieces) > self.most:
+            self.known, self.pieces = {}, {}
+        cut: list[list[str] | None] = []
+        wanted: set[str] = set()
+        for text in texts:
+            if not text or text[0] in " \n" or text[-1] in " \n" or "  " in text or " \n" in text or "\n " in text or "\n\n" in text or _OTHER.search(text):
+                cut.append(None)
+                continue
+            words = text.replace("\n", " \n").split(" ")
+            words[0] = "\r" + words[0]
+            wanted.update(words)
+            cut.append(words)
+        wanted = wanted.difference(self.known)
+        long = self._learn(wanted) if wanted else {}
+        if long:
+            get = lambda w: self.known[w] if w in self.known else long[w]
+        else:
+            get = self.known.__getitem__
+        return [self._cut(t) if c is None else b"".join(map(get, c)) for t, c in zip(texts, cut)]
+
     def encode(self, text: str) -> bytes:
-        """Ids as little-endian unsigned 32-bit integers.
-
-        Where single spaces and line feeds stand between visible characters, words are looked up whole: the pattern
-        never joins characters across such a space.
-        """
-        known = self.known
-        if len(known) > self.most:
-            known.clear()
-        if not text or text[0] in " \n" or text[-1] in " \n" or "  " in text or " \n" in text or "\n " in text or "\n\n" in text or _OTHER.search(text):
-            return self._cut(text)
-        words = text.replace("\n", " \n").split(" ")
-        out = [self._cut(words[0])]
-        for w in words[1:]:
-            w = w if w[0] == "\n" else " " + w
-            ids = known.get(w)
-            if ids is None:
-                ids = self._cut(w)
-                if len(w) <= LONGEST_KEPT:
-                    known[w] = ids
-            out.append(ids)
-        return b"".join(out)
+        return self.encode_all([text])[0]
 
     def stream(self, ids: bytes, slice_ids: int = 8192):
         """The text of ids, piece by piece of bounded size; a character cut by a slice comes whole with the next."""
@@ -285,7 +354,7 @@ def encode_decode(df: DataFrame, ranks: str, pattern: str, key: str = "doc_id",
         for frame in frames:
             keys, texts = frame.column(0), [t or "" for t in frame.column(1).to_pylist()]
             for begin, end in batches(texts):
-                ids = [codec.encode(t) for t in texts[begin:end]]
+                ids = codec.encode_all(texts[begin:end])
                 back = [codec.decode(x) for x in ids]
                 yield pa.RecordBatch.from_arrays(
                     [
