@@ -7,7 +7,7 @@ or) and evaluated: which licences it names, and whether permissive ones alone ca
 Scores: 1 for a valid expression; else notices of weight w each leave (1 - w) of the doubt.
 
 Defined cases: null and empty texts have no words and no label; repeated places count each; an expression that does
-not parse names nothing; an empty table gives no rows; other columns are ignored.
+not parse, or names what is no licence, names nothing; a very long text is one pass; an empty table gives no rows; other columns are ignored.
 """
 
 from __future__ import annotations
@@ -50,6 +50,14 @@ OWN = {
 }
 TAG = "spdx license identifier"
 PERMISSIVE = {"mit", "apache-2.0", "bsd-2-clause", "bsd-3-clause", "isc", "bsl-1.0", "cc0-1.0", "cc-by-4.0", "unlicense", "zlib", "0bsd"}
+# Families of licence identifiers, before their versions and variants.
+FAMILIES = set(
+    "0bsd aal afl agpl apache apsl artistic blueoak-1.0.0 bsd bsl bzip2 cc-by cc-by-nc cc-by-nd cc-by-sa cc-by-nc-nd cc-by-nc-sa cc0 cddl cecill cpl curl "
+    "ecl efl epl eupl fsfap ftl gfdl gpl hpnd icu ijg imagemagick ipl isc json lgpl libpng libtiff lppl mit mit-0 mpl ms-pl ms-rl mulanpsl ncsa ncl "
+    "odbl ofl oldap openssl osl pddl php postgresql psf python qpl ruby sgi-b sissl sleepycat sspl unicode unicode-dfs unlicense upl vim w3c watcom wtfpl "
+    "x11 xfree86 zend zlib zpl".split()
+)
+_VERSION = re.compile(r"(?:-v?[0-9][0-9.]*[a-z]?\+?|-only|-or-later|-(?:no-)?clause|-clear|-patent|-lbnl|-modification|-igo|-invariants|-cmu|-advertising|-enna|-feh|\+)(?=-|$)")
 BINDS = {"or": 1, "and": 2, "with": 3}
 BASE_WEIGHT = 0.6
 
@@ -98,13 +106,22 @@ def postfix(expression: str) -> list[str] | None:
     return out + waiting[::-1]
 
 
+def is_licence(name: str) -> bool:
+    """Whether a name is of a known family, whatever its version, or a reference to a licence of one's own."""
+    name = name.lower()
+    return name.startswith(("licenseref-", "documentref-")) or name in FAMILIES or _VERSION.sub("", name) in FAMILIES
+
+
 def evaluate(expression: str) -> tuple[set[str], bool] | None:
-    """(licences named, whether permissive ones can satisfy it)."""
+    """(licences named, whether permissive ones can satisfy it); None for what does not parse or names something else."""
     terms = postfix(expression)
     if terms is None:
         return None
     values: list[tuple[set[str], bool, str]] = []
-    for term in terms:
+    for k, term in enumerate(terms):
+        exempt = term not in BINDS and k + 1 < len(terms) and terms[k + 1] == "with"
+        if term not in BINDS and not (is_licence(term) or exempt):
+            return None
         if term not in BINDS:
             values.append(({term}, term in PERMISSIVE, term))
             continue

@@ -118,8 +118,8 @@ class WordIds:
         return [b"".join(map(get, c)) if c is not None else next(whole) if t else b"" for t, c in zip(texts, cut)]
 
 
-def batches(texts, most_chars: int = 2_000_000):
-    """Slices of ``texts`` of bounded size together."""
+def batches(texts, most_chars: int = 200_000):
+    """Slices of ``texts`` of bounded size together, small enough for a processor's cache."""
     begin, size = 0, 0
     for i, t in enumerate(texts):
         if i > begin and size + len(t) > most_chars:

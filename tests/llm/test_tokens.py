@@ -243,3 +243,8 @@ def test_expressions():
     assert licenses.evaluate("(MIT OR GPL-3.0) AND GPL-2.0")[1] is False
     assert licenses.evaluate("MIT AND (") is None and licenses.evaluate("AND MIT") is None and licenses.evaluate("") is None
     assert licenses.evaluate("MIT */ int x;") == ({"mit"}, True)
+    assert licenses.evaluate("see LICENSE file") is None and licenses.evaluate("MIT OR whatever") is None
+    assert licenses.evaluate("LicenseRef-own OR BSD-3-Clause")[0] == {"licenseref-own", "bsd-3-clause"}
+    assert all(map(licenses.is_licence, ["GPL-2.0-only", "LGPL-2.1-or-later", "CC-BY-SA-4.0", "BSD-2-Clause-Patent", "MIT-0", "0BSD", "Python-2.0.1", "GPL-3.0+"]))
+    assert licenses.evaluate("GPL-2.0-only WITH Classpath-exception-2.0")[0] == {"gpl-2.0-only-with-classpath-exception-2.0"}
+    assert licenses.Scanner().scan("SPDX-License-Identifier: see LICENSE file")["labels"] == ""
