@@ -102,6 +102,31 @@ def hierarchical_levels(pairs: DataFrame, ids: DataFrame, stops: list[float], re
     return out
 
 
+def hierarchical_complete(pairs: DataFrame, ids: DataFrame, stop: float, rec: str = "rec_id", distance: str = "dist", rounds: int = 200) -> DataFrame:
+    """Complete linkage cut at ``stop``: (rec_id, cluster_id), clusters named by their smallest record.
+
+    Each round merges the clusters that are each other's nearest (ties: the smaller name); the distance of two clusters is
+    the largest between their records, and they are near only if all those pairs are known.
+    """
+    near = settled(pairs.filter(F.col(distance) <= stop).select(F.col("id_a").alias("a"), F.col("id_b").alias("b"), F.col(distance).alias("d")))
+    labels = settled(ids.select(F.col(rec).alias("rec_id")).distinct().withColumn("cluster_id", F.col("rec_id")))
+    for _ in range(rounds):
+        one, two = (labels.select(F.col("rec_id").alias(x), F.col("cluster_id").alias(f"c{x}")) for x in "ab")
+        between = near.join(one, "a").join(two, "b").filter("ca <> cb").groupBy(F.least("ca", "cb").alias("u"), F.greatest("ca", "cb").alias("v"))
+        between = between.agg(F.max("d").alias("d"), F.count(F.lit(1)).alias("known"))
+        sizes = labels.groupBy("cluster_id").agg(F.count(F.lit(1)).alias("n"))
+        full = between.join(sizes.toDF("u", "nu"), "u").join(sizes.toDF("v", "nv"), "v").filter(F.col("known") == F.col("nu") * F.col("nv"))
+        full = settled(full.select("u", "v", "d"))
+        if full.isEmpty():
+            return labels
+        both = full.unionByName(full.select(F.col("v").alias("u"), F.col("u").alias("v"), "d"))
+        best = both.groupBy("u").agg(F.min(F.struct("d", "v"))["v"].alias("v"))
+        merged = best.join(best.toDF("v", "back"), "v").filter((F.col("back") == F.col("u")) & (F.col("u") < F.col("v")))
+        labels = labels.join(merged.select(F.col("v").alias("cluster_id"), F.col("u").alias("into")), "cluster_id", "left")
+        labels = settled(labels.select("rec_id", F.coalesce("into", "cluster_id").alias("cluster_id")))
+    raise RuntimeError("the clusters did not settle")
+
+
 def survivors(df: DataFrame, rec: str, clusters: DataFrame, keep: str = "min", complete: list[str] | None = None) -> DataFrame:
     """``df`` with one record a cluster: the smallest id, or the one with most of ``complete`` present (ties: smallest id)."""
     if keep == "min":

@@ -48,11 +48,12 @@ def bucket_of(key: Column, bounds: list[float]) -> Column:
     return half(0, len(bounds))
 
 
-def bucket_counts(df: DataFrame, key: Column, bounds: list[float]) -> list[int]:
-    rows = df.filter(key.isNotNull()).groupBy(bucket_of(key.cast("double"), bounds).alias("b")).count().collect()
-    out = [0] * (len(bounds) + 1)
-    for r in rows:
-        out[r["b"]] = r["count"]
+def bucket_counts(left: DataFrame, lkey: Column, right: DataFrame, rkey: Column, bounds: list[float]) -> tuple[list[int], list[int]]:
+    """Rows of both sides by bucket, from one job."""
+    sides = [d.filter(k.isNotNull()).select(F.lit(i).alias("side"), bucket_of(k.cast("double"), bounds).alias("b")) for i, (d, k) in enumerate(((left, lkey), (right, rkey)))]
+    out = ([0] * (len(bounds) + 1), [0] * (len(bounds) + 1))
+    for r in sides[0].unionAll(sides[1]).groupBy("side", "b").count().collect():
+        out[r["side"]][r["b"]] = r["count"]
     return out
 
 
@@ -110,23 +111,20 @@ def pack(left: list[int], right: list[int], op: str, regions: int) -> list[Regio
 
 
 def _sent(df: DataFrame, key: Column, bounds: list[float], regions: list[Region], side: str, salt: Column) -> DataFrame:
-    """Rows with the region and grid place they go to; regions of a bucket are a literal array, nothing is joined."""
-    n = len(bounds) + 1
-    lists = []
-    for b in range(n):
-        own = []
-        for r in regions:
-            lo, hi = r.rows if side == "l" else r.columns
-            if lo <= b <= hi:
-                mine, other = r.grid if side == "l" else r.grid[::-1]
-                own.append(F.struct(F.lit(r.number).alias("r"), F.lit(mine).alias("mine"), F.lit(other).alias("other")))
-        lists.append(F.array(*own) if own else F.lit(None).cast("array<struct<r:int,mine:int,other:int>>"))
-    placed = df.filter(key.isNotNull()).withColumn("_b", bucket_of(key.cast("double"), bounds))
-    out = placed.withColumn("_to", F.explode(F.get(F.array(*lists), F.col("_b"))))
-    own = F.pmod(salt, F.col("_to.mine")).cast("int")
-    out = out.withColumn("_x", F.explode(F.sequence(F.lit(0), F.col("_to.other") - 1)))
+    """Rows with the region and grid place they go to.  Which regions a bucket has is a small table: at most a row for each
+    bucket and region."""
+    rows = []
+    for r in regions:
+        lo, hi = r.rows if side == "l" else r.columns
+        mine, other = r.grid if side == "l" else r.grid[::-1]
+        rows += [(b, r.number, mine, other) for b in range(lo, hi + 1)]
+    table = df.sparkSession.createDataFrame(rows, "_b int, _region int, _mine int, _other int")
+    placed = df.filter(key.isNotNull()).withColumn("_b", bucket_of(key.cast("double"), bounds)).join(F.broadcast(table), "_b")
+    own = F.pmod(salt, F.col("_mine")).cast("int")
+    cut = any(r.grid != (1, 1) for r in regions)
+    out = placed.withColumn("_x", F.explode(F.sequence(F.lit(0), F.col("_other") - 1)) if cut else F.lit(0))
     u, v = (own, F.col("_x")) if side == "l" else (F.col("_x"), own)
-    return out.withColumn("_region", F.col("_to.r")).withColumn("_u", u).withColumn("_v", v).drop("_b", "_to", "_x")
+    return out.withColumn("_u", u).withColumn("_v", v).drop("_b", "_mine", "_other", "_x")
 
 
 def _condition(residual: str | Column) -> Column:
@@ -147,7 +145,7 @@ def region_number(left: list[int], right: list[int], op: str) -> int:
 def plan_regions(left: DataFrame, lkey: str, right: DataFrame, rkey: str, op: str, regions: int | None = None, buckets: int = 32) -> tuple[list[float], list[Region]]:
     lk, rk = F.expr(lkey), F.expr(rkey)
     bounds = histogram(left, lk, right, rk, buckets)
-    a, b = bucket_counts(left, lk, bounds), bucket_counts(right, rk, bounds)
+    a, b = bucket_counts(left, lk, right, rk, bounds)
     return bounds, pack(a, b, op, regions or region_number(a, b, op))
 
 

@@ -6,7 +6,7 @@ from pyspark.sql import functions as F
 
 from ..operators import blocking as K
 from ..operators.measures import block_stats
-from ..operators.pairs import components, correlation_clusters, density_clusters, hierarchical_levels, hierarchical_single
+from ..operators.pairs import components, correlation_clusters, density_clusters, hierarchical_complete, hierarchical_levels, hierarchical_single
 from ..sources.tables import load, oracle
 from .dups import _closure, _cust, customers
 from .terms import _assigned, grams_sql
@@ -54,6 +54,7 @@ QUERIES = {
     "density": lambda s, d: density_clusters(customers(s, d), 2),
     "correlation": lambda s, d: correlation_clusters(customers(s, d), ids(s, d)),
     "hierarchical_single": lambda s, d: hierarchical_single(with_distance(s, d), ids(s, d), 0.2),
+    "hierarchical_complete": lambda s, d: hierarchical_complete(with_distance(s, d), ids(s, d), 0.15),
     "hierarchical_levels": lambda s, d: hierarchical_levels(with_distance(s, d), ids(s, d), [0.05, 0.1, 0.2]),
 }
 _levels = (

@@ -1,5 +1,7 @@
 """Operators on hand-made rows, equality of methods, plan shapes, and trends."""
 
+import random
+
 import pytest
 from pyspark.sql import functions as F
 
@@ -227,3 +229,27 @@ def test_unified_equals_separate(spark, sf):
     both = separate_outer_joins(df, ops[:2], "rec_id")
     assert plan_of(fds).count("Scan parquet") < plan_of(both).count("Scan parquet")
     assert clean(df.limit(0), ops, "rec_id").count() == 0
+
+
+def test_complete_linkage(spark):
+    draw = random.Random(4)
+    points = {i: (draw.random(), draw.random()) for i in range(40)}
+    dist = lambda a, b: ((points[a][0] - points[b][0]) ** 2 + (points[a][1] - points[b][1]) ** 2) ** 0.5
+    pairs = [(a, b, dist(a, b)) for a in points for b in points if a < b]
+    clusters = {i: [i] for i in points}
+    while True:
+        far = lambda a, b: max(dist(x, y) for x in clusters[a] for y in clusters[b])
+        best = min(((far(a, b), a, b) for a in clusters for b in clusters if a < b), default=None)
+        if best is None or best[0] > 0.3:
+            break
+        clusters[best[1]] += clusters.pop(best[2])
+    want = {x: min(c) for c in clusters.values() for x in c}
+    df = spark.createDataFrame(pairs, "id_a long, id_b long, dist double")
+    got = P.hierarchical_complete(df, spark.createDataFrame([(i,) for i in points], "rec_id long"), 0.3)
+    assert {r.rec_id: r.cluster_id for r in got.collect()} == want
+
+
+def test_cross_product_is_guarded(spark):
+    with pytest.raises(ValueError):
+        K.block_none(spark.range(11), most=10)
+    assert K.block_none(spark.range(10), most=10).count() == 10
