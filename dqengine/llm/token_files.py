@@ -137,10 +137,12 @@ class FrameReader:
         parts: list[bytes] = []
         for k in range(first, len(self.entries)):
             for key, marks, ids in self.frame(k):
-                parts.append(ids)
-                if not marks & GOES_ON:
-                    yield key, b"".join(parts)
-                    parts = []
+                if parts or marks & GOES_ON:
+                    parts.append(ids)
+                    if marks & GOES_ON:
+                        continue
+                    ids, parts = b"".join(parts), []
+                yield key, ids
 
     def find(self, key: int) -> list[bytes]:
         """Ids of the documents of this key; only frames that can hold it are read."""
