@@ -97,6 +97,28 @@ def holds(df: DataFrame, lhs: list[str], rhs: list[str]) -> bool:
     return verdicts(df, lhs, rhs).filter("broken").limit(1).isEmpty()
 
 
+def check_on_prefix(df: DataFrame, prefix: list[str], rules: dict[str, tuple[list[str], list[str]]], nulls: str = "skip") -> DataFrame:
+    """(rule, n_groups, n_bad) of dependencies whose left sides all begin with ``prefix``, from one shuffle by it.
+
+    Rows equal in a longer left side are equal in the prefix, so every grouping finds them together.  Worth it while the
+    prefix is no hot key; else each rule is better checked on its own, with partial states in place of rows.
+    """
+    names = [f"_p{i}" for i in range(len(prefix))]
+    wanted = {e: f"_e{i}" for i, e in enumerate(dict.fromkeys(e for lhs, rhs in rules.values() for e in (*lhs, *rhs)))}
+    dealt = df.select(*[F.expr(e).alias(n) for n, e in zip(names, prefix)], *[F.expr(e).alias(n) for e, n in wanted.items()]).repartition(*names)
+    out = None
+    for rule, (lhs, rhs) in rules.items():
+        if lhs[: len(prefix)] != prefix:
+            raise ValueError(f"{rule} does not begin with the common prefix")
+        keys = [*names, *[wanted[e] for e in lhs[len(prefix) :]]]
+        rows = dealt.dropna(subset=keys) if nulls == "skip" else dealt
+        value = _right([wanted[e] for e in rhs])
+        groups = rows.groupBy(*keys).agg(F.coalesce(F.min(value) < F.max(value), F.lit(False)).alias("broken"))
+        one = groups.agg(F.count(F.lit(1)).alias("n_groups"), F.count_if("broken").alias("n_bad")).select(F.lit(rule).alias("rule"), "n_groups", "n_bad")
+        out = one if out is None else out.unionByName(one)
+    return out
+
+
 def two_level(df: DataFrame, keys: list[str], value: str, salts: int = 16) -> DataFrame:
     """Different values of a heavy key in two steps: by key and a salt of the value, then by key.  No task sees all rows of a key."""
     salted = df.withColumn("_salt", F.pmod(F.xxhash64(F.expr(value)), F.lit(salts)))

@@ -134,5 +134,7 @@ def region_balance_rows(spark: SparkSession, regions) -> DataFrame:
 
 
 def format_sizes(paths: dict[str, str]) -> dict[str, int]:
-    """Bytes on disk of each written form."""
-    return {k: sum(f.stat().st_size for f in Path(p).rglob("*") if f.is_file() and f.name[0] not in "._") for k, p in paths.items()}
+    """Bytes of each written form, in whatever store it lies."""
+    spark = SparkSession.getActiveSession()
+    conf, path = spark.sparkContext._jsc.hadoopConfiguration(), spark.sparkContext._jvm.org.apache.hadoop.fs.Path
+    return {k: int(path(p).getFileSystem(conf).getContentSummary(path(p)).getLength()) for k, p in paths.items()}

@@ -170,13 +170,19 @@ def matrix_outer_join(left: DataFrame, lkey: str, op: str, right: DataFrame, rke
     return pairs.unionByName(alone, allowMissingColumns=True)
 
 
+#: Most rows of a side that is broadcast on request.
+BROADCAST_ROWS = 1_000_000
+
+
 def theta_join(left: DataFrame, lkey: str, op: str, right: DataFrame, rkey: str, residual: str | Column = "true", strategy: str = "auto", small_rows: int = 10_000, regions: int | None = None) -> DataFrame:
-    """``auto``: a side of at most ``small_rows`` rows (counted) is broadcast; beyond that the matrix."""
+    """``auto``: a side of at most ``small_rows`` rows (counted) is broadcast, with ``broadcast`` one of at most
+    ``BROADCAST_ROWS``; beyond that the matrix."""
     condition = F.expr(f"({lkey}) {op} ({rkey})") & _condition(residual)
     if strategy in ("auto", "broadcast"):
-        if strategy == "broadcast" or left.limit(small_rows + 1).count() <= small_rows:
+        most = small_rows if strategy == "auto" else BROADCAST_ROWS
+        if left.limit(most + 1).count() <= most:
             return right.join(F.broadcast(left), condition).select(*left.columns, *right.columns)
-        if right.limit(small_rows + 1).count() <= small_rows:
+        if right.limit(most + 1).count() <= most:
             return left.join(F.broadcast(right), condition)
     return matrix_join(left, lkey, op, right, rkey, residual, regions)
 

@@ -1,7 +1,7 @@
 """Several checks of one input in one plan.
 
-Checks that group by the same expressions share one grouping: its state is a minimum and a maximum for each right side
-and a count.  Only groups of two or more rows go on to pairing.  Violations of all checks are tagged, put together, and
+Checks that group by the same expressions share one grouping: its state is the ends of each right side and a count.
+Only groups of two or more rows go on to pairing.  Violations of all checks are tagged, put together, and
 folded once by entity; the result equals a chain of full outer joins.
 """
 
@@ -13,8 +13,6 @@ from dataclasses import dataclass
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .blocking import block_exact
-from .dependency import _right
 from .duplicates import dedup
 
 
@@ -45,39 +43,27 @@ class Check:
     entities: Callable[[DataFrame], DataFrame]
 
 
-def group_verdicts(df: DataFrame, by: tuple[str, ...], fds: list[FD]) -> DataFrame:
-    """(_k0.., n_rows, one flag a dependency) from one grouping."""
-    keyed = df.select("*", *[F.expr(e).alias(f"_k{i}") for i, e in enumerate(by)]).dropna(subset=[f"_k{i}" for i in range(len(by))])
-    flags = [F.coalesce(F.min(_right(list(f.rhs))) < F.max(_right(list(f.rhs))), F.lit(False)).alias(f.name) for f in fds]
-    return keyed.groupBy(*[f"_k{i}" for i in range(len(by))]).agg(F.count(F.lit(1)).alias("n_rows"), *flags)
+def clean(df: DataFrame, ops: list, entity: str) -> DataFrame:
+    """(entity, one boolean a check, n_violations) of entities with a violation.
 
+    Dependencies and duplicates in equal blocks go through calculus and algebra together, which give those of one key one
+    grouping, made once.
+    """
+    from ..plans import desugar
 
-def clean(df: DataFrame, ops: list, entity: str) -> DataFrame:
-    """(entity, one boolean a check, n_violations) of entities with a violation."""
-    groups: dict[tuple[str, ...], list] = {}
-    for op in ops:
-        if isinstance(op, (FD, Dedup)):
-            groups.setdefault(op.lhs if isinstance(op, FD) else op.by, []).append(op)
-    tagged = []
-    for by, members in groups.items():
-        fds = [m for m in members if isinstance(m, FD)]
-        pairs = [m for m in members if isinstance(m, Dedup)]
-        keys = [f"_k{i}" for i in range(len(by))]
-        keyed = df.select("*", *[F.expr(e).alias(k) for k, e in zip(keys, by)])
-        if fds or any(m.block is None for m in pairs):
-            judged = keyed.join(group_verdicts(df, by, fds).filter("n_rows > 1"), keys)
-            if fds:
-                # all dependencies of a key in one pass over the rows
-                broken = F.array_compact(F.array(*[F.when(F.col(f.name), F.lit(f.name)) for f in fds]))
-                tagged.append(judged.select(F.col(entity).alias("entity"), F.explode(broken).alias("check")))
-        for m in pairs:
-            blocks = m.block(df) if m.block else block_exact(judged.drop("block_key"), keys)
-            found = dedup(blocks, entity, list(m.attrs), m.metric, m.theta)
-            for side in ("id_a", "id_b"):
-                tagged.append(found.select(F.col(side).alias("entity"), F.lit(m.name).alias("check")))
+    known, comps, tagged = desugar.Statement(entity), {}, []
     for op in ops:
-        if isinstance(op, Check):
+        if isinstance(op, FD):
+            comps[op.name] = desugar.dependency(known, list(op.lhs), list(op.rhs))
+        elif isinstance(op, Dedup) and op.block is None:
+            comps[op.name] = desugar.duplicates(known, list(op.attrs), op.metric, op.theta, by=list(op.by))
+        elif isinstance(op, Dedup):
+            found = dedup(op.block(df), entity, list(op.attrs), op.metric, op.theta)
+            tagged.append(desugar.tagged(op.name, found.select(F.col("id_a").alias("entity"), F.col("id_b").alias("other"))))
+        else:
             tagged.append(op.entities(df).select("entity", F.lit(op.name).alias("check")))
+    if comps:
+        tagged = [desugar.tagged(n, f) for n, f in desugar.run(known, df, comps).items()] + tagged
     return combine(tagged, [op.name for op in ops], entity)
 
 

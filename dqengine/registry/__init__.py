@@ -4,7 +4,7 @@ from __future__ import annotations
 
 import importlib
 
-GROUPS = ("fd", "dc", "dups", "terms", "blocks", "transforms", "unify", "calculus", "relational", "streams")
+GROUPS = ("fd", "dc", "dups", "terms", "blocks", "transforms", "unify", "calculus", "relational", "streams", "measures")
 
 
 def _groups():

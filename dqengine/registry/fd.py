@@ -5,9 +5,10 @@ from __future__ import annotations
 from pyspark.sql import functions as F
 
 from ..operators import baselines as B
-from ..operators.dependency import check_cfd, check_fd, two_level
+from ..operators.dependency import check_cfd, check_fd, check_on_prefix, two_level
 from ..sources.tables import load, oracle
 
+PREFIXED = {"line": (["l_orderkey", "l_linenumber"], ["l_suppkey"]), "order": (["l_orderkey"], ["l_returnflag"]), "part": (["l_orderkey", "l_partkey"], ["l_quantity", "l_tax"])}
 PHI = (["l_orderkey", "l_linenumber"], ["l_suppkey"])
 
 
@@ -40,6 +41,7 @@ QUERIES = {
     "fd_multi_rhs": lambda s, d: check_fd(load(s, d, "cust_dirty"), ["address"], ["substring(phone, 1, 2)", "c_nationkey"]).select("address", "n_rows", "n_rhs"),
     "fd_part_name_brand": lambda s, d: check_fd(load(s, d, "part"), ["p_name"], ["p_brand"]),
     "fd_holds_empty": lambda s, d: check_fd(load(s, d, "orders"), ["o_orderkey"], ["o_custkey"]),
+    "fd_prefix_shared": lambda s, d: check_on_prefix(load(s, d, "lineitem"), ["l_orderkey"], PREFIXED),
     "fd_two_level": lambda s, d: two_level(load(s, d, "lineitem"), ["l_returnflag"], "l_suppkey").select("l_returnflag", "n_rows", F.size("values").cast("long").alias("n_values")),
     "cfd_filtered": lambda s, d: check_cfd(load(s, d, "cust_dirty"), "c_mktsegment = 'BUILDING'", ["address"], ["c_nationkey"]),
     "cfd_constant": lambda s, d: check_cfd(load(s, d, "labels").join(load(s, d, "documents").select("doc_id", "lang"), "doc_id"), "toxic = 1", [], [], {"quality": "0"}).select("doc_id", "quality", "toxic", "lang"),
@@ -63,6 +65,9 @@ ORACLES = {
     "fd_multi_rhs": oracle("select address, count(*) as n_rows, count(distinct substring(phone, 1, 2) || '|' || c_nationkey) as n_rhs from cust_dirty group by address having count(distinct substring(phone, 1, 2) || '|' || c_nationkey) > 1"),
     "fd_part_name_brand": _groups("p_name", "p_brand", "part"),
     "fd_holds_empty": _groups("o_orderkey", "o_custkey", "orders"),
+    "fd_prefix_shared": " union all ".join(
+        f"select '{rule}' as rule, count(*) as n_groups, count(*) filter (where k > 1) as n_bad from (select count(distinct ({', '.join(rhs)})) as k from lineitem group by {', '.join(lhs)})" for rule, (lhs, rhs) in PREFIXED.items()
+    ),
     "fd_two_level": "select l_returnflag, count(*) as n_rows, count(distinct l_suppkey) as n_values from lineitem group by l_returnflag",
     "cfd_filtered": _groups("address", "c_nationkey", "(select * from cust_dirty where c_mktsegment = 'BUILDING')"),
     "cfd_constant": "select l.doc_id, l.quality, l.toxic, d.lang from labels l join documents d on l.doc_id = d.doc_id where l.toxic = 1 and l.quality <> 0",

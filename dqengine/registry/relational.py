@@ -5,6 +5,8 @@ Those that are plain SQL are one text for both engines.
 
 from __future__ import annotations
 
+import uuid
+
 import pandas as pd
 import pyarrow as pa
 from pyspark.sql import Window
@@ -105,12 +107,60 @@ def sink(s, d):
     return s.read.parquet(path).groupBy("rule").agg(F.count(F.lit(1)).alias("n"))
 
 
+@query("scan_text", "select n_name as value, count(*) as n from nation group by n_name")
+def scan_text(s, d):
+    path = scratch(s, "lines")
+    load(s, d, "nation").select(F.col("n_name").alias("value")).write.text(path)
+    return s.read.text(path).groupBy("value").agg(F.count(F.lit(1)).alias("n"))
+
+
+@query("scan_binary", "select true as is_parquet, true as sized, count(*) as n from (select 1)")
+def scan_binary(s, d):
+    """Files as bytes with their sizes; contents are cut to what is asked for before anything is shuffled."""
+    files = s.read.format("binaryFile").load(f"{d}/nation.parquet")
+    seen = files.select((F.substring(F.col("content"), 1, 4) == F.lit(b"PAR1")).alias("is_parquet"), (F.octet_length("content") == F.col("length")).alias("sized"))
+    return seen.groupBy("is_parquet", "sized").agg(F.count(F.lit(1)).alias("n"))
+
+
+@query("sink_csv", "select l_orderkey, l_linenumber, l_discount from lineitem where l_discount >= 0.1")
+def sink_csv(s, d):
+    path = scratch(s, "violations-csv")
+    formats.write(load(s, d, "lineitem").filter("l_discount >= 0.1").select("l_orderkey", "l_linenumber", "l_discount"), path, "csv")
+    return formats.read(s, path, "csv", "l_orderkey long, l_linenumber int, l_discount double")
+
+
+@query("sink_xml", "select c_custkey, c_name from customer where c_acctbal < 0")
+def sink_xml(s, d):
+    path = scratch(s, "violations-xml")
+    formats.write(load(s, d, "customer").filter("c_acctbal < 0").select("c_custkey", "c_name"), path, "xml")
+    return formats.read(s, path, "xml", "c_custkey long, c_name string")
+
+
+@query("sink_bucketed", "select l_orderkey, o_custkey, count(*) as n from lineitem join orders on l_orderkey = o_orderkey group by l_orderkey, o_custkey")
+def sink_bucketed(s, d):
+    """Two tables written in buckets of their join key: joining and grouping by it shuffles nothing."""
+    names = []
+    for name, key in (("lineitem", "l_orderkey"), ("orders", "o_orderkey")):
+        names.append(f"bucketed_{name}_{uuid.uuid4().hex}")
+        cols = [key] if name == "lineitem" else [key, "o_custkey"]
+        load(s, d, name).select(*cols).write.bucketBy(8, key).sortBy(key).option("path", scratch(s, name)).saveAsTable(names[-1])
+    left, right = (s.table(n) for n in names)
+    return left.join(right.hint("merge"), F.col("l_orderkey") == F.col("o_orderkey")).groupBy("l_orderkey", "o_custkey").agg(F.count(F.lit(1)).alias("n"))
+
+
 # --- joins
 
+
+
+def checked_broadcast(df, most: int = 1_000_000):
+    """``df`` marked for broadcast if it has at most ``most`` rows."""
+    return F.broadcast(df) if df.limit(most + 1).count() <= most else df
+
+
 _hinted = "select l_orderkey, l_linenumber, l_partkey, s_nationkey from lineitem join supplier on l_suppkey = s_suppkey"
-for _name, _hint in (("join_broadcast", "broadcast"), ("join_merge", "merge"), ("join_shuffle_hash", "shuffle_hash")):
+for _name, _hint in (("join_broadcast", "checked"), ("join_merge", "merge"), ("join_shuffle_hash", "shuffle_hash")):
     BOTH[_name] = (
-        lambda s, d, h=_hint: load(s, d, "lineitem").join(load(s, d, "supplier").hint(h), F.col("l_suppkey") == F.col("s_suppkey")).select("l_orderkey", "l_linenumber", "l_partkey", "s_nationkey"),
+        lambda s, d, h=_hint: load(s, d, "lineitem").join(checked_broadcast(load(s, d, "supplier")) if h == "checked" else load(s, d, "supplier").hint(h), F.col("l_suppkey") == F.col("s_suppkey")).select("l_orderkey", "l_linenumber", "l_partkey", "s_nationkey"),
         _hinted,
     )
 

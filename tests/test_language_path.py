@@ -136,3 +136,15 @@ def test_new_monoids(spark):
     assert listed == [3, -2, 8]
     groups = monoids.GROUP.fold([{"key": k % 2, "item": k} for k in range(5)])
     assert {k: sorted(v) for k, v in groups.items()} == {0: [0, 2, 4], 1: [1, 3]}
+
+
+def test_own_keys_and_own_tables_as_blocking_operators(spark, people):
+    from pyspark.sql import functions as F
+
+    blocking.register_keys("initial", lambda v, n=1: F.array(F.substring(v, 1, int(n))))
+    blocking.register_blocker("whole_area", lambda df, col: df.withColumn("block_key", F.col("area")))
+    found = []
+    for op in ("initial(2)", "whole_area"):
+        text = f"SELECT * FROM people CHECK DUPLICATES ON (name) BLOCK BY {op} MATCH lev > 0.8"
+        found.append({r.id for r in language.run(spark, text, "id", {"people": people}).collect()})
+    assert found == [{1, 2, 4, 5, 7, 8}, {1, 2, 4, 5, 7, 8}]

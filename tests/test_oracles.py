@@ -12,7 +12,7 @@ from dqengine import registry
 
 QUERIES, ORACLES = registry.queries(), registry.oracles()
 #: Minutes long together; the driver compares them at a larger size.
-LONG = {"dup_customer_qgram", "term_accuracy", "term_comparisons", "theta_outer", "st_interval_join", "lang_all", "lang_term", "unified_running_example"}
+LONG = {"dup_customer_qgram", "term_accuracy", "term_comparisons", "theta_outer", "st_interval_join", "lang_all", "lang_term", "unified_running_example", "term_accuracy_by_noise", "term_words_accuracy"}
 
 
 def plain(x):
