@@ -63,7 +63,7 @@ def clean(df: DataFrame, ops: list, entity: str) -> DataFrame:
         else:
             tagged.append(op.entities(df).select("entity", F.lit(op.name).alias("check")))
     if comps:
-        tagged = [desugar.tagged(n, f) for n, f in desugar.run(known, df, comps).items()] + tagged
+        tagged = desugar.run_tagged(known, df, comps) + tagged
     return combine(tagged, [op.name for op in ops], entity)
 
 

@@ -164,6 +164,23 @@ def run(st: Statement, df: DataFrame, comps: dict[str, C.Comp]) -> dict[str, Dat
     return {n: f.select("value.*") for n, f in zip(comps, found)}
 
 
+def run_tagged(st: Statement, df: DataFrame, comps: dict[str, C.Comp]) -> list[DataFrame]:
+    """(entity, check) of all clauses.  Clauses that test groups of one grouping flag its rows in one pass."""
+    plans, shared = A.plan_all(list(comps.values()))
+    ctx = A.Context({ROWS: st.rows(df), **st.tables}, st.functions, needs=A.used_fields(plans), shared=shared)
+    out, tests = [], {}
+    for name, plan in zip(comps, plans):
+        match plan:
+            case A.Reduce(A.Select(A.Group() as group, test), "bag", head):
+                tests.setdefault((group, head), []).append((name, test))
+            case _:
+                out.append(tagged(name, A.frame(plan, ctx).select("value.*")))
+    for (group, head), named in tests.items():
+        broken = F.array_compact(F.array(*[F.when(A.column(t, ctx), F.lit(n)) for n, t in named]))
+        out.append(A.frame(group, ctx).select(A.column(head, ctx)["entity"].alias("entity"), F.explode(broken).alias("check")))
+    return out
+
+
 def tagged(name: str, found: DataFrame) -> DataFrame:
     """(entity, check): both sides of pairs."""
     sides = F.explode(F.array("entity", "other")) if "other" in found.columns else F.col("entity")
