@@ -65,11 +65,16 @@ def in_order(words) -> list[str]:
     return sorted(set(words), key=lambda w: (-len(w), w))
 
 
+@lru_cache
+def _any_of(words: tuple) -> re.Pattern:
+    return re.compile("|".join(in_order(words)))
+
+
 def finding_features(word: str, between: str, found: str, after: str = "", words=DICTIONARY) -> dict[str, float]:
     """The features of one finding; the SQL form below computes the same."""
     lower = found.lower()
     runs = re.sub("[^A-Za-z0-9]+", "-", re.sub("[a-z]+", "a", re.sub("[A-Z]+", "A", re.sub("[0-9]+", "0", found))))
-    rest = re.sub("|".join(in_order(words)), "", lower)
+    rest = _any_of(tuple(words)).sub("", lower)
     n = len(found)
     return {
         "length": float(n),
@@ -208,7 +213,8 @@ def default_forest(words: tuple = ()) -> tuple:
 
 
 def train(findings: list[tuple[str, str, str, str, int]], words=DICTIONARY, **options) -> list:
-    rows = np.array([[finding_features(w, b, c, after, words)[f] for f in FEATURES] for w, b, c, after, _ in findings])
+    made = [finding_features(w, b, c, after, words) for w, b, c, after, _ in findings]
+    rows = np.array([[x[f] for f in FEATURES] for x in made])
     return grow_forest(rows, np.array([x[-1] for x in findings]), **options)
 
 
