@@ -114,7 +114,8 @@ class FrameReader:
         self.at = np.concatenate([[0], np.cumsum(self.entries["packed"], dtype=np.int64)])
         self.opened = 0
 
-    def frame(self, k: int) -> list[tuple[int | None, int, bytes]]:
+    def columns(self, k: int) -> tuple[np.ndarray, np.ndarray, np.ndarray, memoryview]:
+        """Keys, marks, lengths and ids of a frame's documents; its sum is checked."""
         import xxhash
 
         entry = self.entries[k]
@@ -123,14 +124,15 @@ class FrameReader:
             raise ValueError(f"frame {k} is damaged")
         self.opened += 1
         (n,) = struct.unpack_from("<I", content)
-        keys = np.frombuffer(content, "<i8", n, 4).tolist()
-        marks = content[4 + 8 * n : 4 + 9 * n]
-        lengths = np.frombuffer(content, "<u4", n, 4 + 9 * n).tolist()
-        ends = list(accumulate(lengths, initial=0))
-        base = 4 + 13 * n
+        keys, marks = np.frombuffer(content, "<i8", n, 4), np.frombuffer(content, "u1", n, 4 + 8 * n)
+        return keys, marks, np.frombuffer(content, "<u4", n, 4 + 9 * n), memoryview(content)[4 + 13 * n :]
+
+    def frame(self, k: int) -> list[tuple[int | None, int, bytes]]:
+        keys, marks, lengths, ids = self.columns(k)
+        ends = list(accumulate(lengths.tolist(), initial=0))
         return [
-            (None if marks[i] & NULL_KEY else keys[i], marks[i], content[base + 4 * ends[i] : base + 4 * ends[i + 1]])
-            for i in range(n)
+            (None if m & NULL_KEY else key, m, bytes(ids[4 * a : 4 * b]))
+            for key, m, a, b in zip(keys.tolist(), marks.tolist(), ends, ends[1:])
         ]
 
     def documents(self, first: int = 0) -> Iterator[tuple[int | None, bytes]]:
@@ -215,26 +217,41 @@ def read_tokens(spark: SparkSession, folder: str, manifest: list[dict]) -> DataF
         import pyarrow as pa
 
         files, _ = file_access(folder)
-
-        def batch(rows):
-            a, b, c, d = zip(*rows)
-            return pa.RecordBatch.from_arrays(
-                [pa.array(a, pa.int64()), pa.array(b, pa.int64()), pa.array(c, pa.int64()), pa.array(d, pa.binary())],
-                ["doc_id", "start", "n_tokens", "ids"],
-            )
+        names = ["doc_id", "start", "n_tokens", "ids"]
+
+        def batches_of(reader, at):
+            """A batch a frame, without a copy of its ids; documents of several frames are put together."""
+            parts: list[bytes] = []
+            for k in range(len(reader.entries)):
+                keys, marks, lengths, ids = reader.columns(k)
+                goes_on = bool(marks[-1] & GOES_ON)
+                if parts or goes_on:
+                    # a part of a long document stands first or last in its frame
+                    whole = [(None if m & NULL_KEY else x, m & GOES_ON, n) for x, m, n in zip(keys.tolist(), marks.tolist(), lengths.tolist())]
+                    place, rows = 0, []
+                    for x, more, n in whole:
+                        parts.append(bytes(ids[4 * place : 4 * (place + n)]))
+                        place += n
+                        if not more:
+                            held = b"".join(parts)
+                            parts = []
+                            rows.append((x, at, len(held) // 4, held))
+                            at += len(held) // 4
+                    if rows:
+                        yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*rows), (pa.int64(), pa.int64(), pa.int64(), pa.binary()))], names)
+                    continue
+                n_ids = lengths.astype(np.int64)
+                ends = np.cumsum(n_ids)
+                offsets = np.concatenate([[0], 4 * ends]).astype(np.int32)
+                held = pa.Array.from_buffers(pa.binary(), len(keys), [None, pa.py_buffer(offsets), pa.py_buffer(ids)])
+                docs = pa.array(keys, pa.int64(), mask=(marks & NULL_KEY) > 0)
+                yield pa.RecordBatch.from_arrays([docs, pa.array(at + ends - n_ids), pa.array(n_ids), held], names)
+                at += int(ends[-1])
 
         for frame in frames:
             for line in frame.to_pylist():
                 with files.open_input_file(line["path"]) as source:
-                    at, rows, held = line["start"], [], 0
-                    for key, ids in FrameReader(source, line["size"]).documents():
-                        rows.append((key, at, len(ids) // 4, ids))
-                        at, held = at + len(ids) // 4, held + len(ids)
-                        if held > 8_000_000:
-                            yield batch(rows)
-                            rows, held = [], 0
-                    if rows:
-                        yield batch(rows)
+                    yield from batches_of(FrameReader(source, line["size"]), line["start"])
 
     return lines.repartition(len(manifest)).mapInArrow(in_worker("tokens", read), schema)
 
