@@ -4,6 +4,7 @@ from __future__ import annotations
 
 import json
 import time
+import uuid
 from collections.abc import Callable
 from dataclasses import dataclass
 from pathlib import Path
@@ -28,7 +29,7 @@ class Timing:
 def timed(make: Callable[[], DataFrame], path: str | None = None, limit_s: float | None = None) -> Timing:
     """Reads, cleans and stores: into ``path`` as Parquet, else into the noop sink.
 
-    With ``limit_s`` the jobs are cancelled at that age and the status is ``stopped``.
+    With ``limit_s`` its jobs are cancelled at that age and the status is ``stopped``.
     """
     import threading
 
@@ -39,7 +40,9 @@ def timed(make: Callable[[], DataFrame], path: str | None = None, limit_s: float
         df = make()
         context = df.sparkSession.sparkContext
         if limit_s is not None:
-            timer = threading.Timer(limit_s, lambda: (stopped.set(), context.cancelAllJobs()))
+            group = f"timed-{uuid.uuid4().hex}"
+            context.setJobGroup(group, "stopped at an age", interruptOnCancel=True)
+            timer = threading.Timer(limit_s, lambda: (stopped.set(), context.cancelJobGroup(group)))
             timer.start()
         writer = df.write.mode("overwrite")
         writer.parquet(path) if path else writer.format("noop").save()
@@ -51,6 +54,7 @@ def timed(make: Callable[[], DataFrame], path: str | None = None, limit_s: float
     finally:
         if timer:
             timer.cancel()
+            context.setLocalProperty("spark.jobGroup.id", None)
     return Timing(time.perf_counter() - began, status=status)
 
 

@@ -59,10 +59,10 @@ def test_composition_and_iteration():
 
 
 def test_worked_examples():
-    total = C.Comp("sum", V("x"), (C.Gen("x", K([1, 7, 3, 5])), C.Pred(C.Op("<", V("x"), K(5)))))
-    assert C.evaluate(total, {}) == 4
-    pairs = C.Comp("set", C.Record((("x", V("x")), ("y", V("y")))), (C.Gen("x", K((1, 2))), C.Gen("y", K((3, 4)))))
-    assert len(C.evaluate(pairs, {})) == 4
+    total = C.Comp("sum", V("v"), (C.Gen("v", K([12, 40, 25, 9])), C.Pred(C.Op(">=", V("v"), K(12)))))
+    assert C.evaluate(total, {}) == 77
+    pairs = C.Comp("set", C.Record((("left", V("v")), ("right", V("w")))), (C.Gen("v", K(("p", "q", "q"))), C.Gen("w", K((0, 8, 9)))))
+    assert len(C.evaluate(pairs, {})) == 6
 
 
 TABLES = {"r": [{"a": i % 4, "b": i, "s": [{"c": i % 3}, {"c": 1}]} for i in range(9)], "q": [{"a": i % 3, "d": i} for i in range(5)]}

@@ -253,3 +253,46 @@ def test_cross_product_is_guarded(spark):
     with pytest.raises(ValueError):
         K.block_none(spark.range(11), most=10)
     assert K.block_none(spark.range(10), most=10).count() == 10
+
+
+def test_pivots_by_rounds(spark):
+    from pyspark.sql import functions as F
+
+    draw = random.Random(7)
+    pairs = sorted({tuple(sorted(draw.sample(range(60), 2))) for _ in range(90)})
+    ids = spark.range(64).withColumnRenamed("id", "rec_id")
+    rank = {r.rec_id: (r.h, r.rec_id) for r in ids.withColumn("h", F.xxhash64(F.lit(0), "rec_id")).collect()}
+    near = {i: {b if a == i else a for a, b in pairs if i in (a, b)} for i in range(64)}
+    left, want = set(range(64)), {}
+    while left:
+        pivots = {i for i in left if all(rank[i] < rank[j] for j in near[i] & left)}
+        fresh = {i: i for i in pivots} | {i: min(near[i] & pivots, key=rank.get) for i in left - pivots if near[i] & pivots}
+        want |= fresh
+        left -= set(fresh)
+    got = P.correlation_clusters(spark.createDataFrame(pairs, "id_a long, id_b long"), ids)
+    assert {r.rec_id: r.cluster_id for r in got.collect()} == want
+
+
+def test_moving_centers(spark):
+    draw = random.Random(3)
+    words = sorted({"".join(draw.choice("abcd") for _ in range(draw.randint(3, 8))) for _ in range(50)})
+    df = spark.createDataFrame([(w,) for w in words], "term string")
+    centers = [words[max(1, j * len(words) // 4) - 1] for j in range(1, 5)]
+
+    def blocks():
+        out = {}
+        for w in words:
+            least = min(K._distance(w, c) for c in centers)
+            for c in centers:
+                if K._distance(w, c) == least:
+                    out.setdefault(c, []).append(w)
+        return out
+
+    for _ in range(4):
+        fresh = sorted(min((sum(K._distance(v, w) for w in members), v) for v in members)[1] for members in blocks().values())
+        if fresh == sorted(centers):
+            break
+        centers = fresh
+    got, found = K.block_kmeans_iter(df, "term", 4, 4)
+    assert sorted(found) == sorted(centers)
+    assert sorted((r.block_key, r.term) for r in got.collect()) == sorted((c, w) for c, members in blocks().items() for w in members)
