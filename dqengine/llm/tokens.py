@@ -38,7 +38,7 @@ class WordIds:
     in use are taken over; a text's first word stands after a carriage return there.  ``plain_text``: strings of added tokens in a text are ordinary text, not those tokens.
     """
 
-    def __init__(self, path: str, most: int = 1_200_000, plain_text: bool = False):
+    def __init__(self, path: str, most: int = 2_400_000, plain_text: bool = False):
         os.environ.setdefault("TOKENIZERS_PARALLELISM", "false")
         from tokenizers import Tokenizer
 
