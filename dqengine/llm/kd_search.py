@@ -165,7 +165,7 @@ def top_k(
                 tree = BoxTree(own[a : a + 2 * shard_rows], rows[a : a + 2 * shard_rows])
                 yield pa.RecordBatch.from_pydict({"dim": pa.array([dim], pa.int32()), "tree": pa.array([pickle.dumps(tree)], pa.binary())})
 
-    trees = stored(points.repartition(shards, "vec_id").mapInArrow(in_worker("kd_search", build), "dim int, tree binary"), "kd-trees")
+    trees = stored(points.repartition(shards).mapInArrow(in_worker("kd_search", build), "dim int, tree binary"), "kd-trees")
     total = asked.count()
     blocks = max(1, -(-total // block_rows))
     asked = asked.withColumn("block", F.pmod(F.xxhash64("ask"), F.lit(blocks)))
