@@ -8,10 +8,10 @@ and decompress the frames of the documents they want only, checking each frame's
 A frame's content: count, then keys (8 bytes), marks (1: the key is null, 2: the document goes on in the next
 frame), lengths (4 bytes) and the ids (4 bytes), all little-endian.
 
-Writing sorts the documents by key in ranges, one file a range.  Tasks write files named by attempt into the shared
+Writing sorts the documents by key (and text hash) in ranges, one file a range.  Tasks write files named by attempt into the shared
 folder and return a manifest line; files not in the manifest are leftovers of lost attempts.
 
-Defined cases: null text has no ids but the end id; null keys sort first; rows of equal keys are ordered by text;
+Defined cases: null text has no ids but the end id; null keys sort first; rows of equal keys are ordered by a hash of their text, so that they may go to several files, then by text;
 an empty table gives no file and no rows.
 """
 
@@ -23,6 +23,7 @@ from itertools import accumulate
 
 import numpy as np
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
 
 from .shared import file_access, in_worker, shared_folder
 from .tokens import WordIds, batches
@@ -196,8 +197,8 @@ def write_tokens(df: DataFrame, vocabulary: str, end_id: int, folder: str, key:
 
     rows = (
         df.select(df[key].cast("long").alias("doc_id"), df[text].alias("text"))
-        .repartitionByRange("doc_id")
-        .sortWithinPartitions("doc_id", "text")
+        .repartitionByRange("doc_id", F.xxhash64("text"))
+        .sortWithinPartitions("doc_id", F.xxhash64("text"), "text")
         .mapInArrow(in_worker("tokens", write), "part long, path string, size long, docs long, tokens long")
         .collect()
     )
