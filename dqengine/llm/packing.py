@@ -21,7 +21,7 @@ import numpy as np
 from pyspark.sql import DataFrame
 
 from .shared import in_worker
-from .tokens import WordIds, batches
+from .tokens import WORDS, WordIds, batches
 
 PIECES = "doc_id long, start long, length long, doc_tokens long, sequence_id long, offset long, ids binary"
 
@@ -80,14 +80,14 @@ class Lane:
         self.__init__(w, self.most_open)
 
 
-def pack(df: DataFrame, vocabulary: str, window: int = 1024, end_id: int = 0, key: str = "doc_id", text: str = "text") -> DataFrame:
-    """The pieces of every window with their ids: see ``PIECES``."""
+def pack(df: DataFrame, vocabulary: str, window: int = 1024, end_id: int = 0, key: str = "doc_id", text: str = "text", words: int = WORDS) -> DataFrame:
+    """The pieces of every window with their ids: see ``PIECES``; ``words``: how many a worker keeps the ids of."""
 
     def lane(frames):
         import pyarrow as pa
         from pyspark import TaskContext
 
-        encoder, packer = WordIds.of(vocabulary), Lane(window)
+        encoder, packer = WordIds.of(vocabulary, words), Lane(window)
         number = TaskContext.get().partitionId() << 40
         rows: list[tuple] = []
         held = 0

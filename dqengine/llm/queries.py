@@ -11,6 +11,10 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return importable(spark).read.parquet(f"{sf_dir}/{name}.parquet")
 
 
+#: Words kept by a worker that has nothing else to hold.
+WORDS_ALONE = 2_400_000
+
+
 def text_crc(text: str = "text"):
     return F.crc32(F.coalesce(F.col(text), F.lit("")).cast("binary"))
 
@@ -65,14 +69,14 @@ def op4_forest_secrets(spark: SparkSession, sf_dir: str) -> DataFrame:
 def op5_seekable_frames(spark: SparkSession, sf_dir: str) -> DataFrame:
     from . import token_files
 
-    docs = token_files.token_files(table(spark, sf_dir, "documents"), vocabulary("byte_bpe_50k.json"), 2)
+    docs = token_files.token_files(table(spark, sf_dir, "documents"), vocabulary("byte_bpe_50k.json"), 2, words=WORDS_ALONE)
     return docs.select("doc_id", "start", "n_tokens", F.crc32("ids").alias("ids_crc32"))
 
 
 def op6_sum_of_squares(spark: SparkSession, sf_dir: str) -> DataFrame:
     from . import packing
 
-    pieces = packing.pack(table(spark, sf_dir, "documents"), vocabulary("byte_bpe_50k.json"), 1024, 0)
+    pieces = packing.pack(table(spark, sf_dir, "documents"), vocabulary("byte_bpe_50k.json"), 1024, 0, words=WORDS_ALONE)
     return pieces.select("doc_id", "start", "length", F.crc32("ids").alias("ids_crc32"), "doc_tokens", "sequence_id", "offset")
 
 

@@ -26,7 +26,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from .shared import file_access, in_worker, shared_folder
-from .tokens import WordIds, batches
+from .tokens import WORDS, WordIds, batches
 
 # Fixed values of the public seekable format.
 SKIPPABLE = 0x184D2A5E
@@ -166,14 +166,17 @@ class FrameReader:
         return k
 
 
-def write_tokens(df: DataFrame, vocabulary: str, end_id: int, folder: str, key: str = "doc_id", text: str = "text") -> list[dict]:
-    """Writes the files; returns the manifest in key order: path, size, docs, tokens, and start (tokens before)."""
+def write_tokens(df: DataFrame, vocabulary: str, end_id: int, folder: str, key: str = "doc_id", text: str = "text", words: int = WORDS) -> list[dict]:
+    """Writes the files; returns the manifest in key order: path, size, docs, tokens, and start (tokens before).
+
+    ``words``: how many a worker keeps the ids of.
+    """
 
     def write(frames):
         import pyarrow as pa
         from pyspark import TaskContext
 
-        encoder, context = WordIds.of(vocabulary), TaskContext.get()
+        encoder, context = WordIds.of(vocabulary, words), TaskContext.get()
         files, base = file_access(folder)
         files.create_dir(base, recursive=True)
         path = f"{base}/ids-{context.partitionId():06d}-{context.taskAttemptId()}.ids"
@@ -257,8 +260,8 @@ def read_tokens(spark: SparkSession, folder: str, manifest: list[dict]) -> DataF
     return lines.repartition(len(manifest)).mapInArrow(in_worker("tokens", read), schema)
 
 
-def token_files(df: DataFrame, vocabulary: str, end_id: int = 2, folder: str | None = None) -> DataFrame:
+def token_files(df: DataFrame, vocabulary: str, end_id: int = 2, folder: str | None = None, words: int = WORDS) -> DataFrame:
     """Writes ``df``'s ids and reads them back."""
     spark = df.sparkSession
     folder = folder or shared_folder(spark, "token-ids")
-    return read_tokens(spark, folder, write_tokens(df, vocabulary, end_id, folder))
+    return read_tokens(spark, folder, write_tokens(df, vocabulary, end_id, folder, words=words))

@@ -21,6 +21,8 @@ _OTHER = re.compile("[\t\r\x0b\x0c\x1c-\x1f\x85\xa0\u1680\u2000-\u200a\u2028\u20
 
 
 _MARKS = ".,;:!?"
+#: Words a worker keeps, some 160 bytes each: more spare time, fewer memory.
+WORDS = 1_200_000
 
 
 def byte_letters() -> dict[int, str]:
@@ -38,7 +40,7 @@ class WordIds:
     in use are taken over; a text's first word stands after a carriage return there.  ``plain_text``: strings of added tokens in a text are ordinary text, not those tokens.
     """
 
-    def __init__(self, path: str, most: int = 2_400_000, plain_text: bool = False):
+    def __init__(self, path: str, most: int = WORDS, plain_text: bool = False):
         os.environ.setdefault("TOKENIZERS_PARALLELISM", "false")
         from tokenizers import Tokenizer
 
@@ -58,8 +60,8 @@ class WordIds:
         self.old: dict[str, bytes] = {}
 
     @classmethod
-    def of(cls, path: str) -> "WordIds":
-        return worker_table("tokens", path, lambda: cls(path))
+    def of(cls, path: str, most: int = WORDS) -> "WordIds":
+        return worker_table("tokens", (path, most), lambda: cls(path, most))
 
     def _library(self, texts: list[str]) -> list[bytes]:
         return [np.array(e.ids, "<u4").tobytes() for e in self.tokenizer.encode_batch_fast(texts, add_special_tokens=False)]
