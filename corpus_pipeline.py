@@ -22,6 +22,8 @@ from dqengine.llm.shared import row_name, settled, shared_folder
 #: Most rejected rows whose keys are sent to every executor; beyond it documents and keys are joined by shuffle.
 BROADCAST_ROWS = 500_000
 ROW = "__row"
+#: Words whose ids a worker keeps in the last stage, beside what the others left in its executor's memory.
+WORDS = 600_000
 
 
 def rows_named(docs: DataFrame) -> DataFrame:
@@ -61,7 +63,7 @@ def secrets(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 def packed(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """The pieces of all windows."""
-    return packing.pack(docs, vocabulary("byte_bpe_50k.json"), 1024, 0)
+    return packing.pack(docs, vocabulary("byte_bpe_50k.json"), 1024, 0, words=WORDS)
 
 
 STAGES = [
