@@ -42,11 +42,12 @@ def components(pairs: DataFrame, a: str = "id_a", b: str = "id_b", rounds: int =
     both = settled(pairs.select(F.col(a).alias("u"), F.col(b).alias("v")).unionAll(pairs.select(F.col(b).alias("u"), F.col(a).alias("v"))).distinct())
     labels = settled(both.groupBy("u").agg(F.least(F.min("v"), F.col("u")).alias("label")))
     for _ in range(rounds):
-        seen = both.join(labels.withColumnRenamed("u", "v"), "v").select("u", "label")
-        lower = seen.unionAll(labels.select("u", "label")).groupBy("u").agg(F.min("label").alias("label"))
+        seen = both.join(labels.withColumnRenamed("u", "v"), "v").select("u", "label", F.lit(None).alias("was"))
+        own = labels.select("u", "label", F.col("label").alias("was"))
+        # settled, so that the join by label reads plain shuffles, which Spark splits where a cluster is large
+        lower = settled(seen.unionAll(own).groupBy("u").agg(F.min("label").alias("label"), F.min("was").alias("was")))
         top = lower.select(F.col("u").alias("label"), F.col("label").alias("top"))
-        fresh = lower.join(top, "label", "left").select("u", F.coalesce("top", "label").alias("label"))
-        fresh = settled(fresh.join(labels.withColumnRenamed("label", "was"), "u"))
+        fresh = settled(lower.join(top, "label", "left").select("u", F.coalesce("top", "label").alias("label"), "was"))
         labels = fresh.select("u", "label")
         if fresh.filter("label <> was").isEmpty():
             return labels.select(F.col("u").alias("rec_id"), F.col("label").alias("cluster_id"))
@@ -76,9 +77,10 @@ def correlation_clusters(pairs: DataFrame, ids: DataFrame, rec: str = "rec_id",
     for _ in range(rounds):
         live = both.join(open_ids, "u", "left_semi").join(open_ids.withColumnRenamed("u", "v"), "v", "left_semi")
         least = live.groupBy("u").agg(F.min(rank("v")).alias("m"))
-        pivots = open_ids.join(least, "u", "left").filter(F.col("m").isNull() | (rank("u") < F.col("m"))).select("u")
-        taken = live.join(pivots.withColumnRenamed("u", "v"), "v").groupBy("u").agg(F.min(rank("v")).alias("m"))
-        fresh = settled(pivots.select("u", F.col("u").alias("cluster_id")).unionByName(taken.select("u", F.col("m.id").alias("cluster_id"))))
+        state = settled(open_ids.join(least, "u", "left").select("u", (F.col("m").isNull() | (rank("u") < F.col("m"))).alias("pivot")))
+        taken = live.join(state.filter("pivot").select(F.col("u").alias("v")), "v").groupBy("u").agg(F.min(rank("v")).alias("m"))
+        named = F.when(F.col("pivot"), F.col("u")).otherwise(F.col("m.id"))
+        fresh = settled(state.join(taken, "u", "left").select("u", named.alias("cluster_id")).filter("cluster_id is not null"))
         done = fresh if done is None else settled(done.unionByName(fresh))
         open_ids = settled(open_ids.join(fresh, "u", "left_anti"))
         if open_ids.isEmpty():
