@@ -34,8 +34,22 @@ def _give_back() -> None:
         pass
 
 
+#: Most rows of an Arrow batch on its way to a worker and back.
+BATCH_ROWS = 1000
+_BATCH = "spark.sql.execution.arrow.maxRecordsPerBatch"
+
+
+def _small_batches() -> None:
+    """Batches of whole texts are held several times over (in the executor, in the worker, as strings), so they are kept
+    small; a smaller setting of the session stays."""
+    spark = SparkSession.getActiveSession()
+    if spark is not None and not 0 < int(spark.conf.get(_BATCH, "10000")) <= BATCH_ROWS:
+        spark.conf.set(_BATCH, str(BATCH_ROWS))
+
+
 def in_worker(owner: str, run):
     """A function over Arrow batches as the work of one operator."""
+    _small_batches()
 
     def work(frames):
         claim_worker(owner)
