@@ -6,6 +6,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from ..functions.similarity import euclidean, jaccard, matches, metric, record_text, words
+from .edit_pairs import near_in_blocks
 from .pairs import pairs_in_blocks
 
 
@@ -23,12 +24,16 @@ def key_duplicates(df: DataFrame, keys: list[str]) -> DataFrame:
     return exact_duplicates(df, keys)
 
 
-def dedup(blocks: DataFrame, rec: str, attrs: list[str], metric_name: str = "lev", theta: float = 0.8, strict: bool = True, cap: int = 2000, skew: bool = True, guard: Column | None = None) -> DataFrame:
+def dedup(blocks: DataFrame, rec: str, attrs: list[str], metric_name: str = "lev", theta: float = 0.8, strict: bool = True, cap: int = 2000, skew: bool = True, guard: Column | None = None, once: bool = False) -> DataFrame:
     """(id_a, id_b, score) of similar records that share a block; each pair once.
 
-    The joined attributes are made once a record; only id, key and that text travel.
+    The joined attributes are made once a record; only id, key and that text travel.  ``once``: ids are unique and each stands
+    under one key, so that no pair is found twice.
     """
     slim = blocks.select(rec, "block_key", record_text(attrs).alias("_t"))
+    if skew and guard is None and metric_name.lower() in ("lev", "levenshtein", "ld"):
+        found = near_in_blocks(slim, rec, None, "_t", theta, strict).toDF("id_a", "id_b", "score")
+        return found if once else found.distinct()
     a, b = F.col("a._t"), F.col("b._t")
     condition = matches(metric_name, a, b, theta, strict)
     if guard is not None:

@@ -25,13 +25,37 @@ def cells(blocks: DataFrame, rec: str, cap: int) -> DataFrame:
     return cut.select(*[c for c in cut.columns if c not in ("_n", "_chunks")], F.inline(visits))
 
 
+def cells_of_meeting(blocks: DataFrame, meet: DataFrame, cap: int = 2000) -> DataFrame:
+    """``blocks`` as ``cells`` has them, where block keys meet each other as ``meet`` lists them, each pair of keys once.
+
+    Small blocks are put together by hash to chunks of about ``cap`` rows, large ones cut; chunks meet where blocks of theirs do,
+    so a cell may hold pairs of rows whose keys do not meet.
+    """
+    sizes = settled(blocks.groupBy("block_key").agg(F.count(F.lit(1)).alias("_n")))
+    n = sizes.agg(F.sum("_n")).collect()[0][0] or 0
+    pool = F.pmod(F.xxhash64("block_key"), F.lit(-(-n // cap) or 1))
+    # a block over the cap has chunks of its own, beyond those of the pool
+    chunks = sizes.select("block_key", F.ceil(F.col("_n") / cap).cast("int").alias("_chunks"), pool.alias("_pool"))
+    at = lambda i: F.when(F.col("_chunks") > 1, F.to_json(F.struct(F.col("block_key"), i.alias("i")))).otherwise(F.col("_pool").cast("string"))
+    every = settled(chunks.select("block_key", F.explode(F.transform(F.sequence(F.lit(0), F.col("_chunks") - 1), at)).alias("chunk")))
+    one, two = meet.toDF("one", "two"), every
+    over = one.join(two.toDF("one", "x"), "one").join(two.toDF("two", "y"), "two").select(F.least("x", "y").alias("_lo"), F.greatest("x", "y").alias("_hi")).distinct()
+    visits = over.select(F.explode(F.array_distinct(F.array("_lo", "_hi"))).alias("_own"), F.lit("").alias("_met"), "_lo", "_hi")
+    owned = blocks.join(chunks, "block_key").withColumn("_own", at(F.pmod(F.xxhash64("_item"), F.col("_chunks")).cast("int"))).drop("_chunks", "_pool", "block_key")
+    return owned.join(visits, "_own").withColumnRenamed("_met", "block_key")
+
+
+def meeting() -> Column:
+    """Whether rows a and b of cells meet: in one cell, from its two chunks, or in the cell of their one chunk."""
+    meet = (F.col("a.block_key") == F.col("b.block_key")) & (F.col("a._lo") == F.col("b._lo")) & (F.col("a._hi") == F.col("b._hi"))
+    return meet & ((F.col("a._own") != F.col("b._own")) | (F.col("a._lo") == F.col("a._hi")))
+
+
 def pairs_in_blocks(blocks: DataFrame, rec: str, condition: Column, keep: list[Column], cap: int = 2000, skew: bool = True) -> DataFrame:
     """Pairs a.rec < b.rec that share a block and meet ``condition`` (over sides a and b); ``keep`` are the output columns."""
     rows = cells(blocks, rec, cap) if skew else blocks.withColumn("_lo", F.lit(0)).withColumn("_hi", F.lit(0)).withColumn("_own", F.lit(0))
     a, b = rows.alias("a"), rows.alias("b")
-    meet = (F.col("a.block_key") == F.col("b.block_key")) & (F.col("a._lo") == F.col("b._lo")) & (F.col("a._hi") == F.col("b._hi"))
-    once = (F.col(f"a.{rec}") < F.col(f"b.{rec}")) & ((F.col("a._own") != F.col("b._own")) | (F.col("a._lo") == F.col("a._hi")))
-    return a.join(b, meet & once & condition).select(*keep)
+    return a.join(b, meeting() & (F.col(f"a.{rec}") < F.col(f"b.{rec}")) & condition).select(*keep)
 
 
 def components(pairs: DataFrame, a: str = "id_a", b: str = "id_b", rounds: int = 60) -> DataFrame:

@@ -4,13 +4,14 @@ from __future__ import annotations
 
 from pyspark.sql import functions as F
 
-from ..functions.similarity import grams, jaccard, lev_match, lev_sim, record_sim, words
+from ..functions.similarity import grams, jaccard, record_sim, words
 from ..operators import baselines as B
 from ..operators.blocking import block_exact, block_prefix, block_qgram, pick_centers_step
 from ..operators.duplicates import dedup, dedup_vectors, dedup_words, exact_by_digest, exact_duplicates, key_duplicates, nearest_vectors
-from ..operators.lineage import scratch
+from ..operators.edit_pairs import near_in_cells
+from ..operators.lineage import scratch, settled
 from ..operators.measures import pair_accuracy
-from ..operators.pairs import components, pairs_in_blocks, survivors
+from ..operators.pairs import cells_of_meeting, components, pairs_in_blocks, survivors
 from ..sources import formats
 from ..sources.formats import nest_turns
 from ..sources.tables import load, oracle
@@ -25,18 +26,23 @@ def rounded(df):
 
 
 def customers(s, d, view="cust_dups"):
-    return dedup(block_exact(load(s, d, view), ["address"]), "rec_id", ATTRS, theta=0.8)
+    return dedup(block_exact(load(s, d, view), ["address"]), "rec_id", ATTRS, theta=0.8, once=True)
 
 
 def by_grams(s, d):
-    """Token blocks on the address; only equal addresses can be duplicates."""
-    df = block_qgram(load(s, d, "cust_dups").select("rec_id", "address", "name", "phone"), "address", 3)
-    slim = df.withColumn("_t", F.concat_ws("|", *ATTRS))
-    a, b = F.col("a._t"), F.col("b._t")
-    # a pair is kept under its least common gram only, so no pair is made twice
-    own = F.col("a.block_key") == F.array_min(F.array_intersect("a._g", "b._g"))
-    slim = slim.withColumn("_g", grams(F.col("address"), 3)).select("rec_id", "block_key", "_t", "_g")
-    return rounded(pairs_in_blocks(slim, "rec_id", lev_match(a, b, 0.8) & own, [F.col("a.rec_id").alias("id_a"), F.col("b.rec_id").alias("id_b"), lev_sim(a, b).alias("score")]))
+    """Token blocks on the address: a pair meets where its addresses share a gram.
+
+    Grams are matched between different addresses, each once, and rows meet by the addresses that share one: a row is not
+    sent once a gram, and no pair is compared under each of its common grams.
+    """
+    text = F.make_valid_utf8(F.concat_ws("|", *ATTRS))
+    rows = load(s, d, "cust_dups").filter("address is not null").select("rec_id", "address", text.alias("_t"))
+    keys = settled(block_qgram(rows.select("address").distinct(), "address", 3))
+    near = keys.join(keys.withColumnRenamed("address", "other"), "block_key").filter("address <= other").select("address", "other").distinct()
+    slim = rows.select(F.struct("rec_id", "address").alias("_item"), "_t", F.col("address").alias("block_key"))
+    a, b = F.col("a.address"), F.col("b.address")
+    found = near_in_cells(cells_of_meeting(slim, near), "rec_id", 0.8).filter(F.arrays_overlap(grams(a, 3), grams(b, 3)))
+    return rounded(found.select(F.col("a.rec_id").alias("id_a"), F.col("b.rec_id").alias("id_b"), "score"))
 
 
 def order_text(s, d):
