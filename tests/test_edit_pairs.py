@@ -68,3 +68,11 @@ def test_token_blocks_do_not_send_a_row_once_a_gram(spark, sf):
     df = registry.queries()["dup_customer_qgram"](spark, sf)
     plan = df._jdf.queryExecution().optimizedPlan().toString()
     assert "explode(CASE WHEN (length(address" not in plan and "FlatMapGroupsInArrow" in plan
+
+
+@pytest.mark.parametrize("name", ["lang_dedup_calculus", "lang_dedup", "unified_standalone", "unified_baseline_outerjoin"])
+def test_statements_take_distances_of_a_cell_together(spark, sf, name):
+    from dqengine import registry
+
+    plan = registry.queries()[name](spark, sf)._jdf.queryExecution().optimizedPlan().toString()
+    assert "FlatMapGroupsInArrow" in plan
