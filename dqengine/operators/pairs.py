@@ -6,6 +6,8 @@ a join key holds two chunks at most, whatever the block's size; each pair of row
 
 from __future__ import annotations
 
+import numpy as np
+import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
@@ -58,12 +60,50 @@ def pairs_in_blocks(blocks: DataFrame, rec: str, condition: Column, keep: list[C
     return a.join(b, meeting() & (F.col(f"a.{rec}") < F.col(f"b.{rec}")) & condition).select(*keep)
 
 
+def forest(edges: DataFrame) -> DataFrame:
+    """(u, v): fewer edges that connect what ``edges`` connect, each partition by itself; kept are its records and trees alone.
+
+    Records whose only edge is to themselves stay.
+    """
+    kind = edges.schema["u"].dataType.simpleString()
+    if kind not in ("bigint", "int") or edges.schema["v"].dataType != edges.schema["u"].dataType:
+        return settled(edges)
+
+    def run(batches):
+        nodes, root = np.empty(0, np.int64), np.empty(0, np.int64)
+        for b in batches:
+            b = pa.Table.from_batches([b]).drop_null()
+            u, v = (b.column(i).to_numpy().astype(np.int64) for i in (0, 1))
+            every = np.unique(np.concatenate([nodes, u, v]))
+            up = np.arange(len(every))
+            up[np.searchsorted(every, nodes)] = np.searchsorted(every, root)
+            x, y = np.searchsorted(every, u), np.searchsorted(every, v)
+            while True:
+                x, y = up[x], up[y]
+                open_ = x != y
+                if not open_.any():
+                    break
+                x, y = x[open_], y[open_]
+                # the larger root hangs under the smallest that it meets, then all point to roots again
+                np.minimum.at(up, np.maximum(x, y), np.minimum(x, y))
+                while not np.array_equal(up, up[up]):
+                    up = up[up]
+            nodes, root = every, every[up]
+        for s in range(0, len(nodes), 100_000):
+            yield pa.record_batch({"u": pa.array(nodes[s : s + 100_000]), "v": pa.array(root[s : s + 100_000])}).cast(pa.schema([("u", out), ("v", out)]))
+
+    out = pa.int64() if kind == "bigint" else pa.int32()
+    # settled: read twice by what follows
+    return settled(edges.mapInArrow(run, f"u {kind}, v {kind}"))
+
+
 def components(pairs: DataFrame, a: str = "id_a", b: str = "id_b", rounds: int = 60) -> DataFrame:
     """(rec_id, cluster_id): transitive closure; the cluster is named by its smallest record.
 
-    Each round takes the least label of the neighbours, then the label of the label, so long chains halve.
+    Each partition's pairs are first reduced to as many as connect the same records.  Then each round takes the least label of the neighbours, then the label of the label, so long chains halve.
     """
-    both = settled(pairs.select(F.col(a).alias("u"), F.col(b).alias("v")).unionAll(pairs.select(F.col(b).alias("u"), F.col(a).alias("v"))).distinct())
+    slim = forest(pairs.select(F.col(a).alias("u"), F.col(b).alias("v")))
+    both = settled(slim.unionAll(slim.select("v", "u")).distinct())
     labels = settled(both.groupBy("u").agg(F.least(F.min("v"), F.col("u")).alias("label")))
     for _ in range(rounds):
         seen = both.join(labels.withColumnRenamed("u", "v"), "v").select("u", "label", F.lit(None).alias("was"))

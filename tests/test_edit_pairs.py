@@ -76,3 +76,19 @@ def test_statements_take_distances_of_a_cell_together(spark, sf, name):
 
     plan = registry.queries()[name](spark, sf)._jdf.queryExecution().optimizedPlan().toString()
     assert "FlatMapGroupsInArrow" in plan
+
+
+def test_a_partition_keeps_one_edge_a_record(spark):
+    from dqengine.operators.pairs import components, forest
+
+    rng = random.Random(1)
+    edges = [(rng.randrange(g, g + 30), rng.randrange(g, g + 30)) for g in (0, 100, 200) for _ in range(300)] + [(500, 500), (602, 601), (603, 602)]
+    df = spark.createDataFrame(edges, "id_a long, id_b long").repartition(3)
+    slim = forest(df.toDF("u", "v"))
+    records = {x for e in edges for x in e}
+    assert slim.count() <= 3 * len(records) < len(edges)
+    label = {x: x for x in records}
+    for _ in records:
+        for x, y in edges:
+            label[x] = label[y] = min(label[x], label[y])
+    assert {(r.rec_id, r.cluster_id) for r in components(df).collect()} == set(label.items())
