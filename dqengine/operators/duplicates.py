@@ -7,7 +7,8 @@ from pyspark.sql import functions as F
 
 from ..functions.similarity import euclidean, jaccard, matches, metric, record_text, words
 from .edit_pairs import near_in_blocks
-from .pairs import pairs_in_blocks
+from .pairs import cells, pairs_in_blocks
+from .word_pairs import alike_in_cells
 
 
 def exact_duplicates(df: DataFrame, cols: list[str]) -> DataFrame:
@@ -42,13 +43,16 @@ def dedup(blocks: DataFrame, rec: str, attrs: list[str], metric_name: str = "lev
     return found.distinct()
 
 
-def dedup_words(blocks: DataFrame, rec: str, text: str, theta: float, cap: int = 2000) -> DataFrame:
-    """As ``dedup`` by Jaccard of word sets; sets are made once a record."""
-    slim = blocks.select(rec, "block_key", words(F.col(text)).alias("_w"))
+def dedup_words(blocks: DataFrame, rec: str, text: str, theta: float, cap: int = 2000, few: int = 8) -> DataFrame:
+    """As ``dedup`` by Jaccard of word sets; sets are made once a record.  Blocks of over ``few`` rows are compared by cells."""
+    sizes = blocks.groupBy("block_key").agg(F.count(F.lit(1)).alias("_n")).filter("_n > 1")
+    slim = blocks.select(rec, "block_key", words(F.col(text)).alias("_w")).filter("_w is not null").join(sizes, "block_key")
     a, b = F.col("a._w"), F.col("b._w")
     # sets of very different size cannot be similar
-    sizes = (F.least(F.size(a), F.size(b)) >= theta * F.greatest(F.size(a), F.size(b))) & (jaccard(a, b) > theta)
-    return pairs_in_blocks(slim, rec, sizes, [F.col(f"a.{rec}").alias("id_a"), F.col(f"b.{rec}").alias("id_b"), jaccard(a, b).alias("score")], cap).distinct()
+    alike = (F.least(F.size(a), F.size(b)) >= theta * F.greatest(F.size(a), F.size(b))) & (jaccard(a, b) > theta)
+    small = pairs_in_blocks(slim.filter(F.col("_n") <= few), rec, alike, [F.col(f"a.{rec}").alias("id_a"), F.col(f"b.{rec}").alias("id_b"), jaccard(a, b).alias("score")], cap)
+    large = alike_in_cells(cells(slim.filter(F.col("_n") > few).withColumnRenamed(rec, "_item"), "_item", cap), theta)
+    return small.unionAll(large.toDF("id_a", "id_b", "score")).distinct()
 
 
 def dedup_vectors(blocks: DataFrame, rec: str, vector: str, within: float, cap: int = 2000) -> DataFrame:

@@ -7,7 +7,7 @@ out, which changes no distance.
 
 from __future__ import annotations
 
-from collections.abc import Iterator
+from collections.abc import Callable, Iterator
 
 import numpy as np
 import pyarrow as pa
@@ -152,25 +152,34 @@ def near_in_blocks(blocks: DataFrame, item: str, rec: str | None, text: str, the
 
 def near_in_cells(rows: DataFrame, rec: str | None, theta: float, strict: bool = True) -> DataFrame:
     """(a, b, score) of the cells that ``pairs.cells`` makes of rows with _item and _t; only the rows of a cell are held."""
+    slack = 100 - _percent(theta)
+
+    def pairs(cell: pa.Table, own: np.ndarray):
+        texts = cell.column("_t").to_pylist()
+        lengths = np.array([len(t) for t in texts])
+        for x, y, d in near_rows(texts, own, slack, strict):
+            longer = np.maximum(lengths[x], lengths[y])
+            yield x, y, np.where(longer == 0, 1.0, 1 - d / np.maximum(longer, 1))
+
+    return by_cells(rows, "_t", rec, pairs)
+
+
+def by_cells(rows: DataFrame, value: str, rec: str | None, pairs: Callable) -> DataFrame:
+    """(a, b, score): items of the pairs that ``pairs(cell, own)`` gives as arrays of rows, rows and scores."""
     spark = importable(rows.sparkSession)
     # a number of its own: cells are few bytes and much work, and would be put together by their bytes
     parts = max(int(spark.conf.get("spark.sql.shuffle.partitions")), 8 * spark.sparkContext.defaultParallelism)
-    dealt = rows.select("block_key", "_lo", "_hi", "_own", "_item", "_t").repartition(parts, "block_key", "_lo", "_hi")
+    dealt = rows.select("block_key", "_lo", "_hi", "_own", "_item", value).repartition(parts, "block_key", "_lo", "_hi")
     kind = rows.schema["_item"].dataType.simpleString()
-    found = dealt.groupBy("block_key", "_lo", "_hi").applyInArrow(_cell(100 - _percent(theta), strict), f"one {kind}, two {kind}, score double")
-    one, two = (F.col(x) if rec is None else F.col(x)[rec] for x in ("one", "two"))
-    return found.filter(one != two).select(F.when(one < two, F.col("one")).otherwise(F.col("two")).alias("a"), F.when(one < two, F.col("two")).otherwise(F.col("one")).alias("b"), "score")
-
 
-def _cell(slack: int, strict: bool):
     def run(cell: pa.Table) -> pa.Table:
-        texts, own, item = cell.column("_t").to_pylist(), cell.column("_own").to_numpy(), cell.column("_item").combine_chunks()
+        own, item = cell.column("_own").to_numpy(), cell.column("_item").combine_chunks()
         # chunks of a cell of two meet each other only; in a cell of one each pair of rows meets
-        found = [] if cell.column("_lo")[0] != cell.column("_hi")[0] and len(np.unique(own)) < 2 else list(near_rows(texts, own, slack, strict))
-        x, y, d = (np.concatenate(c) for c in zip(*found)) if found else (np.empty(0, np.int64),) * 3
-        lengths = np.array([len(t) for t in texts])
-        longer = np.maximum(lengths[x], lengths[y])
-        score = np.where(longer == 0, 1.0, 1 - d / np.maximum(longer, 1))
+        alone = cell.column("_lo")[0] != cell.column("_hi")[0] and len(np.unique(own)) < 2
+        found = [] if alone else list(pairs(cell, own))
+        x, y, score = (np.concatenate(c) for c in zip(*found)) if found else (np.empty(0, np.int64),) * 3
         return pa.table({"one": item.take(pa.array(x)), "two": item.take(pa.array(y)), "score": pa.array(score, pa.float64())})
 
-    return run
+    found = dealt.groupBy("block_key", "_lo", "_hi").applyInArrow(run, f"one {kind}, two {kind}, score double")
+    one, two = (F.col(x) if rec is None else F.col(x)[rec] for x in ("one", "two"))
+    return found.filter(one != two).select(F.when(one < two, F.col("one")).otherwise(F.col("two")).alias("a"), F.when(one < two, F.col("two")).otherwise(F.col("one")).alias("b"), "score")

@@ -92,3 +92,27 @@ def test_a_partition_keeps_one_edge_a_record(spark):
         for x, y in edges:
             label[x] = label[y] = min(label[x], label[y])
     assert {(r.rec_id, r.cluster_id) for r in components(df).collect()} == set(label.items())
+
+
+@pytest.mark.parametrize("few, cap", [(1, 7), (1, 2000), (1000, 7)])
+def test_word_sets_of_large_and_small_blocks(spark, few, cap):
+    from dqengine.operators.duplicates import dedup_words
+
+    rng = random.Random(5)
+    texts = ["", "  ", None, "one"]
+    while len(texts) < 80:
+        held = [f"w{rng.randrange(40)}é" for _ in range(rng.randint(1, 30))]
+        texts += [" ".join(held), " ".join(held[:-1] + ["other"])]
+    rows = [(i, "ab"[i % 5 > 3], t) for i, t in enumerate(texts)]
+    df = spark.createDataFrame(rows, "doc_id long, block_key string, t string")
+    found = sorted((r.id_a, r.id_b, round(r.score, 9)) for r in dedup_words(df, "doc_id", "t", 0.8, cap, few).collect())
+    sets = [(i, k, set(t.split())) for i, k, t in rows if t is not None]
+    score = lambda x, y: len(x & y) / len(x | y) if x | y else 1.0
+    assert found == sorted((i, j, round(score(x, y), 9)) for i, k, x in sets for j, m, y in sets if i < j and k == m and score(x, y) > 0.8)
+
+
+def test_titles_of_many_documents_are_compared_by_cells(spark, sf):
+    from dqengine import registry
+
+    for name in ("dup_docs_jaccard", "dup_pub_csv", "dup_pub_flat_parquet", "dup_pub_json", "dup_pub_nested_parquet"):
+        assert "FlatMapGroupsInArrow" in registry.queries()[name](spark, sf)._jdf.queryExecution().optimizedPlan().toString()
