@@ -26,7 +26,7 @@ import numpy as np
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .shared import in_worker
+from .shared import give_back, in_worker
 
 UNKNOWN = "und"
 PRIME = np.uint64(0x100000001B3)
@@ -328,7 +328,9 @@ def train(
     """A model of the labelled rows for which ``learn`` holds, from a sample of at most about ``sample_chars`` characters
     a language and ``most_languages`` languages (texts over ``longest`` characters are not sampled; all texts are predicted
     whole)."""
-    return fit(sample_texts(df.filter(learn) if learn is not None else df, lang, text, sample_chars, longest, most_languages), order)
+    model = fit(sample_texts(df.filter(learn) if learn is not None else df, lang, text, sample_chars, longest, most_languages), order)
+    give_back()  # what training held, on the driver
+    return model
 
 
 def predict(df: DataFrame, model: Model | None, key: str = "doc_id", text: str = "text") -> DataFrame:

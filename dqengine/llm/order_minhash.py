@@ -432,11 +432,62 @@ def cell_links(rows: DataFrame, similarity: float, width: int) -> DataFrame:
     return rows.mapInArrow(in_worker("order_minhash", run), "a binary, b binary")
 
 
+#: Most links whose classes are found in one worker, which holds two digests a link; beyond it they take rounds of joins.
+ONE_WORKER_LINKS = 500_000
+
+
+def least_names(a: np.ndarray, b: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """(nodes, labels): each node once and the smallest that it reaches; names are compared byte by byte."""
+    nodes, at = np.unique(np.concatenate([a, b]), return_inverse=True)
+    x, y, up = at[: len(a)], at[len(a) :], np.arange(len(nodes))
+    while True:
+        x, y = up[x], up[y]
+        apart = x != y
+        if not apart.any():
+            return nodes, nodes[up]
+        x, y = x[apart], y[apart]
+        # the larger root hangs under the smallest that it meets, then all point to roots again
+        np.minimum.at(up, np.maximum(x, y), np.minimum(x, y))
+        while not np.array_equal(up, up[up]):
+            up = up[up]
+
+
+def _classes_in_one(links: DataFrame) -> DataFrame:
+    """(node, label) of links between digests, all in one task."""
+
+    def run(frames):
+        import pyarrow as pa
+
+        held = ([], [])
+        for frame in frames:
+            for k in (0, 1):
+                held[k].append(np.frombuffer(b"".join(frame.column(k).to_pylist()), "S16"))
+        if not held[0]:
+            return
+        nodes, labels = least_names(*(np.concatenate(x) for x in held))
+        for begin in range(0, len(nodes), 100_000):
+            part = slice(begin, begin + 100_000)
+            yield pa.RecordBatch.from_arrays([_digests(nodes[part]), _digests(labels[part])], ["node", "label"])
+
+    return links.select("a", "b").coalesce(1).mapInArrow(in_worker("order_minhash", run), "node binary, label binary")
+
+
+def _digests(names: np.ndarray):
+    """Names of 16 bytes as an Arrow array; their ends may be zeros, which numpy would drop."""
+    import pyarrow as pa
+
+    return pa.Array.from_buffers(pa.binary(16), len(names), [None, pa.py_buffer(names.tobytes())]).cast(pa.binary())
+
+
 def components(links: DataFrame, rounds: int = 60) -> DataFrame:
-    """(node, label): the smallest node each node reaches.  Labels of neighbours, then labels of labels, until still.
+    """(node, label): the smallest node each node reaches.
 
-    Both joins of a round read plain shuffles of settled rows, which Spark splits where a hub or a label is hot.
+    Few links are put together in one task: rounds of joins over so few rows cost the driver more in stages and tasks than
+    the executors in work.  Beyond that, labels of neighbours, then labels of labels, until still.  Both joins of a round
+    read plain shuffles of settled rows, which Spark splits where a hub or a label is hot.
     """
+    if links.count() <= ONE_WORKER_LINKS:
+        return settled(_classes_in_one(links))
     both = settled(links.select("a", "b").unionAll(links.select(F.col("b").alias("a"), F.col("a").alias("b"))).distinct())
     labels = settled(both.groupBy("a").agg(F.least(F.min("b"), F.col("a")).alias("label")).withColumnRenamed("a", "node"))
     none = F.lit(None).cast("binary")

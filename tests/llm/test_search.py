@@ -105,6 +105,22 @@ def test_cells_connect_what_hubs_do_not():
     assert dict((b, a) for a, b in cell.links()) == {n: g for n, g in group.items() if n != g}
 
 
+def test_classes_of_few_links_take_one_task(spark, monkeypatch):
+    """Equal to the rounds of joins, with names that end in zeros; and without those rounds' jobs."""
+    draw = random.Random(8)
+    names = [bytes(draw.randrange(256) for _ in range(14)) + (b"\0\0" if i % 3 else b"\0\xff") for i in range(120)]
+    links = [(draw.choice(names), draw.choice(names)) for _ in range(70)]
+    df = spark.createDataFrame(links, "a binary, b binary").repartition(5)
+    jobs = []
+    settled = om.settled
+    monkeypatch.setattr(om, "settled", lambda x: (jobs.append(1), settled(x))[1])
+    one = {(bytes(r[0]), bytes(r[1])) for r in om.components(df).collect()}
+    assert len(jobs) == 1
+    monkeypatch.setattr(om, "ONE_WORKER_LINKS", 0)
+    assert one == {(bytes(r[0]), bytes(r[1])) for r in om.components(df).collect()}
+    assert om.components(df.limit(0)).count() == 0
+
+
 def test_odd_rows(odd, odd_rows, none):
     rows = om.near_duplicates(odd).collect()
     assert len(rows) == len(odd_rows)
