@@ -6,11 +6,14 @@ a join key holds two chunks at most, whatever the block's size; each pair of row
 
 from __future__ import annotations
 
+from collections.abc import Callable
+
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from ..session import importable
 from .lineage import settled
 
 
@@ -118,9 +121,136 @@ def components(pairs: DataFrame, a: str = "id_a", b: str = "id_b", rounds: int =
     raise RuntimeError("the components did not settle")
 
 
+#: Records of a component that one task solves; larger ones take rounds of joins.
+COMPONENT = 3000
+#: Components of more records are groups of their own; smaller ones share groups of about so many.
+ALONE, SHARED = 500, 2000
+
+
+def by_components(edges: DataFrame, solve: Callable, beyond: Callable[[DataFrame], DataFrame]) -> DataFrame:
+    """(rec_id, cluster_id) of the records of ``edges`` (u, v, and more), by a method that treats components apart.
+
+    ``solve`` takes the columns of whole components as arrays and gives records and their clusters (or no row for a record);
+    ``beyond`` does the same on a DataFrame for components of more than ``COMPONENT`` records, and for ids that are no
+    numbers.  ``edges`` is read several times, so it should be settled.
+    """
+    kind = edges.schema["u"].dataType.simpleString()
+    if kind not in ("bigint", "int") or edges.schema["v"].dataType != edges.schema["u"].dataType:
+        return beyond(edges)
+    spark = importable(edges.sparkSession)
+    found = components(edges, "u", "v").toDF("_rec", "_c")
+    sizes = settled(found.groupBy("_c").agg(F.count(F.lit(1)).alias("_n")))
+    n, largest = sizes.agg(F.sum("_n"), F.max("_n")).first()
+    if not n:
+        return found.toDF("rec_id", "cluster_id")
+    alone = F.col("_n") > ALONE
+    group = F.when(alone, F.col("_c")).alias("_alone"), F.when(~alone, F.pmod(F.xxhash64("_c"), F.lit(-(-n // SHARED)))).alias("_shared")
+    placed = settled(found.join(sizes, "_c").select("_rec", "_n", *group))
+    met = edges.join(placed, edges["u"] == placed["_rec"])
+    names = edges.columns
+
+    def run(cell: pa.Table) -> pa.Table:
+        rec, cluster = solve(*(cell.column(c).to_numpy() for c in names))
+        return pa.table({"rec_id": pa.array(rec), "cluster_id": pa.array(cluster)}).cast(out)
+
+    # by shuffles of its own: groups are few bytes and much work, and would be put together by their bytes
+    parts = max(int(spark.conf.get("spark.sql.shuffle.partitions")), 8 * spark.sparkContext.defaultParallelism)
+    out = pa.schema([(c, pa.int64() if kind == "bigint" else pa.int32()) for c in ("rec_id", "cluster_id")])
+    small = met.filter(F.col("_n") <= COMPONENT).select(*names, "_alone", "_shared").repartition(parts, "_alone", "_shared")
+    solved = small.groupBy("_alone", "_shared").applyInArrow(run, f"rec_id {kind}, cluster_id {kind}")
+    return solved if largest <= COMPONENT else solved.unionByName(beyond(settled(met.filter(F.col("_n") > COMPONENT).select(*names))))
+
+
+def _both_ways(u: np.ndarray, v: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """Records in order; and the places there of the ends of each pair, once in each direction."""
+    nodes, at = np.unique(np.concatenate([u, v]), return_inverse=True)
+    x, y = at[: len(u)], at[len(u) :]
+    once = np.unique(np.concatenate([x * len(nodes) + y, y * len(nodes) + x]))
+    return nodes, once // len(nodes), once % len(nodes)
+
+
+def _least(n: int, x: np.ndarray, y: np.ndarray) -> np.ndarray:
+    """The least y of each of n; n where there is none."""
+    out = np.full(n, n)
+    np.minimum.at(out, x, y)
+    return out
+
+
+def _dense(min_pts: int) -> Callable:
+    def solve(u, v):
+        nodes, x, y = _both_ways(u, v)
+        n = len(nodes)
+        core = np.bincount(x, minlength=n) >= min_pts
+        inner = core[x] & core[y]
+        label = np.arange(n)
+        while True:
+            lower = np.minimum(label, _least(n, x[inner], label[y[inner]]))
+            lower = lower[lower]
+            if np.array_equal(lower, label):
+                break
+            label = lower
+        border = ~core[x] & core[y]
+        label = np.where(core, label, _least(n, x[border], label[y[border]]))
+        held = label < n
+        return nodes[held], nodes[label[held]]
+
+    return solve
+
+
+def _pivoted(u, v, hu, hv):
+    """Pivots by rounds, all at once; records are numbered by their ranks."""
+    ends = np.unique(np.rec.fromarrays([np.concatenate([hu, hv]), np.concatenate([u, v])]))
+    nodes = ends["f1"]
+    n, order = len(nodes), np.argsort(nodes)
+    places = order[np.searchsorted(nodes, np.concatenate([u, v]), sorter=order)]
+    x, y = np.concatenate([places[: len(u)], places[len(u) :]]), np.concatenate([places[len(u) :], places[: len(u)]])
+    cluster = np.full(n, n)
+    while (cluster == n).any():
+        open_ = cluster == n
+        live = open_[x] & open_[y]
+        x, y = x[live], y[live]
+        pivot = open_ & (np.arange(n) < _least(n, x, y))
+        near = pivot[y]
+        taken = _least(n, x[near], y[near])
+        cluster = np.where(pivot, np.arange(n), np.where(open_, taken, cluster))
+    return nodes, nodes[cluster]
+
+
+def _merged(u, v, d):
+    """Complete linkage: mutually nearest clusters merge, all at once; a cluster is numbered by its smallest record."""
+    nodes, at = np.unique(np.concatenate([u, v]), return_inverse=True)
+    n, x, y, label = len(nodes), at[: len(u)], at[len(u) :], np.arange(len(nodes))
+    while True:
+        cx, cy = label[x], label[y]
+        between = cx != cy
+        x, y, d, cx, cy = x[between], y[between], d[between], cx[between], cy[between]
+        key, group = np.unique(np.minimum(cx, cy) * n + np.maximum(cx, cy), return_inverse=True)
+        far, known = np.zeros(len(key)), np.bincount(group, minlength=len(key))
+        np.maximum.at(far, group, d)
+        size = np.bincount(label, minlength=n)
+        full = known == size[key // n] * size[key % n]
+        one, two, far = key[full] // n, key[full] % n, far[full]
+        if not len(one):
+            return nodes, nodes[label]
+        a, b, far = np.concatenate([one, two]), np.concatenate([two, one]), np.concatenate([far, far])
+        order = np.lexsort((b, far, a))
+        first = order[np.unique(a[order], return_index=True)[1]]
+        best = np.full(n, n)
+        best[a[first]] = b[first]
+        into = np.arange(n)
+        gone = a[first][(b[first] < a[first]) & (best[b[first]] == a[first])]
+        into[gone] = best[gone]
+        label = into[label]
+
+
 def density_clusters(pairs: DataFrame, min_pts: int = 2, a: str = "id_a", b: str = "id_b") -> DataFrame:
     """(rec_id, cluster_id): records of at least ``min_pts`` neighbours are cores; cores that are neighbours share a
     cluster; other records join their least core neighbour's; the rest are noise and are left out."""
+    edges = settled(pairs.select(F.col(a).alias("u"), F.col(b).alias("v")))
+    return by_components(edges, _dense(min_pts), lambda rest: _dense_by_joins(rest, min_pts))
+
+
+def _dense_by_joins(pairs: DataFrame, min_pts: int, a: str = "u", b: str = "v") -> DataFrame:
     both = pairs.select(F.col(a).alias("u"), F.col(b).alias("v")).unionAll(pairs.select(F.col(b).alias("u"), F.col(a).alias("v"))).distinct()
     cores = both.groupBy("u").count().filter(F.col("count") >= min_pts).select("u")
     core_pairs = both.join(cores, "u").join(cores.withColumnRenamed("u", "v"), "v").filter("u < v")
@@ -134,6 +264,23 @@ def density_clusters(pairs: DataFrame, min_pts: int = 2, a: str = "id_a", b: str
 def correlation_clusters(pairs: DataFrame, ids: DataFrame, rec: str = "rec_id", seed: int = 0, rounds: int = 60) -> DataFrame:
     """(rec_id, cluster_id) by pivots: in each round a record whose hash is the least among its open neighbours becomes
     a pivot and takes its neighbours."""
+    alone = settled(ids.select(F.col(rec).alias("rec_id")).distinct())
+    one, two = F.col("id_a").alias("u"), F.col("id_b").alias("v")
+    ranked = settled(pairs.filter("id_a <> id_b").select(one, two, *(F.xxhash64(F.lit(seed), F.col(f"id_{c}")).alias(f"h{c}") for c in "ab")))
+    ends = ranked.select("u").unionAll(ranked.select("v")).distinct()
+    if not ends.join(alone, F.col("u") == F.col("rec_id"), "left_anti").isEmpty():
+        ranked = ranked.join(alone.toDF("u"), "u", "left_semi").join(alone.toDF("v"), "v", "left_semi").select(ranked.columns)
+        ranked = settled(ranked)
+
+    def beyond(rest):
+        held = rest.select("u").unionAll(rest.select("v")).distinct()
+        return _pivots_by_joins(rest.toDF("id_a", "id_b", "ha", "hb"), held.toDF("rec_id"), "rec_id", seed, rounds)
+
+    found = by_components(ranked, _pivoted, beyond)
+    return alone.join(found, "rec_id", "left").select("rec_id", F.coalesce("cluster_id", "rec_id").alias("cluster_id"))
+
+
+def _pivots_by_joins(pairs: DataFrame, ids: DataFrame, rec: str, seed: int, rounds: int) -> DataFrame:
     both = settled(pairs.select(F.col("id_a").alias("u"), F.col("id_b").alias("v")).unionAll(pairs.select(F.col("id_b").alias("u"), F.col("id_a").alias("v"))).distinct())
     open_ids = settled(ids.select(F.col(rec).alias("u")).distinct())
     done = None
@@ -174,6 +321,19 @@ def hierarchical_complete(pairs: DataFrame, ids: DataFrame, stop: float, rec: st
     Each round merges the clusters that are each other's nearest (ties: the smaller name); the distance of two clusters is
     the largest between their records, and they are near only if all those pairs are known.
     """
+    near = pairs.filter(F.col(distance) <= stop).select(F.col("id_a").alias("u"), F.col("id_b").alias("v"), F.col(distance).cast("double").alias("d"))
+    near = settled(near)
+    alone = settled(ids.select(F.col(rec).alias("rec_id")).distinct())
+
+    def beyond(rest):
+        held = rest.select("u").unionAll(rest.select("v")).distinct()
+        return _complete_by_joins(rest.toDF("id_a", "id_b", "d"), held.toDF("rec_id"), stop, "rec_id", "d", rounds)
+
+    found = by_components(near, _merged, beyond)
+    return alone.join(found, "rec_id", "left").select("rec_id", F.coalesce("cluster_id", "rec_id").alias("cluster_id"))
+
+
+def _complete_by_joins(pairs: DataFrame, ids: DataFrame, stop: float, rec: str, distance: str, rounds: int) -> DataFrame:
     near = settled(pairs.filter(F.col(distance) <= stop).select(F.col("id_a").alias("a"), F.col("id_b").alias("b"), F.col(distance).alias("d")))
     labels = settled(ids.select(F.col(rec).alias("rec_id")).distinct().withColumn("cluster_id", F.col("rec_id")))
     for _ in range(rounds):
