@@ -92,13 +92,26 @@ def accuracy(repairs: DataFrame, truth: DataFrame, dirty: str = "dirty_name", cl
     return counts.select("*", *_rates(F.col("errors"), F.col("updates"), F.col("correct")))
 
 
-def pair_accuracy(pairs: DataFrame, truth: DataFrame) -> DataFrame:
-    """One row over (id_a, id_b): errors (true pairs), updates (found), correct, and the rates."""
-    found = pairs.select("id_a", "id_b").distinct().withColumn("found", F.lit(1))
+#: Most true pairs that are sent to every executor; beyond it found and true pairs are joined by shuffle.
+BROADCAST_PAIRS = 200_000
+
+
+def pair_accuracy(pairs: DataFrame, truth: DataFrame, once: bool = False) -> DataFrame:
+    """One row over (id_a, id_b): errors (true pairs), updates (found), correct, and the rates.
+
+    ``once``: no pair is found twice; then found pairs are counted where they are made, if few are true.
+    """
     true = truth.select("id_a", "id_b").distinct().withColumn("true", F.lit(1))
-    counts = found.join(true, ["id_a", "id_b"], "full").agg(
-        F.count("true").alias("errors"), F.count("found").alias("updates"), F.count_if(F.col("true").isNotNull() & F.col("found").isNotNull()).alias("correct")
-    )
+    if once:
+        true = settled(true)
+    if once and (n := true.count()) <= BROADCAST_PAIRS:
+        both = pairs.select("id_a", "id_b").join(F.broadcast(true), ["id_a", "id_b"], "left")
+        counts = both.agg(F.lit(n).cast("long").alias("errors"), F.count(F.lit(1)).alias("updates"), F.count("true").alias("correct"))
+    else:
+        found = pairs.select("id_a", "id_b").distinct().withColumn("found", F.lit(1))
+        counts = found.join(true, ["id_a", "id_b"], "full").agg(
+            F.count("true").alias("errors"), F.count("found").alias("updates"), F.count_if(F.col("true").isNotNull() & F.col("found").isNotNull()).alias("correct")
+        )
     return counts.select("*", *_rates(F.col("errors"), F.col("updates"), F.col("correct")))
 
 

@@ -170,8 +170,8 @@ QUERIES = {
     "dup_embeddings_euclid": vectors,
     "dup_clusters": lambda s, d: components(customers(s, d)),
     "dup_survivors": lambda s, d: survivors(load(s, d, "cust_dups").select("rec_id", "name"), "rec_id", components(customers(s, d))),
-    "dup_quality": lambda s, d: pair_accuracy(customers(s, d), truth(load(s, d, "cust_dups"))),
-    "dup_quality_zipf": lambda s, d: pair_accuracy(customers(s, d, "cust_dups_zipf"), truth(load(s, d, "cust_dups_zipf"))),
+    "dup_quality": lambda s, d: pair_accuracy(customers(s, d), truth(load(s, d, "cust_dups")), once=True),
+    "dup_quality_zipf": lambda s, d: pair_accuracy(customers(s, d, "cust_dups_zipf"), truth(load(s, d, "cust_dups_zipf")), once=True),
     "dup_sorted_baseline": lambda s, d: rounded(B.dedup_sorted_blocks(load(s, d, "cust_dups"), "rec_id", ["address"], ATTRS, 0.8)),
     "dup_crossproduct_baseline": lambda s, d: rounded(B.sim_cross(load(s, d, "cust_dups"), "rec_id", ATTRS, 0.8)),
 }

@@ -1,10 +1,11 @@
-"""Clusters made a component at a time against the same by rounds of joins."""
+"""Clusters made a component at a time against the same by rounds of joins, and counts made where pairs are found."""
 
 import random
 
 import pytest
 
 from dqengine.operators import pairs as P
+from dqengine.operators.measures import pair_accuracy
 
 
 @pytest.fixture(scope="module")
@@ -34,3 +35,12 @@ def test_components_alone_equal_rounds(graph, monkeypatch, method):
     for most in (9, 0):
         monkeypatch.setattr(P, "COMPONENT", most)
         assert got == rows(run())
+
+
+def test_found_pairs_are_counted_without_a_shuffle(spark):
+    found = spark.createDataFrame([(i, i + 1) for i in range(50)], "id_a long, id_b long")
+    true = spark.createDataFrame([(i, i + 1) for i in range(40, 60)] + [(41, 42)], "id_a long, id_b long")
+    once = pair_accuracy(found, true, once=True)
+    assert once.collect() == pair_accuracy(found, true).collect()
+    plan = once._jdf.queryExecution().optimizedPlan().toString()
+    assert "FullOuter" not in plan and "LeftOuter" in plan
