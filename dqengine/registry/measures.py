@@ -18,7 +18,7 @@ from .dups import FORMS, stored_publications
 def timings(s, d):
     """Each clock over a cleaning task: how it ended, and whether its parts add up."""
     customers, lines = load(s, d, "cust_dups"), load(s, d, "lineitem")
-    task = lambda: dedup(block_exact(customers, ["address"]), "rec_id", ["name", "phone"])
+    task = lambda: dedup(block_exact(customers, ["address"]), "rec_id", ["name", "phone"], once=True)
     path = scratch(s, "timed")
     whole = E.timed(task, path)
     parts = E.timed_parts(lambda: block_qgram(load(s, d, "part_dict"), "term", 3), lambda _: validate_terms(load(s, d, "part_dirty"), "dirty_name", load(s, d, "part_dict"), "term", lambda x, c: block_qgram(x, c, 3)))
