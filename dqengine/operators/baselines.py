@@ -10,7 +10,7 @@ from pyspark.sql.types import StringType
 from ..functions.similarity import lev_match, lev_sim, record_text
 from .blocking import block_none, block_onepass_kmeans
 from .dependency import _keyed
-from .pairs import pairs_in_blocks
+from .edit_pairs import near_in_blocks
 from .terms import dirty_terms
 
 
@@ -99,10 +99,9 @@ def term_cross(df: DataFrame, term: str, dictionary: DataFrame, entry: str, thet
 
 
 def sim_cross(df: DataFrame, rec: str, attrs: list[str], theta: float) -> DataFrame:
-    """Similar records without blocking."""
+    """Similar records without blocking: every pair is compared, a cell of two chunks at a time."""
     slim = block_none(df.select(rec, record_text(attrs).alias("_t")))
-    a, b = F.col("a._t"), F.col("b._t")
-    return pairs_in_blocks(slim, rec, lev_match(a, b, theta), [F.col(f"a.{rec}").alias("id_a"), F.col(f"b.{rec}").alias("id_b"), lev_sim(a, b).alias("score")], cap=256)
+    return near_in_blocks(slim, rec, None, "_t", theta, chunk=2000).toDF("id_a", "id_b", "score")
 
 
 def dedup_sorted_blocks(df: DataFrame, rec: str, by: list[str], attrs: list[str], theta: float) -> DataFrame:

@@ -116,3 +116,17 @@ def test_titles_of_many_documents_are_compared_by_cells(spark, sf):
 
     for name in ("dup_docs_jaccard", "dup_pub_csv", "dup_pub_flat_parquet", "dup_pub_json", "dup_pub_nested_parquet"):
         assert "FlatMapGroupsInArrow" in registry.queries()[name](spark, sf)._jdf.queryExecution().optimizedPlan().toString()
+
+
+def test_cross_product_is_compared_by_cells(spark):
+    from dqengine.operators.baselines import sim_cross
+
+    rng = random.Random(11)
+    held = [("".join(rng.choice("ab") for _ in range(rng.randrange(9))), rng.choice(["x", "xy", None])) for _ in range(60)]
+    rows = [(i, a, b) for i, (a, b) in enumerate(held)]
+    found = sim_cross(spark.createDataFrame(rows, "rec_id long, name string, phone string"), "rec_id", ["name", "phone"], 0.6)
+    # as rows of one join they do not finish at six times sf0.1
+    assert "FlatMapGroupsInArrow" in found._jdf.queryExecution().optimizedPlan().toString()
+    texts = [a if b is None else f"{a}|{b}" for _, a, b in rows]
+    want = [(i, j) for j in range(60) for i in range(j) if near(texts[i], texts[j], 40)]
+    assert sorted((r.id_a, r.id_b) for r in found.collect()) == sorted(want)
