@@ -10,8 +10,10 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame
 
+from ..session import importable
 from .edit_pairs import by_cells
 
 BUCKETS = 1024
@@ -67,12 +69,69 @@ def _counts(mark: np.ndarray, ids: np.ndarray, starts: np.ndarray, rows: np.ndar
     return out
 
 
+def _coded(held: pa.ListArray) -> tuple[np.ndarray, np.ndarray]:
+    """The words of all rows as numbers, and where each row's begin."""
+    starts = held.offsets.to_numpy().astype(np.int64)
+    coded = held.values.dictionary_encode().indices.to_numpy(zero_copy_only=False).astype(np.int64)
+    return coded[starts[0] : starts[-1]], starts - starts[0]
+
+
 def alike_in_cells(rows: DataFrame, theta: float) -> DataFrame:
     """(a, b, score) of cells of rows with _item and _w, the array of a row's different words."""
     def pairs(cell: pa.Table, own: np.ndarray):
-        held = cell.column("_w").combine_chunks()
-        starts = held.offsets.to_numpy().astype(np.int64)
-        coded = held.values.dictionary_encode().indices.to_numpy(zero_copy_only=False).astype(np.int64)
-        return alike_sets(coded[starts[0] : starts[-1]], starts - starts[0], own, theta)
+        return alike_sets(*_coded(cell.column("_w").combine_chunks()), own, theta)
 
     return by_cells(rows, "_w", None, pairs)
+
+
+def alike_in_runs(rows: DataFrame, keys: list[str], rec: str, words: str, theta: float, most: int = 100_000) -> DataFrame:
+    """(id_a, id_b, score) of rows of equal ``keys``, none of them null, which stand together in one partition, as sorted rows do.
+
+    A run of equal keys is held at a time, and its pairs are given out ``most`` or so at once.
+    """
+    kind = rows.schema[rec].dataType.simpleString()
+
+    def runs(batches):
+        held: list[pa.Table] = []
+        for batch in batches:
+            table = pa.Table.from_batches([batch])
+            n = len(table)
+            if not n:
+                continue
+            new = np.zeros(n, bool)
+            for k in keys:
+                column = table.column(k).combine_chunks()
+                new[1:] |= pc.not_equal(column[1:], column[:-1]).to_numpy(zero_copy_only=False)
+                new[0] |= bool(held) and held[-1].column(k)[-1] != column[0]
+            cuts = [0, *np.flatnonzero(new[1:]) + 1, n]
+            for start, end in zip(cuts, cuts[1:]):
+                if new[start]:
+                    yield from finish(held)
+                    held = []
+                held.append(table.slice(start, end - start))
+        yield from finish(held)
+
+    def finish(held: list[pa.Table]):
+        if sum(len(t) for t in held) > 1:
+            yield pa.concat_tables(held).select([rec, words])
+
+    def run(batches):
+        for table in runs(batches):
+            item = table.column(rec).combine_chunks()
+            found, n = [], 0
+            for part in alike_sets(*_coded(table.column(words).combine_chunks()), np.zeros(len(table), np.int8), theta):
+                found.append(part)
+                n += len(part[0])
+                if n >= most:
+                    yield batch_of(item, found)
+                    found, n = [], 0
+            if n:
+                yield batch_of(item, found)
+
+    def batch_of(item: pa.Array, found: list) -> pa.RecordBatch:
+        x, y, score = (np.concatenate(c) for c in zip(*found))
+        return pa.record_batch({"one": item.take(pa.array(x)), "two": item.take(pa.array(y)), "score": pa.array(score, pa.float64())})
+
+    importable(rows.sparkSession)
+    found = rows.select(*keys, rec, words).mapInArrow(run, f"one {kind}, two {kind}, score double").filter("one <> two")
+    return found.selectExpr("least(one, two) as id_a", "greatest(one, two) as id_b", "score")

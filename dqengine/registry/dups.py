@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from pyspark.sql import functions as F
 
-from ..functions.similarity import grams, jaccard, record_sim, words
+from ..functions.similarity import grams, record_sim, words
 from ..operators import baselines as B
 from ..operators.blocking import block_exact, block_prefix, block_qgram, pick_centers_step
 from ..operators.duplicates import dedup, dedup_vectors, dedup_words, exact_by_digest, exact_duplicates, key_duplicates, nearest_vectors
@@ -12,6 +12,7 @@ from ..operators.edit_pairs import near_in_cells
 from ..operators.lineage import scratch, settled
 from ..operators.measures import pair_accuracy
 from ..operators.pairs import cells_of_meeting, components, pairs_in_blocks, survivors
+from ..operators.word_pairs import alike_in_runs
 from ..sources import formats
 from ..sources.formats import nest_turns
 from ..sources.tables import load, oracle
@@ -103,11 +104,8 @@ def pub_uniform(s, d):
 def pub_sorted(s, d):
     """Baseline: whole rows shuffled and sorted on journal and title; a title meets in one task."""
     df = stored_publications(s, d, "nested_parquet")[0].select("doc_id", "journal", "title", words(F.array_join(F.transform("parts", lambda p: p["line"]), "\n")).alias("w"))
-    rows = df.repartition("journal", "title").sortWithinPartitions("journal", "title")
-    a, b = rows.alias("a"), rows.alias("b")
-    on = (F.col("a.journal") == F.col("b.journal")) & (F.col("a.title") == F.col("b.title")) & (F.col("a.doc_id") < F.col("b.doc_id"))
-    score = jaccard(F.col("a.w"), F.col("b.w"))
-    return rounded(a.hint("merge").join(b, on & (score > 0.8)).select(F.col("a.doc_id").alias("id_a"), F.col("b.doc_id").alias("id_b"), score.alias("score")))
+    rows = df.dropna().repartition("journal", "title").sortWithinPartitions("journal", "title")
+    return rounded(alike_in_runs(rows, ["journal", "title"], "doc_id", "w", 0.8))
 
 
 def by_metric(s, d, name: str, theta: float, mode: str = "concat"):

@@ -130,3 +130,31 @@ def test_cross_product_is_compared_by_cells(spark):
     texts = [a if b is None else f"{a}|{b}" for _, a, b in rows]
     want = [(i, j) for j in range(60) for i in range(j) if near(texts[i], texts[j], 40)]
     assert sorted((r.id_a, r.id_b) for r in found.collect()) == sorted(want)
+
+
+def test_runs_of_sorted_rows_are_compared_across_batches(spark):
+    from dqengine.operators.word_pairs import alike_in_runs
+
+    rng = random.Random(8)
+    rows = []
+    for i in range(150):
+        held = sorted({f"w{rng.randrange(9)}é" for _ in range(rng.randint(0, 9))})
+        rows.append((i, rng.choice("aab"), rng.choice(["x", "y", "y", "z" * i]), held))
+    df = spark.createDataFrame(rows, "doc_id long, j string, t string, w array<string>").repartition(3, "j", "t").sortWithinPartitions("j", "t")
+    score = lambda x, y: len(x & y) / len(x | y) if x | y else 1.0
+    want = [(i, j, round(score(set(w), set(v)), 9)) for i, *k, w in rows for j, *m, v in rows if i < j and k == m and score(set(w), set(v)) > 0.7]
+    was = spark.conf.get("spark.sql.execution.arrow.maxRecordsPerBatch")
+    try:
+        for size in (1, 4, 10_000):
+            spark.conf.set("spark.sql.execution.arrow.maxRecordsPerBatch", size)
+            found = alike_in_runs(df, ["j", "t"], "doc_id", "w", 0.7, most=5)
+            assert sorted((r.id_a, r.id_b, round(r.score, 9)) for r in found.collect()) == sorted(want)
+    finally:
+        spark.conf.set("spark.sql.execution.arrow.maxRecordsPerBatch", was)
+
+
+def test_sorted_titles_are_not_joined_row_by_row(spark, sf):
+    from dqengine import registry
+
+    plan = registry.queries()["dup_pub_sorted_baseline"](spark, sf)._jdf.queryExecution().optimizedPlan().toString()
+    assert "Join" not in plan and "Sort" in plan
