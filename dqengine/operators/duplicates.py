@@ -7,7 +7,9 @@ from pyspark.sql import functions as F
 
 from ..functions.similarity import euclidean, jaccard, matches, metric, record_text, words
 from .edit_pairs import near_in_blocks
+from .lineage import settled
 from .pairs import cells, pairs_in_blocks
+from .vector_pairs import near_in_cells
 from .word_pairs import alike_in_cells
 
 
@@ -55,11 +57,15 @@ def dedup_words(blocks: DataFrame, rec: str, text: str, theta: float, cap: int =
     return small.unionAll(large.toDF("id_a", "id_b", "score")).distinct()
 
 
-def dedup_vectors(blocks: DataFrame, rec: str, vector: str, within: float, cap: int = 2000) -> DataFrame:
-    """(id_a, id_b, dist) of vectors nearer than ``within`` that share a block."""
-    slim = blocks.select(rec, "block_key", F.col(vector).alias("_v"))
-    d = euclidean(F.col("a._v"), F.col("b._v"))
-    return pairs_in_blocks(slim, rec, d < within, [F.col(f"a.{rec}").alias("id_a"), F.col(f"b.{rec}").alias("id_b"), d.alias("dist")], cap).distinct()
+def dedup_vectors(blocks: DataFrame, rec: str, vector: str, within: float, cap: int = 1000, once: bool = False) -> DataFrame:
+    """(id_a, id_b, dist) of vectors nearer than ``within`` that share a block.
+
+    ``once``: each vector stands under one key, so that no pair is found twice.
+    """
+    # settled: keys may be dear, and are read for the sizes of blocks and for the cells
+    slim = settled(blocks.select(F.col(rec).alias("_item"), "block_key", F.col(vector).alias("_v")).filter("_v is not null").distinct())
+    found = near_in_cells(cells(slim, "_item", cap), within).toDF("id_a", "id_b", "dist")
+    return found if once else found.distinct()
 
 
 def nearest_vectors(df: DataFrame, vector: str, centers: list[list[float]]) -> DataFrame:

@@ -26,6 +26,13 @@ def rounded(df):
     return df.withColumn("score", F.round("score", 6))
 
 
+def four_digits(x):
+    """``round(x, 4)`` of a distance; decimals, which are dear, decide only where a tie is near."""
+    scaled = x * 10_000
+    tie = F.abs(scaled - F.floor(scaled) - 0.5) < 1e-6
+    return F.when(tie, F.round(x, 4)).otherwise(F.floor(scaled + 0.5) / F.lit(10_000.0))
+
+
 def customers(s, d, view="cust_dups"):
     return dedup(block_exact(load(s, d, view), ["address"]), "rec_id", ATTRS, theta=0.8, once=True)
 
@@ -138,8 +145,8 @@ def vectors(s, d):
     df = load(s, d, "embeddings").select("vec_id", "embedding")
     picks = pick_centers_step(df, "vec_id", 10).orderBy("ordinal")
     centers = [r["embedding"] for r in df.join(F.broadcast(picks), df["vec_id"] == picks["center"]).orderBy("ordinal").collect()]
-    found = dedup_vectors(nearest_vectors(df, "embedding", centers), "vec_id", "embedding", WITHIN)
-    return found.select("id_a", "id_b", F.round("dist", 4).alias("dist"))
+    found = dedup_vectors(nearest_vectors(df, "embedding", centers), "vec_id", "embedding", WITHIN, once=True)
+    return found.select("id_a", "id_b", four_digits(F.col("dist")).alias("dist"))
 
 
 def truth(df):
