@@ -7,7 +7,7 @@ from pyspark.sql import functions as F
 
 from ..functions.similarity import euclidean, jaccard, matches, metric, record_text, words
 from .edit_pairs import near_in_blocks
-from .lineage import settled
+from .lineage import scratch, settled
 from .pairs import cells, pairs_in_blocks
 from .vector_pairs import near_in_cells
 from .word_pairs import alike_in_cells
@@ -46,14 +46,22 @@ def dedup(blocks: DataFrame, rec: str, attrs: list[str], metric_name: str = "lev
 
 
 def dedup_words(blocks: DataFrame, rec: str, text: str, theta: float, cap: int = 2000, few: int = 8) -> DataFrame:
-    """As ``dedup`` by Jaccard of word sets; sets are made once a record.  Blocks of over ``few`` rows are compared by cells."""
-    sizes = blocks.groupBy("block_key").agg(F.count(F.lit(1)).alias("_n")).filter("_n > 1")
-    slim = blocks.select(rec, "block_key", words(F.col(text)).alias("_w")).filter("_w is not null").join(sizes, "block_key")
+    """As ``dedup`` by Jaccard of word sets.  Blocks of over ``few`` rows are compared by cells.
+
+    Sets are made once a record that shares a block, and kept as lines of words, which take a third of an array's bytes.
+    """
+    spark = blocks.sparkSession
+    slim = blocks.select(rec, "block_key", F.col(text).alias("_t")).filter("_t is not null")
+    sizes = slim.groupBy("block_key").agg(F.count(F.lit(1)).alias("_n")).filter("_n > 1")
+    path = scratch(spark, "word-sets")
+    slim.join(sizes, "block_key").select(rec, "block_key", "_n", F.array_join(words(F.col("_t")), "\n").alias("_w")).write.parquet(path)
+    kept = spark.read.parquet(path)
+    sets = kept.filter(F.col("_n") <= few).withColumn("_w", F.array_remove(F.split("_w", "\n"), ""))
     a, b = F.col("a._w"), F.col("b._w")
     # sets of very different size cannot be similar
     alike = (F.least(F.size(a), F.size(b)) >= theta * F.greatest(F.size(a), F.size(b))) & (jaccard(a, b) > theta)
-    small = pairs_in_blocks(slim.filter(F.col("_n") <= few), rec, alike, [F.col(f"a.{rec}").alias("id_a"), F.col(f"b.{rec}").alias("id_b"), jaccard(a, b).alias("score")], cap)
-    large = alike_in_cells(cells(slim.filter(F.col("_n") > few).withColumnRenamed(rec, "_item"), "_item", cap), theta)
+    small = pairs_in_blocks(sets, rec, alike, [F.col(f"a.{rec}").alias("id_a"), F.col(f"b.{rec}").alias("id_b"), jaccard(a, b).alias("score")], cap)
+    large = alike_in_cells(cells(kept.filter(F.col("_n") > few).withColumnRenamed(rec, "_item"), "_item", cap), theta)
     return small.unionAll(large.toDF("id_a", "id_b", "score")).distinct()
 
 

@@ -77,9 +77,17 @@ def _coded(held: pa.ListArray) -> tuple[np.ndarray, np.ndarray]:
 
 
 def alike_in_cells(rows: DataFrame, theta: float) -> DataFrame:
-    """(a, b, score) of cells of rows with _item and _w, the array of a row's different words."""
+    """(a, b, score) of cells of rows with _item and _w, a row's different words as lines."""
     def pairs(cell: pa.Table, own: np.ndarray):
-        return alike_sets(*_coded(cell.column("_w").combine_chunks()), own, theta)
+        held = pc.split_pattern(cell.column("_w").combine_chunks(), "\n")
+        ids, starts = _coded(held)
+        # no words are split to an empty one
+        none = pc.equal(cell.column("_w"), "").to_numpy()
+        if none.any():
+            keep = np.ones(len(ids), bool)
+            keep[starts[:-1][none]] = False
+            ids, starts = ids[keep], np.concatenate([[0], np.cumsum(keep)])[starts]
+        return alike_sets(ids, starts, own, theta)
 
     return by_cells(rows, "_w", None, pairs)
 

@@ -91,14 +91,30 @@ def stored_publications(s, d, form: str):
     return (back if nested else formats.nest_publications(back)), path
 
 
+def with_body(nested):
+    return nested.select("doc_id", "journal", "title", F.array_join(F.transform("parts", lambda p: p["line"]), "\n").alias("body"))
+
+
+def body_pairs(df):
+    return rounded(dedup_words(block_exact(df, ["journal", "title"]), "doc_id", "body", 0.8))
+
+
 def publication_pairs(nested):
     """Publications of one journal and title whose parts share over four fifths of their words."""
-    df = nested.select("doc_id", "journal", "title", F.array_join(F.transform("parts", lambda p: p["line"]), "\n").alias("body"))
-    return rounded(dedup_words(block_exact(df, ["journal", "title"]), "doc_id", "body", 0.8))
+    return body_pairs(with_body(nested))
 
 
 def pub(form: str):
-    return lambda s, d: publication_pairs(stored_publications(s, d, form)[0])
+    def run(s, d):
+        rows = stored_publications(s, d, form)[0]
+        if form == "nested_parquet":
+            return publication_pairs(rows)
+        # the pairs read their input several times: other forms are parsed, and put together, once
+        path = scratch(s, f"parsed-{form}")
+        formats.write(with_body(rows), path, "parquet")
+        return body_pairs(s.read.parquet(path))
+
+    return run
 
 
 def pub_uniform(s, d):

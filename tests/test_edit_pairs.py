@@ -158,3 +158,13 @@ def test_sorted_titles_are_not_joined_row_by_row(spark, sf):
 
     plan = registry.queries()["dup_pub_sorted_baseline"](spark, sf)._jdf.queryExecution().optimizedPlan().toString()
     assert "Join" not in plan and "Sort" in plan
+
+
+@pytest.mark.parametrize("form", ["csv", "flat_parquet", "json"])
+def test_publications_are_parsed_and_made_sets_once(spark, sf, form):
+    from dqengine import registry
+
+    plan = registry.queries()[f"dup_pub_{form}"](spark, sf)._jdf.queryExecution().optimizedPlan().toString()
+    scans = [x for x in plan.splitlines() if "Relation" in x]
+    assert scans and all(x.rstrip().endswith("parquet") for x in scans)
+    assert "lower(" not in plan and "collect_list" not in plan
