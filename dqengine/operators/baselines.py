@@ -11,6 +11,7 @@ from ..functions.similarity import lev_match, lev_sim, record_text
 from .blocking import block_none, block_onepass_kmeans
 from .dependency import _keyed
 from .edit_pairs import near_in_blocks
+from .pairs import chunk_rows, spread
 from .terms import dirty_terms
 
 
@@ -100,8 +101,8 @@ def term_cross(df: DataFrame, term: str, dictionary: DataFrame, entry: str, thet
 
 def sim_cross(df: DataFrame, rec: str, attrs: list[str], theta: float) -> DataFrame:
     """Similar records without blocking: every pair is compared, a cell of two chunks at a time."""
-    slim = block_none(df.select(rec, record_text(attrs).alias("_t")))
-    return near_in_blocks(slim, rec, None, "_t", theta, chunk=2000).toDF("id_a", "id_b", "score")
+    slim = block_none(spread(df.select(rec, record_text(attrs).alias("_t")), rec), most=None)
+    return near_in_blocks(slim, rec, None, "_t", theta, chunk=chunk_rows(df.count())).toDF("id_a", "id_b", "score")
 
 
 def dedup_sorted_blocks(df: DataFrame, rec: str, by: list[str], attrs: list[str], theta: float) -> DataFrame:

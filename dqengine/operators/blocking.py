@@ -46,9 +46,9 @@ def block_prefix(df: DataFrame, col: str, n: int = 3) -> DataFrame:
     return block_exact(df, [f"substring({col}, 1, {n})"])
 
 
-def block_none(df: DataFrame, most: int = 1_000_000) -> DataFrame:
-    """All records in one block: the cross product, for inputs of at most ``most`` rows."""
-    if df.limit(most + 1).count() > most:
+def block_none(df: DataFrame, most: int | None = 1_000_000) -> DataFrame:
+    """All records in one block: the cross product, for inputs of at most ``most`` rows; None: of any size."""
+    if most is not None and df.limit(most + 1).count() > most:
         raise ValueError(f"a cross product of more than {most} rows is refused; choose a blocking operator")
     return df.withColumn("block_key", F.lit("all"))
 

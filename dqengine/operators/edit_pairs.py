@@ -26,6 +26,10 @@ WORD = 64
 CHUNK = 1000
 #: Patterns and texts that are taken at once: arrays that stay in a processor's cache.
 PATTERNS, TEXTS = 64, 512
+#: Columns for bigrams, pairs of a cell from which they are worth counting, and patterns and texts whose bounds are taken at once.
+GRAMS, WORTH, BOUNDED = 192, 20_000, (512, 2048)
+#: Pairs that are given back at once.
+BATCH = 100_000
 
 
 def _codes(texts: list[str]) -> tuple[list[np.ndarray], int]:
@@ -38,22 +42,24 @@ def _codes(texts: list[str]) -> tuple[list[np.ndarray], int]:
     return np.split(numbers, ends[:-1]), len(known)
 
 
-def _distances(patterns: np.ndarray, texts: np.ndarray, n_codes: int) -> np.ndarray:
-    """Edit distances of each text (row) to each pattern (column); all texts are of one length, all patterns of one."""
+def _bits(patterns: np.ndarray, n_codes: int) -> np.ndarray:
+    """Where each code (row) stands in each pattern (column), as bits."""
     p, m = patterns.shape
-    n, length = texts.shape
-    if m > WORD:
-        return _long_distances(patterns, texts)
     word = np.uint32 if m <= 32 else np.uint64
     at = np.zeros((max(n_codes, 1), p), word)
     for i in range(m):
         at[patterns[:, i], np.arange(p)] |= word(1 << i)
+    return at
+
+
+def _by_steps(take: Callable, shape: tuple, word: type, m: int, length: int) -> np.ndarray:
+    """Edit distances of pairs; ``take(j, out)`` gives the bits that the j-th code of the pairs' texts has in their patterns."""
     mask = word((1 << m) - 1)
-    rises, falls = np.full((n, p), mask, word), np.zeros((n, p), word)
-    here, diagonal, up, down = (np.empty((n, p), word) for _ in range(4))
+    rises, falls = np.full(shape, mask, word), np.zeros(shape, word)
+    here, diagonal, up, down = (np.empty(shape, word) for _ in range(4))
     one = word(1)
     for j in range(length):
-        np.take(at, texts[:, j], axis=0, out=here, mode="clip")
+        take(j, here)
         np.bitwise_and(here, rises, out=diagonal)
         np.add(diagonal, rises, out=diagonal)
         np.bitwise_xor(diagonal, rises, out=diagonal)
@@ -73,6 +79,24 @@ def _distances(patterns: np.ndarray, texts: np.ndarray, n_codes: int) -> np.ndar
     return length + np.bitwise_count(rises & mask).astype(np.int16) - np.bitwise_count(falls & mask)
 
 
+def _distances(patterns: np.ndarray, texts: np.ndarray, n_codes: int) -> np.ndarray:
+    """Edit distances of each text (row) to each pattern (column); all texts are of one length, all patterns of one."""
+    p, m = patterns.shape
+    n, length = texts.shape
+    if m > WORD:
+        return _long_distances(patterns, texts)
+    at = _bits(patterns, n_codes)
+    return _by_steps(lambda j, out: np.take(at, texts[:, j], axis=0, out=out, mode="clip"), (n, p), at.dtype.type, m, length)
+
+
+def _listed_distances(patterns: np.ndarray, x: np.ndarray, texts: np.ndarray, y: np.ndarray, n_codes: int) -> np.ndarray:
+    """The same of listed pairs alone: patterns x with texts y."""
+    p, m = patterns.shape
+    at = _bits(patterns, n_codes)
+    flat, first = at.ravel(), texts.T * p
+    return _by_steps(lambda j, out: np.take(flat, first[j].take(y) + x, out=out, mode="clip"), x.shape, at.dtype.type, m, texts.shape[1])
+
+
 def _long_distances(patterns: np.ndarray, texts: np.ndarray) -> np.ndarray:
     """The same beyond a word: the table row by row."""
     n, p = len(texts), len(patterns)
@@ -96,10 +120,47 @@ def _classes(rows: np.ndarray, codes: list[np.ndarray]) -> dict[int, tuple[np.nd
     return out
 
 
-def near_rows(texts: list[str], own: np.ndarray, slack: int, strict: bool = True) -> Iterator[tuple[np.ndarray, np.ndarray, np.ndarray]]:
+def _bigrams(tables: list[np.ndarray], n_codes: int) -> list[np.ndarray]:
+    """How often each text has each two neighbouring codes, its ends among them; beyond ``GRAMS`` the rarer share columns."""
+    grams = []
+    for t in tables:
+        ends = np.full((len(t), 1), n_codes, np.intp)
+        closed = np.hstack([ends, t, ends + 1])
+        grams.append(closed[:, :-1] * (n_codes + 2) + closed[:, 1:])
+    known, places, often = np.unique(np.concatenate([g.ravel() for g in grams]), return_inverse=True, return_counts=True)
+    width = min(len(known), GRAMS)
+    column = np.empty(len(known), np.intp)
+    column[np.argsort(-often, kind="stable")] = np.arange(len(known)) % width
+    out, begin = [], 0
+    for g in grams:
+        at = column[places[begin : begin + g.size]].reshape(g.shape) + width * np.arange(len(g))[:, None]
+        begin += g.size
+        out.append(np.bincount(at.ravel(), minlength=len(g) * width).astype(np.float32).reshape(-1, width))
+    return out
+
+
+def _meetings(one: np.ndarray, two: np.ndarray, meet: np.ndarray | None, within: bool) -> Iterator[tuple[np.ndarray, np.ndarray, bool]]:
+    """Places in two classes whose keys meet, and whether both are the same places, where each pair is made once."""
+    if meet is None:
+        yield np.arange(len(one)), np.arange(len(two)), within
+        return
+    for key in np.unique(one):
+        here = np.flatnonzero(one == key)
+        if within and meet[key, key]:
+            yield here, here, True
+        there = np.flatnonzero(meet[key][two] & (two > key) if within else meet[key][two])
+        if len(there):
+            yield here, there, False
+
+
+def near_rows(texts: list[str], own: np.ndarray, slack: int, strict: bool = True, keys: np.ndarray | None = None, meet: np.ndarray | None = None) -> Iterator[tuple[np.ndarray, np.ndarray, np.ndarray]]:
     """(rows, rows, distances) of the pairs whose distance is under ``slack`` hundredths of the longer text's length.
 
     ``own``: where rows are of two kinds, only pairs of different kinds are made; else each pair of rows once.
+    ``meet``: a symmetric table of which ``keys`` (numbers of rows) meet; other pairs of rows are not made.
+
+    An edit touches two bigrams at most, so near texts have most of them in common.  An upper bound of how many is taken of
+    every pair by a product of matrices, and distances where it leaves room.
     """
     if len(texts) < 2:
         return
@@ -107,7 +168,12 @@ def near_rows(texts: list[str], own: np.ndarray, slack: int, strict: bool = True
     cut = len(texts[0]) - len(codes[0])
     kinds = np.unique(own)
     rows = np.arange(len(texts))
+    keys = np.zeros(len(texts), np.intp) if keys is None else keys
     sides = [_classes(rows[own == k], codes) for k in kinds]
+    counts, present = None, {}
+    if sum(len(r) for r, _ in sides[0].values()) * sum(len(r) for r, _ in sides[-1].values()) >= WORTH:
+        counts = [dict(zip(side, tables)) for side, tables in zip(sides, _by_side(sides, n_codes))]
+        present = {size: np.minimum(table, 1) for size, table in counts[-1].items()}
     for m, (left, patterns) in sides[0].items():
         for size, (right, others) in sides[-1].items():
             if len(sides) == 1 and size < m:
@@ -116,17 +182,40 @@ def near_rows(texts: list[str], own: np.ndarray, slack: int, strict: bool = True
             most = (slack * longer - 1) // 100 if strict else slack * longer // 100
             if abs(m - size) > most:
                 continue
-            within = len(sides) == 1 and size == m
-            tall, wide = (PATTERNS, TEXTS) if m <= WORD else (8, 32)
-            for s in range(0, len(left), tall):
-                for t in range(s if within else 0, len(right), wide):
-                    d = _distances(patterns[s : s + tall], others[t : t + wide], n_codes)
-                    y, x = np.nonzero(d <= most)
-                    if within:
-                        keep = y + t > x + s
-                        y, x = y[keep], x[keep]
-                    if len(x):
-                        yield left[s + x], right[t + y], d[y, x]
+            common = max(m, size) + 1 - 2 * most
+            bound = counts is not None and common > 0 and m <= WORD
+            tall, wide = BOUNDED if bound else (PATTERNS, TEXTS) if m <= WORD else (8, 32)
+            for l, r, within in _meetings(keys[left], keys[right], meet, len(sides) == 1 and size == m):
+                for s in range(0, len(l), tall):
+                    ls = l[s : s + tall]
+                    has = counts[0][m][ls].T if bound else None
+                    for t in range(s if within else 0, len(r), wide):
+                        rs = r[t : t + wide]
+                        d = None
+                        if bound:
+                            at = np.flatnonzero((present[size][rs] @ has).ravel() >= common)
+                            y, x = at // len(ls), at % len(ls)
+                            if within:
+                                keep = y + t > x + s
+                                y, x = y[keep], x[keep]
+                            if len(x) * 4 <= len(ls) * len(rs):
+                                d = _listed_distances(patterns[ls], x, others[rs], y, n_codes)
+                                near = d <= most
+                                y, x, d = y[near], x[near], d[near]
+                        if d is None:
+                            every = _distances(patterns[ls], others[rs], n_codes)
+                            y, x = np.nonzero(every <= most)
+                            if within:
+                                keep = y + t > x + s
+                                y, x = y[keep], x[keep]
+                            d = every[y, x]
+                        if len(x):
+                            yield left[ls[x]], right[rs[y]], d
+
+
+def _by_side(sides: list[dict], n_codes: int) -> list[list[np.ndarray]]:
+    found = iter(_bigrams([table for side in sides for _, table in side.values()], n_codes))
+    return [[next(found) for _ in side] for side in sides]
 
 
 def near_in_blocks(blocks: DataFrame, item: str, rec: str | None, text: str, theta: float, strict: bool = True, few: int = FEW, chunk: int = CHUNK) -> DataFrame:
@@ -150,14 +239,17 @@ def near_in_blocks(blocks: DataFrame, item: str, rec: str | None, text: str, the
     return out.unionAll(near_in_cells(large, rec, theta, strict))
 
 
-def near_in_cells(rows: DataFrame, rec: str | None, theta: float, strict: bool = True) -> DataFrame:
-    """(a, b, score) of the cells that ``pairs.cells`` makes of rows with _item and _t; only the rows of a cell are held."""
+def near_in_cells(rows: DataFrame, rec: str | None, theta: float, strict: bool = True, meeting_keys: Callable | None = None) -> DataFrame:
+    """(a, b, score) of the cells that ``pairs.cells`` makes of rows with _item and _t; only the rows of a cell are held.
+
+    ``meeting_keys(cell)`` may give keys of the rows and which of them meet, as ``near_rows`` takes them.
+    """
     slack = 100 - _percent(theta)
 
     def pairs(cell: pa.Table, own: np.ndarray):
         texts = cell.column("_t").to_pylist()
         lengths = np.array([len(t) for t in texts])
-        for x, y, d in near_rows(texts, own, slack, strict):
+        for x, y, d in near_rows(texts, own, slack, strict, *(meeting_keys(cell) if meeting_keys else ())):
             longer = np.maximum(lengths[x], lengths[y])
             yield x, y, np.where(longer == 0, 1.0, 1 - d / np.maximum(longer, 1))
 
@@ -172,13 +264,26 @@ def by_cells(rows: DataFrame, value: str, rec: str | None, pairs: Callable) -> D
     dealt = rows.select("block_key", "_lo", "_hi", "_own", "_item", value).repartition(parts, "block_key", "_lo", "_hi")
     kind = rows.schema["_item"].dataType.simpleString()
 
-    def run(cell: pa.Table) -> pa.Table:
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        cell = pa.Table.from_batches(list(batches))
         own, item = cell.column("_own").to_numpy(), cell.column("_item").combine_chunks()
         # chunks of a cell of two meet each other only; in a cell of one each pair of rows meets
-        alone = cell.column("_lo")[0] != cell.column("_hi")[0] and len(np.unique(own)) < 2
-        found = [] if alone else list(pairs(cell, own))
-        x, y, score = (np.concatenate(c) for c in zip(*found)) if found else (np.empty(0, np.int64),) * 3
-        return pa.table({"one": item.take(pa.array(x)), "two": item.take(pa.array(y)), "score": pa.array(score, pa.float64())})
+        if cell.column("_lo")[0] != cell.column("_hi")[0] and len(np.unique(own)) < 2:
+            return
+
+        def batch(found: list) -> pa.RecordBatch:
+            x, y, score = (np.concatenate(c) for c in zip(*found))
+            return pa.record_batch({"one": item.take(pa.array(x)), "two": item.take(pa.array(y)), "score": pa.array(score, pa.float64())})
+
+        found, n = [], 0
+        for each in pairs(cell, own):
+            found.append(each)
+            n += len(each[0])
+            if n >= BATCH:
+                yield batch(found)
+                found, n = [], 0
+        if found:
+            yield batch(found)
 
     found = dealt.groupBy("block_key", "_lo", "_hi").applyInArrow(run, f"one {kind}, two {kind}, score double")
     one, two = (F.col(x) if rec is None else F.col(x)[rec] for x in ("one", "two"))

@@ -17,6 +17,16 @@ from ..session import importable
 from .lineage import settled
 
 
+def chunk_rows(n: int) -> int:
+    """Rows of a chunk where ``n`` rows meet each other: a row visits some 25 cells, and cells stay bounded beyond half a million."""
+    return min(max(2000, -(-n // 25)), 20_000)
+
+
+def spread(rows: DataFrame, rec: str) -> DataFrame:
+    """``rows`` in as many tasks as there is room for: they are few bytes, and each will be sent to many cells."""
+    return rows.repartition(2 * rows.sparkSession.sparkContext.defaultParallelism, rec)
+
+
 def cells(blocks: DataFrame, rec: str, cap: int) -> DataFrame:
     """``blocks`` with _lo, _hi, _own: one row for each cell that a row visits.  A column _n has block sizes known already."""
     if "_n" in blocks.columns:

@@ -168,3 +168,53 @@ def test_publications_are_parsed_and_made_sets_once(spark, sf, form):
     scans = [x for x in plan.splitlines() if "Relation" in x]
     assert scans and all(x.rstrip().endswith("parquet") for x in scans)
     assert "lower(" not in plan and "collect_list" not in plan
+
+
+def numbered(n, seed):
+    """Texts of a common beginning that differ in digits, some of them near."""
+    rng = random.Random(seed)
+    out = []
+    while len(out) < n:
+        t = f"Name#{rng.randrange(10**5):05d}|{rng.randrange(10, 35)}-{rng.randrange(10**6):06d}"
+        out += [t, t[:-2] + rng.choice(["é", "", "00"]), "".join(rng.sample(t, len(t)))]
+    return out[:n]
+
+
+@pytest.mark.parametrize("grams, seed", [(192, 1), (192, 2), (20, 3)])
+@pytest.mark.parametrize("texts", [numbered, some_texts])
+def test_bounds_of_all_pairs_lose_none(monkeypatch, texts, grams, seed):
+    from dqengine.operators import edit_pairs
+
+    # shared columns loosen a bound, and must not lose a pair either
+    monkeypatch.setattr(edit_pairs, "GRAMS", grams)
+    monkeypatch.setattr(edit_pairs, "BOUNDED", (50, 70))
+    rows = texts(240, seed)
+    for own in (np.zeros(240), np.arange(240) % 2):
+        for slack, strict in ((20, True), (20, False), (45, True)):
+            found = [(*sorted((i, j)), d) for x, y, ds in near_rows(rows, own, slack, strict) for i, j, d in zip(x, y, ds)]
+            monkeypatch.setattr(edit_pairs, "WORTH", float("inf"))
+            every = [(*sorted((i, j)), d) for x, y, ds in near_rows(rows, own, slack, strict) for i, j, d in zip(x, y, ds)]
+            monkeypatch.setattr(edit_pairs, "WORTH", 1)
+            assert sorted(found) == sorted(every) and every
+
+
+def test_distances_are_taken_of_few_pairs_of_a_large_cell(monkeypatch):
+    """Before, of every pair: 10,000 by 10,000 texts took 11 s, and a million against each other hours."""
+    from dqengine.operators import edit_pairs
+
+    taken = []
+    listed, every = edit_pairs._listed_distances, edit_pairs._distances
+    monkeypatch.setattr(edit_pairs, "_listed_distances", lambda p, x, *rest: taken.append(len(x)) or listed(p, x, *rest))
+    monkeypatch.setattr(edit_pairs, "_distances", lambda p, t, n: taken.append(len(p) * len(t)) or every(p, t, n))
+    rng = random.Random(3)
+    rows = [f"Customer#{rng.randrange(10**6):09d}|{rng.randrange(10, 35)}-{rng.randrange(10**7):07d}" for _ in range(2000)]
+    list(near_rows(rows, np.arange(2000) % 2, 20))
+    assert 0 < sum(taken) < 1000 * 1000 / 10
+
+
+def test_a_cross_product_of_any_size_is_not_refused(spark, monkeypatch):
+    from dqengine.operators import baselines, blocking
+
+    monkeypatch.setattr(blocking.block_none, "__defaults__", (3,))
+    df = spark.createDataFrame([(i, f"Customer#{i:09d}", "1") for i in range(40)], "rec_id long, name string, phone string")
+    assert baselines.sim_cross(df, "rec_id", ["name", "phone"], 0.8).count() == 40 * 39 / 2
