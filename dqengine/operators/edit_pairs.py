@@ -173,6 +173,7 @@ def near_rows(texts: list[str], own: np.ndarray, slack: int, strict: bool = True
     counts, present = None, {}
     if sum(len(r) for r, _ in sides[0].values()) * sum(len(r) for r, _ in sides[-1].values()) >= WORTH:
         counts = [dict(zip(side, tables)) for side, tables in zip(sides, _by_side(sides, n_codes))]
+        room, held = np.empty(BOUNDED[0] * BOUNDED[1], np.float32), np.empty(BOUNDED[0] * BOUNDED[1], bool)
         present = {size: np.minimum(table, 1) for size, table in counts[-1].items()}
     for m, (left, patterns) in sides[0].items():
         for size, (right, others) in sides[-1].items():
@@ -193,7 +194,9 @@ def near_rows(texts: list[str], own: np.ndarray, slack: int, strict: bool = True
                         rs = r[t : t + wide]
                         d = None
                         if bound:
-                            at = np.flatnonzero((present[size][rs] @ has).ravel() >= common)
+                            # into memory that is used again, as fresh pages cost as much as they hold
+                            shared = np.matmul(present[size][rs], has, out=room[: len(rs) * len(ls)].reshape(len(rs), len(ls)))
+                            at = np.flatnonzero(np.greater_equal(shared, common, out=held[: shared.size].reshape(shared.shape)))
                             y, x = at // len(ls), at % len(ls)
                             if within:
                                 keep = y + t > x + s
@@ -239,6 +242,21 @@ def near_in_blocks(blocks: DataFrame, item: str, rec: str | None, text: str, the
     return out.unionAll(near_in_cells(large, rec, theta, strict))
 
 
+def shared_grams(values: pa.Array, q: int, least: int = 100) -> tuple[np.ndarray | None, np.ndarray | None]:
+    """Numbers of the different values, and a table of which share a gram of q bytes or are equal; texts that share a gram of
+    q characters do.  Nothing where a value has under ``least`` rows in the mean, as a call of Python costs more than their pairs."""
+    held = values.cast(pa.binary()).dictionary_encode()
+    known = held.dictionary.to_pylist()
+    if len(known) * least > len(values):
+        return None, None
+    grams = [{v[i : i + q] for i in range(len(v) - q + 1)} for v in known]
+    column = {g: i for i, g in enumerate(set().union(*grams))}
+    has = np.zeros((len(known), len(column)), np.float32)
+    for i, found in enumerate(grams):
+        has[i, [column[g] for g in found]] = 1
+    return held.indices.to_numpy(), (has @ has.T > 0) | np.eye(len(known), dtype=bool)
+
+
 def near_in_cells(rows: DataFrame, rec: str | None, theta: float, strict: bool = True, meeting_keys: Callable | None = None) -> DataFrame:
     """(a, b, score) of the cells that ``pairs.cells`` makes of rows with _item and _t; only the rows of a cell are held.
 

@@ -40,14 +40,15 @@ def cells(blocks: DataFrame, rec: str, cap: int) -> DataFrame:
     return cut.select(*[c for c in cut.columns if c not in ("_n", "_chunks")], F.inline(visits))
 
 
-def cells_of_meeting(blocks: DataFrame, meet: DataFrame, cap: int = 2000) -> DataFrame:
+def cells_of_meeting(blocks: DataFrame, meet: DataFrame, cap: int | None = None) -> DataFrame:
     """``blocks`` as ``cells`` has them, where block keys meet each other as ``meet`` lists them, each pair of keys once.
 
-    Small blocks are put together by hash to chunks of about ``cap`` rows, large ones cut; chunks meet where blocks of theirs do,
+    Small blocks are put together by hash to chunks of about ``cap`` rows (by ``chunk_rows`` where none is given), large ones cut; chunks meet where blocks of theirs do,
     so a cell may hold pairs of rows whose keys do not meet.
     """
     sizes = settled(blocks.groupBy("block_key").agg(F.count(F.lit(1)).alias("_n")))
     n = sizes.agg(F.sum("_n")).collect()[0][0] or 0
+    cap = cap or chunk_rows(n)
     pool = F.pmod(F.xxhash64("block_key"), F.lit(-(-n // cap) or 1))
     # a block over the cap has chunks of its own, beyond those of the pool
     chunks = sizes.select("block_key", F.ceil(F.col("_n") / cap).cast("int").alias("_chunks"), pool.alias("_pool"))
@@ -57,7 +58,7 @@ def cells_of_meeting(blocks: DataFrame, meet: DataFrame, cap: int = 2000) -> Dat
     over = one.join(two.toDF("one", "x"), "one").join(two.toDF("two", "y"), "two").select(F.least("x", "y").alias("_lo"), F.greatest("x", "y").alias("_hi")).distinct()
     visits = over.select(F.explode(F.array_distinct(F.array("_lo", "_hi"))).alias("_own"), F.lit("").alias("_met"), "_lo", "_hi")
     owned = blocks.join(chunks, "block_key").withColumn("_own", at(F.pmod(F.xxhash64("_item"), F.col("_chunks")).cast("int"))).drop("_chunks", "_pool", "block_key")
-    return owned.join(visits, "_own").withColumnRenamed("_met", "block_key")
+    return spread(owned, "_item").join(visits, "_own").withColumnRenamed("_met", "block_key")
 
 
 def meeting() -> Column:

@@ -4,11 +4,11 @@ from __future__ import annotations
 
 from pyspark.sql import functions as F
 
-from ..functions.similarity import grams, record_sim, words
+from ..functions.similarity import record_sim, words
 from ..operators import baselines as B
 from ..operators.blocking import block_exact, block_prefix, block_qgram, pick_centers_step
 from ..operators.duplicates import dedup, dedup_vectors, dedup_words, exact_by_digest, exact_duplicates, key_duplicates, nearest_vectors
-from ..operators.edit_pairs import near_in_cells
+from ..operators.edit_pairs import near_in_cells, shared_grams
 from ..operators.lineage import scratch, settled
 from ..operators.measures import pair_accuracy
 from ..operators.pairs import cells_of_meeting, components, pairs_in_blocks, survivors
@@ -19,6 +19,8 @@ from ..sources.tables import load, oracle
 
 ATTRS = ["name", "phone"]
 WITHIN = 6.0
+#: Pairs of addresses that are broadcast.
+NEAR_ROWS = 500_000
 _lev = "100 * levenshtein({a}, {b}) < {room} * greatest(length({a}), length({b}))"
 
 
@@ -41,15 +43,20 @@ def by_grams(s, d):
     """Token blocks on the address: a pair meets where its addresses share a gram.
 
     Grams are matched between different addresses, each once, and rows meet by the addresses that share one: a row is not
-    sent once a gram, and no pair is compared under each of its common grams.
+    sent once a gram, and no pair is compared under each of its common grams.  In a cell rows of addresses that share none
+    are not compared, where addresses have many rows.
     """
     text = F.make_valid_utf8(F.concat_ws("|", *ATTRS))
     rows = load(s, d, "cust_dups").filter("address is not null").select("rec_id", "address", text.alias("_t"))
     keys = settled(block_qgram(rows.select("address").distinct(), "address", 3))
-    near = keys.join(keys.withColumnRenamed("address", "other"), "block_key").filter("address <= other").select("address", "other").distinct()
+    near = settled(keys.join(keys.withColumnRenamed("address", "other"), "block_key").filter("address <= other").select("address", "other").distinct())
+    # found pairs are many; that their addresses share a gram is looked up, as grams of each pair are dear
+    known = F.broadcast(near) if near.count() <= NEAR_ROWS else near
     slim = rows.select(F.struct("rec_id", "address").alias("_item"), "_t", F.col("address").alias("block_key"))
     a, b = F.col("a.address"), F.col("b.address")
-    found = near_in_cells(cells_of_meeting(slim, near), "rec_id", 0.8).filter(F.arrays_overlap(grams(a, 3), grams(b, 3)))
+    met = lambda cell: shared_grams(cell.column("_item").combine_chunks().field("address"), 3)
+    found = near_in_cells(cells_of_meeting(slim, near), "rec_id", 0.8, meeting_keys=met)
+    found = found.join(known, (F.least(a, b) == F.col("address")) & (F.greatest(a, b) == F.col("other")), "left_semi")
     return rounded(found.select(F.col("a.rec_id").alias("id_a"), F.col("b.rec_id").alias("id_b"), "score"))
 
 

@@ -218,3 +218,38 @@ def test_a_cross_product_of_any_size_is_not_refused(spark, monkeypatch):
     monkeypatch.setattr(blocking.block_none, "__defaults__", (3,))
     df = spark.createDataFrame([(i, f"Customer#{i:09d}", "1") for i in range(40)], "rec_id long, name string, phone string")
     assert baselines.sim_cross(df, "rec_id", ["name", "phone"], 0.8).count() == 40 * 39 / 2
+
+
+def test_keys_that_do_not_meet_are_not_compared():
+    rng = random.Random(4)
+    rows = [f"Customer#{rng.randrange(100):09d}" for _ in range(200)]
+    keys = np.array([rng.randrange(4) for _ in rows])
+    meet = np.array([[1, 1, 0, 0], [1, 1, 0, 0], [0, 0, 0, 1], [0, 0, 1, 1]], bool)
+    for own in (np.zeros(200), np.arange(200) % 2):
+        found = sorted(tuple(sorted((i, j))) for x, y, _ in near_rows(rows, own, 20, True, keys, meet) for i, j in zip(x.tolist(), y.tolist()))
+        alone = len(set(own)) == 1
+        assert found == [(i, j) for i in range(200) for j in range(i + 1, 200) if meet[keys[i], keys[j]] and (alone or own[i] != own[j]) and near(rows[i], rows[j], 20)]
+
+
+def test_values_share_grams():
+    import pyarrow as pa
+
+    from dqengine.operators.edit_pairs import shared_grams
+
+    values = ["abcd", "xbcd", "ab", "ab", "xab", "né-", "é-z", ""] * 2
+    keys, meet = shared_grams(pa.array(values), 3, least=1)
+    grams = [{v[i : i + 3] for i in range(len(v) - 2)} or {v} for v in values]
+    for i, a in enumerate(grams):
+        for j, b in enumerate(grams):
+            # grams of bytes may be common where those of characters are not, never the other way
+            assert meet[keys[i], keys[j]] or not a & b
+    assert not meet[keys[0], keys[4]] and shared_grams(pa.array(values), 3) == (None, None)
+
+
+def test_rows_visit_a_bounded_number_of_cells(spark):
+    from dqengine.operators.pairs import chunk_rows
+
+    assert all(n / chunk_rows(n) <= 51 for n in (1, 16_875, 101_250, 1_000_000)) and chunk_rows(10**9) == 20_000
+    rows = spark.range(6000).selectExpr("id as _item", "cast(id % 300 as string) as block_key")
+    meet = spark.range(300).selectExpr("cast(id as string) as x", "cast(id as string) as y")
+    assert cells_of_meeting(rows, meet).groupBy("_item").count().agg({"count": "max"}).first()[0] <= 4
